@@ -41,6 +41,51 @@ def op3_media(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_features(store_texts(documents(spark, sf_dir))).withColumnRenamed("id", "doc_id").drop("error")
 
 
+def piece_file() -> str:
+    from burstsig import _tokenizer_assets
+
+    return _tokenizer_assets.path("piece_bpe_32k.model")
+
+
+def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Ids of every text, and whether they decode to the same text."""
+    from .pieces import decode_documents, encode_documents
+
+    out = decode_documents(encode_documents(documents(spark, sf_dir), model=piece_file()), model=piece_file())
+    return out.select(F.col("id").alias("doc_id"), F.length("text").cast("long").alias("n_chars"), "n_ids", "ids_crc32", (F.sha2(F.encode("text", "utf-8"), 256) == F.col("text_sha256")).alias("exact"))
+
+
+def op5_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every candidate of every text with the forest's score and decision; values only as digests."""
+    from .secrets import labelled_findings, scan, train_forest
+
+    out = scan(documents(spark, sf_dir), train_forest(labelled_findings(spark)))
+    return out.select(F.col("id").alias("doc_id"), "start", "length", F.sha2(F.encode("value", "utf-8"), 256).alias("value_sha256"), "score", "secret")
+
+
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import fit, held_out, score_quality
+
+    docs = documents(spark, sf_dir)
+    out = score_quality(docs, fit(docs, labels(spark, sf_dir), docs_each=800, epochs=16))
+    return out.select(F.col("id").alias("doc_id"), held_out("id").alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
+def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .langid import fit, held_out, identify
+
+    docs = documents(spark, sf_dir)
+    out = identify(docs, fit(docs))
+    return out.select(F.col("id").alias("doc_id"), held_out("id").alias("held_out"), "lang_pred", "score", F.round("cross_entropy", 6).alias("cross_entropy"), "rejected")
+
+
+def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lmscore import fit, score_documents
+
+    docs = documents(spark, sf_dir)
+    return score_documents(docs, fit(docs)).withColumnRenamed("id", "doc_id")
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import histogram_shards
 
@@ -56,7 +101,7 @@ def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_packing, op2_fingerprints, op3_media, op9_sharding, op10_near_dedup)}
+    return {f.__name__: f for f in (op1_packing, op2_fingerprints, op3_media, op4_sentencepiece, op5_secrets, op6_quality, op7_language, op8_lm_score, op9_sharding, op10_near_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -9,9 +9,67 @@ rules in the stages' docstrings.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
-STAGES: list = []
+
+def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops texts without a letter (null and empty too) and texts that no learned language explains."""
+    from burstsig.llm import langid
+
+    return langid.keep_identified(docs, langid.fit(docs))
+
+
+def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drops texts whose probability of good quality is below 0.3; learns from the labels of the documents that are left."""
+    from burstsig.llm import quality
+
+    marks = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    return quality.keep_good(docs, quality.fit(docs, marks, docs_each=800, epochs=16), least=0.3)
+
+
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keeps of each near-duplicate group the document of the smallest id.
+
+    Rows that share a doc_id are one document: the first in the order of its text
+    stays.  Rows without an id count as the largest ids, equal texts as one.
+    """
+    from burstsig.llm.minhash import near_duplicates
+
+    text = F.coalesce(F.col("text"), F.lit(""))
+    key = F.coalesce(F.col("doc_id").cast("long"), F.lit(1 << 62) + F.pmod(F.xxhash64(text), F.lit(1 << 61)))
+    keyed = docs.withColumn("_key", key)
+    groups = near_duplicates(keyed, id_col="_key", words_each=5, least=80)
+    stay = groups.where("id = component_id").select(F.col("id").alias("_key")).distinct()
+    first = F.row_number().over(Window.partitionBy("_key").orderBy("text"))
+    return keyed.join(stay, "_key", "left_semi").withColumn("_first", first).where("_first = 1").select(*[docs[c] for c in docs.columns])
+
+
+def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Masks confirmed secrets in the text; no document is dropped."""
+    from burstsig.llm import secrets
+
+    return secrets.mask(docs, secrets.train_forest(secrets.labelled_findings(spark)))
+
+
+def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Packs what is left into sequences of at most 2048 tokens, one row for each piece."""
+    from burstsig.llm.packing import pack_documents
+    from burstsig.llm.queries import byte_bpe_file
+
+    out = pack_documents(docs, tokenizer=byte_bpe_file())
+    return out.withColumnRenamed("id", "doc_id").withColumn("length", F.col("length").cast("long"))
+
+
+STAGES = [
+    ("language ID", language_id),
+    ("quality classifier", quality_classifier),
+    ("MinHash near-dedup", near_dedup),
+    ("secret scans", secret_scan),
+    ("best-fit packing", best_fit_packing),
+]
+
+#: SQL can state neither the models nor the near-duplicate groups; tests/llm holds the run against brute force.
 ORACLE_SQL = None
 
 
