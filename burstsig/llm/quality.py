@@ -163,23 +163,19 @@ def scores(net: Network, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def fit(docs: DataFrame, marks: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", docs_each: int = 800, epochs: int = 10) -> Network:
-    """Learn from a bounded sample: about ``docs_each`` rows of each label, chosen by a hash of id and text, never held-out rows.
+    """Learn from a bounded sample: at most ``docs_each`` ids of each label, chosen by a hash of the id, never held-out rows.
 
     Null labels, ids and texts are not used.
     """
-    known = (
-        docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-        .join(marks.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("good")).where("good in (0, 1)").distinct(), "id")
-        .where(F.col("text").isNotNull() & ~held_out("id"))
-    )
-    counts = dict(known.groupBy("good").count().collect())
-    if not counts:
-        return train([], np.zeros(0))
-    share = F.when(F.col("good") == 1, min(1.0, 1.1 * docs_each / counts.get(1, 1))).otherwise(min(1.0, 1.1 * docs_each / counts.get(0, 1)))
-    pick = F.xxhash64("id", "text")
-    rows = sorted(known.where(F.pmod(pick, F.lit(1 << 20)) < share * (1 << 20)).select("good", pick.alias("h"), "text").collect())
-    chosen = [r for g in (0, 1) for r in [x for x in rows if x[0] == g][:docs_each]]
-    return train([r[2].encode() for r in chosen], np.array([r[0] for r in chosen], np.float32), epochs=epochs)
+    known = marks.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("int").alias("good")).where(F.col("id").isNotNull() & F.col("good").isin(0, 1) & ~held_out("id")).distinct()
+    chosen = None
+    for good in (0, 1):
+        part = known.where(F.col("good") == good).orderBy(F.xxhash64("id"), "id").limit(docs_each)
+        chosen = part if chosen is None else chosen.unionByName(part)
+    # at most 2 x docs_each rows are broadcast, so no text is exchanged
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where(F.col("text").isNotNull())
+    rows = sorted(texts.join(F.broadcast(chosen), "id").select("good", "id", "text").collect())
+    return train([r[2].encode() for r in rows], np.array([r[0] for r in rows], np.float32), epochs=epochs)
 
 
 def score_quality(docs: DataFrame, net: Network, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
