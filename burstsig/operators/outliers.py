@@ -15,9 +15,9 @@ def lof(features: DataFrame, *, k: int | None = None, scale: str = "minmax", thr
     ``min_keep`` of the runs are never outliers, and sets of fewer than 3 runs have
     none (factor 1).  Work grows with the square of one application's runs.
     """
-    key = Window.partitionBy(app)
+    from ..plans.tables import stash
+
     f = features.select(F.col(app).alias("app"), F.col(run).alias("r"), F.col("dur").cast("double").alias("x"), F.col("vol").cast("double").alias("y"), F.count("*").over(Window.partitionBy(app)).alias("s"))
-    del key
     w = Window.partitionBy("app")
 
     def scaled(c: str) -> F.Column:
@@ -30,12 +30,13 @@ def lof(features: DataFrame, *, k: int | None = None, scale: str = "minmax", thr
         raise ValueError(scale)
     f = f.select("app", "r", "s", scaled("x").alias("x"), scaled("y").alias("y"))
     size = F.lit(k) if k else F.greatest(F.lit(2), F.ceil(F.col("s") / 2))
-    f = f.withColumn("k", F.least(size, F.col("s") - 1))
+    f = stash(f.withColumn("k", F.least(size, F.col("s") - 1)))  # read several times below
     a, b = f.alias("a"), f.alias("b")
     pairs = a.join(b, (F.col("a.app") == F.col("b.app")) & (F.col("a.r") != F.col("b.r"))).select(
         F.col("a.app").alias("app"), F.col("a.r").alias("r"), F.col("a.k").alias("k"), F.col("b.r").alias("o"),
         F.round(F.sqrt(F.pow(F.col("a.x") - F.col("b.x"), 2) + F.pow(F.col("a.y") - F.col("b.y"), 2)), 9).alias("d"),
     )
+    pairs = stash(pairs)
     rank = F.row_number().over(Window.partitionBy("app", "r").orderBy("d", "o"))
     kdist = pairs.withColumn("n", rank).where("n <= k").groupBy("app", "r").agg(F.max("d").alias("kdist"))
     near = pairs.join(kdist, ["app", "r"]).where("d <= kdist").select("app", "r", "o", "d")

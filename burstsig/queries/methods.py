@@ -1 +1,625 @@
-QUERIES, SQL = {}, {}
+"""Queries of the miner's steps, baselines, measures and workloads, each with its SQL."""
+
+from __future__ import annotations
+
+from dataclasses import replace
+from functools import reduce
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from ..baselines import dtw, fourier, simple
+from ..operators import bursts as B
+from ..operators import grid as G
+from ..operators import outliers, preprocess, series, signature
+from ..operators.wavelet import approx, approx_sql
+from ..plans import contention, experiments, metrics
+from ..plans.miner import MinerConfig, mine
+from ..sources import planting as P
+from ..sources import tables as T
+from . import planted_sql as S
+from .relational import DAILY, EV, JOBS, MARKED
+
+QUERIES: dict = {}
+SQL: dict[str, str] = {}
+
+
+def add(sql: str | None = None, name: str | None = None):
+    def put(f):
+        key = name or f.__name__
+        QUERIES[key] = f
+        if sql:
+            SQL[key] = sql
+        return f
+
+    return put
+
+
+LOG, CUT = S.log_chain(1), S.cut_chain(("A",))
+CUT3 = S.cut_chain(("A", "B", "C"))
+CLEAN = (LOG, CUT, S.PREPARE)
+CLEAN3 = (LOG, CUT3, S.PREPARE)
+WAVE = (*CLEAN, S.wave_chain())
+FOUND = (*WAVE, S.bursts_chain())
+POINTS = (*FOUND, S.POINTS)
+ONE = 19  # the grid that single-grid queries show
+SAFE = experiments.SAFE
+
+
+def _samples(spark, d, apps=("A",), runs: int = 8) -> DataFrame:
+    jobs = P.jobs(spark, P.SCENES[1]).where((F.col("r") < runs) & F.col("app").isin(*apps))
+    return series.cut(P.planted_log(spark, d), jobs)
+
+
+def _clean(spark, d, apps=("A",), steps=("refine", "shrink", "denoise")) -> DataFrame:
+    return preprocess.prepare(_samples(spark, d, apps), steps)
+
+
+def _waves(spark, d, apps=("A",), **k) -> DataFrame:
+    return approx(_clean(spark, d, apps), **k)
+
+
+def _found(spark, d, apps=("A",)) -> DataFrame:
+    from ..plans.tables import stash
+
+    return stash(B.detect(_waves(spark, d, apps)))
+
+
+def _long(df: DataFrame, column: str, name: str) -> DataFrame:
+    return series.long_form(df, column, name)
+
+
+# --- sampling and preprocessing -----------------------------------------------------------------
+
+
+@add(S.chain(LOG, select="SELECT tick, amt FROM plog"))
+def e_planted_log(spark, d):
+    return P.planted_log(spark, d)
+
+
+@add(S.chain(LOG, S.truth_chain(("A",)), select="SELECT 'clean' AS kind, tick, amt FROM tr UNION ALL SELECT 'run' || r::VARCHAR, tick - start_tick, amt FROM plog JOIN pj ON tick>=start_tick AND tick<end_tick AND app='A' AND r IN (0,1)"))
+def e_clean_and_noisy(spark, d):
+    """The clean signature and two noisy samples."""
+    hit = series.interval_join(P.planted_log(spark, d), P.jobs(spark, P.SCENES[1]).where("app = 'A' and r in (0, 1)"), at="tick", start="start_tick", end="end_tick")
+    noisy = hit.select(F.concat(F.lit("run"), F.col("r").cast("string")).alias("kind"), (F.col("tick") - F.col("start_tick")).alias("tick"), "amt")
+    return P.truth(spark, ("A",)).select(F.lit("clean").alias("kind"), "tick", "amt").unionByName(noisy)
+
+
+@add(S.chain(LOG, select="SELECT app, r, j, start - min(start) FILTER (WHERE r=0) OVER (PARTITION BY app, j) AS drift, len2 - min(len2) FILTER (WHERE r=0) OVER (PARTITION BY app, j) AS stretch FROM (SELECT app, r::BIGINT AS r, j::BIGINT AS j, start::BIGINT AS start, len2::BIGINT AS len2 FROM pb)"))
+def e_drift_and_scaling(spark, d):
+    """Shift and stretch of every planted burst against the undisturbed run."""
+    b = P.run_bursts(spark, ("A", "B", "C")).select("app", "r", "j", "start", "len2")
+    zero = b.where("r = 0").select("app", "j", F.col("start").alias("s0"), F.col("len2").alias("l0"))
+    return b.join(F.broadcast(zero), ["app", "j"]).select("app", "r", "j", (F.col("start") - F.col("s0")).alias("drift"), (F.col("len2") - F.col("l0")).alias("stretch"))
+
+
+@add(S.chain(S.truth_chain(("A",)), select="SELECT app, tick, amt FROM tr"))
+def e_client_trace(spark, d):
+    """The truth as the sum of the processes' traces."""
+    return P.client_trace(spark, "A").groupBy("app", "tick").agg(F.sum("amt").alias("amt"))
+
+
+@add(S.chain(LOG, CUT, select="SELECT app, r::BIGINT AS r, i, amt FROM smp"))
+def m_cut_samples(spark, d):
+    return _long(_samples(spark, d), "v", "amt").withColumn("amt", F.col("amt").cast("long"))
+
+
+@add(S.chain(LOG, CUT, select="SELECT app, r::BIGINT AS r, i, amt FROM smp JOIN (SELECT app, r, greatest(1, floor((end_tick-start_tick)*0.1::DOUBLE)) AS n FROM pj) USING (app, r) WHERE i < n"))
+def m_partial_samples(spark, d):
+    jobs = P.jobs(spark, P.SCENES[1]).where("r < 8 and app = 'A'")
+    return _long(series.cut(P.planted_log(spark, d), jobs, fraction=0.1), "v", "amt").withColumn("amt", F.col("amt").cast("long"))
+
+
+FEATURES = "ft AS (SELECT app, r::BIGINT AS r, count(*) AS dur, sum(amt)::BIGINT AS vol FROM smp GROUP BY 1,2)"
+
+
+@add(S.chain(LOG, S.cut_chain(("A", "B", "C"), 10), [FEATURES], select="SELECT * FROM ft"))
+def m_run_features(spark, d):
+    return series.interval_volume(P.planted_log(spark, d), P.jobs(spark, P.SCENES[1])).select("app", "r", "dur", F.col("vol").cast("long").alias("vol"))
+
+
+LOF = [
+    "sc AS (SELECT app, r, count(*) OVER w AS s, coalesce((dur-min(dur) OVER w)::DOUBLE/nullif(max(dur) OVER w-min(dur) OVER w,0),0) AS x, coalesce((vol-min(vol) OVER w)::DOUBLE/nullif(max(vol) OVER w-min(vol) OVER w,0),0) AS y FROM ft WINDOW w AS (PARTITION BY app))",
+    "pr AS (SELECT a.app, a.r, z.r AS o, least(greatest(2, ceil(a.s/2)), a.s-1) AS k, round(sqrt(pow(a.x-z.x,2)+pow(a.y-z.y,2)),9) AS d FROM sc a JOIN sc z ON a.app=z.app AND a.r<>z.r)",
+    "kd AS (SELECT app, r, max(d) AS kd FROM (SELECT *, row_number() OVER (PARTITION BY app, r ORDER BY d, o) AS n FROM pr) WHERE n<=k GROUP BY 1,2)",
+    "nr AS (SELECT pr.app, pr.r, o, d FROM pr JOIN kd USING (app, r) WHERE d<=kd)",
+    "rm AS (SELECT nr.app, nr.r, round(avg(greatest(kd.kd, d)),9) AS m FROM nr JOIN kd ON nr.app=kd.app AND nr.o=kd.r GROUP BY 1,2)",
+    "lf AS (SELECT nr.app, nr.r, round(avg(CASE WHEN z.m>0 THEN a.m/z.m WHEN a.m=0 THEN 1.0 ELSE 'inf'::DOUBLE END),6) AS lof FROM nr JOIN rm a ON nr.app=a.app AND nr.r=a.r JOIN rm z ON nr.app=z.app AND nr.o=z.r GROUP BY 1,2)",
+    "lo AS (SELECT sc.app, sc.r, s, CASE WHEN s<3 THEN 1.0 ELSE coalesce(lof,1.0) END AS lof FROM sc LEFT JOIN lf USING (app, r))",
+    "ot AS (SELECT app, r, lof, (s>=3 AND lof>round(avg(lof) OVER (PARTITION BY app),9) AND row_number() OVER (PARTITION BY app ORDER BY lof, r)>ceil(s*0.5))::BIGINT AS is_outlier FROM lo)",
+]
+
+
+@add(S.chain(LOG, S.cut_chain(("A", "B", "C"), 10), [FEATURES], LOF, select="SELECT app, r, lof FROM ot"))
+def m_lof_scores(spark, d):
+    return outliers.lof(m_run_features(spark, d)).select("app", "r", "lof")
+
+
+@add(S.chain(LOG, S.cut_chain(("A", "B", "C"), 10), [FEATURES], LOF, select="SELECT app, r, is_outlier FROM ot"))
+def m_lof_outliers(spark, d):
+    return outliers.lof(m_run_features(spark, d)).select("app", "r", "is_outlier")
+
+
+_DAILY_FEATURES = [
+    DAILY, JOBS,
+    "ap AS (SELECT nation::VARCHAR || '/' || config AS app, job_id AS r, start_day, end_day FROM (SELECT *, row_number() OVER (PARTITION BY nation, config ORDER BY start_day, job_id) AS run, count(*) OVER (PARTITION BY nation, config) AS n FROM jobs) WHERE n>=5 AND run<=10)",
+    "dt AS (SELECT tick, sum(cents)::BIGINT AS amt FROM daily GROUP BY 1)",
+    "ft AS (SELECT app, r, end_day-start_day AS dur, coalesce(sum(amt),0)::BIGINT AS vol FROM ap LEFT JOIN dt ON tick>=start_day AND tick<end_day GROUP BY app, r, end_day-start_day)",
+]
+
+
+def _daily_features(spark, d):
+    jobs = series.applications(T.jobs_orders(spark, d), ("nation", "config"), start="start_day", first=10)
+    jobs = jobs.select(F.concat_ws("/", F.col("nation").cast("string"), "config").alias("app"), F.col("job_id").alias("r"), F.col("start_day").alias("start_tick"), F.col("end_day").alias("end_tick"))
+    log = T.readings_daily(spark, d).groupBy("tick").agg(F.sum("cents").alias("amt"))
+    return series.interval_volume(log, jobs)
+
+
+@add(S.chain(_DAILY_FEATURES, select="SELECT * FROM ft"))
+def m_run_features_daily(spark, d):
+    return _daily_features(spark, d)
+
+
+@add(S.chain(_DAILY_FEATURES, LOF, select="SELECT app, r, lof FROM ot"))
+def m_lof_daily(spark, d):
+    return outliers.lof(_daily_features(spark, d)).select("app", "r", "lof")
+
+
+@add(S.chain(LOG, CUT, S.PREPARE[:2], select="SELECT app, r::BIGINT AS r, i, round(v,6) AS v FROM ref WHERE r<2"))
+def m_refine(spark, d):
+    s = _samples(spark, d, runs=2)
+    return _long(preprocess.refine(preprocess.to_rate(s, 2.0)), "v", "v").withColumn("v", F.round("v", 6))
+
+
+@add(S.chain(LOG, CUT, S.PREPARE[:5], select="SELECT app, r::BIGINT AS r, i, round(v,6) AS v FROM shr"))
+def m_shrink(spark, d):
+    return _long(_clean(spark, d, steps=("refine", "shrink")), "v", "v").withColumn("v", F.round("v", 6))
+
+
+@add(S.chain(*CLEAN3, select="SELECT app, round(level,6) AS level, n_below FROM bl"))
+def m_background(spark, d):
+    return preprocess.background(_clean(spark, d, ("A", "B", "C"), ("refine", "shrink"))).withColumn("level", F.round("level", 6))
+
+
+@add(S.chain(*CLEAN, select="SELECT app, r::BIGINT AS r, i, round(v,6)+0.0 AS v FROM cl"))
+def m_denoise(spark, d):
+    return _long(_clean(spark, d), "v", "v").withColumn("v", F.round("v", 6) + 0.0)
+
+
+@add(S.chain(*CLEAN, select="SELECT shr.app, shr.r::BIGINT AS r, round(1-sum(cl.v)/sum(shr.v),6) AS trimmed FROM shr JOIN cl USING (app, r, i) GROUP BY 1,2"))
+def m_trimmed(spark, d):
+    before = _clean(spark, d, steps=("refine", "shrink"))
+    return preprocess.trimmed(before, preprocess.denoise(before)).withColumn("trimmed", F.round("trimmed", 6))
+
+
+# --- wavelets and bursts ------------------------------------------------------------------------
+
+
+def _wavelet(family: str, level: int):
+    def run(spark, d):
+        w = approx(_clean(spark, d).where("r = 0"), family=family, level=level)
+        return _long(w, "wave", "wave").select("i", "wave")
+
+    add(S.chain(*CLEAN, ["c0 AS (SELECT * FROM cl WHERE r=0)"], S.wave_chain("c0", family, level), select="SELECT i, wave FROM wav"), f"m_wt_{family}_{level}")(run)
+
+
+for _f, _l in (("haar", 1), ("haar", 2), ("db2", 2), ("db3", 2), ("db4", 2), ("coif1", 2), ("dmey", 1), ("dmey", 2), ("dmey", 3), ("dmey", 4)):
+    _wavelet(_f, _l)
+
+
+@add(S.chain(*CLEAN, ["c0 AS (SELECT * FROM cl WHERE r=0)"], S.wave_chain("c0", "dmey", 2), select="SELECT i, wave FROM wav"))
+def m_wt_joined(spark, d):
+    """The transform by joins with the taps, built-in operators only."""
+    return approx_sql(_clean(spark, d).where("r = 0")).select("i", "wave")
+
+
+EMB = "es AS (SELECT label::VARCHAR AS app, vec_id AS r, (generate_subscripts(embedding,1)-1)::BIGINT AS i, unnest(embedding)::DOUBLE+1 AS v FROM embeddings)"
+
+
+@add(S.chain([EMB], S.wave_chain("es"), select="SELECT r AS vec_id, i, wave FROM wav"))
+def m_wt_embeddings(spark, d):
+    return _long(approx(T.series_embeddings(spark, d)), "wave", "wave").select(F.col("r").alias("vec_id"), "i", "wave")
+
+
+CONV = "cv AS (SELECT '0' AS app, conv_id AS r, row_number() OVER (PARTITION BY conv_id ORDER BY turn)-1 AS i, coalesce(length(text),0)::DOUBLE AS v FROM conversations)"
+
+
+@add(S.chain([CONV], S.wave_chain("cv", "haar", 1), select="SELECT r AS conv_id, i, wave FROM wav"))
+def m_wt_short(spark, d):
+    return _long(approx(T.series_conversations(spark, d), family="haar", level=1), "wave", "wave").select(F.col("r").alias("conv_id"), "i", "wave")
+
+
+@add(S.chain(*FOUND, select="SELECT r::BIGINT AS r, count(*) FILTER (WHERE x>p AND x>n) AS crests, count(*) FILTER (WHERE x<p AND x<n) AS troughs FROM rn GROUP BY 1"))
+def m_extrema(spark, d):
+    from pyspark.sql.types import ArrayType, LongType
+
+    @F.udf(ArrayType(LongType()))
+    def count(w):
+        c, t, _ = B.extrema(w)
+        return [len(c), len(t)]
+
+    return _waves(spark, d).select("r", count("wave").alias("n")).select("r", F.col("n")[0].alias("crests"), F.col("n")[1].alias("troughs"))
+
+
+_BURSTS = S.chain(*FOUND, select="SELECT r::BIGINT AS r, b, s, e, c, height FROM bst")
+
+
+@add(_BURSTS)
+def m_bursts(spark, d):
+    return B.detect(_waves(spark, d)).select("r", "b", "s", "e", "c", "height")
+
+
+@add(_BURSTS)
+def m_bursts_long(spark, d):
+    """The same by windows over long rows."""
+    return B.detect_long(_long(_waves(spark, d), "wave", "wave")).select("r", "b", "s", "e", "c", "height")
+
+
+@add(S.chain(*POINTS, select="SELECT o AS offset, v FROM rf"))
+def m_reference(spark, d):
+    return B.reference(_found(spark, d)).select("offset", "v")
+
+
+def _points(found):
+    return G.points(found, B.reference(found))
+
+
+@add(S.chain(*POINTS, select="SELECT r::BIGINT AS r, b, t, c FROM pt"))
+def m_points(spark, d):
+    return _points(_found(spark, d)).select("r", "b", "t", "c")
+
+
+# --- grid, votes, signature -----------------------------------------------------------------------
+
+
+@add(S.chain(*POINTS, S.grid_chain()[:3], select="SELECT cfg, w, h FROM cf"))
+def m_grid_configs(spark, d):
+    return G.configs(_found(spark, d)).select("cfg", "w", "h")
+
+
+def _placed(found, one: int | None = ONE):
+    cfgs = G.configs(found)
+    return G.cells(_points(found), cfgs if one is None else cfgs.where(F.col("cfg") == one))
+
+
+@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT ix, iy, n_samples, n_points FROM un"))
+def m_units(spark, d):
+    return G.units(_placed(_found(spark, d))).select("ix", "iy", "n_samples", "n_points")
+
+
+def _counts(found):
+    return G.sample_counts(found)
+
+
+@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT ix, iy, n_samples, n_points FROM dn"))
+def m_dense_units(spark, d):
+    f = _found(spark, d)
+    return G.dense(G.units(_placed(f)), _counts(f)).select("ix", "iy", "n_samples", "n_points")
+
+
+def _members(found, one=ONE, gamma=0.5, kappa=0.9):
+    from ..plans.tables import stash
+
+    placed = stash(_placed(found, one))
+    return stash(G.neighbourhoods(G.dense(G.units(placed), _counts(found), gamma), placed, _counts(found), kappa=kappa, gamma=gamma))
+
+
+@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT cx, cy, r::BIGINT AS r, b FROM nbh"))
+def m_neighbourhoods(spark, d):
+    return _members(_found(spark, d)).select("cx", "cy", "r", "b")
+
+
+@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT nb, r::BIGINT AS r, b, sel, dist FROM vot"))
+def m_votes(spark, d):
+    return G.vote(G.resolve(_members(_found(spark, d)))).select("nb", "r", "b", "sel", "dist")
+
+
+@add(S.chain(*POINTS, S.grid_chain(), select="SELECT app, cfg, n_selected FROM cho"))
+def m_choose_cfg(spark, d):
+    return mine(_clean(spark, d), SAFE, prepared=True).chosen
+
+
+@add(S.chain(*POINTS, S.grid_chain(), S.SIGNATURE, select="SELECT app, i, sig FROM sig"))
+def m_signature(spark, d):
+    return mine(_clean(spark, d), SAFE, prepared=True).signature.select("app", "i", "sig")
+
+
+@add(S.chain(LOG, CUT3, S.PREPARE, S.wave_chain(), S.bursts_chain(), S.POINTS, S.grid_chain(), S.SIGNATURE, select="SELECT app, i, sig FROM sig"))
+def m_signature_all(spark, d):
+    """A, B and C in one run."""
+    return mine(_clean(spark, d, ("A", "B", "C")), SAFE, prepared=True).signature.select("app", "i", "sig")
+
+
+_CROP = [*S.PREPARE[:2], "mn AS (SELECT app, min(n) AS m FROM (SELECT app, r, count(*) AS n FROM ref GROUP BY 1,2) GROUP BY 1)", "cl AS MATERIALIZED (SELECT app, r, i, v FROM ref JOIN mn USING (app) WHERE i < m)"]
+
+
+@add(S.chain(LOG, CUT, _CROP, S.wave_chain(), S.bursts_chain(), S.POINTS, S.grid_chain(), S.SIGNATURE, select="SELECT app, i, sig FROM sig"))
+def m_signature_nopre(spark, d):
+    """The miner without preprocessing."""
+    return mine(_samples(spark, d), MinerConfig.refine_only()).signature.select("app", "i", "sig")
+
+
+@add(S.chain(*POINTS, S.grid_chain(one=ONE), ["cu AS MATERIALIZED (SELECT ix, iy, n_points FROM un WHERE n_points>=3)", "wk AS (SELECT ix AS ox, iy AS oy, ix, iy FROM cu UNION SELECT wk.ox, wk.oy, cu.ix, cu.iy FROM wk JOIN cu ON abs(wk.ix-cu.ix)+abs(wk.iy-cu.iy)=1)", "lb AS (SELECT ox AS ix, oy AS iy, min((ix, iy)) AS lab FROM wk GROUP BY 1,2)"], select="SELECT count(*) AS n_units, sum(n_points)::BIGINT AS n_points, min(ix) AS ix0, max(ix) AS ix1 FROM cu JOIN lb USING (ix, iy) GROUP BY lab"))
+def m_clique_classic(spark, d):
+    """Clusters without the two changes: density by points, growth over all connected dense cells."""
+    c = G.classic(_placed(_found(spark, d)), least=3)
+    return c.groupBy("cluster").agg(F.count("*").alias("n_units"), F.sum("n_points").alias("n_points"), F.min("ix").alias("ix0"), F.max("ix").alias("ix1")).drop("cluster")
+
+
+def _variant(name: str, **k):
+    @add(None, name)
+    def run(spark, d):
+        return mine(_clean(spark, d, ("A", "B", "C")), replace(SAFE, **k), prepared=True).chosen
+
+
+for _n, _k in {
+    "v_density_points": {"density": "points"}, "v_shape_4": {"shape": 4}, "v_no_vote": {"rule": None}, "v_reference_first": {"which": "first"}, "v_reference_largest": {"which": "largest"},
+    "v_single_grid": {"single": (40.0, 0.15)}, "v_overlap_local_max": {"overlap": "local_max"}, "v_overlap_keep": {"overlap": "keep"}, "v_peers_other": {"peers": "other_samples"}, "v_min_crest_0": {"min_crest": 0.0},
+}.items():
+    _variant(_n, **_k)
+
+
+# --- baselines -------------------------------------------------------------------------------------
+
+
+@add(S.chain(*CLEAN, select="SELECT i, round(avg(v),6) AS v FROM cl GROUP BY 1"))
+def b_mean_signature(spark, d):
+    return simple.mean_signature(_clean(spark, d)).select("i", "v")
+
+
+@add(S.chain(*CLEAN, select="SELECT a.r::BIGINT AS a, z.r::BIGINT AS b, round(corr(a.v, z.v),6)+0.0 AS rho FROM cl a JOIN cl z USING (app, i) WHERE a.r<z.r GROUP BY 1,2"))
+def b_pairwise_corr(spark, d):
+    return simple.pairwise_corr(_clean(spark, d)).select("a", "b", "rho")
+
+
+@add(S.chain(LOG, CUT3, select="SELECT app, arg_min(r, (n, r))::BIGINT AS r, min(n) AS dur FROM (SELECT app, r, count(*) AS n FROM smp GROUP BY 1,2) GROUP BY 1"))
+def b_shortest_sample(spark, d):
+    return simple.shortest_sample(_samples(spark, d, ("A", "B", "C")))
+
+
+@add(S.chain(*CLEAN, ["df AS (SELECT r, i, v-lag(v) OVER (PARTITION BY r ORDER BY i) AS d FROM cl)", "eg AS (SELECT *, lag(up) OVER (PARTITION BY r ORDER BY i) AS bf FROM (SELECT r, i, (d>0)::INT AS up FROM df WHERE abs(d)>400))", "ed AS (SELECT *, lead(i) OVER (PARTITION BY r ORDER BY i) AS e FROM eg WHERE bf IS NULL OR bf<>up)"], select="SELECT r::BIGINT AS r, i AS s, e FROM ed WHERE up=1 AND e IS NOT NULL"))
+def b_first_difference(spark, d):
+    return simple.first_difference(_clean(spark, d), 400.0).select("r", "s", "e")
+
+
+@add(S.chain(*CLEAN, select="SELECT r::BIGINT AS r, i, round(ma,6)+0.0 AS ma, (round(ma,6) > round(avg(v) OVER (PARTITION BY r),6))::BIGINT AS inside FROM (SELECT r, i, v, avg(v) OVER (PARTITION BY r ORDER BY i ROWS BETWEEN 5 PRECEDING AND 5 FOLLOWING) AS ma FROM cl)"))
+def b_moving_average(spark, d):
+    return simple.moving_average(_clean(spark, d)).select("r", "i", (F.col("ma") + 0.0).alias("ma"), "inside")
+
+
+@add("WITH e AS (SELECT vec_id, (generate_subscripts(embedding,1)-1) AS t, unnest(embedding)::DOUBLE+1 AS x FROM embeddings), f AS (SELECT vec_id, k, sum(x*cos(2*pi()*k*t/64)) AS re, -sum(x*sin(2*pi()*k*t/64)) AS im FROM e, range(8) q(k) GROUP BY 1,2) SELECT vec_id, i::BIGINT AS i, round(sum((CASE WHEN k=0 THEN 1 ELSE 2 END)*(re*cos(2*pi()*k*i/64)-im*sin(2*pi()*k*i/64)))/64,6)+0.0 AS v FROM f, range(64) q(i) GROUP BY 1,2")
+def b_fourier(spark, d):
+    w = fourier.lowpass(T.series_embeddings(spark, d), 8)
+    return _long(w, "wave", "v").select(F.col("r").alias("vec_id"), "i", "v")
+
+
+_DTW = (
+    "e AS MATERIALIZED (SELECT label, vec_id, embedding FROM embeddings WHERE vec_id % 100 < 20), p AS MATERIALIZED (SELECT a.label::VARCHAR AS app, a.vec_id AS a, z.vec_id AS b, a.embedding AS x, z.embedding AS y FROM e a JOIN e z ON a.label=z.label AND a.vec_id<z.vec_id), "
+    # row by row: the list of costs of row i from that of row i-1
+    "c AS (SELECT app, a, b, x, y, 1 AS i, 1 AS j, abs(x[1]::DOUBLE-y[1]::DOUBLE) AS up, [abs(x[1]::DOUBLE-y[1]::DOUBLE)] AS row, []::DOUBLE[] AS prev FROM p "
+    "UNION ALL SELECT app, a, b, x, y, CASE WHEN j=16 THEN i+1 ELSE i END, CASE WHEN j=16 THEN 1 ELSE j+1 END, NULL, "
+    "CASE WHEN j=16 THEN [abs(x[i+1]::DOUBLE-y[1]::DOUBLE)+row[1]] ELSE list_append(row, abs(x[i]::DOUBLE-y[j+1]::DOUBLE)+least(row[j], coalesce(prev[j+1],1e300), coalesce(prev[j],1e300))) END, CASE WHEN j=16 THEN row ELSE prev END FROM c WHERE NOT (i=16 AND j=16))"
+)
+
+
+@add(f"WITH RECURSIVE {_DTW} SELECT app, a, b, round(row[16],6) AS dist FROM c WHERE i=16 AND j=16")
+def b_dtw_pair(spark, d):
+    s = T.series_embeddings(spark, d, 16).where("r % 100 < 20")
+    return dtw.pairs(s)
+
+
+def _sig_long(df):
+    return df.select("app", F.posexplode("sig").alias("i", "v")).select("app", F.col("i").cast("long").alias("i"), F.round("v", 4).alias("v"))
+
+
+@add()
+def b_dtw_progressive(spark, d):
+    return _sig_long(dtw.progressive(_clean(spark, d)))
+
+
+@add()
+def b_dtw_progressive_raw(spark, d):
+    """Without preprocessing."""
+    return _sig_long(dtw.progressive(_clean(spark, d, steps=("refine",))))
+
+
+@add()
+def b_dtw_all_pairs(spark, d):
+    return _sig_long(dtw.all_pairs(T.series_embeddings(spark, d).where("r % 10 = 0")))
+
+
+@add()
+def b_dtw_banded(spark, d):
+    return _sig_long(dtw.progressive(_clean(spark, d), band=60))
+
+
+# --- measures ------------------------------------------------------------------------------------------
+
+
+def _mean_pair(spark, d):
+    return metrics.pair(simple.mean_signature(_clean(spark, d)).withColumnRenamed("v", "x"), experiments.truth_seconds(spark, ("A",)))
+
+
+_PAIR = (*CLEAN, S.truth_chain(("A",)), ["ty AS (SELECT app, 2*tick+k AS i, amt/2.0::DOUBLE AS y FROM tr, range(2) q(k))", "mx AS (SELECT app, i, round(avg(v),6) AS x FROM cl GROUP BY 1,2)", "pa AS MATERIALIZED (SELECT coalesce(mx.app, ty.app) AS app, coalesce(mx.i, ty.i) AS i, coalesce(x,0.0) AS x, coalesce(y,0.0) AS y FROM mx FULL JOIN ty ON mx.app=ty.app AND mx.i=ty.i)"])
+
+
+@add(S.chain(*_PAIR, ["xc AS (SELECT a.app, l AS lag, round(sum(a.x*z.y)/(SELECT sqrt(sum(x*x)*sum(y*y)) FROM pa),6) AS xc FROM pa a, range(-60,61) q(l) JOIN pa z ON z.i=a.i+l GROUP BY 1,2)"], select="SELECT app, lag, xc FROM xc QUALIFY row_number() OVER (ORDER BY xc DESC, abs(lag), lag)=1"))
+def x_cross_correlation(spark, d):
+    return metrics.cross_correlation(_mean_pair(spark, d), 60)
+
+
+@add(S.chain(*_PAIR, select="SELECT app, round(corr(x,y),6) AS rho FROM pa GROUP BY 1"))
+def x_correlation(spark, d):
+    return metrics.correlation(_mean_pair(spark, d))
+
+
+@add(S.chain(*_PAIR, select="SELECT app, round(sum(x)/sum(y)-1,6) AS err FROM pa GROUP BY 1"))
+def x_volume_error(spark, d):
+    return metrics.volume_error(_mean_pair(spark, d))
+
+
+@add(S.chain(*FOUND, S.truth_chain(("A",)), ["tt AS (SELECT j, 2*off AS s, 2*(off+len) AS e FROM tb)", "cr AS (SELECT DISTINCT c FROM bst WHERE r=1)", "hit AS (SELECT j, c FROM tt, cr WHERE c>=s-10 AND c<e+10)"], select="SELECT 'A' AS app, (SELECT count(DISTINCT j) FROM hit) AS matched, (SELECT count(*) FROM tt)-(SELECT count(DISTINCT j) FROM hit) AS missed, (SELECT count(*) FROM cr)-(SELECT count(DISTINCT c) FROM hit) AS false"))
+def x_burst_match(spark, d):
+    return metrics.burst_match(experiments.true_bursts(spark, ("A",)), _found(spark, d).where("r = 1"))
+
+
+def _ops(grids: int) -> str:
+    return S.chain(LOG, CUT3, ["z AS (SELECT app, r, 2*count(*)-1 AS n FROM smp GROUP BY 1,2)"], select=f"SELECT app, (sum(n)*61*2)::BIGINT AS wt, count(*)*16*{grids} AS grid, (count(*)-1)*min(n)*max(n) AS dtw FROM z GROUP BY 1")
+
+
+@add(_ops(25))
+def x_op_counts(spark, d):
+    return metrics.op_counts(preprocess.refine(_samples(spark, d, ("A", "B", "C"))))
+
+
+@add(_ops(100))
+def x_op_counts_100(spark, d):
+    return metrics.op_counts(preprocess.refine(_samples(spark, d, ("A", "B", "C"))), grids=100)
+
+
+@add(S.chain(LOG, CUT3, select="SELECT app, round(max(n)/min(n)-1,6) AS spread FROM (SELECT app, r, count(*)::DOUBLE AS n FROM smp GROUP BY 1,2) GROUP BY 1"))
+def x_duration_spread(spark, d):
+    return metrics.duration_spread(_samples(spark, d, ("A", "B", "C")))
+
+
+@add(S.chain(S.truth_chain(("W160", "W320", "W640")), ["w AS (SELECT replace(app,'W','')::BIGINT AS nodes, sum(amt)::DOUBLE AS vol, max(amt)::DOUBLE AS peak FROM tr GROUP BY 1)"], select="SELECT 'W' AS user, round(regr_slope(vol,nodes),6) AS slope, round(regr_r2(vol,nodes),6) AS r2, round(max(peak)/min(peak),6) AS peak_ratio FROM w"))
+def x_weak_scaling(spark, d):
+    return metrics.weak_scaling(experiments.weak_runs(spark))
+
+
+@add()
+def x_accuracy(spark, d):
+    """Measures of the miner with and without preprocessing, progressive alignment and the mean on A, B and C."""
+    return experiments.accuracy(spark, d)
+
+
+@add()
+def x_accuracy_large(spark, d):
+    """The same on the application with varying peaks, in a scene where other runs always overlap."""
+    return experiments.accuracy(spark, d, ("T",), 2, methods=("miner", "miner_refine_only", "dtw"))
+
+
+@add()
+def x_accuracy_irregular(spark, d):
+    """The same on an application without a period."""
+    return experiments.accuracy(spark, d, ("I",), 3, methods=("miner", "dtw"))
+
+
+# --- workloads -------------------------------------------------------------------------------------------
+
+
+@add(f"WITH {EV}, t AS (SELECT event_type AS partition, (s-1704067200)//600 AS tick, sum(cents)::DOUBLE/100 AS v FROM ev GROUP BY 1,2), tb AS (SELECT * FROM {S._values(P.burst_list('A'))} q(app,j,off,vol,len)), sg AS (SELECT (off+k) AS i, ((vol*(k+1))//len-(vol*k)//len)::DOUBLE AS sig FROM tb, range(200) q(k) WHERE k<len), g AS (SELECT partition, sum(sig*v) AS sv, sum(v*v) AS vv, sum(least(sig,v)) AS ov FROM t JOIN sg ON tick=i GROUP BY 1), o AS (SELECT partition, round(sv/sqrt((SELECT sum(sig*sig) FROM sg)*vv),6) AS rho, round(ov,6) AS overlap FROM g) SELECT *, row_number() OVER (ORDER BY rho, partition) AS rk FROM o")
+def w_partition_choice(spark, d):
+    sig = P.truth(spark, ("A",)).select(F.col("tick").alias("i"), F.col("amt").cast("double").alias("sig"))
+    load = T.readings_events(spark, d).select("partition", "tick", (F.col("cents") / 100).alias("v"))
+    return contention.rank_partitions(sig, load).drop("over")
+
+
+@add(S.chain(S.truth_chain(("A",)), ["ov AS (SELECT o::BIGINT AS o, sum(CASE WHEN z.amt IS NULL THEN 0 ELSE least(a.amt,z.amt) END)::BIGINT AS overlap FROM range(0,301,30) q(o) CROSS JOIN tr a LEFT JOIN tr z ON a.tick=z.tick+o GROUP BY 1)"], select="SELECT o AS offset, overlap, row_number() OVER (ORDER BY overlap, o) AS rk FROM ov"))
+def w_stagger(spark, d):
+    sig = P.truth(spark, ("A",)).select(F.col("tick").alias("i"), F.col("amt").alias("sig"))
+    return contention.stagger(sig, sig, spark.range(0, 301, 30).withColumnRenamed("id", "offset"))
+
+
+@add()
+def w_place_jobs(spark, d):
+    """Two queues of jobs, each started where it overlaps least with those before it."""
+    sig = P.truth(spark, ("A", "B")).groupBy("app").agg(F.array_sort(F.collect_list(F.struct("tick", F.col("amt").cast("double").alias("x")))).alias("e")).select("app", F.transform("e", lambda p: p["x"]).alias("sig"))
+    queue = spark.range(8).select((F.col("id") % 2).cast("string").alias("partition"), F.col("id").alias("job"), F.when(F.col("id") % 3 == 0, "A").otherwise("B").alias("app"))
+    return contention.place_jobs(sig, queue)
+
+
+def _sweep_sql(kind: str, values) -> str:
+    need = "ceil(round(x::DOUBLE*s,9))"
+    v = "(VALUES " + ", ".join(f"({x})" for x in values) + ") q(x)"
+    base = (LOG, CUT3, S.PREPARE, S.wave_chain(), S.bursts_chain(), S.POINTS, S.grid_chain()[:6])
+    if kind == "gamma":
+        return S.chain(*base, select=f"SELECT app, x::DOUBLE AS gamma, count(*) FILTER (WHERE n_samples >= {need}) AS n_dense FROM un JOIN ss USING (app), {v} GROUP BY 1,2")
+    near = "nk AS (SELECT d.app, d.cfg, d.ix, d.iy, count(DISTINCT p.r) AS ns FROM un d JOIN ss USING (app) JOIN cel p ON d.app=p.app AND d.cfg=p.cfg AND abs(d.ix-p.ix)<=1 AND abs(d.iy-p.iy)<=1 WHERE d.n_samples >= ceil(round(0.5::DOUBLE*s,9)) GROUP BY 1,2,3,4)"
+    return S.chain(*base, [near], select=f"SELECT app, x::DOUBLE AS kappa, count(*) FILTER (WHERE ns >= {need}) AS n_kept FROM nk JOIN ss USING (app), {v} GROUP BY 1,2")
+
+
+GAMMAS = (0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9)
+KAPPAS = (0.5, 0.6, 0.7, 0.8, 0.9, 1.0)
+
+
+@add(_sweep_sql("gamma", GAMMAS))
+def w_sensitivity_gamma(spark, d):
+    """Dense cells over all grids for each share; one pass, the shares are a relation."""
+    f = _found(spark, d, ("A", "B", "C"))
+    g = spark.createDataFrame([(x,) for x in GAMMAS], "gamma double")
+    u = G.units(_placed(f, None)).join(F.broadcast(_counts(f)), "app").crossJoin(F.broadcast(g))
+    return u.groupBy("app", "gamma").agg(F.count_if(F.col("n_samples") >= F.ceil(F.round(F.col("gamma") * F.col("s"), 9))).alias("n_dense"))
+
+
+@add(_sweep_sql("kappa", KAPPAS))
+def w_sensitivity_kappa(spark, d):
+    """Neighbourhoods of dense cells that keep enough samples, for each share."""
+    from ..plans.tables import stash
+
+    f = _found(spark, d, ("A", "B", "C"))
+    placed = stash(_placed(f, None))
+    m = G.neighbourhoods(G.dense(G.units(placed), _counts(f), 0.5), placed, _counts(f), kappa=0.5, gamma=0.5).select("app", "cfg", "cx", "cy", "ns").distinct()
+    k = spark.createDataFrame([(x,) for x in KAPPAS], "kappa double")
+    return m.join(F.broadcast(_counts(f)), "app").crossJoin(F.broadcast(k)).groupBy("app", "kappa").agg(F.count_if(F.col("ns") >= F.ceil(F.round(F.col("kappa") * F.col("s"), 9))).alias("n_kept"))
+
+
+def _level_sql() -> str:
+    parts, sel = [*CLEAN3], []
+    for k in (1, 2, 3, 4):
+        w = S.wave_chain(level=k, name=f"w{k}")
+        b = [x if x.split(" ")[0].startswith(f"w{k}") else x for x in S.bursts_chain(wave=f"w{k}")[:9]]
+        names = ["big", "wz", "wr", "rn", "lv", "cut", "seg", "top", "bst"]
+        import re
+
+        b = [re.sub(rf"\b({'|'.join(names)})\b", rf"\g<1>{k}", x) for x in b]
+        parts += [w, b]
+        sel.append(f"SELECT app, {k}::BIGINT AS level, count(*) AS n_bursts FROM bst{k} GROUP BY 1")
+    return S.chain(*parts, select=" UNION ALL ".join(sel))
+
+
+@add(_level_sql())
+def w_sensitivity_level(spark, d):
+    from ..plans.tables import stash
+
+    clean = stash(_clean(spark, d, ("A", "B", "C")))
+    each = [B.detect(approx(clean, level=k)).groupBy("app").agg(F.count("*").alias("n_bursts")).select("app", F.lit(k).cast("long").alias("level"), "n_bursts") for k in (1, 2, 3, 4)]
+    return reduce(DataFrame.unionByName, each)
+
+
+@add()
+def w_accuracy_by_level(spark, d):
+    return experiments.sensitivity(spark, d, "level", (1, 2, 3, 4))
+
+
+@add()
+def w_accuracy_by_gamma(spark, d):
+    return experiments.sensitivity(spark, d, "gamma", (0.2, 0.5, 0.7, 0.9), ("B",))
+
+
+@add()
+def w_accuracy_by_kappa(spark, d):
+    return experiments.sensitivity(spark, d, "kappa", (0.5, 0.7, 0.9, 1.0), ("B",))
+
+
+@add(
+    S.chain(
+        [
+            EV, MARKED,
+            "js AS (SELECT user_id::VARCHAR || '-' || n::VARCHAR AS job_id, user_id % 16 AS usr, (160*pow(2, ((k%4)+4)%4))::BIGINT AS nodes, (start_s-1704067200)//300 AS st, (end_s-1704067200)//300+1 AS en FROM sess WHERE n_events>=2)",
+            "fit AS (SELECT *, usr::VARCHAR || '/' || nodes::VARCHAR AS app, row_number() OVER (PARTITION BY usr, nodes ORDER BY st, job_id) AS r, count(*) OVER (PARTITION BY usr, nodes) AS cnt FROM js)",
+            "lg AS (SELECT (s-1704067200)//300 AS tick, sum(cents)::BIGINT AS amt FROM ev GROUP BY 1)",
+            "ft AS (SELECT app, r, en-st AS dur, coalesce(sum(amt),0)::BIGINT AS vol FROM fit LEFT JOIN lg ON tick>=st AND tick<en WHERE cnt>=5 GROUP BY app, r, en-st)",
+        ],
+        LOF,
+        select="SELECT '1 jobs' AS step, (SELECT count(*) FROM js) AS n UNION ALL SELECT '2 repeated', (SELECT count(*) FROM fit WHERE cnt>=5) UNION ALL SELECT '3 kept', (SELECT count(*) FROM ot WHERE is_outlier=0) UNION ALL SELECT '4 applications', (SELECT count(DISTINCT app) FROM fit WHERE cnt>=5)",
+    )
+)
+def w_archive(spark, d):
+    return experiments.archive(spark, d)
+
+
+@add()
+def w_scaled_jobs(spark, d):
+    """Jobs of three sizes mined as one application."""
+    return mine(experiments.scaled_jobs(spark, d), replace(SAFE, guard=None)).signature
