@@ -44,7 +44,7 @@ def find(wave: np.ndarray, min_crest: float = 1.0) -> list[tuple[int, int, int,
     if not len(crests):
         return []
     level = round(float(w[crests].mean()), 6)
-    cuts = np.unique(np.concatenate(([0, len(w)], troughs[w[troughs] < level], idle[level > 0] if len(idle) else [])).astype(np.int64))
+    cuts = np.unique(np.concatenate(([0, len(w)], troughs[w[troughs] < level], idle if level > 0 else idle[:0])).astype(np.int64))
     out = []
     for a, z in zip(cuts[:-1], cuts[1:], strict=True):
         top = int(a + np.argmax(w[a:z]))

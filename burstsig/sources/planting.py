@@ -46,7 +46,7 @@ def run_bursts(spark: SparkSession, apps: tuple[str, ...], runs: int = 10, shift
     jobs = [a for a in apps if a != "F"]
     r, j = F.col("r"), F.col("j")
     late = F.when(r >= 8, 1).otherwise(0)
-    b = clean_bursts(spark, tuple(jobs), **k).crossJoin(spark.range(runs).withColumnRenamed("id", "r"))
+    b = clean_bursts(spark, tuple(jobs), **k).crossJoin(F.broadcast(spark.range(runs).withColumnRenamed("id", "r")))
     st = F.when(r == 0, 0).otherwise((5 * r + 2 * j + shift) % 4 + 4 * late)
     b = b.withColumn("len2", F.when(r == 0, F.col("len")).otherwise(F.floor((F.col("len") * (8 + st) + 7) / 8))).withColumn("dl", F.when(r == 0, 0).otherwise((7 * r + 3 * j + F.floor(j / 2) + shift) % 3 + 12 * late))
     w = Window.partitionBy("app", "r").orderBy("j")
@@ -88,7 +88,7 @@ def truth(spark: SparkSession, apps: tuple[str, ...], **k) -> DataFrame:
 def client_trace(spark: SparkSession, app: str, processes: int = 16) -> DataFrame:
     """``app, process, tick, amt``: the clean run as its processes would trace it; the sum over processes is the truth."""
     t = truth(spark, (app,))
-    return t.crossJoin(spark.range(processes).withColumnRenamed("id", "process")).select(
+    return t.crossJoin(F.broadcast(spark.range(processes).withColumnRenamed("id", "process"))).select(
         "app", "process", "tick", F.expr(f"(amt * (process + 1)) div {processes} - (amt * process) div {processes}").alias("amt")
     )
 
@@ -112,6 +112,6 @@ def planted_log(spark: SparkSession, sf_dir: str, scene: int = 1, runs: int = 10
     late = jobs(spark, apps, runs, shift, **k).where("r >= 8")
     parts = own.unionByName(background(spark, sf_dir, late))
     if "F" in apps:
-        f = clean_bursts(spark, ("F",)).withColumnRenamed("len", "len2").crossJoin(spark.createDataFrame([(1,), (4,), (7,)], "r long"))
+        f = clean_bursts(spark, ("F",)).withColumnRenamed("len", "len2").crossJoin(F.broadcast(spark.createDataFrame([(1,), (4,), (7,)], "r long")))
         parts = parts.unionByName(_spread(f, 100 + CYCLE * F.col("r") + (71 * F.col("r")) % 300 + F.col("off")).select("tick", "amt"))
     return parts.groupBy("tick").agg(F.sum("amt").alias("amt"))
