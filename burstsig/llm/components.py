@@ -27,6 +27,10 @@ def _small(links: DataFrame) -> DataFrame:
     return out.where("u <> v").distinct()
 
 
+#: Links that one partition holds; fewer need no exchange at all.
+LINKS_EACH = 400_000
+
+
 def _mark(links: DataFrame) -> tuple:
     row = links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     return row[0], row[1]
@@ -42,6 +46,7 @@ def connected_components(links: DataFrame, most: int = 60) -> DataFrame:
     mark = _mark(now)
     if mark[0]:
         for _ in range(most):
+            now = now.coalesce(1 + mark[0] // LINKS_EACH)
             now = stash(_small(_large(now)), "links")
             last, mark = mark, _mark(now)
             if mark == last:
