@@ -7,10 +7,12 @@ batch into runs of a few MB so that memory does not follow the batch size.
 
 from __future__ import annotations
 
+import ctypes
 import os
 import tempfile
 import uuid
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -18,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one vectorised step works on; a longer document is one step of its own.
-STEP_BYTES = 1 << 21
+STEP_BYTES = 1 << 20
 
 _MUL1 = np.uint64(0xBF58476D1CE4E5B9)
 _MUL2 = np.uint64(0x94D049BB133111EB)
@@ -50,6 +52,32 @@ def text_or_empty(column: str = "text") -> F.Column:
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
+def bounded_batches(spark: SparkSession, most_bytes: int = 8 << 20, most_rows: int = 2_000) -> None:
+    """Keep Arrow batches small for long documents; settings of a running session, only ever lowered."""
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", most_rows), ("spark.sql.execution.arrow.maxBytesPerBatch", most_bytes)):
+        try:
+            now = spark.conf.get(key)
+        except Exception:  # a version without the setting
+            continue
+        if not now.isdigit() or not 0 < int(now) <= most:
+            spark.conf.set(key, str(most))
+
+
+def tidy() -> None:
+    """Give memory that a batch no longer needs back to the system, as Python processes live on between tasks."""
+    pa.default_memory_pool().release_unused()
+    if (trim := _trim()) is not None:
+        trim(0)
+
+
+@lru_cache(1)
+def _trim():
+    try:
+        return ctypes.CDLL("libc.so.6").malloc_trim
+    except (OSError, AttributeError):
+        return None
+
+
 # --- Arrow text views --------------------------------------------------------------
 
 
@@ -80,6 +108,7 @@ def runs(offsets: np.ndarray, most: int = STEP_BYTES) -> Iterator[tuple[int, int
         j = max(i + 1, int(np.searchsorted(offsets, offsets[i] + most, "right")) - 1)
         yield i, min(j, n)
         i = min(j, n)
+    tidy()
 
 
 def n_code_points(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import runs, span_hashes, stash, stream, text_or_empty
+from .common import bounded_batches, runs, span_hashes, stash, stream, text_or_empty
 from .sharding import find_splitters
 
 LEAST, NORMAL, MOST = 16, 64, 256
@@ -230,5 +230,6 @@ def edit_study(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
     (0).  Null ids come first; rows of one id stand in the order of their texts.
     Other columns are not read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))
     return with_next(source, block_bytes=block_bytes).mapInArrow(_compare, EDITED)

@@ -19,10 +19,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix, stream
+from .common import bounded_batches, mix, stream, tidy
 
 #: Code points that one scoring step works on.
-STEP = 1 << 19
+STEP = 1 << 18
 
 
 @lru_cache(1)
@@ -200,6 +200,7 @@ def log_likelihood(model: Model, texts: list[str | None]) -> tuple[np.ndarray, n
             total[low:high, k] = np.bincount(rows[ask], weights=value[:, k], minlength=high - low)
         size[low:high] = np.bincount(rows[ask], minlength=high - low)
         low = high
+    tidy()
     return total, size
 
 
@@ -259,6 +260,7 @@ def identify(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col:
     Null and empty texts, and texts without a letter, are ``und`` with score 0 and
     rejected.  Other columns are not read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # its size follows the training sample's bound
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -273,6 +275,7 @@ def identify(docs: DataFrame, model: Model, *, id_col: str = "doc_id", text_col:
 
 def keep_identified(docs: DataFrame, model: Model, *, text_col: str = "text") -> DataFrame:
     """The rows of ``docs``, all columns as they are, that the model does not reject."""
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, runs, span_hashes, stash, stream, sums, text_or_empty, utf8, words
+from .common import ascii_lower, bounded_batches, runs, span_hashes, stash, stream, sums, text_or_empty, utf8, words
 
 SIDE = 2
 #: Classes of frequent words, classes of all other words, and the sign beyond a text's ends.
@@ -212,6 +212,7 @@ def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: flo
 
     A null text holds no word.  An empty corpus gives a scorer with untrained weights.
     """
+    bounded_batches(docs.sparkSession)
     texts = docs.select(text_or_empty(text_col).alias("text"))
     lexicon = learn_lexicon(texts, size)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
@@ -233,6 +234,7 @@ def score_documents(docs: DataFrame, scorer: Scorer, *, id_col: str = "doc_id",
     Null and empty texts and texts without words have 0 tokens, sum 0 and a null mean.
     Other columns are not read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(scorer)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

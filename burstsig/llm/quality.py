@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import runs, utf8
+from .common import bounded_batches, runs, utf8
 from .langid import held_out
 
 #: Bytes of a window, bytes between windows, and windows of half a chunk (chunks overlap by half).
@@ -184,6 +184,7 @@ def score_quality(docs: DataFrame, net: Network, *, id_col: str = "doc_id", text
     Null and empty texts are scored as one block of padding.  Other columns are not
     read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(net)  # a fixed number of weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -195,6 +196,7 @@ def score_quality(docs: DataFrame, net: Network, *, id_col: str = "doc_id", text
 
 def keep_good(docs: DataFrame, net: Network, *, least: float = 0.3, text_col: str = "text") -> DataFrame:
     """The rows of ``docs``, all columns as they are, whose score reaches ``least``."""
+    bounded_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(net)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
