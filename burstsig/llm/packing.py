@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import stash, text_or_empty
+from .common import bounded_batches, stash, text_or_empty
 
 PLAN = "length int, rank_from long, n long, first_sequence long, at int"
 
@@ -115,13 +115,13 @@ def best_fit_plan(counts: dict[int, int], capacity: int) -> tuple[list[tuple[int
     return plan, made
 
 
-def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length", rows_each: int = 50_000) -> DataFrame:
+def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length", rows_each: int = 2_000) -> DataFrame:
     """``pieces`` with ``sequence_id`` and ``offset``: gapless places in sequences of at most ``capacity``.
 
     The input needs a length column (1 to ``capacity``; others raise) and should be
     a stored table, as it is read twice.  Ranks within a length are taken in salted
-    groups of about ``rows_each`` rows and shifted by the groups before them, so a
-    length that holds most of the pieces is no single task.  Columns of the input
+    groups, one for each ``rows_each`` rows of that length, and shifted by the groups
+    before them, so a length that holds most of the pieces is no single task.  Columns of the input
     named like the results are replaced.  An empty table gives no rows.
     """
     spark = pieces.sparkSession
@@ -130,15 +130,16 @@ def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length",
     stats = pieces.agg(F.count("*"), F.min(length_col), F.max(length_col)).first()
     if stats[0] and not (stats[1] >= 1 and stats[2] <= capacity):
         raise ValueError(f"lengths must be 1 to {capacity}, not {stats[1]} to {stats[2]}")
-    groups = max(1, stats[0] // rows_each)
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64(*kept), F.lit(groups)).cast("int"))
-    sizes = stash(salted.groupBy(F.col(length_col).cast("int").alias("_length"), "_salt").agg(F.count("*").alias("_n")), "lengths")
-    histogram = {r[0]: r[1] for r in sizes.groupBy("_length").agg(F.sum("_n")).collect()}  # at most `capacity` rows
+    pieces = pieces.withColumn("_length", F.col(length_col).cast("int"))
+    histogram = dict(pieces.groupBy("_length").count().collect())  # at most `capacity` rows
     plan, _ = best_fit_plan(histogram, capacity)
+    groups = F.element_at(F.lit([1 + histogram.get(x, 0) // rows_each for x in range(1, capacity + 1)]), F.col("_length"))
+    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64(*kept), groups).cast("int"))
+    sizes = stash(salted.groupBy("_length", "_salt").agg(F.count("*").alias("_n")), "lengths")
     by_length = Window.partitionBy("_length").orderBy("_salt")
     before = sizes.withColumn("_before", F.sum("_n").over(by_length) - F.col("_n")).drop("_n")
     place = F.row_number().over(Window.partitionBy("_length", "_salt").orderBy(*kept))
-    ranked = salted.withColumn("_length", F.col(length_col).cast("int")).withColumn("_rank", place - 1).join(before, ["_length", "_salt"]).withColumn("_rank", F.col("_rank") + F.col("_before"))
+    ranked = salted.withColumn("_rank", place - 1).join(before, ["_length", "_salt"]).withColumn("_rank", F.col("_rank") + F.col("_before"))
     # the plan follows the number of different lengths, not the number of pieces
     slots = F.broadcast(spark.createDataFrame(plan, PLAN))
     return ranked.join(slots, (F.col("_length") == slots["length"]) & (F.col("_rank") >= F.col("rank_from")) & (F.col("_rank") < F.col("rank_from") + F.col("n"))).select(
@@ -152,4 +153,5 @@ def pack_documents(docs: DataFrame, *, tokenizer: str, end_id: int = 0, capacity
     Null and empty texts are the end id alone.  Null ids, repeated rows and ties are
     packed like any other.  Other columns are not read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     return pack(stash(token_pieces(docs, tokenizer=tokenizer, end_id=end_id, capacity=capacity, id_col=id_col, text_col=text_col), "pieces"), capacity=capacity)
