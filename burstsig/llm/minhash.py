@@ -3,10 +3,10 @@
 One-permutation hashing with optimal densification gives each distinct shingle
 set a signature; bands of it name buckets.  In every bucket each member is tied
 to one centre (a star), so candidates grow with the members and not with their
-pairs.  Every candidate is confirmed on the full sets.  A bucket whose members
-did not end in one component is taken up again with further centres until
-every pair of members is either in one component or was compared; so the stars
-lose no pair that shares a bucket.
+pairs.  Every candidate is confirmed on the full sets.  Where a bucket's members did
+not end in one component, those outside its largest component meet the others
+too, unless bitmaps of their sets rule the likeness out; so every pair that
+shares a bucket is in one component or was compared, and the stars lose none.
 
 Copies never multiply: documents with equal sets are one class, held by its
 smallest id, before any bucket is made.
@@ -19,10 +19,10 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import _GOLD, ascii_lower, mix, runs, shingles, span_hashes, stash, stream, text_or_empty, utf8, words
+from .common import _GOLD, ascii_lower, bounded_batches, mix, runs, shingles, span_hashes, stash, stream, text_or_empty, utf8, words
 from .components import connected_components
 
 #: Bytes of a stored shingle hash.
@@ -112,7 +112,27 @@ def unpack_set(raw: bytes) -> np.ndarray:
     return wide.view("<u8").ravel()
 
 
-SKETCH = "id long, n_shingles long, set_hi long, set_lo long, bands binary, items binary"
+#: Longs of the presence bitmap that bounds how much two sets can share.
+MAP_LONGS = 8
+
+SKETCH = "id long, n_shingles long, set_hi long, set_lo long, bands array<long>, bits array<long>"
+
+
+def presence(hashes: np.ndarray, rows: np.ndarray, n_rows: int) -> np.ndarray:
+    """A bitmap of each set: its hashes fall on 64 x MAP_LONGS bits."""
+    on = np.zeros((n_rows, 64 * MAP_LONGS), bool)
+    on[rows, ((hashes >> np.uint64(20)) % np.uint64(64 * MAP_LONGS)).astype(np.int64)] = True
+    return np.packbits(on, axis=1).view("<i8")
+
+
+def may_reach(least: int) -> F.Column:
+    """False where bitmaps and sizes of two sides (``bu, nu`` and ``bits, n``) rule the likeness out; never false for a pair that reaches it.
+
+    A bit that only one side has stands for at least one member that only it has.
+    """
+    lack = lambda a, b: sum((F.bit_count(F.get(a, k).bitwiseAND(F.bitwise_not(F.get(b, k)))) for k in range(MAP_LONGS)), F.lit(0))
+    shared = F.least(F.col("nu") - lack("bu", "bits"), F.col("n") - lack("bits", "bu"))
+    return 100 * shared >= least * (F.col("nu") + F.col("n") - shared)
 
 
 def _sketcher(k: int, bins: int, bands: int):
@@ -128,29 +148,45 @@ def _sketcher(k: int, bins: int, bands: int):
                 np.cumsum(hashes, out=total[0, 1:])
                 np.cumsum(mix(hashes ^ _GOLD), out=total[1, 1:])
                 keys = [mix(t[at[1:]] - t[at[:-1]] + n.astype(np.uint64)) for t in total]
-                bands_of = band_keys(one_permutation(hashes, rows, j - i, bins), bands).astype("<u8")
-                packed = pack_set(hashes).tobytes()
+                bits = presence(hashes, rows, j - i)
+                bands_of = band_keys(one_permutation(hashes, rows, j - i, bins), bands).view(np.int64)[n > 0]
                 yield pa.record_batch(
                     [
                         ids.slice(i, j - i).cast(pa.int64()),
                         pa.array(n, pa.int64()),
                         pa.array(keys[0].view(np.int64)),
                         pa.array(keys[1].view(np.int64)),
-                        pa.array([bands_of[r].tobytes() if n[r] else b"" for r in range(j - i)], pa.binary()),
-                        pa.array([packed[a * SET_BYTES : b * SET_BYTES] for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary()),
+                        pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum((n > 0) * bands))).astype(np.int32)), pa.array(bands_of.ravel())),
+                        pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1, dtype=np.int32) * MAP_LONGS), pa.array(bits.ravel())),
                     ],
-                    ["id", "n_shingles", "set_hi", "set_lo", "bands", "items"],
+                    ["id", "n_shingles", "set_hi", "set_lo", "bands", "bits"],
                 )
 
     return sketch
 
 
+def _setter(k: int):
+    def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """The full set of each text, as packed hashes."""
+        for batch in batches:
+            ids, (data, offsets) = batch.column(0), utf8(batch.column(1))
+            for i, j in runs(offsets):
+                hashes, rows = set_rows(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], k)
+                at = np.searchsorted(rows, np.arange(j - i + 1)) * SET_BYTES
+                packed = pack_set(hashes).tobytes()
+                yield pa.record_batch([ids.slice(i, j - i), pa.array([packed[a:b] for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())], ["id", "items"])
+
+    return sets
+
+
 def _unband(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(bucket, id) of every band; the band's number is part of its key."""
+    """(bucket, band, id) of every band; the band's number, from 1, is part of the bucket's key."""
     for batch in batches:
-        data, offsets = utf8(batch.column(1))
-        ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), np.diff(offsets) // 8)
-        yield pa.record_batch([pa.array(np.frombuffer(data.tobytes(), "<i8")), pa.array(ids)], ["bucket", "id"])
+        bands = batch.column(1)
+        n = np.diff(bands.offsets.to_numpy())
+        ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), n)
+        number = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + 1
+        yield pa.record_batch([bands.flatten(), pa.array(number, pa.int32()), pa.array(ids)], ["bucket", "band", "id"])
 
 
 def _confirm(least: int):
@@ -182,10 +218,13 @@ def confirmed(pairs: DataFrame, sets: DataFrame, least: int) -> DataFrame:
 
 
 def near_duplicates(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words_each: int = 5, least: int = 80, bins: int = 512, bands: int = 64
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words_each: int = 5, least: int = 80, bins: int = 128, bands: int = 25
 ) -> DataFrame:
     """One row for each input row: ``id, n_shingles, component_id``.
 
+    With 25 bands of 5 bins, two sets at a likeness of 0.8 share no bucket with
+    probability 5e-5 (``bins`` must be a power of two).
+
     Words are runs of bytes that are not ASCII white space, A-Z lower-cased; the
     set of a document holds its distinct ``words_each``-word shingles, or its whole
     sequence if it has fewer words.  Two documents are linked if 100 x shared >=
@@ -196,48 +235,40 @@ def near_duplicates(
     A row with a null id takes the component of the documents that have its set,
     null if none has an id.  Other columns are not read.  An empty table gives no rows.
     """
+    bounded_batches(docs.sparkSession)
     source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))
     sketched = stash(source.mapInArrow(_sketcher(words_each, bins, bands), SKETCH), "sketches")
     some = sketched.where("n_shingles > 0")
     classes = stash(some.groupBy("set_hi", "set_lo", "n_shingles").agg(F.min("id").alias("rep")), "classes")
-    held = some.where("id is not null").join(
-        classes.select(F.col("rep").alias("id"), "set_hi", "set_lo", "n_shingles"), ["id", "set_hi", "set_lo", "n_shingles"], "left_semi"
-    )
-    held = stash(held.select("id", "n_shingles", "bands", "items").dropDuplicates(["id", "n_shingles"]), "sets")
-    sets = held.select("id", "items")
-
-    member = held.select("id", "bands").mapInArrow(_unband, "bucket long, id long")
+    # the bands of one member of each class
+    member = some.where("id is not null").select("id", "bands").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(_unband, "bucket long, band int, id long")
     centre = member.groupBy("bucket").agg(F.min("id").alias("centre"), F.max("id").alias("top")).where("centre < top").select("bucket", "centre")
     # no row follows its bucket from here but the members of buckets that hold two sets or more
     star = stash(member.join(centre, "bucket").where("id > centre"), "stars")
+    # full sets are made only for documents that share a bucket with another
+    asked = star.select("id").unionByName(star.select(F.col("centre").alias("id"))).distinct()
+    sets = stash(source.join(asked, "id", "left_semi").mapInArrow(_setter(words_each), "id long, items binary"), "sets")
     tried = star.select(F.col("centre").alias("u"), F.col("id").alias("v")).distinct()
     links = stash(confirmed(tried, sets, least), "confirmed")
     found = stash(connected_components(links), "labels")
 
-    width = 4
-    while True:
-        # members that are not in one component after the centres so far
-        now = star.join(found.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
-        spread = now.groupBy("bucket").agg(F.min("component").alias("lo"), F.max("component").alias("hi")).where("lo < hi").select("bucket")
-        open_ = stash(now.join(spread, "bucket"), "open")
-        if open_.isEmpty():
-            break
-        place = F.row_number().over(Window.partitionBy("bucket").orderBy("id"))
-        placed = stash(open_.withColumn("place", place), "placed")
-        more = (
-            placed.where(F.col("place") <= width)
-            .select("bucket", F.col("id").alias("u"), F.col("component").alias("cu"), F.col("place").alias("pu"))
-            .join(placed, "bucket")
-            .where("place > pu and component <> cu")
-            .select("u", F.col("id").alias("v"))
-            .distinct()
-        )
-        new = stash(confirmed(more, sets, least), "confirmed")
-        if not new.isEmpty():
-            links = links.unionByName(new)
-            found = stash(connected_components(links), "labels")
-        star = placed.where(F.col("place") > width).select("bucket", "id")
-        width *= 4
+    # buckets whose members are not in one component: everyone outside the bucket's largest component meets all others
+    now = star.join(found.withColumnRenamed("node", "id"), "id", "left").select("bucket", "band", "id", F.coalesce("component", "id").alias("component"))
+    sizes = now.groupBy("bucket", "component").agg(F.count("*").alias("size"))
+    spread = sizes.groupBy("bucket").agg(F.max_by("component", F.struct("size", "component")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1").select("bucket", "main")
+    maps = some.select("id", F.col("n_shingles").alias("n"), "bits", "bands").dropDuplicates(["id"])
+    members = stash(now.join(spread, "bucket").join(maps, "id"), "open")
+    outside = members.where("component <> main").select("bucket", F.col("id").alias("u"), F.col("component").alias("cu"), F.col("n").alias("nu"), F.col("bits").alias("bu"), F.col("bands").alias("keys"))
+    first = F.size(F.array_intersect(F.slice("keys", 1, F.col("band")), F.slice("bands", 1, F.col("band")))) == 1  # a pair comes from the first bucket it shares
+    more = (
+        outside.join(members, "bucket")
+        .where((F.col("component") != F.col("cu")) & ((F.col("component") == F.col("main")) | (F.col("id") > F.col("u"))) & may_reach(least) & first)
+        .select(F.least("u", "id").alias("u"), F.greatest("u", "id").alias("v"))
+        .distinct()
+    )
+    new = stash(confirmed(more, sets, least), "confirmed")
+    if not new.isEmpty():
+        found = stash(connected_components(links.unionByName(new)), "labels")
 
     label = classes.join(found.withColumnRenamed("node", "rep"), "rep", "left").select(
         "set_hi", "set_lo", "n_shingles", F.coalesce("component", "rep").alias("component_id")
