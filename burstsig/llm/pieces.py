@@ -12,6 +12,7 @@ from __future__ import annotations
 import hashlib
 import re
 import zlib
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -20,14 +21,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import bounded_batches, text_or_empty
 
 #: The character that stands for a space in pieces.
 BLANK = "▁"
 #: What an unknown character costs below the lowest piece score.
 UNKNOWN_COST = 10.0
-#: Stretches remembered by a process before it starts anew.
-REMEMBERED = 400_000
+#: Stretches that a process remembers in each of two rounds.
+REMEMBERED = 500_000
 
 
 class Vocabulary:
@@ -52,9 +53,34 @@ class Vocabulary:
                 self.raw.append(piece.replace(BLANK, " ").encode())
         self.longest = max(map(len, self.pieces), default=1)
         self.unknown = min((s for _, s in self.pieces.values()), default=0.0) - UNKNOWN_COST
+        #: A tree of characters: each node leads on to (node, id, score), with id -1 where no piece ends.
+        self.tree: dict = {}
+        for text, (i, score) in self.pieces.items():
+            node = self.tree
+            for c in text[:-1]:
+                node = node.setdefault(c, [{}, -1, 0.0])[0]
+            node.setdefault(text[-1], [{}, -1, 0.0])[1:] = [i, score]
         inner = any(BLANK in p.lstrip(BLANK) for p in self.pieces)
-        line = any("\n" in p for p in self.pieces)
-        self.stretch = re.compile("(?s:.+)" if inner else " *[^ ]+| +" if line else r" *[^ \n]+| +|\n+")
+        # line ends and tabs that no piece holds stand between boundaries
+        alone = "".join(c for c in "\n\r\t" if not any(c in p for p in self.pieces))
+        self.stretch = re.compile("(?s:.+)" if inner else f" *[^ {alone}]+| +|[{alone}]+" if alone else " *[^ ]+| +")
+
+
+def extend(v: Vocabulary, text: str, best: list[float], came: list[int], piece: list[int], at: int, stop: int) -> None:
+    """Try every piece that begins at the places from ``at`` to ``stop``; the characters ahead of them are all there."""
+    tree, n, unknown = v.tree, len(text), v.unknown
+    for start in range(at, stop):
+        score, node, end = best[start], tree, start
+        if score + unknown > best[start + 1]:
+            best[start + 1], came[start + 1], piece[start + 1] = score + unknown, start, -1
+        while end < n:
+            found = node.get(text[end])
+            if found is None:
+                break
+            end += 1
+            node, known, worth = found
+            if known >= 0 and score + worth > best[end]:
+                best[end], came[end], piece[end] = score + worth, start, known
 
 
 class StreamingEncoder:
@@ -62,66 +88,80 @@ class StreamingEncoder:
 
     def __init__(self, vocabulary: Vocabulary):
         self.v = vocabulary
+        self._start()
+
+    def _start(self) -> None:
         self.text = ""  # characters after the last committed boundary
-        self.best = [0.0]  # score of the best path to each place of the window
-        self.back: list[tuple[int, int]] = [(0, -1)]  # where that path came from, and its piece (-1: unknown character)
+        self.at = 0  # places before this one have been extended
+        self.best = [0.0]  # score of the best path to each place
+        self.came = [0]  # the place before it on that path
+        self.piece = [-1]  # and the piece between them (-1: an unknown character)
 
     def feed(self, chunk: str) -> list[int]:
         out: list[int] = []
-        pieces, longest, unknown = self.v.pieces, self.v.longest, self.v.unknown
-        for c in chunk:
-            self.text += c
-            text, end = self.text, len(self.text)
-            score, came, piece = self.best[end - 1] + unknown, end - 1, -1
-            for start in range(max(0, end - longest), end):
-                known = pieces.get(text[start:end])
-                if known is not None and self.best[start] + known[1] > score:
-                    score, came, piece = self.best[start] + known[1], start, known[0]
-            self.best.append(score)
-            self.back.append((came, piece))
-            if end >= 4 * longest:
+        longest = self.v.longest
+        for k in range(0, len(chunk), 64 * longest):
+            self._add(chunk[k : k + 64 * longest])
+            while self.at + longest <= len(self.text):
+                self._extend(min(self.at + 4 * longest, len(self.text) - longest + 1))
                 out += self._commit()
         return out
 
-    def _path(self, at: int, stop: int) -> list[tuple[int, int, int]]:
+    def _add(self, chunk: str) -> None:
+        self.text += chunk
+        self.best += [float("-inf")] * len(chunk)
+        self.came += [0] * len(chunk)
+        self.piece += [-1] * len(chunk)
+
+    def _extend(self, stop: int) -> None:
+        extend(self.v, self.text, self.best, self.came, self.piece, self.at, stop)
+        self.at = stop
+
+    def _path(self, at: int) -> list[tuple[int, int, int]]:
         steps = []
-        while at > stop:
-            came, piece = self.back[at]
-            steps.append((came, at, piece))
-            at = came
+        while at > 0:
+            steps.append((self.came[at], at, self.piece[at]))
+            at = self.came[at]
         return steps[::-1]
 
     def _ids(self, steps: list[tuple[int, int, int]]) -> list[int]:
         out: list[int] = []
         for a, z, piece in steps:
-            out += [piece] if piece >= 0 else [self.v.byte_ids[b] for b in spelled(self.text[a:z])]
+            if piece >= 0:
+                out.append(piece)
+            else:
+                out += [self.v.byte_ids[b] for b in spelled(self.text[a:z])]
         return out
 
     def _commit(self) -> list[int]:
-        """Ids up to the last boundary that every extendable path shares."""
-        end = len(self.text)
+        """Ids up to the last boundary that the paths of all places that can still be extended share."""
         shared: set[int] | None = None
-        for at in range(max(0, end - self.v.longest + 1), end + 1):
-            on = {z for _, z, _ in self._path(at, 0)}
-            shared = on if shared is None else shared & on
-        boundary = max(shared or {0})
+        for at in range(self.at, min(self.at + self.v.longest, len(self.text) + 1)):
+            if self.best[at] > float("-inf"):
+                on = {z for _, z, _ in self._path(at)}
+                shared = on if shared is None else shared & on
+        boundary = max(shared or {0}, default=0)
         if boundary == 0:
             return []
-        out = self._ids(self._path(boundary, 0))
+        out = self._ids(self._path(boundary))
         base = self.best[boundary]
         self.text = self.text[boundary:]
         self.best = [b - base for b in self.best[boundary:]]
-        self.back = [(0, -1)] + [(came - boundary, piece) for came, piece in self.back[boundary + 1 :]]
+        self.came = [0] + [max(c - boundary, 0) for c in self.came[boundary + 1 :]]
+        self.piece = [-1, *self.piece[boundary + 1 :]]
+        self.at -= boundary
         return out
 
     def finish(self) -> list[int]:
-        out = self._ids(self._path(len(self.text), 0))
-        self.text, self.best, self.back = "", [0.0], [(0, -1)]
+        self._extend(len(self.text))
+        out = self._ids(self._path(len(self.text)))
+        self._start()
         return out
 
 
 #: A stand-in for a literal blank sign of the text, so that decoding gives it back: it is spelled in bytes.
 _LITERAL = "\ue000"
+_NEVER = float("-inf")
 
 
 def spelled(c: str) -> bytes:
@@ -139,31 +179,43 @@ class Encoder:
     def __init__(self, path: str):
         self.v = vocabulary(path)
         self.known: dict[str, bytes] = {}
-
-    def stretch(self, piece: str) -> bytes:
-        search = StreamingEncoder(self.v)
+        self.before: dict[str, bytes] = {}
+
+    def stretch(self, text: str) -> bytes:
+        """Ids of a stretch; one within the window is final at once, a longer one streams."""
+        if len(text) <= 64 and text.isprintable() and BLANK not in text and _LITERAL not in text:
+            text, n, v = text.replace(" ", BLANK), len(text), self.v
+            best, came, piece = [0.0] + [_NEVER] * n, [0] * (n + 1), [-1] * (n + 1)
+            extend(v, text, best, came, piece, 0, n)
+            ids: list[int] = []
+            while n:
+                at = came[n]
+                if piece[n] >= 0:
+                    ids.append(piece[n])
+                else:
+                    ids += [v.byte_ids[b] for b in reversed(text[at:n].encode())]
+                n = at
+            ids.reverse()
+            return array("i", ids).tobytes()
+        search, ids = StreamingEncoder(self.v), []
         # a private-use sign of the text itself has no piece either way; it is kept apart by spelling it first
-        ids: list[int] = []
-        for part in re.split("(\ue000)", piece):
-            if part == _LITERAL:
-                ids += search.finish() + [self.v.byte_ids[b] for b in part.encode()]
-            elif part:
-                ids += search.feed(part.replace(BLANK, _LITERAL).replace(" ", BLANK))
-        return np.array(ids + search.finish(), "<i4").tobytes()
+        for part in text.split(_LITERAL):
+            ids += search.feed(part.replace(BLANK, _LITERAL).replace(" ", BLANK)) + search.finish() + [self.v.byte_ids[b] for b in _LITERAL.encode()]
+        return array("i", ids[: len(ids) - len(_LITERAL.encode())]).tobytes()
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian 32-bit values.  A text that isn't empty gets a space in front, as the format has it."""
         if not text:
             return b""
-        known, out = self.known, []
+        out = []
         for s in self.v.stretch.findall(" " + text):
-            ids = known.get(s)
+            ids = self.known.get(s)
             if ids is None:
-                ids = self.stretch(s)
+                ids = self.before.get(s) or self.stretch(s)
                 if len(s) <= 64:
-                    if len(known) >= REMEMBERED:
-                        known.clear()
-                    known[s] = ids
+                    if len(self.known) >= REMEMBERED:  # what is used again comes over from the last round
+                        self.known, self.before = {}, self.known
+                    self.known[s] = ids
             out.append(ids)
         return b"".join(out)
 
@@ -205,6 +257,7 @@ def encode_documents(docs: DataFrame, *, model: str, id_col: str = "doc_id", tex
                     ["id", "text_sha256", "ids"],
                 )
 
+    bounded_batches(docs.sparkSession)
     return docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text")).mapInArrow(run, ENCODED)
 
 
