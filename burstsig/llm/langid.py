@@ -168,6 +168,7 @@ def train(samples: dict[str, list[str]], order: int = 4) -> Model:
         off = np.abs(h - mean) * np.sqrt(np.minimum(size[use], 400))
         usual.append((mean, float(1.4826 * np.median(off)) if use.any() else 1.0))
     model.usual = np.array(usual).reshape(-1, 2)
+    tidy()
     return model
 
 
@@ -233,7 +234,7 @@ def held_out(id_col: str = "doc_id") -> F.Column:
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def fit(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", docs_each: int = 600, order: int = 4) -> Model:
+def fit(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", docs_each: int = 400, order: int = 4) -> Model:
     """Learn from a bounded sample of labelled rows: about ``docs_each`` for each language, chosen by a hash of id and text.
 
     Rows with a null language or text, and held-out rows, are not used.
