@@ -100,8 +100,10 @@ def offsets(bursts: DataFrame) -> DataFrame:
     return bursts.select("app", "r", "b", (F.col("s") - F.col("c")).alias("from"), F.posexplode("vals").alias("k", "x")).select("app", "r", "b", (F.col("from") + F.col("k")).alias("offset"), "x")
 
 
-def reference(bursts: DataFrame, which: str = "average") -> DataFrame:
-    """``app, offset, v`` of the reference burst: the average of all (places without a value count as zero), or the first, or the largest."""
+def reference(bursts: DataFrame, which: str = "average", given: DataFrame | None = None) -> DataFrame:
+    """``app, offset, v`` of the reference burst: the average of all (places without a value count as zero), the first, the largest, or one ``given`` as ``offset, v``."""
+    if which == "given":
+        return bursts.select("app").distinct().crossJoin(F.broadcast(given.select("offset", "v")))
     if which == "average":
         n = bursts.groupBy("app").agg(F.count("*").alias("n"))
         return offsets(bursts).groupBy("app", "offset").agg(F.sum("x").alias("x")).join(n, "app").select("app", "offset", F.round(F.col("x") / F.col("n"), 6).alias("v"))

@@ -2,14 +2,24 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .bursts import offsets
 
 
-def points(bursts: DataFrame, reference: DataFrame) -> DataFrame:
-    """``app, r, b, t, c``: crest time, and correlation with the reference over the union of their supports, aligned on the crest (null: 0)."""
+def points(bursts: DataFrame, reference: DataFrame, support: str = "resample") -> DataFrame:
+    """``app, r, b, t, c``: crest time, and correlation with the reference (null: 0).
+
+    ``resample`` compares shapes, both stretched to 64 points; ``union`` compares over
+    the union of the supports, aligned on the crest, zero where one has no value.
+    """
+    if support == "resample":
+        return _shape_points(bursts, reference)
+    if support != "union":
+        raise ValueError(support)
     whole = reference.groupBy("app").agg(F.count("*").alias("n"), F.sum("v").alias("sy"), F.sum(F.col("v") * F.col("v")).alias("syy"))
     x = offsets(bursts).join(reference, ["app", "offset"], "left").groupBy("app", "r", "b").agg(
         F.sum("x").alias("sx"), F.sum(F.col("x") * F.col("x")).alias("sxx"), F.sum(F.col("x") * F.coalesce("v", F.lit(0.0))).alias("sxy"), F.count_if(F.col("v").isNull()).alias("more")
@@ -20,6 +30,21 @@ def points(bursts: DataFrame, reference: DataFrame) -> DataFrame:
     return bursts.select("app", "r", "b", "c").withColumnRenamed("c", "t").join(x, ["app", "r", "b"]).join(F.broadcast(whole), "app").select("app", "r", "b", "t", (F.round(c, 6) + 0.0).alias("c"))
 
 
+def _shape_points(bursts: DataFrame, reference: DataFrame) -> DataFrame:
+    @F.pandas_udf("double")
+    def shape(x: pd.Series, y: pd.Series) -> pd.Series:
+        to = lambda v: np.interp(np.linspace(0, len(v) - 1, 64), np.arange(len(v)), v)
+
+        def one(a, b):
+            a, b = to(a), to(b)
+            return float(np.corrcoef(a, b)[0, 1]) if a.std() > 1e-9 and b.std() > 1e-9 else 0.0
+
+        return pd.Series([one(a, b) for a, b in zip(x, y, strict=True)])
+
+    ref = reference.groupBy("app").agg(F.array_sort(F.collect_list(F.struct("offset", "v"))).alias("e")).select("app", F.transform("e", lambda p: p["v"]).alias("ref"))  # one burst's length
+    return bursts.join(F.broadcast(ref), "app").select("app", "r", "b", F.col("c").alias("t"), (F.round(shape("vals", "ref"), 6) + 0.0).alias("c"))
+
+
 def configs(bursts: DataFrame, *, n_w: int = 5, n_h: int = 5, h: tuple[float, float] = (0.05, 0.25), single: tuple[float, float] | None = None) -> DataFrame:
     """``app, cfg, w, h``: cell widths from the mean burst duration to the mean gap between crests, heights in their range, evenly spaced."""
     if single:

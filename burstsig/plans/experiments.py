@@ -96,6 +96,34 @@ def sensitivity(spark: SparkSession, sf_dir: str, parameter: str, values, apps=(
     return reduce(DataFrame.unionByName, out)
 
 
+def by_samples(spark: SparkSession, sf_dir: str, counts=(3, 5, 8), app: str = "B") -> DataFrame:
+    """``n, app, xc, rho, matched, missed`` with the first n runs."""
+    raw, out = samples(spark, sf_dir, (app,)), []
+    for n in counts:
+        m = mine(raw.where(F.col("r") < n), SAFE)
+        one = _measures(spark, str(n), m.signature.select("app", "i", F.col("sig").alias("x")), (app,), mined_crests(m))
+        out.append(one.select(F.lit(n).alias("n"), "app", "xc", "rho", "matched", "missed"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def by_bandwidth(spark: SparkSession, sf_dir: str, rates=(1, 10)) -> DataFrame:
+    """``rate, xc, rho`` of A with slow and fast bursts under the same traffic of others."""
+    out = []
+    for rate in rates:
+        m = mine(samples(spark, sf_dir, ("A",), rate=rate), SAFE)
+        truth = truth_seconds(spark, ("A",)).withColumn("y", F.col("y") * rate)
+        p = metrics.pair(m.signature.select("app", "i", F.col("sig").alias("x")), truth)
+        both = metrics.cross_correlation(p, 60).join(metrics.correlation(p, spark.createDataFrame([("A", 2 * planting.BASE["A"])], "app string, n long")), "app")
+        out.append(both.select(F.lit(rate).alias("rate"), "xc", "rho"))
+    return reduce(DataFrame.unionByName, out)
+
+
+def partial(spark: SparkSession, sf_dir: str, fraction: float = 0.5) -> DataFrame:
+    """``app, c`` of the common bursts found in the first part of each run."""
+    log, jobs = planting.planted_log(spark, sf_dir), planting.jobs(spark, planting.SCENES[1]).where("app = 'A' and r < 8")
+    return mined_crests(mine(series.cut(log, jobs, fraction=fraction), SAFE))
+
+
 def _seconds(df: DataFrame) -> float:
     began = time.perf_counter()
     df.write.format("noop").mode("append").save()

@@ -25,6 +25,7 @@ class MinerConfig:
     level: int = 2
     min_crest: float = 1.0
     which: str = "average"
+    support: str = "resample"
     n_w: int = 5
     n_h: int = 5
     h: tuple[float, float] = (0.05, 0.25)
@@ -63,7 +64,7 @@ def mine(samples: DataFrame, config: MinerConfig | None = None, *, prepared: boo
     clean = samples if prepared else prepare(samples, c.steps, step_s=c.step_s, guard=c.guard, lof_options=c.lof_options)
     clean = stash(clean.select("app", "r", "v"))
     found = stash(B.detect(approx(clean, family=c.family, level=c.level), min_crest=c.min_crest))
-    pts = G.points(found, B.reference(found, c.which))
+    pts = G.points(found, B.reference(found, c.which), c.support)
     placed = stash(G.cells(pts, G.configs(found, n_w=c.n_w, n_h=c.n_h, h=c.h, single=c.single)))
     counts = G.sample_counts(clean)
     dense = G.dense(G.units(placed, c.density), counts, c.gamma)

@@ -104,6 +104,12 @@ def m_cut_samples(spark, d):
     return _long(_samples(spark, d), "v", "amt").withColumn("amt", F.col("amt").cast("long"))
 
 
+@add(S.chain(LOG, S.cut_chain(("A", "B", "C"), 4), select="SELECT app, r::BIGINT AS r, i, amt FROM smp"))
+def e_samples_three(spark, d):
+    """Four samples of each of three applications."""
+    return _long(_samples(spark, d, ("A", "B", "C"), 4), "v", "amt").withColumn("amt", F.col("amt").cast("long"))
+
+
 @add(S.chain(LOG, CUT, select="SELECT app, r::BIGINT AS r, i, amt FROM smp JOIN (SELECT app, r, greatest(1, floor((end_tick-start_tick)*0.1::DOUBLE)) AS n FROM pj) USING (app, r) WHERE i < n"))
 def m_partial_samples(spark, d):
     jobs = P.jobs(spark, P.SCENES[1]).where("r < 8 and app = 'A'")
@@ -249,6 +255,14 @@ def m_bursts(spark, d):
     return B.detect(_waves(spark, d)).select("r", "b", "s", "e", "c", "height")
 
 
+@add(S.chain(*FOUND, select="SELECT r::BIGINT AS r, c, height FROM bst QUALIFY row_number() OVER (PARTITION BY r ORDER BY height DESC, c) <= 3"))
+def q_topk_bursts(spark, d):
+    """The three highest bursts of each sample."""
+    from ..operators.relational import top_k
+
+    return top_k(B.detect(_waves(spark, d)).select("r", "c", "height"), by=["r"], order=[F.desc("height"), F.asc("c")], k=3)
+
+
 @add(_BURSTS)
 def m_bursts_long(spark, d):
     """The same by windows over long rows."""
@@ -269,6 +283,13 @@ def m_points(spark, d):
     return _points(_found(spark, d)).select("r", "b", "t", "c")
 
 
+@add(S.chain(*FOUND, S.UNION_POINTS, select="SELECT r::BIGINT AS r, b, t, c FROM pt"))
+def m_points_union(spark, d):
+    """Correlation over the union of the supports, aligned on the crest."""
+    found = _found(spark, d)
+    return G.points(found, B.reference(found), support="union").select("r", "b", "t", "c")
+
+
 # --- grid, votes, signature -----------------------------------------------------------------------
 
 
@@ -287,6 +308,12 @@ def m_units(spark, d):
     return G.units(_placed(_found(spark, d))).select("ix", "iy", "n_samples", "n_points")
 
 
+@add(S.chain(*POINTS, S.grid_chain()[:6], select="SELECT cfg, count(*) AS n_points, count(DISTINCT (ix, iy)) AS n_cells FROM cel GROUP BY 1"))
+def q_cross_cfg(spark, d):
+    """Every point in every grid."""
+    return _placed(_found(spark, d), None).groupBy("cfg").agg(F.count("*").alias("n_points"), F.count_distinct("ix", "iy").alias("n_cells"))
+
+
 def _counts(found):
     return G.sample_counts(found)
 
@@ -354,7 +381,7 @@ def _variant(name: str, **k):
 
 for _n, _k in {
     "v_density_points": {"density": "points"}, "v_shape_4": {"shape": 4}, "v_no_vote": {"rule": None}, "v_reference_first": {"which": "first"}, "v_reference_largest": {"which": "largest"},
-    "v_single_grid": {"single": (40.0, 0.15)}, "v_overlap_local_max": {"overlap": "local_max"}, "v_overlap_keep": {"overlap": "keep"}, "v_peers_other": {"peers": "other_samples"}, "v_min_crest_0": {"min_crest": 0.0},
+    "v_single_grid": {"single": (40.0, 0.15)}, "v_overlap_local_max": {"overlap": "local_max"}, "v_overlap_keep": {"overlap": "keep"}, "v_peers_other": {"peers": "other_samples"}, "v_min_crest_0": {"min_crest": 0.0}, "v_support_union": {"support": "union"},
 }.items():
     _variant(_n, **_k)
 
@@ -493,6 +520,31 @@ def x_accuracy(spark, d):
     return experiments.accuracy(spark, d)
 
 
+@add()
+def x_factor(spark, d):
+    """The miner's measures over those of progressive alignment."""
+    from ..plans.tables import stash
+
+    a = stash(experiments.accuracy(spark, d, ("B", "C"), methods=("miner", "dtw")))
+    ours, theirs = a.where("method = 'miner'"), a.where("method = 'dtw'")
+    return metrics.factor(ours, theirs, "xc").withColumnRenamed("factor", "xc_factor").join(metrics.factor(ours, theirs, "rho").withColumnRenamed("factor", "rho_factor"), "app")
+
+
+@add()
+def x_more_samples(spark, d):
+    return experiments.by_samples(spark, d)
+
+
+@add()
+def x_bandwidth(spark, d):
+    return experiments.by_bandwidth(spark, d)
+
+
+@add()
+def x_partial(spark, d):
+    return experiments.partial(spark, d)
+
+
 @add()
 def x_accuracy_large(spark, d):
     """The same on the application with varying peaks, in a scene where other runs always overlap."""

@@ -99,14 +99,22 @@ def bursts_chain(min_crest: float = 1.0, wave: str = "wav", clean: str = "cl") -
     ]
 
 
+REFERENCE = ["rf AS MATERIALIZED (SELECT app, o, round(sum(x)/(SELECT count(*) FROM bst b WHERE b.app=bof.app),6) AS v FROM bof GROUP BY 1,2)"]
+
+UNION_POINTS = [
+    *REFERENCE,
+    "pt AS MATERIALIZED (SELECT app, r, b, t, round(coalesce(CASE WHEN var_pop(y)>1e-12 AND var_pop(v)>1e-12 THEN corr(y, v) END, 0),6)+0.0 AS c FROM "
+    "(SELECT g.app, g.r, g.b, g.t, v, coalesce(bof.x, 0.0) AS y FROM (SELECT bst.app, r, b, c AS t, rf.o, v FROM bst JOIN rf USING (app)) g LEFT JOIN bof ON g.app=bof.app AND g.r=bof.r AND g.b=bof.b AND g.o=bof.o) GROUP BY 1,2,3,4)",
+]
+
+#: Both series at 64 even places, by linear interpolation.
 POINTS = [
-    "rf AS MATERIALIZED (SELECT app, o, round(sum(x)/(SELECT count(*) FROM bst b WHERE b.app=bof.app),6) AS v FROM bof GROUP BY 1,2)",
-    "pt AS MATERIALIZED (SELECT g.app, g.r, g.b, g.t, round(coalesce(CASE WHEN var_pop(x)>1e-12 AND var_pop(v)>1e-12 THEN corr(x, v) END, 0),6)+0.0 AS c FROM (SELECT bst.app, r, b, c AS t, rf.o, v FROM bst JOIN rf USING (app)) g LEFT JOIN bof USING (app, r, b, o), LATERAL (SELECT coalesce(bof.x, 0.0) AS x) GROUP BY 1,2,3,4)",
+    *REFERENCE,
+    "rz AS (SELECT app, min(o) AS lo, count(*) AS n FROM rf GROUP BY 1)",
+    "ry AS MATERIALIZED (SELECT q.app, k, a.v + (p - floor(p))*(z.v - a.v) AS y FROM (SELECT app, lo, n, k, k*(n-1)/63.0::DOUBLE AS p FROM rz, range(64) t(k)) q JOIN rf a ON a.app=q.app AND a.o=q.lo+floor(p)::BIGINT JOIN rf z ON z.app=q.app AND z.o=q.lo+least(floor(p)::BIGINT+1, n-1))",
+    "bx AS MATERIALIZED (SELECT q.app, q.r, q.b, q.c, k, a.x + (p - floor(p))*(z.x - a.x) AS x FROM (SELECT app, r, b, s, e, c, k, k*(e-s-1)/63.0::DOUBLE AS p FROM bst, range(64) t(k)) q JOIN bof a ON a.app=q.app AND a.r=q.r AND a.b=q.b AND a.o=s-q.c+floor(p)::BIGINT JOIN bof z ON z.app=q.app AND z.r=q.r AND z.b=q.b AND z.o=s-q.c+least(floor(p)::BIGINT+1, e-s-1))",
+    "pt AS MATERIALIZED (SELECT bx.app, r, b, c AS t, round(CASE WHEN stddev_pop(x)>1e-9 AND stddev_pop(y)>1e-9 THEN corr(x, y) ELSE 0 END,6)+0.0 AS c FROM bx JOIN ry ON bx.app=ry.app AND bx.k=ry.k GROUP BY 1,2,3,4)",
 ]
-POINTS[1] = (
-    "pt AS MATERIALIZED (SELECT app, r, b, t, round(coalesce(CASE WHEN var_pop(y)>1e-12 AND var_pop(v)>1e-12 THEN corr(y, v) END, 0),6)+0.0 AS c FROM "
-    "(SELECT g.app, g.r, g.b, g.t, v, coalesce(bof.x, 0.0) AS y FROM (SELECT bst.app, r, b, c AS t, rf.o, v FROM bst JOIN rf USING (app)) g LEFT JOIN bof ON g.app=bof.app AND g.r=bof.r AND g.b=bof.b AND g.o=bof.o) GROUP BY 1,2,3,4)"
-)
 
 
 def grid_chain(gamma: float = 0.5, kappa: float = 0.9, one: int | None = None, n_w: int = 5, n_h: int = 5, overlap: str = "greedy") -> list[str]:
