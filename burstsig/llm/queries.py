@@ -104,5 +104,25 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (op1_packing, op2_fingerprints, op3_media, op4_sentencepiece, op5_secrets, op6_quality, op7_language, op8_lm_score, op9_sharding, op10_near_dedup)}
 
 
+#: The near-duplicate contract by exact joins on shingles, and links followed to a fixed point.
+NEAR_DEDUP_SQL = r"""
+WITH RECURSIVE w AS MATERIALIZED (
+  SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents),
+s AS MATERIALIZED (
+  SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) = 1 THEN [ws[1]] ELSE list_distinct(list_transform(range(1, len(ws)), lambda i: ws[i] || ' ' || ws[i + 1])) END AS sh FROM w),
+c AS MATERIALIZED (SELECT min(doc_id) AS rep, sh, len(sh) AS n FROM (SELECT doc_id, list_sort(sh) AS sh FROM s) WHERE len(sh) > 0 GROUP BY sh),
+u AS MATERIALIZED (SELECT rep, n, unnest(sh) AS x FROM c),
+p AS MATERIALIZED (
+  SELECT a.rep AS a, z.rep AS b FROM u a JOIN u z ON a.x = z.x AND a.rep < z.rep AND 100 * least(a.n, z.n) >= 80 * greatest(a.n, z.n)
+  GROUP BY a.rep, z.rep, a.n, z.n HAVING 100 * count(*) >= 80 * (a.n + z.n - count(*))),
+e AS MATERIALIZED (SELECT a, b FROM p UNION SELECT b, a FROM p),
+r AS (SELECT rep AS a, rep AS b FROM c UNION SELECT r.a, e.b FROM r JOIN e ON r.b = e.a),
+m AS (SELECT a AS rep, min(b) AS component_id FROM r GROUP BY 1)
+SELECT s.doc_id, len(s.sh)::BIGINT AS n_shingles, coalesce(component_id, s.doc_id) AS component_id, coalesce(component_id, s.doc_id) = s.doc_id AS kept
+FROM s LEFT JOIN c ON list_sort(s.sh) = c.sh LEFT JOIN m USING (rep)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {}
+    """Only the near-duplicate query can be stated in SQL; tests/llm holds the others against brute force."""
+    return {"op10_near_dedup": NEAR_DEDUP_SQL}
