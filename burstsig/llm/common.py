@@ -39,11 +39,11 @@ def shared_folder(spark: SparkSession) -> str:
     return (named or f"file://{tempfile.gettempdir()}/burstsig-shared-{os.getpid()}").rstrip("/")
 
 
-def stash(df: DataFrame, name: str) -> DataFrame:
+def stash(df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
     """Write a frame to the shared folder and read it back: lineage is cut, a lost executor loses nothing."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/burstsig-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.parquet(path, compression=compression)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -11,7 +11,6 @@ from __future__ import annotations
 
 import bisect
 import json
-import zlib
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -43,7 +42,8 @@ def byte_bpe(path: str):
     return tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
 
-PIECES = "id long, piece int, start long, length int, ids_crc32 long"
+#: ``ids`` holds the piece's token ids, four little-endian bytes each.
+PIECES = "id long, piece int, start long, length int, ids binary"
 
 
 def _piecer(path: str, end_id: int, capacity: int):
@@ -54,14 +54,14 @@ def _piecer(path: str, end_id: int, capacity: int):
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 ids = encode(text.as_py() or "")
                 ids.append(end_id)
-                raw = memoryview(np.array(ids, "<u4").tobytes())
+                raw = np.array(ids, "<u4").tobytes()
                 n = len(ids)
                 # only the first piece of a cut document may be shorter
                 cuts = [0, *range((n - 1) % capacity + 1, n + 1, capacity)]
                 for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
-                    for column, value in zip(out, (doc, k, a, b - a, zlib.crc32(raw[4 * a : 4 * b])), strict=True):
+                    for column, value in zip(out, (doc, k, a, b - a, raw[4 * a : 4 * b]), strict=True):
                         column.append(value)
-            yield pa.record_batch([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()), strict=True)], ["id", "piece", "start", "length", "ids_crc32"])
+            yield pa.record_batch([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary()), strict=True)], ["id", "piece", "start", "length", "ids"])
 
     return pieces
 
@@ -148,10 +148,12 @@ def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length",
 
 
 def pack_documents(docs: DataFrame, *, tokenizer: str, end_id: int = 0, capacity: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Pack whole documents: ``id, piece, start, length, ids_crc32, sequence_id, offset`` for each piece.
+    """Pack whole documents: ``id, piece, start, length, ids, sequence_id, offset`` for each piece.
 
+    ``ids`` are the piece's tokens as little-endian 32-bit integers: those of a
+    sequence, put together in the order of ``offset``, are its training data.
     Null and empty texts are the end id alone.  Null ids, repeated rows and ties are
     packed like any other.  Other columns are not read.  An empty table gives no rows.
     """
     bounded_batches(docs.sparkSession)
-    return pack(stash(token_pieces(docs, tokenizer=tokenizer, end_id=end_id, capacity=capacity, id_col=id_col, text_col=text_col), "pieces"), capacity=capacity)
+    return pack(stash(token_pieces(docs, tokenizer=tokenizer, end_id=end_id, capacity=capacity, id_col=id_col, text_col=text_col), "pieces", "zstd"), capacity=capacity)

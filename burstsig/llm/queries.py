@@ -26,7 +26,7 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack_documents
 
     out = pack_documents(documents(spark, sf_dir), tokenizer=byte_bpe_file())
-    return out.select(F.col("id").alias("doc_id"), "piece", "start", F.col("length").cast("long").alias("length"), "ids_crc32", F.col("sequence_id").cast("long").alias("sequence_id"), "offset")
+    return out.select(F.col("id").alias("doc_id"), "piece", "start", F.col("length").cast("long").alias("length"), F.crc32("ids").alias("ids_crc32"), F.col("sequence_id").cast("long").alias("sequence_id"), "offset")
 
 
 def op2_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -53,12 +53,12 @@ def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Packs what is left into sequences of at most 2048 tokens, one row for each piece."""
+    """Packs what is left into sequences of at most 2048 tokens, one row for each piece with its ids and their checksum."""
     from burstsig.llm.packing import pack_documents
     from burstsig.llm.queries import byte_bpe_file
 
     out = pack_documents(docs, tokenizer=byte_bpe_file())
-    return out.withColumnRenamed("id", "doc_id").withColumn("length", F.col("length").cast("long"))
+    return out.withColumnRenamed("id", "doc_id").withColumn("length", F.col("length").cast("long")).withColumn("ids_crc32", F.crc32("ids"))
 
 
 STAGES = [

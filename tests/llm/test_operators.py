@@ -74,6 +74,23 @@ def test_packing(spark, small):
     assert n <= 1 + -(-sum(map(len, ids.values())) // 2048)
 
 
+def test_packed_sequences_hold_the_ids(spark, small):
+    """Every document is put together again from the sequences, by the operator and by the pipeline's last stage."""
+    import corpus_pipeline as c
+
+    encode = packing.byte_bpe(queries.byte_bpe_file()).encode_ordinary
+    d = docs(spark, small)
+    want = {k: encode(x) + [0] for k, x in texts_of(d).items()}
+    for rows, key in ((packing.pack_documents(d, tokenizer=queries.byte_bpe_file()).collect(), "id"), (c.STAGES[-1][1](spark, d, small).collect(), "doc_id")):
+        got, sequences = {}, {}
+        for r in sorted(rows, key=lambda r: (r[key], r["piece"])):
+            got.setdefault(r[key], []).extend(np.frombuffer(r["ids"], "<u4").tolist())
+        for r in sorted(rows, key=lambda r: r["offset"]):
+            assert len(sequences.setdefault(r["sequence_id"], bytearray())) == 4 * r["offset"]
+            sequences[r["sequence_id"]] += r["ids"]
+        assert got == want and max(map(len, sequences.values())) <= 4 * 2048
+
+
 def test_tokenizer_is_the_file(spark):
     from tokenizers import Tokenizer
 
