@@ -90,7 +90,9 @@ def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .sharding import histogram_shards
 
     out = histogram_shards(documents(spark, sf_dir), shards=16)
-    return out.select(F.col("id").alias("doc_id"), "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+    text = F.coalesce("text", F.lit(""))
+    size = F.octet_length(text).cast("long") + 1
+    return out.select("doc_id", size.alias("size"), F.crc32(F.encode(text, "utf-8")).alias("text_crc32"), F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
 def op10_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,11 +1,11 @@
 """Sharding by histogram sort (operator 9).
 
-A narrow table of (id, key, size) is made in one pass over the texts.  The key
+A narrow table of (key, size) is made in one pass over the texts.  The key
 orders rows by a hash of their text, then by a hash of their id, so equal texts
 stand together and a very large group of them can still be cut.  Each round
 counts, in every partition, the exact bytes and rows below candidate boundaries,
 and narrows the bracket of each splitter, until the splitters meet a tolerance.
-Then the rows are exchanged once, to their final places.
+Then the whole rows, texts and all, are exchanged once, to their final places.
 """
 
 from __future__ import annotations
@@ -22,11 +22,10 @@ from .common import stash, text_or_empty
 _TOP = 1 << 62
 
 
-def _key() -> F.Column:
+def _key(id_: F.Column, text: F.Column) -> F.Column:
     """62 bits: the upper 31 from the text, the lower 31 from the id."""
     low = F.lit((1 << 31) - 1)
-    text = F.xxhash64(text_or_empty("text")).bitwiseAND(low)
-    return F.shiftleft(text, 31).bitwiseOR(F.xxhash64(F.coalesce(F.col("id").cast("string"), F.lit("null"))).bitwiseAND(low))
+    return F.shiftleft(F.xxhash64(text).bitwiseAND(low), 31).bitwiseOR(F.xxhash64(F.coalesce(id_.cast("string"), F.lit("null"))).bitwiseAND(low))
 
 
 def _counter(probes: np.ndarray):
@@ -89,43 +88,40 @@ def find_splitters(narrow: DataFrame, weights: np.ndarray, *, probes_each: int =
     return best[order], below[order, 0], below[order, 1]
 
 
-def _placer(splitters: np.ndarray):
-    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            part = np.searchsorted(splitters, batch.column(batch.schema.get_field_index("key")).to_numpy(zero_copy_only=False), "right")
-            yield pa.record_batch([*batch.columns, pa.array(part, pa.int32())], [*batch.schema.names, "part"])
-
-    return place
+def _part(splitters: np.ndarray) -> F.Column:
+    """How many splitters are at most the key: a binary search without Python, as the rows are wide."""
+    sorted_keys = F.lit([int(x) for x in splitters]) if len(splitters) else F.array().cast("array<long>")
+    steps = F.lit([1 << k for k in reversed(range(len(splitters).bit_length()))] or [0])
+    hit = lambda at, step: F.coalesce(F.get(sorted_keys, at + step - 1) <= F.col("_key"), F.lit(False))
+    return F.aggregate(steps, F.lit(0), lambda at, step: F.when(hit(at, step), at + step).otherwise(at))
 
 
 def histogram_shards(docs: DataFrame, *, shards: int = 16, id_col: str = "doc_id", text_col: str = "text", rows_each: int = 100_000) -> DataFrame:
-    """``id, size, text_crc32, shard, slot`` for each row: shards of near equal bytes in key order.
+    """All rows and columns of ``docs`` with ``shard`` and ``slot``: shards of near equal bytes in key order.
 
-    ``size`` is the UTF-8 bytes of the text (null: none) plus 1.  Slots run from 0
+    A row counts the UTF-8 bytes of its text (null: none) plus 1.  Slots run from 0
     without gaps in key order.  A shard is cut into parts of about ``rows_each`` rows
     with splitters of the same search, so no task gets a whole shard; the slot is
-    the row's place in its part plus the counted rows before the part.
+    the row's place in its part plus the counted rows before the part.  The rows are
+    exchanged once, whole, by their part, and leave in the order of their slots
+    within it.
 
     Null ids and texts, repeated rows and ties are placed like any other row (ties
-    of the key stand in the order of id, size and checksum).  Other columns are not
-    read.  An empty table gives no rows.
+    of the key stand in the order of id and text).  ``docs`` is read twice, once for
+    the counts, so it should be a stored table.  Columns of the input named like the
+    results are replaced.  An empty table gives no rows.
     """
-    source = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text"))
-    raw = F.encode(text_or_empty("text"), "utf-8")
-    narrow = stash(source.select("id", _key().alias("key"), (F.octet_length(text_or_empty("text")).cast("long") + 1).alias("size"), F.crc32(raw).alias("text_crc32")), "keys")
+    kept = [c for c in docs.columns if c not in ("shard", "slot")]
+    id_, text = F.col(id_col).cast("long"), text_or_empty(text_col)
+    narrow = stash(docs.select(_key(id_, text).alias("key"), (F.octet_length(text).cast("long") + 1).alias("size")), "keys")
     n = narrow.count()
     fine = max(1, -(-n // (shards * rows_each)))
     parts = shards * fine
     splitters, _, rows = find_splitters(narrow, np.arange(1, parts) / parts)
     before = np.concatenate(([0], rows))
-    placed = narrow.mapInArrow(_placer(splitters), "id long, key long, size long, text_crc32 long, part int")
-    rank = F.row_number().over(Window.partitionBy("part").orderBy("key", "id", "size", "text_crc32"))
     # rows before a part within its shard; as many entries as parts
     shift = [int(before[p] - before[p - p % fine]) for p in range(parts)]
-    spark = docs.sparkSession
-    offset = F.broadcast(spark.range(parts).select(F.col("id").cast("int").alias("part"), F.element_at(F.lit(shift), F.col("id").cast("int") + 1).cast("long").alias("shift")))
-    return (
-        placed.withColumn("rank", rank)
-        .join(offset, "part")
-        .select("id", "size", "text_crc32", F.floor(F.col("part") / fine).cast("int").alias("shard"), (F.col("rank") - 1 + F.col("shift")).cast("long").alias("slot"))
-    )
+    placed = docs.select(*kept, _key(id_, text).alias("_key")).withColumn("_part", _part(splitters))
+    rank = F.row_number().over(Window.partitionBy("_part").orderBy("_key", id_, text))
+    slot = F.col("_rank") - 1 + F.element_at(F.lit(shift), F.col("_part") + 1)
+    return placed.withColumn("_rank", rank).select(*kept, F.floor(F.col("_part") / fine).cast("int").alias("shard"), slot.cast("long").alias("slot"))

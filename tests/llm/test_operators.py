@@ -314,6 +314,18 @@ def test_shards_of_one_text(spark):
     assert len(n) == 4 and max(n) - min(n) < 60
 
 
+def test_shards_hold_whole_rows(spark, small, odd):
+    for d, each in ((docs(spark, small), 10), (odd, 2)):
+        out = sharding.histogram_shards(d, shards=3, rows_each=each)
+        assert out.columns == [*d.columns, "shard", "slot"]
+        key = lambda r: tuple(map(repr, r))
+        assert sorted(map(key, out.drop("shard", "slot").collect())) == sorted(map(key, d.collect()))
+        slots = {}
+        for r in out.collect():
+            slots.setdefault(r["shard"], []).append(r["slot"])
+        assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+
+
 # --- near duplicates -------------------------------------------------------------------------------
 
 
