@@ -2,13 +2,16 @@
 
 Every word is predicted from the two words on either side.  The network predicts
 the word's class; the class's counts in the corpus give the word.  Vocabulary,
-classes and counts come from all words of the corpus.  The network is trained in
+classes and counts come from all words of the corpus.  Frequent words are held by
+every process; the counts of all other words stay a stored table, which the distinct
+words of each batch are joined with.  The network is trained in
 numpy where the windows are: each partition trains on its share, and the weights
 are averaged by the number of windows, round by round.
 """
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -33,7 +36,11 @@ class Lexicon:
     keys: np.ndarray  # sorted hashes of the frequent words
     classes: np.ndarray  # class of each
     log_share: np.ndarray  # log of its share in its class
-    other_log_share: float  # the same for a word outside
+    other_log_total: np.ndarray  # log of the count of each class of other words, unseen words included
+
+
+#: What a word that the corpus does not hold counts as.
+UNSEEN = 0.5
 
 
 def _word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -58,10 +65,14 @@ def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch([pa.array(keys.view(np.int64)), pa.array(total)], ["word", "n"])
 
 
-def learn_lexicon(texts: DataFrame, size: int = 4096) -> Lexicon:
-    """Counts over every word of the corpus; the ``size`` most frequent words get shares of their own.  ``texts`` has one column."""
+def learn_lexicon(texts: DataFrame, size: int = 4096) -> tuple[Lexicon, DataFrame]:
+    """The lexicon and the stored counts ``word, n`` of every word of the corpus.  ``texts`` has one column.
+
+    The ``size`` most frequent words are classed by frequency; every other word is
+    classed by its hash and has its own share of its class by its count.
+    """
     counts = stash(texts.mapInArrow(_count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "words")
-    kinds, total = counts.agg(F.count("*"), F.coalesce(F.sum("n"), F.lit(0))).first()
+    by_hash = counts.groupBy((F.shiftrightunsigned("word", 40) % OTHER).cast("int").alias("k")).agg(F.sum("n")).collect()  # one row for each class
     top = counts.orderBy(F.desc("n"), "word").limit(size).collect()  # the vocabulary's bound
     keys = np.array([r[0] for r in top], np.int64).view(np.uint64)
     n = np.array([r[1] for r in top], np.float64)
@@ -71,20 +82,30 @@ def learn_lexicon(texts: DataFrame, size: int = 4096) -> Lexicon:
     inside = np.bincount(classes, weights=n, minlength=FREQUENT)
     share = np.log(n / inside[classes]) if len(n) else n
     order = np.argsort(keys)
-    rest_kinds = max(kinds - len(top), 0)
-    return Lexicon(keys[order], classes[order], share[order].astype(np.float32), float(-np.log(max(1.0, (rest_kinds + 1) / OTHER))))
+    total = np.zeros(OTHER)
+    for k, x in by_hash:
+        total[k] = x
+    total -= np.bincount(_hash_class(keys), weights=n, minlength=OTHER)
+    return Lexicon(keys[order], classes[order], share[order].astype(np.float32), np.log(total + UNSEEN)), counts
 
 
-def classify(lexicon: Lexicon, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Class and log share in it of each word."""
-    other = (FREQUENT + (hashes >> np.uint64(40)) % np.uint64(OTHER)).astype(np.int64)
-    share = np.full(len(hashes), lexicon.other_log_share, np.float32)
+def _hash_class(hashes: np.ndarray) -> np.ndarray:
+    return ((hashes >> np.uint64(40)) % np.uint64(OTHER)).astype(np.int64)
+
+
+def classify(lexicon: Lexicon, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Class of each word, log share in it, and whether the word is none of the frequent ones: then the log of its count is still to be added."""
+    k = _hash_class(hashes)
+    share = -lexicon.other_log_total[k]
+    rare = np.ones(len(hashes), bool)
+    k += FREQUENT
     if len(lexicon.keys):
         at = np.minimum(np.searchsorted(lexicon.keys, hashes), len(lexicon.keys) - 1)
         hit = lexicon.keys[at] == hashes
-        other[hit] = lexicon.classes[at[hit]]
+        k[hit] = lexicon.classes[at[hit]]
         share[hit] = lexicon.log_share[at[hit]]
-    return other, share
+        rare = ~hit
+    return k, share, rare
 
 
 def contexts(classes: np.ndarray, offsets: np.ndarray) -> np.ndarray:
@@ -168,6 +189,7 @@ def train_on(w: np.ndarray, windows: np.ndarray, *, rate: float, batch: int = 51
 class Scorer:
     lexicon: Lexicon
     weights: np.ndarray
+    counts: DataFrame  # word, n of all words
 
 
 def _sampler(lexicon, share: float):
@@ -181,7 +203,7 @@ def _sampler(lexicon, share: float):
                 h, at = _word_hashes(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 if not len(h):
                     continue
-                c, _ = classify(lexicon.value, h)
+                c, _, _ = classify(lexicon.value, h)
                 place = (np.arange(len(h)) - np.repeat(at[:-1], np.diff(at))).astype(np.uint64)
                 first = h[np.repeat(np.minimum(at[:-1], len(h) - 1), np.diff(at))]
                 mixed = (h ^ (first + place * stream(8, 1)[0])) * stream(8, 2)[1]
@@ -214,7 +236,7 @@ def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: flo
     """
     bounded_batches(docs.sparkSession)
     texts = docs.select(text_or_empty(text_col).alias("text"))
-    lexicon = learn_lexicon(texts, size)
+    lexicon, counts = learn_lexicon(texts, size)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
     windows = stash(texts.mapInArrow(_sampler(shared, share), "windows binary"), "windows")
     w = new_weights()
@@ -225,26 +247,69 @@ def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: flo
             break
         for at, value in means:
             w[at] = value
-    return Scorer(lexicon, w)
+    return Scorer(lexicon, w, counts)
 
 
-def score_documents(docs: DataFrame, scorer: Scorer, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``id, n_tokens, log_prob, per_token`` for each row: summed conditional log-probabilities of all its words, and their mean.
+PARCEL = "parcel long, id array<long>, n_tokens array<long>, log_prob array<double>, n_rare array<int>, rare binary, words array<long>"
 
-    Null and empty texts and texts without words have 0 tokens, sum 0 and a null mean.
-    Other columns are not read.  An empty table gives no rows.
-    """
-    bounded_batches(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(scorer)
+
+def _parcels(shared):
+    """One row for each batch of documents: their sums but for the counts of rare words, and places of those in the batch's distinct words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lexicon, weights = shared.value
         for batch in batches:
+            if not batch.num_rows:
+                continue
             data, offsets = utf8(batch.column(1))
+            n, total, n_rare, rare = [], [], [], []
             for i, j in runs(offsets):
                 h, at = _word_hashes(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-                c, share = classify(shared.value.lexicon, h)
-                value = log_probabilities(shared.value.weights, contexts(c, at), c) + share
-                yield pa.record_batch([batch.column(0).slice(i, j - i), pa.array(np.diff(at)), pa.array(np.round(sums(value.astype(np.float64), at), 4))], ["id", "n_tokens", "log_prob"])
+                c, share, outside = classify(lexicon, h)
+                n.append(np.diff(at))
+                total.append(sums((log_probabilities(weights, contexts(c, at), c) + share).astype(np.float64), at))
+                n_rare.append(sums(outside, at))
+                rare.append(h[outside])
+            words_, place = np.unique(np.concatenate(rare), return_inverse=True)
+            one = [
+                pa.array([uuid.uuid4().int >> 65]), _listed(batch.column(0)), _listed(pa.array(np.concatenate(n))), _listed(pa.array(np.concatenate(total))), _listed(pa.array(np.concatenate(n_rare).astype(np.int32))),
+                pa.array([place.astype("<i4").tobytes()], pa.binary()), _listed(pa.array(words_.view(np.int64))),
+            ]
+            yield pa.record_batch(one, ["parcel", "id", "n_tokens", "log_prob", "n_rare", "rare", "words"])
+
+    return run
 
+
+def _listed(values: pa.Array) -> pa.Array:
+    """One row that holds all values."""
+    return pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
+
+
+def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for r in range(batch.num_rows):
+            ids, n, total, n_rare = (batch.column(k)[r].values for k in range(4))
+            rare = np.frombuffer(batch.column(4)[r].as_py(), "<i4")
+            value = np.zeros(int(batch.column(5)[r].as_py()))
+            if batch.column(6)[r].is_valid:
+                found = batch.column(6)[r].values
+                value[found.field("place").to_numpy()] = np.log(found.field("n").to_numpy())
+            at = np.concatenate(([0], np.cumsum(n_rare.to_numpy(), dtype=np.int64)))
+            yield pa.record_batch([ids, n, pa.array(np.round(total.to_numpy() + sums(value[rare], at), 4))], ["id", "n_tokens", "log_prob"])
+
+
+def score_documents(docs: DataFrame, scorer: Scorer, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``id, n_tokens, log_prob, per_token`` for each row: summed conditional log-probabilities of all its words, and their mean.
+
+    Null and empty texts and texts without words have 0 tokens, sum 0 and a null mean.
+    Other columns are not read.  An empty table gives no rows.
+    """
+    bounded_batches(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast((scorer.lexicon, scorer.weights))
     source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))
-    return source.mapInArrow(run, "id long, n_tokens long, log_prob double").withColumn("per_token", F.round(F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens")), 6))
+    parcels = stash(source.mapInArrow(_parcels(shared), PARCEL), "parcels")
+    asked = parcels.select("parcel", F.posexplode("words").alias("place", "word"))
+    n = F.coalesce(F.col("n").cast("double"), F.lit(UNSEEN)).alias("n")
+    found = asked.join(scorer.counts, "word", "left").groupBy("parcel").agg(F.collect_list(F.struct("place", n)).alias("found"))
+    whole = parcels.join(found, "parcel", "left").select("id", "n_tokens", "log_prob", "n_rare", "rare", F.size("words").alias("n_words"), "found")
+    return whole.mapInArrow(_finish, "id long, n_tokens long, log_prob double").withColumn("per_token", F.round(F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens")), 6))

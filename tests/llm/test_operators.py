@@ -294,6 +294,22 @@ def test_lm_prefers_its_corpus(spark):
     assert rows[1]["per_token"] > rows[2]["per_token"] + 0.3 and rows[3]["n_tokens"] == 0 and rows[4]["per_token"] is None
 
 
+def test_lm_counts_all_words(spark):
+    """Beyond the frequent words too, shares follow the counts: more for a word seen often than for one seen once, least for an unseen one."""
+    d = spark.createDataFrame([(i, "the cat sat " * 5 + ("often " * 2 if i < 20 else "") + ("once" if i == 3 else "")) for i in range(30)], "doc_id long, text string")
+    scorer = lmscore.fit(d, size=3, share=1.0, rounds=1)
+    number = lambda w: int(lmscore._word_hashes(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w)]))[0][0])
+    unseen = next(w for w in (f"never{i}" for i in range(999)) if number(w) >> 40 & 15 == number("once") >> 40 & 15)
+    stored = {r["word"] % (1 << 64): r["n"] for r in scorer.counts.collect()}
+    assert stored[number("often")] == 40 and stored[number("once")] == 1 and len(stored) == 5
+    rows = {r["id"]: r["log_prob"] for r in lmscore.score_documents(spark.createDataFrame([(1, "once"), (2, unseen), (3, "often")], "doc_id long, text string"), scorer).collect()}
+    assert abs(rows[1] - rows[2] - np.log(2)) < 1e-3  # one class and context, one count against half a one
+    share = lambda w, n: n - scorer.lexicon.other_log_total[number(w) >> 40 & 15]
+    edge = np.full((2, 4), lmscore.EDGE)
+    net = lmscore.log_probabilities(scorer.weights, edge, np.array([lmscore.FREQUENT + (number(w) >> 40 & 15) for w in ("once", "often")]))
+    assert abs(rows[1] - net[0] - share("once", 0)) < 1e-3 and abs(rows[3] - net[1] - share("often", np.log(40))) < 1e-3
+
+
 # --- sharding -------------------------------------------------------------------------------------
 
 
