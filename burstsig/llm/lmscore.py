@@ -5,7 +5,7 @@ the word's class; the class's counts in the corpus give the word.  Vocabulary,
 classes and counts come from all words of the corpus.  Frequent words are held by
 every process; the counts of all other words stay a stored table, which the distinct
 words of each batch are joined with.  The network is trained in
-numpy where the windows are: each partition trains on its share, and the weights
+numpy where the windows are: each partition trains on all of its windows, and the weights
 are averaged by the number of windows, round by round.
 """
 
@@ -159,26 +159,30 @@ def log_probabilities(w: np.ndarray, context: np.ndarray, target: np.ndarray) ->
 def train_on(w: np.ndarray, windows: np.ndarray, *, rate: float, batch: int = 512, seed: int = 0) -> np.ndarray:
     """One pass of Adam over windows (n x 2*SIDE+1, the target last)."""
     w = w.copy()
-    m, v = np.zeros_like(w), np.zeros_like(w)
+    m, v, g = np.zeros_like(w), np.zeros_like(w), np.zeros_like(w)
+    table, bias, out, out_bias = _split(w)
+    g_table, g_bias, g_out, g_out_bias = _split(g)
+    table, g_table = table.reshape(-1, HIDDEN), g_table.reshape(-1, HIDDEN)
+    shift = np.arange(2 * SIDE) * (CLASSES + 1)
+    hot = np.zeros((batch, len(table)), w.dtype)  # ones at a window's classes, so that sums over windows are products
     order = np.random.default_rng(seed).permutation(len(windows))
     for step, a in enumerate(range(0, len(order), batch), 1):
         x = windows[order[a : a + batch]].astype(np.int64)
-        context, target = x[:, :-1], x[:, -1]
-        table, bias, out, out_bias = _split(w)
-        h = np.tanh(sum(table[k][context[:, k]] for k in range(2 * SIDE)) + bias)
+        n = len(x)
+        at, target, row = x[:, :-1] + shift, x[:, -1], np.arange(n)
+        hot[row[:, None], at] = 1
+        h = np.tanh(hot[:n] @ table + bias)
         logits = h @ out + out_bias
         p = np.exp(logits - logits.max(axis=1, keepdims=True))
         p /= p.sum(axis=1, keepdims=True)
-        p[np.arange(len(x)), target] -= 1
-        p /= len(x)
-        g = np.zeros_like(w)
-        g_table, g_bias, g_out, g_out_bias = _split(g)
-        g_out += h.T @ p
-        g_out_bias += p.sum(axis=0)
+        p[row, target] -= 1
+        p /= n
+        g_out[:] = h.T @ p
+        g_out_bias[:] = p.sum(axis=0)
         back = (p @ out.T) * (1 - h * h)
-        g_bias += back.sum(axis=0)
-        for k in range(2 * SIDE):
-            np.add.at(g_table[k], context[:, k], back)
+        g_bias[:] = back.sum(axis=0)
+        g_table[:] = hot[:n].T @ back
+        hot[row[:, None], at] = 0
         m += 0.1 * (g - m)
         v += 0.01 * (g * g - v)
         w -= (rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-7)).astype(np.float32)
@@ -192,11 +196,15 @@ class Scorer:
     counts: DataFrame  # word, n of all words
 
 
+#: Set in the byte of a word's class if its window is trained on.
+USED = 0x80
+
+
 def _sampler(lexicon, share: float):
-    """Windows of a stated share of all words, chosen by word and place, packed in bytes."""
+    """The classes of all words, a byte each, with ``USED`` on the stated share of them, chosen by word and place; and the words of each text."""
 
     def sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bound = np.uint64(int(share * (1 << 32)))
+        bound = int(share * (1 << 32))
         for batch in batches:
             data, offsets = utf8(batch.column(0))
             for i, j in runs(offsets):
@@ -204,33 +212,42 @@ def _sampler(lexicon, share: float):
                 if not len(h):
                     continue
                 c, _, _ = classify(lexicon.value, h)
-                place = (np.arange(len(h)) - np.repeat(at[:-1], np.diff(at))).astype(np.uint64)
-                first = h[np.repeat(np.minimum(at[:-1], len(h) - 1), np.diff(at))]
-                mixed = (h ^ (first + place * stream(8, 1)[0])) * stream(8, 2)[1]
-                use = (mixed >> np.uint64(32)) < bound
+                use = np.ones(len(h), bool)
+                if share < 1:
+                    place = (np.arange(len(h)) - np.repeat(at[:-1], np.diff(at))).astype(np.uint64)
+                    first = h[np.repeat(np.minimum(at[:-1], len(h) - 1), np.diff(at))]
+                    mixed = (h ^ (first + place * stream(8, 1)[0])) * stream(8, 2)[1]
+                    use = (mixed >> np.uint64(32)) < np.uint64(bound)
                 if use.any():
-                    packed = np.column_stack((contexts(c, at)[use], c[use])).astype(np.uint8)
-                    yield pa.record_batch([pa.array([packed.tobytes()], pa.binary())], ["windows"])
+                    yield pa.record_batch([pa.array([(c + USED * use).astype(np.uint8).tobytes()], pa.binary()), pa.array([np.diff(at).astype("<i8").tobytes()], pa.binary())], ["classes", "n_words"])
 
     return sample
 
 
+def _windows(classes: bytes, n_words: bytes) -> np.ndarray:
+    """The windows of a row of the sampler that are trained on (n x 2*SIDE+1, the target last)."""
+    marked = np.frombuffer(classes, np.uint8)
+    c = marked & (USED - 1)
+    around = contexts(c, np.concatenate(([0], np.cumsum(np.frombuffer(n_words, "<i8")))))
+    return np.column_stack((around.astype(np.uint8), c))[marked >= USED]
+
+
 def _local_trainer(w: np.ndarray, rate: float, seed: int):
     def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mine, n = w, 0
         for batch in batches:
-            data, _ = utf8(batch.column(0))
-            windows = data.reshape(-1, 2 * SIDE + 1)
-            mine = train_on(mine, windows, rate=rate, seed=seed)
-            n += len(windows)
+            for row in zip(*batch.columns, strict=True):  # about a MB of text each
+                windows = _windows(*(x.as_py() for x in row))
+                mine = train_on(mine, windows, rate=rate, seed=seed)
+                n += len(windows)
         if n:
             yield pa.record_batch([pa.array(np.arange(len(w))), pa.array(mine.astype(np.float64) * n), pa.array(np.full(len(w), n))], ["at", "value", "n"])
 
     return train
 
 
-def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: float = 0.02, rounds: int = 3, rate: float = 0.01) -> Scorer:
-    """Learn from the whole corpus: counts of all words, and windows of a fixed share of them.
+def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: float = 1.0, rounds: int = 3, rate: float = 0.01) -> Scorer:
+    """Learn from the whole corpus: counts of all words, and the windows of all of them in every round (or of a fixed ``share``).
 
     A null text holds no word.  An empty corpus gives a scorer with untrained weights.
     """
@@ -238,7 +255,7 @@ def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: flo
     texts = docs.select(text_or_empty(text_col).alias("text"))
     lexicon, counts = learn_lexicon(texts, size)
     shared = docs.sparkSession.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
-    windows = stash(texts.mapInArrow(_sampler(shared, share), "windows binary"), "windows")
+    windows = stash(texts.mapInArrow(_sampler(shared, share), "classes binary, n_words binary"), "windows")
     w = new_weights()
     for r in range(rounds):
         trained = windows.mapInArrow(_local_trainer(w, rate / (1 + r), r), "at long, value double, n long")

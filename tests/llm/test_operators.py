@@ -310,6 +310,18 @@ def test_lm_counts_all_words(spark):
     assert abs(rows[1] - net[0] - share("once", 0)) < 1e-3 and abs(rows[3] - net[1] - share("often", np.log(40))) < 1e-3
 
 
+def test_lm_trains_on_all_windows(spark):
+    """By default every window of every round reaches the trainer, also in a table of a few words."""
+    texts = ["the cat sat", "a dog ran far away", "the cat sat", "", "one"]
+    d = spark.createDataFrame([(i, x) for i, x in enumerate(texts)], "doc_id long, text string").coalesce(1)
+    scorer = lmscore.fit(d, rounds=1)
+    assert not np.array_equal(scorer.weights, lmscore.new_weights())
+    h, at = lmscore._word_hashes(np.frombuffer("".join(texts).encode(), np.uint8), np.cumsum([0, *map(len, texts)]))
+    c, _, _ = lmscore.classify(scorer.lexicon, h)
+    windows = np.column_stack((lmscore.contexts(c, at), c)).astype(np.uint8)
+    assert len(windows) == 12 and np.allclose(scorer.weights, lmscore.train_on(lmscore.new_weights(), windows, rate=0.01, seed=0), atol=1e-6)
+
+
 # --- sharding -------------------------------------------------------------------------------------
 
 
