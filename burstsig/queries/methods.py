@@ -452,7 +452,8 @@ def b_dtw_progressive_raw(spark, d):
 
 @add()
 def b_dtw_all_pairs(spark, d):
-    return _sig_long(dtw.all_pairs(T.series_embeddings(spark, d).where("r % 10 = 0")))
+    """Every pair of the planted samples, at full length."""
+    return _sig_long(dtw.all_pairs(_clean(spark, d)))
 
 
 @add()

@@ -31,6 +31,19 @@ def test_sql_agrees(spark, small, key):
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want.fetchall()))
 
 
+def test_all_pairs_of_the_planted_samples(spark, small):
+    from itertools import combinations
+
+    from burstsig.baselines import dtw
+    from burstsig.queries import methods
+
+    samples = [list(r["v"]) for r in methods._clean(spark, small).orderBy("r").collect()]
+    merged = [dtw.align(a, b)[2] for a, b in combinations(samples, 2)]
+    want = [sum(m[i] for m in merged if len(m) > i) / sum(len(m) > i for m in merged) for i in range(max(map(len, merged)))]
+    got = [r["v"] for r in entry.queries()["b_dtw_all_pairs"](spark, small).orderBy("i").collect()]
+    assert len(samples) > 2 and len(got) == len(want) and all(abs(x - y) < 1e-3 for x, y in zip(got, want, strict=True))
+
+
 def _plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
