@@ -44,32 +44,33 @@ def new_network(seed: int = 11, d: int = 8, f: int = 32, h: int = 24) -> Network
     return Network(draw(257, d, scale=0.5), draw(WIDTH * d, f, scale=1 / np.sqrt(WIDTH * d)), np.zeros(f, np.float32), draw(f, h, scale=1 / np.sqrt(f)), np.zeros(h, np.float32), draw(h, scale=1 / np.sqrt(h)), np.zeros(1, np.float32))
 
 
-def _laid_out(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Bytes of all rows padded to whole blocks (each row at least one), and the first block of each row."""
+def _laid_out(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Bytes of all rows padded to whole blocks (each row at least one), the first block of each row, and the place of each block.
+
+    The last window of a block reads WIDTH - STRIDE bytes beyond it.  Each row has as
+    much padding behind its last block, so no window sees another row.
+    """
     sizes = np.diff(offsets)
     blocks = np.maximum(1, -(-sizes // BLOCK))
     first = np.concatenate(([0], np.cumsum(blocks)))
-    codes = np.full(first[-1] * BLOCK + WIDTH, 256, np.int16)
-    codes[np.repeat(first[:-1] * BLOCK - offsets[:-1], sizes) + np.arange(len(data))] = data
-    return codes, first
-
-
-def _windows(net: Network, codes: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    return net.embed[codes[starts[:, None] + np.arange(WIDTH)]].reshape(len(starts), -1)
+    place = np.arange(first[-1]) * BLOCK + np.repeat(np.arange(len(sizes)) * (WIDTH - STRIDE), blocks)
+    codes = np.full(first[-1] * BLOCK + len(sizes) * (WIDTH - STRIDE), 256, np.int16)
+    codes[np.repeat(place[first[:-1]] - offsets[:-1], sizes) + np.arange(len(data))] = data
+    return codes, first, place
 
 
 def forward(net: Network, data: np.ndarray, offsets: np.ndarray, keep: bool = False):
-    """Log-odds of each row; with ``keep`` also what the gradient needs."""
-    codes, first = _laid_out(data, offsets)
+    """Log-odds of each row, a function of that row's bytes alone; with ``keep`` also what the gradient needs."""
+    codes, first, place = _laid_out(data, offsets)
     n, f = first[-1], net.filters.shape[1]
-    block, which = np.empty((n, f), np.float32), np.empty((n, f), np.int16) if keep else None
-    for a in range(0, n, 512):
-        z = min(a + 512, n)
-        response = (_windows(net, codes, np.arange(a * HALF, z * HALF) * STRIDE) @ net.filters).reshape(z - a, HALF, f)
+    block, which = np.empty((n, f), net.filters.dtype), np.empty((n, f), np.int16) if keep else None
+    inside = (np.arange(HALF)[:, None] * STRIDE + np.arange(WIDTH)).ravel()
+    for a in range(0, n, 256):
+        z = min(a + 256, n)
+        response = (net.embed[codes[place[a:z, None] + inside]].reshape((z - a) * HALF, -1) @ net.filters).reshape(z - a, HALF, f)
         if keep:
             which[a:z] = response.argmax(axis=1)
         block[a:z] = response.max(axis=1)
-    # a window near a block's end reaches into the next block of its row, or into the next row's first bytes only past its own padding
     last = np.zeros(n, bool)
     last[first[1:] - 1] = True
     after = np.vstack((block[1:], block[-1:]))
@@ -77,12 +78,12 @@ def forward(net: Network, data: np.ndarray, offsets: np.ndarray, keep: bool = Fa
     np.maximum(chunk, 0, out=chunk)
     inner = chunk @ net.hidden + net.hidden_bias
     pooled = np.maximum(np.maximum.reduceat(inner, first[:-1], axis=0), 0)
-    odds = pooled @ net.out + net.out_bias[0]
-    return (odds, (codes, first, block, which, last, chunk, inner, pooled)) if keep else odds
+    odds = (pooled * net.out).sum(axis=1) + net.out_bias[0]
+    return (odds, (codes, first, place, block, which, last, chunk, inner, pooled)) if keep else odds
 
 
 def _gradient(net: Network, kept, slope: np.ndarray) -> list[np.ndarray]:
-    codes, first, block, which, last, chunk, inner, pooled = kept
+    codes, first, place, block, which, last, chunk, inner, pooled = kept
     grad = [np.zeros_like(p) for p in net.parts()]
     grad[5] += slope @ pooled
     grad[6] += slope.sum()
@@ -108,8 +109,7 @@ def _gradient(net: Network, kept, slope: np.ndarray) -> list[np.ndarray]:
     col = np.broadcast_to(np.arange(f), source.shape)
     some = down != 0
     source, col, down = source[some], col[some], down[some]
-    window = source * HALF + which[source, col]
-    flat = codes[(window * STRIDE)[:, None] + np.arange(WIDTH)]
+    flat = codes[(place[source] + which[source, col].astype(np.int64) * STRIDE)[:, None] + np.arange(WIDTH)]
     x = net.embed[flat].reshape(len(flat), -1)
     order = np.argsort(col, kind="stable")
     cut = np.searchsorted(col[order], np.arange(f + 1))
@@ -151,30 +151,37 @@ def train(texts: list[bytes], good: np.ndarray, *, epochs: int = 10, rate: float
 
 
 def scores(net: Network, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Probability of good quality of each row."""
+    """Probability of good quality of each row, to six places: the same for equal rows, wherever they stand.
+
+    The sums run in double precision, so their order, which follows the shape of a
+    batch, stays far below the last place.
+    """
+    net = Network(*(p.astype(np.float64) for p in net.parts()))
     out = np.empty(len(offsets) - 1)
     for i, j in runs(offsets, 1 << 20):
-        odds = forward(net, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-        out[i:j] = 1 / (1 + np.exp(-odds.astype(np.float64)))
-    return out
+        out[i:j] = 1 / (1 + np.exp(-forward(net, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])))
+    return np.round(out, 6)
 
 
 # --- Spark ------------------------------------------------------------------------------------
 
 
-def fit(docs: DataFrame, marks: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", docs_each: int = 800, epochs: int = 10) -> Network:
+def fit(docs: DataFrame, marks: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", docs_each: int = 800, most_bytes: int = 1 << 16, epochs: int = 10) -> Network:
     """Learn from a bounded sample: at most ``docs_each`` ids of each label, chosen by a hash of the id, never held-out rows.
 
-    Null labels, ids and texts are not used.
+    Texts beyond ``most_bytes`` are not learned from, so the driver holds at most
+    2 x ``docs_each`` x ``most_bytes``.  Of rows that share an id, the least text
+    stands for it.  Null labels, ids and texts are not used.  Without any row of a
+    label every score is near the other one; without labels it is a half.
     """
     known = marks.select(F.col(id_col).cast("long").alias("id"), F.col(label_col).cast("int").alias("good")).where(F.col("id").isNotNull() & F.col("good").isin(0, 1) & ~held_out("id")).distinct()
     chosen = None
     for good in (0, 1):
         part = known.where(F.col("good") == good).orderBy(F.xxhash64("id"), "id").limit(docs_each)
         chosen = part if chosen is None else chosen.unionByName(part)
-    # at most 2 x docs_each rows are broadcast, so no text is exchanged
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where(F.col("text").isNotNull())
-    rows = sorted(texts.join(F.broadcast(chosen), "id").select("good", "id", "text").collect())
+    # at most 2 x docs_each rows are broadcast, so only the sample's texts are exchanged
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).where(F.octet_length("text") <= most_bytes)
+    rows = sorted(texts.join(F.broadcast(chosen), "id").groupBy("good", "id").agg(F.min("text")).collect())
     return train([r[2].encode() for r in rows], np.array([r[0] for r in rows], np.float32), epochs=epochs)
 
 
