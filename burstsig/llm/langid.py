@@ -74,8 +74,13 @@ class Model:
     contexts: list[np.ndarray] = field(default_factory=list)
     backoff: list[np.ndarray] = field(default_factory=list)
     floor: np.ndarray | None = None
-    #: For each language: mean cross-entropy of calibration texts, and their robust spread times the square root of length.
+    #: For each language: mean cross-entropy of the texts kept out of the counts.
     usual: np.ndarray | None = None
+    #: log2 of snippet sizes, and the excess over the usual cross-entropy that rejects a text of that size.
+    sizes: np.ndarray | None = None
+    limits: np.ndarray | None = None
+    #: What a character's evidence counts in the posterior, as neighbouring characters are not independent.
+    gain: float = 1.0
 
 
 def _find(table: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -158,20 +163,70 @@ def train(samples: dict[str, list[str]], order: int = 4) -> Model:
         model.backoff.append(np.log(np.maximum(back, 1e-12)).astype(np.float32))
         lower, lower_keys = prob, keys
     model.floor = model.backoff[0][0] + np.float32(np.log(uniform)) if n else np.zeros(0, np.float32)
-    usual = []
-    for k, lang in enumerate(langs):
-        kept = samples[lang][::5] if len(samples[lang]) >= 5 else samples[lang]
-        total, size = log_likelihood(model, kept)
-        use = size > 0
-        h = -total[use, k] / size[use]
-        mean = float(np.average(h, weights=size[use])) if use.any() else float(np.log(1 / uniform))
-        off = np.abs(h - mean) * np.sqrt(np.minimum(size[use], 400))
-        usual.append((mean, float(1.4826 * np.median(off)) if use.any() else 1.0))
-    model.usual = np.array(usual).reshape(-1, 2)
+    _calibrate(model, {lang: samples[lang][::5] if len(samples[lang]) >= 5 else samples[lang] for lang in langs}, uniform)
     tidy()
     return model
 
 
+#: The share of texts of a learned language that may be rejected.
+REJECT_SHARE = 1e-5
+#: The share of foreign texts, under the best of the wrong languages, that need not be rejected.
+FOREIGN_SHARE = 0.1
+#: Evidence weights that calibration chooses from.
+GAINS = tuple(2.0**-k for k in range(8))
+
+
+def _snippets(text: str) -> Iterator[str]:
+    """Pieces of a text at sizes that double, up to the whole text."""
+    size = 4
+    while size < len(text):
+        for at in range(0, min(len(text) - size + 1, (8 if size <= 256 else 2) * size), size):
+            yield text[at : at + size]
+        size *= 2
+    yield text
+
+
+def _calibrate(model: Model, kept: dict[str, list[str]], uniform: float) -> None:
+    """Usual cross-entropies, limits of rejection by size and the posterior's gain, all from texts that the counts did not see.
+
+    A text is rejected if its language explains it worse than nearly all texts of that
+    language, and as badly as models explain texts of languages they never saw.  So
+    the limit of a size is the larger of two quantiles of the snippets' excess: under
+    their own language the one that leaves out ``REJECT_SHARE`` (as so small a share
+    is not seen in a bounded sample, it is read off an exponential tail through the
+    median and the nine tenths), and under the best wrong one ``FOREIGN_SHARE``.
+    """
+    usual, excess, foreign, size_of, odds, right = [], [], [], [], [], []
+    for k, lang in enumerate(model.langs):
+        total, size = log_likelihood(model, kept[lang])
+        usual.append(float(-total[:, k].sum() / size.sum()) if size.sum() else float(np.log(1 / uniform)))
+        snippets = [x for t in kept[lang] for x in _snippets(t) if any(map(str.isalpha, x))]
+        total, size = log_likelihood(model, snippets)
+        excess.append(-total[:, k] / np.maximum(size, 1) - usual[-1])
+        foreign.append(np.delete(-total / np.maximum(size, 1)[:, None], k, axis=1).min(axis=1, initial=np.inf))
+        size_of.append(size)
+        odds.append(total)
+        right.append(np.full(len(snippets), k))
+    model.usual = np.array(usual)
+    excess, foreign, size_of = (np.concatenate(x) if x else np.zeros(0) for x in (excess, foreign, size_of))
+    level = np.floor(np.log2(np.maximum(size_of, 1))).astype(np.int64)
+    sizes, limits = [], []
+    for at in np.unique(level):
+        some = excess[level == at]
+        if len(some) >= 10 or not sizes:
+            half, most = np.quantile(some, (0.5, 0.9))
+            sizes.append(at + 0.5)
+            own = most + max(most - half, 0.05) * np.log(0.1 / REJECT_SHARE) / np.log(5)
+            strange = np.quantile(foreign[level == at], FOREIGN_SHARE) - model.usual.mean()
+            limits.append(max(own, strange) if np.isfinite(strange) else own)
+    model.sizes, model.limits = np.array(sizes), np.array(limits)
+    if len(excess):
+        odds, right = np.concatenate(odds), np.concatenate(right)
+        odds -= odds[np.arange(len(odds)), right][:, None]
+        with np.errstate(over="ignore"):
+            model.gain = min(GAINS, key=lambda g: np.log(np.exp(np.minimum(odds * g, 700)).sum(axis=1)).sum())
+
+
 def log_likelihood(model: Model, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     """(texts x languages) summed log-probabilities and the characters predicted for each text."""
     total, size = np.zeros((len(texts), len(model.langs))), np.zeros(len(texts), np.int64)
@@ -205,11 +260,7 @@ def log_likelihood(model: Model, texts: list[str | None]) -> tuple[np.ndarray, n
     return total, size
 
 
-#: A text is rejected if its cross-entropy is so many spreads above the usual one, and so many nats.
-REJECT_SPREADS, REJECT_NATS = 12.0, 1.2
-
-
-def predict(model: Model, texts: list[str | None], spreads: float = REJECT_SPREADS) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
+def predict(model: Model, texts: list[str | None]) -> tuple[list[str], np.ndarray, np.ndarray, np.ndarray]:
     """Language, score (0 to 1), cross-entropy by character and rejection of each text; ``und`` with score 0 if it has no letter."""
     total, size = log_likelihood(model, texts)
     letters = np.array([any(map(str.isalpha, t or "")) for t in texts], bool)
@@ -218,11 +269,10 @@ def predict(model: Model, texts: list[str | None], spreads: float = REJECT_SPREA
         return ["und"] * len(texts), np.zeros(len(texts)), np.zeros(len(texts)), np.ones(len(texts), bool)
     best = cross.argmin(axis=1)
     least = cross[np.arange(len(texts)), best]
-    # posterior of the winner, as if a text had at most 50 characters of evidence
-    score = 1 / np.exp(-(cross - least[:, None]) * np.minimum(size, 50)[:, None]).sum(axis=1)
-    mean, spread = model.usual[best].T
-    margin = np.maximum(spreads * spread / np.sqrt(np.clip(size, 1, 400)), REJECT_NATS)
-    rejected = ~letters | (least - mean > margin)
+    # posterior of the winner, with the evidence weighed as calibration found it
+    score = 1 / np.exp(-(cross - least[:, None]) * (model.gain * size)[:, None]).sum(axis=1)
+    limit = np.interp(np.log2(np.maximum(size, 1)), model.sizes, model.limits) if len(model.sizes) else np.zeros(len(texts))
+    rejected = ~letters | (least - model.usual[best] > limit)
     return [model.langs[b] if ok else "und" for b, ok in zip(best, letters, strict=True)], np.where(letters, score, 0.0), np.where(letters, least, 0.0), rejected
 
 
@@ -234,19 +284,22 @@ def held_out(id_col: str = "doc_id") -> F.Column:
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))
 
 
-def fit(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", docs_each: int = 400, order: int = 4) -> Model:
-    """Learn from a bounded sample of labelled rows: about ``docs_each`` for each language, chosen by a hash of id and text.
+def fit(docs: DataFrame, *, text_col: str = "text", lang_col: str = "lang", id_col: str = "doc_id", docs_each: int = 400, most_bytes: int = 1 << 16, order: int = 4) -> Model:
+    """Learn from a bounded sample of labelled rows: at most ``docs_each`` for each language, chosen by a hash of id and text.
 
-    Rows with a null language or text, and held-out rows, are not used.
+    Texts beyond ``most_bytes`` are not learned from and equal rows count once, so the
+    driver holds a bounded number of bytes.  Rows with a null language or text, and
+    held-out rows, are not used.  Without any, every text is ``und`` and rejected.
     """
-    known = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang")).where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out("id"))
-    counts = dict(known.groupBy("lang").count().collect())
+    named = F.xxhash64(F.col(id_col), F.col(text_col)).alias("h")
+    known = docs.where(F.col(lang_col).isNotNull() & ~held_out(id_col) & (F.octet_length(text_col) <= most_bytes)).select(named, F.col(text_col).alias("text"), F.col(lang_col).alias("lang"))
+    counts = dict(known.groupBy("lang").agg(F.approx_count_distinct("h", 0.02)).collect())
     if not counts:
         return Model([], order)
-    share = F.element_at(F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, 1.1 * docs_each / n))]), F.col("lang"))
-    chosen = known.where(F.pmod(F.xxhash64("id", "text"), F.lit(1 << 20)) < share * (1 << 20)).select("lang", "text", F.xxhash64("id", "text").alias("h"))
+    share = F.element_at(F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, 1.2 * docs_each / max(n, 1)))]), F.col("lang"))
+    chosen = known.where(F.pmod(F.col("h"), F.lit(1 << 20)) < share * (1 << 20)).distinct()
     samples: dict[str, list[str]] = {}
-    for lang, text, _ in sorted(chosen.collect(), key=lambda r: (r[0], r[2], r[1])):
+    for lang, text, _ in sorted(chosen.select("lang", "text", "h").collect(), key=lambda r: (r[0], r[2], r[1])):
         if len(samples.setdefault(lang, [])) < docs_each:
             samples[lang].append(text)
     return train(samples, order)
