@@ -3,10 +3,14 @@
 One-permutation hashing with optimal densification gives each distinct shingle
 set a signature; bands of it name buckets.  In every bucket each member is tied
 to one centre (a star), so candidates grow with the members and not with their
-pairs.  Every candidate is confirmed on the full sets.  Where a bucket's members did
-not end in one component, those outside its largest component meet the others
-too, unless bitmaps of their sets rule the likeness out; so every pair that
-shares a bucket is in one component or was compared, and the stars lose none.
+pairs.  Every candidate is confirmed on the full sets.
+
+A star can miss a pair whose centre is like neither.  So the members of buckets that
+did not end in one component are joined once more, by their rarest shingles: two
+sets that reach the likeness share one of them (a prefix filter), while passages
+that many documents share, which put them into one bucket, are their most frequent
+shingles and pair nobody.  The stars lose no link by that, and no bucket's pairs are
+ever listed.
 
 Copies never multiply: documents with equal sets are one class, held by its
 smallest id, before any bucket is made.
@@ -19,14 +23,14 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import _GOLD, ascii_lower, bounded_batches, mix, runs, shingles, span_hashes, stash, stream, text_or_empty, utf8, words
 from .components import connected_components
 
-#: Bytes of a stored shingle hash.
-SET_BYTES = 6
+#: Rows of one shingle that a task of the prefix join takes on its smaller side.
+ROWS_EACH = 500
 
 
 # --- signatures ----------------------------------------------------------------------
@@ -102,37 +106,7 @@ def set_rows(data: np.ndarray, offsets: np.ndarray, k: int) -> tuple[np.ndarray,
     return hashes[new], rows[new]
 
 
-def pack_set(hashes: np.ndarray) -> np.ndarray:
-    return np.ascontiguousarray((hashes >> np.uint64(64 - 8 * SET_BYTES)).astype("<u8").view(np.uint8).reshape(-1, 8)[:, :SET_BYTES])
-
-
-def unpack_set(raw: bytes) -> np.ndarray:
-    wide = np.zeros((len(raw) // SET_BYTES, 8), np.uint8)
-    wide[:, :SET_BYTES] = np.frombuffer(raw, np.uint8).reshape(-1, SET_BYTES)
-    return wide.view("<u8").ravel()
-
-
-#: Longs of the presence bitmap that bounds how much two sets can share.
-MAP_LONGS = 8
-
-SKETCH = "id long, n_shingles long, set_hi long, set_lo long, bands array<long>, bits array<long>"
-
-
-def presence(hashes: np.ndarray, rows: np.ndarray, n_rows: int) -> np.ndarray:
-    """A bitmap of each set: its hashes fall on 64 x MAP_LONGS bits."""
-    on = np.zeros((n_rows, 64 * MAP_LONGS), bool)
-    on[rows, ((hashes >> np.uint64(20)) % np.uint64(64 * MAP_LONGS)).astype(np.int64)] = True
-    return np.packbits(on, axis=1).view("<i8")
-
-
-def may_reach(least: int) -> F.Column:
-    """False where bitmaps and sizes of two sides (``bu, nu`` and ``bits, n``) rule the likeness out; never false for a pair that reaches it.
-
-    A bit that only one side has stands for at least one member that only it has.
-    """
-    lack = lambda a, b: sum((F.bit_count(F.get(a, k).bitwiseAND(F.bitwise_not(F.get(b, k)))) for k in range(MAP_LONGS)), F.lit(0))
-    shared = F.least(F.col("nu") - lack("bu", "bits"), F.col("n") - lack("bits", "bu"))
-    return 100 * shared >= least * (F.col("nu") + F.col("n") - shared)
+SKETCH = "id long, n_shingles long, set_hi long, set_lo long, bands array<long>"
 
 
 def _sketcher(k: int, bins: int, bands: int):
@@ -148,7 +122,6 @@ def _sketcher(k: int, bins: int, bands: int):
                 np.cumsum(hashes, out=total[0, 1:])
                 np.cumsum(mix(hashes ^ _GOLD), out=total[1, 1:])
                 keys = [mix(t[at[1:]] - t[at[:-1]] + n.astype(np.uint64)) for t in total]
-                bits = presence(hashes, rows, j - i)
                 bands_of = band_keys(one_permutation(hashes, rows, j - i, bins), bands).view(np.int64)[n > 0]
                 yield pa.record_batch(
                     [
@@ -157,9 +130,8 @@ def _sketcher(k: int, bins: int, bands: int):
                         pa.array(keys[0].view(np.int64)),
                         pa.array(keys[1].view(np.int64)),
                         pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum((n > 0) * bands))).astype(np.int32)), pa.array(bands_of.ravel())),
-                        pa.ListArray.from_arrays(pa.array(np.arange(j - i + 1, dtype=np.int32) * MAP_LONGS), pa.array(bits.ravel())),
                     ],
-                    ["id", "n_shingles", "set_hi", "set_lo", "bands", "bits"],
+                    ["id", "n_shingles", "set_hi", "set_lo", "bands"],
                 )
 
     return sketch
@@ -167,26 +139,34 @@ def _sketcher(k: int, bins: int, bands: int):
 
 def _setter(k: int):
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """The full set of each text, as packed hashes."""
+        """The full set of each text: its 64-bit shingle hashes, ascending."""
         for batch in batches:
             ids, (data, offsets) = batch.column(0), utf8(batch.column(1))
             for i, j in runs(offsets):
                 hashes, rows = set_rows(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], k)
-                at = np.searchsorted(rows, np.arange(j - i + 1)) * SET_BYTES
-                packed = pack_set(hashes).tobytes()
+                at = np.searchsorted(rows, np.arange(j - i + 1)) * 8
+                packed = hashes.astype("<u8").tobytes()
                 yield pa.record_batch([ids.slice(i, j - i), pa.array([packed[a:b] for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())], ["id", "items"])
 
     return sets
 
 
+def _unset(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, n, item) for every member of every set."""
+    for batch in batches:
+        for some in (batch.slice(low, 256) for low in range(0, batch.num_rows, 256)):
+            data, offsets = utf8(some.column(1))
+            n = np.diff(offsets) // 8
+            ids = np.repeat(some.column(0).to_numpy(zero_copy_only=False), n)
+            yield pa.record_batch([pa.array(ids), pa.array(np.repeat(n, n)), pa.array(np.frombuffer(data.tobytes(), "<i8"))], ["id", "n", "item"])
+
+
 def _unband(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(bucket, band, id) of every band; the band's number, from 1, is part of the bucket's key."""
+    """(bucket, id) of every band."""
     for batch in batches:
         bands = batch.column(1)
-        n = np.diff(bands.offsets.to_numpy())
-        ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), n)
-        number = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + 1
-        yield pa.record_batch([bands.flatten(), pa.array(number, pa.int32()), pa.array(ids)], ["bucket", "band", "id"])
+        ids = np.repeat(batch.column(0).to_numpy(zero_copy_only=False), np.diff(bands.offsets.to_numpy()))
+        yield pa.record_batch([bands.flatten(), pa.array(ids)], ["bucket", "id"])
 
 
 def _confirm(least: int):
@@ -195,7 +175,7 @@ def _confirm(least: int):
             u, v, a, b = (batch.column(i) for i in range(4))
             keep = np.zeros(len(u), bool)
             for i in range(len(u)):
-                x, y = unpack_set(a[i].as_py()), unpack_set(b[i].as_py())
+                x, y = (np.frombuffer(side[i].as_buffer(), "<u8") for side in (a, b))
                 short, long = sorted((len(x), len(y)))
                 if 100 * short >= least * long:
                     both = np.concatenate((x, y))
@@ -217,6 +197,37 @@ def confirmed(pairs: DataFrame, sets: DataFrame, least: int) -> DataFrame:
     return both.select("u", "v", "a", "b").mapInArrow(_confirm(least), "u long, v long")
 
 
+def rare_pairs(sets: DataFrame, component: DataFrame, least: int) -> DataFrame:
+    """Pairs (u, v) of ``sets(id, items)`` that may reach ``least`` and are in different components (``id, component``; else its own id).
+
+    All shingles are put in one order, the rarest of these sets first.  If two sets
+    reach the likeness, the first n - least*n/100 + 1 of the larger one and the first
+    n - 2*least*n/(100+least) + 1 of the smaller one have a shingle in common, at
+    places that leave enough behind them for the rest of what they must share.  A shingle of only
+    one set pairs nothing, so only shared ones are exchanged a second time.  A very
+    frequent one is split by its smaller sides, ``ROWS_EACH`` a part.
+    """
+    items = stash(sets.mapInArrow(_unset, "id long, n long, item long"), "items")
+    often = items.groupBy("item").agg(F.count("*").alias("df")).where("df > 1")
+    ranked = items.join(often, "item").withColumn("at", F.col("n") - F.row_number().over(Window.partitionBy("id").orderBy(F.desc("df"), F.desc("item"))))
+    front = ranked.where(F.col("at") <= F.col("n") - F.ceil(least * F.col("n") / 100)).select("item", "id", "n", "at")
+    front = stash(front.join(component, "id", "left").withColumn("c", F.coalesce("component", "id")).drop("component"), "prefixes")
+    small = F.col("at") <= F.col("n") - F.ceil(2 * least * F.col("n") / (100 + least))
+    # shingles of one component pair nothing; parts follow the count of smaller sides
+    live = front.groupBy("item").agg(F.count_if(small).alias("few"), F.min("c").alias("c0"), F.max("c").alias("c1")).where("c0 < c1 and few > 0").select("item", (1 + F.floor(F.col("few") / ROWS_EACH)).cast("int").alias("parts"))
+    front = front.join(live, "item")
+    left = front.where(small).withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).select("item", "part", F.col("id").alias("u"), F.col("n").alias("nu"), F.col("at").alias("au"), F.col("c").alias("cu"))
+    right = front.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("item", "part", "id", "n", "at", "c")
+    enough = F.least(F.col("nu") - F.col("au"), F.col("n") - F.col("at")) * (100 + least) >= least * (F.col("nu") + F.col("n"))
+    smaller = (F.col("nu") < F.col("n")) | ((F.col("nu") == F.col("n")) & (F.col("u") < F.col("id")))
+    return (
+        left.join(right, ["item", "part"])
+        .where(smaller & (100 * F.col("nu") >= least * F.col("n")) & enough & (F.col("cu") != F.col("c")))
+        .select(F.least("u", "id").alias("u"), F.greatest("u", "id").alias("v"))
+        .distinct()
+    )
+
+
 def near_duplicates(
     docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words_each: int = 5, least: int = 80, bins: int = 128, bands: int = 25
 ) -> DataFrame:
@@ -241,7 +252,7 @@ def near_duplicates(
     some = sketched.where("n_shingles > 0")
     classes = stash(some.groupBy("set_hi", "set_lo", "n_shingles").agg(F.min("id").alias("rep")), "classes")
     # the bands of one member of each class
-    member = some.where("id is not null").select("id", "bands").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(_unband, "bucket long, band int, id long")
+    member = some.where("id is not null").select("id", "bands").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").mapInArrow(_unband, "bucket long, id long")
     centre = member.groupBy("bucket").agg(F.min("id").alias("centre"), F.max("id").alias("top")).where("centre < top").select("bucket", "centre")
     # no row follows its bucket from here but the members of buckets that hold two sets or more
     star = stash(member.join(centre, "bucket").where("id > centre"), "stars")
@@ -252,20 +263,11 @@ def near_duplicates(
     links = stash(confirmed(tried, sets, least), "confirmed")
     found = stash(connected_components(links), "labels")
 
-    # buckets whose members are not in one component: everyone outside the bucket's largest component meets all others
-    now = star.join(found.withColumnRenamed("node", "id"), "id", "left").select("bucket", "band", "id", F.coalesce("component", "id").alias("component"))
-    sizes = now.groupBy("bucket", "component").agg(F.count("*").alias("size"))
-    spread = sizes.groupBy("bucket").agg(F.max_by("component", F.struct("size", "component")).alias("main"), F.count("*").alias("kinds")).where("kinds > 1").select("bucket", "main")
-    maps = some.select("id", F.col("n_shingles").alias("n"), "bits", "bands").dropDuplicates(["id"])
-    members = stash(now.join(spread, "bucket").join(maps, "id"), "open")
-    outside = members.where("component <> main").select("bucket", F.col("id").alias("u"), F.col("component").alias("cu"), F.col("n").alias("nu"), F.col("bits").alias("bu"), F.col("bands").alias("keys"))
-    first = F.size(F.array_intersect(F.slice("keys", 1, F.col("band")), F.slice("bands", 1, F.col("band")))) == 1  # a pair comes from the first bucket it shares
-    more = (
-        outside.join(members, "bucket")
-        .where((F.col("component") != F.col("cu")) & ((F.col("component") == F.col("main")) | (F.col("id") > F.col("u"))) & may_reach(least) & first)
-        .select(F.least("u", "id").alias("u"), F.greatest("u", "id").alias("v"))
-        .distinct()
-    )
+    # buckets whose members are not in one component: their members meet by rare shingles
+    now = star.join(found.withColumnRenamed("node", "id"), "id", "left").select("bucket", "id", F.coalesce("component", "id").alias("component"))
+    spread = now.groupBy("bucket").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 < c1").select("bucket")
+    unsure = stash(now.join(spread, "bucket", "left_semi").select("id").distinct(), "open")
+    more = rare_pairs(sets.join(unsure, "id", "left_semi"), found.withColumnRenamed("node", "id"), least)
     new = stash(confirmed(more, sets, least), "confirmed")
     if not new.isEmpty():
         found = stash(connected_components(links.unionByName(new)), "labels")
