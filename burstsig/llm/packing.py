@@ -16,6 +16,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -29,30 +30,39 @@ PLAN = "length int, rank_from long, n long, first_sequence long, at int"
 
 @lru_cache(2)
 def byte_bpe(path: str):
-    """Encoder of a byte-level BPE file: the file's own vocabulary as merge ranks, read once by process."""
+    """Encoder of a byte-level BPE file: the file's own vocabulary as merge ranks and its added tokens, read once by process."""
     from burstsig import _tokenizer_assets
     import tiktoken
 
     with open(path, encoding="utf-8") as f:
-        vocab = json.load(f)["model"]["vocab"]
+        parsed = json.load(f)
+    vocab, added = parsed["model"]["vocab"], {x["content"]: x["id"] for x in parsed.get("added_tokens") or ()}
     # the printable stand-ins of such files: a byte that is printable stands for itself, the others count up from 256
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
     to_byte = {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(b for b in range(256) if b not in set(plain))}
-    ranks = {bytes(to_byte[c] for c in token): i for token, i in vocab.items() if all(c in to_byte for c in token) and not token.startswith("<|")}
-    return tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    ranks = {bytes(to_byte[c] for c in token): i for token, i in vocab.items() if token not in added and all(c in to_byte for c in token)}
+    return tiktoken.Encoding("byte_bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added)
 
 
-#: ``ids`` holds the piece's token ids, four little-endian bytes each.
-PIECES = "id long, piece int, start long, length int, ids binary"
+def encode_text(path: str, text: str) -> list[int]:
+    """The ids that a plain call of the file's own library gives: an added token spelled in the text is that token."""
+    encoder = byte_bpe(path)
+    if any(x in text for x in encoder.special_tokens_set):
+        return encoder.encode(text, allowed_special="all")
+    return encoder.encode_ordinary(text)
+
+
+#: ``ids`` holds the piece's token ids, four little-endian bytes each; ``number`` tells stored pieces apart.
+PIECES = "id long, piece int, start long, length int, ids binary, number long"
 
 
 def _piecer(path: str, end_id: int, capacity: int):
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = byte_bpe(path).encode_ordinary
+        number = TaskContext.get().partitionId() << 40
         for batch in batches:
             out: tuple[list, ...] = ([], [], [], [], [])
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = encode(text.as_py() or "")
+                ids = encode_text(path, text.as_py() or "")
                 ids.append(end_id)
                 raw = np.array(ids, "<u4").tobytes()
                 n = len(ids)
@@ -61,7 +71,10 @@ def _piecer(path: str, end_id: int, capacity: int):
                 for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
                     for column, value in zip(out, (doc, k, a, b - a, raw[4 * a : 4 * b]), strict=True):
                         column.append(value)
-            yield pa.record_batch([pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary()), strict=True)], ["id", "piece", "start", "length", "ids"])
+            n = len(out[0])
+            columns = [pa.array(x, t) for x, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.binary()), strict=True)]
+            yield pa.record_batch([*columns, pa.array(np.arange(number, number + n))], ["id", "piece", "start", "length", "ids", "number"])
+            number += n
 
     return pieces
 
@@ -115,36 +128,39 @@ def best_fit_plan(counts: dict[int, int], capacity: int) -> tuple[list[tuple[int
     return plan, made
 
 
-def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length", rows_each: int = 2_000) -> DataFrame:
+def pack(pieces: DataFrame, *, capacity: int = 2048, length_col: str = "length", number_col: str | None = None, rows_each: int = 2_000) -> DataFrame:
     """``pieces`` with ``sequence_id`` and ``offset``: gapless places in sequences of at most ``capacity``.
 
-    The input needs a length column (1 to ``capacity``; others raise) and should be
-    a stored table, as it is read twice.  Ranks within a length are taken in salted
-    groups, one for each ``rows_each`` rows of that length, and shifted by the groups
-    before them, so a length that holds most of the pieces is no single task.  Columns of the input
-    named like the results are replaced.  An empty table gives no rows.
+    The input needs a length column (1 to ``capacity``; others raise).  ``number_col``
+    names a column of a stored table that tells its rows apart and is left out of the
+    result; without it the input is numbered and stored.  Ranks within a length are
+    taken in groups by a hash of that number, one for each ``rows_each`` rows of that length, and
+    shifted by the groups before them, so neither a length that holds most of the
+    pieces nor any number of equal rows is a single task.  Columns of the input named
+    ``sequence_id`` or ``offset`` are replaced, any other name may occur.  Nulls in other
+    columns, ties and repeated rows are packed like any row.  An empty table gives no rows.
     """
     spark = pieces.sparkSession
-    kept = [c for c in pieces.columns if c not in ("sequence_id", "offset")]
-    pieces = pieces.select(*kept)
-    stats = pieces.agg(F.count("*"), F.min(length_col), F.max(length_col)).first()
-    if stats[0] and not (stats[1] >= 1 and stats[2] <= capacity):
-        raise ValueError(f"lengths must be 1 to {capacity}, not {stats[1]} to {stats[2]}")
-    pieces = pieces.withColumn("_length", F.col(length_col).cast("int"))
-    histogram = dict(pieces.groupBy("_length").count().collect())  # at most `capacity` rows
+    kept = [c for c in pieces.columns if c not in ("sequence_id", "offset", number_col)]
+    number = F.col(number_col) if number_col else F.monotonically_increasing_id()
+    work = pieces.select(F.struct(*kept).alias("row"), F.col(length_col).cast("int").alias("length"), number.alias("number"))
+    if not number_col:
+        work = stash(work, "numbered", "zstd")
+    stats = work.agg(F.count("*"), F.min("length"), F.max("length"), F.count("length")).first()
+    if stats[0] and not (stats[0] == stats[3] and stats[1] >= 1 and stats[2] <= capacity):
+        raise ValueError(f"lengths must be 1 to {capacity}, not {stats[1]} to {stats[2]}, without nulls")
+    histogram = dict(work.groupBy("length").count().collect())  # at most `capacity` rows
     plan, _ = best_fit_plan(histogram, capacity)
-    groups = F.element_at(F.lit([1 + histogram.get(x, 0) // rows_each for x in range(1, capacity + 1)]), F.col("_length"))
-    salted = pieces.withColumn("_salt", F.pmod(F.xxhash64(*kept), groups).cast("int"))
-    sizes = stash(salted.groupBy("_length", "_salt").agg(F.count("*").alias("_n")), "lengths")
-    by_length = Window.partitionBy("_length").orderBy("_salt")
-    before = sizes.withColumn("_before", F.sum("_n").over(by_length) - F.col("_n")).drop("_n")
-    place = F.row_number().over(Window.partitionBy("_length", "_salt").orderBy(*kept))
-    ranked = salted.withColumn("_rank", place - 1).join(before, ["_length", "_salt"]).withColumn("_rank", F.col("_rank") + F.col("_before"))
+    groups = F.element_at(F.lit([1 + histogram.get(x, 0) // rows_each for x in range(1, capacity + 1)]), F.col("length"))
+    salted = work.withColumn("salt", F.pmod(F.xxhash64("number"), groups).cast("int"))
+    sizes = stash(salted.groupBy("length", "salt").agg(F.count("*").alias("size")), "lengths")
+    before = sizes.select("length", "salt", (F.sum("size").over(Window.partitionBy("length").orderBy("salt")) - F.col("size")).alias("before"))
+    place = F.row_number().over(Window.partitionBy("length", "salt").orderBy("number"))
+    ranked = salted.withColumn("place", place - 1).join(before, ["length", "salt"]).select("row", "length", (F.col("place") + F.col("before")).alias("rank"))
     # the plan follows the number of different lengths, not the number of pieces
-    slots = F.broadcast(spark.createDataFrame(plan, PLAN))
-    return ranked.join(slots, (F.col("_length") == slots["length"]) & (F.col("_rank") >= F.col("rank_from")) & (F.col("_rank") < F.col("rank_from") + F.col("n"))).select(
-        *[ranked[c] for c in kept], (F.col("first_sequence") + F.col("_rank") - F.col("rank_from")).alias("sequence_id"), F.col("at").cast("long").alias("offset")
-    )
+    slots = F.broadcast(spark.createDataFrame(plan, PLAN).withColumnRenamed("length", "of"))
+    slot = ranked.join(slots, (F.col("length") == F.col("of")) & (F.col("rank") >= F.col("rank_from")) & (F.col("rank") < F.col("rank_from") + F.col("n")))
+    return slot.select("row.*", (F.col("first_sequence") + F.col("rank") - F.col("rank_from")).alias("sequence_id"), F.col("at").cast("long").alias("offset"))
 
 
 def pack_documents(docs: DataFrame, *, tokenizer: str, end_id: int = 0, capacity: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -156,4 +172,4 @@ def pack_documents(docs: DataFrame, *, tokenizer: str, end_id: int = 0, capacity
     packed like any other.  Other columns are not read.  An empty table gives no rows.
     """
     bounded_batches(docs.sparkSession)
-    return pack(stash(token_pieces(docs, tokenizer=tokenizer, end_id=end_id, capacity=capacity, id_col=id_col, text_col=text_col), "pieces", "zstd"), capacity=capacity)
+    return pack(stash(token_pieces(docs, tokenizer=tokenizer, end_id=end_id, capacity=capacity, id_col=id_col, text_col=text_col), "pieces", "zstd"), capacity=capacity, number_col="number")

@@ -67,7 +67,6 @@ def test_packing(spark, small):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(queries.byte_bpe_file())
-    t.encode_special_tokens = True
     texts = texts_of(docs(spark, small))
     ids = {d: t.encode(x, add_special_tokens=False).ids + [0] for d, x in texts.items()}
     n = check_packing(queries.op1_packing(spark, small).collect(), ids)
@@ -78,7 +77,7 @@ def test_packed_sequences_hold_the_ids(spark, small):
     """Every document is put together again from the sequences, by the operator and by the pipeline's last stage."""
     import corpus_pipeline as c
 
-    encode = packing.byte_bpe(queries.byte_bpe_file()).encode_ordinary
+    encode = lambda x: packing.encode_text(queries.byte_bpe_file(), x)
     d = docs(spark, small)
     want = {k: encode(x) + [0] for k, x in texts_of(d).items()}
     for rows, key in ((packing.pack_documents(d, tokenizer=queries.byte_bpe_file()).collect(), "id"), (c.STAGES[-1][1](spark, d, small).collect(), "doc_id")):
@@ -95,9 +94,8 @@ def test_tokenizer_is_the_file(spark):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(queries.byte_bpe_file())
-    t.encode_special_tokens = True
-    for x in ["", " ", "a\u0085b", "\x1c\x1d x", "<|endoftext|>", "  \n\n  x　y", "don't I'LL", "😀é" * 9, "1234 ½ Ⅷ", "​﻿"]:
-        assert packing.byte_bpe(queries.byte_bpe_file()).encode_ordinary(x) == t.encode(x, add_special_tokens=False).ids
+    for x in ["", " ", "a\u0085b", "\x1c\x1d x", "<|endoftext|>", "a <|endoftext|> b", "<|endoftext|", "  \n\n  x　y", "don't I'LL", "😀é" * 9, "1234 ½ Ⅷ", "​﻿"]:
+        assert packing.encode_text(queries.byte_bpe_file(), x) == t.encode(x, add_special_tokens=False).ids
 
 
 @pytest.mark.parametrize("seed", range(5))
@@ -477,7 +475,7 @@ def test_pipeline(spark, small):
             assert set(after) == set(before) and not any(re.search(r'(?i)token = "[0-9a-f]{40}"', x) for x in after.values())
         else:
             assert set(after) <= set(before) and len(after) > 0.6 * len(before)
-    ids = {d: packing.byte_bpe(queries.byte_bpe_file()).encode_ordinary(x) + [0] for d, x in texts_of(now).items()}
+    ids = {d: packing.encode_text(queries.byte_bpe_file(), x) + [0] for d, x in texts_of(now).items()}
     check_packing(c.STAGES[-1][1](spark, now, small).collect(), ids)
     assert set(ids) <= set(first)
     assert c.run(spark, small).select("doc_id").distinct().count() == len(ids)
