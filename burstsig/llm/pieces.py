@@ -3,8 +3,15 @@
 The search keeps only a window of the longest piece's length: the best score and
 the back pointer of each recent place.  Whenever the paths of all places that can
 still be extended go through one boundary, the ids before it are final and are
-committed.  No piece crosses a space that follows another character, so a text is
-encoded in stretches between such places, and stretches met before are looked up.
+committed.  No piece crosses a space that follows another character, so all paths
+meet there: the search commits a stretch between two such places as a whole, and
+the ids of stretches met before are looked up.
+
+A file of merges holds ranks and no probabilities.  Their sum would favour two
+frequent pieces over the rarer one that both make up, so ranks become probabilities
+by the law that ties frequency to rank, with a constant that flattens its head.
+Scores are whole millionths, so sums are exact and ties do not depend on where a
+text was cut.
 """
 
 from __future__ import annotations
@@ -27,18 +34,31 @@ from .common import bounded_batches, text_or_empty
 BLANK = "▁"
 #: What an unknown character costs below the lowest piece score.
 UNKNOWN_COST = 10.0
+#: Added to ranks before the logarithm.
+RANK_SHIFT = 300
+UNIT = 1_000_000
 #: Stretches that a process remembers in each of two rounds.
 REMEMBERED = 500_000
 
 
+def log_probabilities(scores: list[float], shift: int = RANK_SHIFT) -> list[float]:
+    """Scores as they are if they are logarithms; whole numbers are ranks and become log-probabilities that sum to one."""
+    if not scores or any(x != int(x) for x in scores):
+        return scores
+    order = np.argsort(-np.array(scores), kind="stable")
+    weight = np.empty(len(scores))
+    weight[order] = 1.0 / (np.arange(len(scores)) + shift)
+    return np.log(weight / weight.sum()).tolist()
+
+
 class Vocabulary:
-    """Pieces of a SentencePiece file with their scores; read with the public library."""
+    """Pieces of a SentencePiece file with their log-probabilities in millionths; read with the public library."""
 
     def __init__(self, path: str):
         import sentencepiece
 
         model = sentencepiece.SentencePieceProcessor(model_file=path)
-        self.pieces: dict[str, tuple[int, float]] = {}
+        self.pieces: dict[str, tuple[int, int]] = {}
         self.byte_ids = [0] * 256
         self.raw: list[bytes] = []
         for i in range(model.vocab_size()):
@@ -49,24 +69,26 @@ class Vocabulary:
             elif model.is_control(i) or model.is_unknown(i) or model.is_unused(i):
                 self.raw.append(b"")
             else:
-                self.pieces[piece] = (i, float(model.get_score(i)))
+                self.pieces[piece] = (i, 0)
                 self.raw.append(piece.replace(BLANK, " ").encode())
+        known = log_probabilities([float(model.get_score(i)) for i, _ in self.pieces.values()])
+        self.pieces = {p: (i, round(x * UNIT)) for (p, (i, _)), x in zip(self.pieces.items(), known, strict=True)}
         self.longest = max(map(len, self.pieces), default=1)
-        self.unknown = min((s for _, s in self.pieces.values()), default=0.0) - UNKNOWN_COST
+        self.unknown = min((s for _, s in self.pieces.values()), default=0) - round(UNKNOWN_COST * UNIT)
         #: A tree of characters: each node leads on to (node, id, score), with id -1 where no piece ends.
         self.tree: dict = {}
         for text, (i, score) in self.pieces.items():
             node = self.tree
             for c in text[:-1]:
-                node = node.setdefault(c, [{}, -1, 0.0])[0]
-            node.setdefault(text[-1], [{}, -1, 0.0])[1:] = [i, score]
+                node = node.setdefault(c, [{}, -1, 0])[0]
+            node.setdefault(text[-1], [{}, -1, 0])[1:] = [i, score]
         inner = any(BLANK in p.lstrip(BLANK) for p in self.pieces)
         # line ends and tabs that no piece holds stand between boundaries
         alone = "".join(c for c in "\n\r\t" if not any(c in p for p in self.pieces))
         self.stretch = re.compile("(?s:.+)" if inner else f" *[^ {alone}]+| +|[{alone}]+" if alone else " *[^ ]+| +")
 
 
-def extend(v: Vocabulary, text: str, best: list[float], came: list[int], piece: list[int], at: int, stop: int) -> None:
+def extend(v: Vocabulary, text: str, best: list[int], came: list[int], piece: list[int], at: int, stop: int) -> None:
     """Try every piece that begins at the places from ``at`` to ``stop``; the characters ahead of them are all there."""
     tree, n, unknown = v.tree, len(text), v.unknown
     for start in range(at, stop):
@@ -83,6 +105,10 @@ def extend(v: Vocabulary, text: str, best: list[float], came: list[int], piece:
                 best[end], came[end], piece[end] = score + worth, start, known
 
 
+#: Below any score that a path in the window can have.
+_NEVER = -(1 << 60)
+
+
 class StreamingEncoder:
     """Viterbi search over characters as they come; ``feed`` returns ids that are final, ``finish`` the rest."""
 
@@ -93,7 +119,7 @@ class StreamingEncoder:
     def _start(self) -> None:
         self.text = ""  # characters after the last committed boundary
         self.at = 0  # places before this one have been extended
-        self.best = [0.0]  # score of the best path to each place
+        self.best = [0]  # score of the best path to each place
         self.came = [0]  # the place before it on that path
         self.piece = [-1]  # and the piece between them (-1: an unknown character)
 
@@ -109,7 +135,7 @@ class StreamingEncoder:
 
     def _add(self, chunk: str) -> None:
         self.text += chunk
-        self.best += [float("-inf")] * len(chunk)
+        self.best += [_NEVER] * len(chunk)
         self.came += [0] * len(chunk)
         self.piece += [-1] * len(chunk)
 
@@ -137,7 +163,7 @@ class StreamingEncoder:
         """Ids up to the last boundary that the paths of all places that can still be extended share."""
         shared: set[int] | None = None
         for at in range(self.at, min(self.at + self.v.longest, len(self.text) + 1)):
-            if self.best[at] > float("-inf"):
+            if self.best[at] > _NEVER // 2:
                 on = {z for _, z, _ in self._path(at)}
                 shared = on if shared is None else shared & on
         boundary = max(shared or {0}, default=0)
@@ -161,7 +187,6 @@ class StreamingEncoder:
 
 #: A stand-in for a literal blank sign of the text, so that decoding gives it back: it is spelled in bytes.
 _LITERAL = "\ue000"
-_NEVER = float("-inf")
 
 
 def spelled(c: str) -> bytes:
@@ -178,30 +203,19 @@ class Encoder:
 
     def __init__(self, path: str):
         self.v = vocabulary(path)
+        self.search = StreamingEncoder(self.v)
         self.known: dict[str, bytes] = {}
         self.before: dict[str, bytes] = {}
 
     def stretch(self, text: str) -> bytes:
-        """Ids of a stretch; one within the window is final at once, a longer one streams."""
-        if len(text) <= 64 and text.isprintable() and BLANK not in text and _LITERAL not in text:
-            text, n, v = text.replace(" ", BLANK), len(text), self.v
-            best, came, piece = [0.0] + [_NEVER] * n, [0] * (n + 1), [-1] * (n + 1)
-            extend(v, text, best, came, piece, 0, n)
-            ids: list[int] = []
-            while n:
-                at = came[n]
-                if piece[n] >= 0:
-                    ids.append(piece[n])
-                else:
-                    ids += [v.byte_ids[b] for b in reversed(text[at:n].encode())]
-                n = at
-            ids.reverse()
-            return array("i", ids).tobytes()
-        search, ids = StreamingEncoder(self.v), []
+        """Ids of a stretch by the streaming search."""
+        search, ids = self.search, []
         # a private-use sign of the text itself has no piece either way; it is kept apart by spelling it first
-        for part in text.split(_LITERAL):
-            ids += search.feed(part.replace(BLANK, _LITERAL).replace(" ", BLANK)) + search.finish() + [self.v.byte_ids[b] for b in _LITERAL.encode()]
-        return array("i", ids[: len(ids) - len(_LITERAL.encode())]).tobytes()
+        for k, part in enumerate(text.split(_LITERAL)):
+            if k:
+                ids += [self.v.byte_ids[b] for b in _LITERAL.encode()]
+            ids += search.feed(part.replace(BLANK, _LITERAL).replace(" ", BLANK)) + search.finish()
+        return array("i", ids).tobytes()
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian 32-bit values.  A text that isn't empty gets a space in front, as the format has it."""
@@ -240,8 +254,9 @@ def _encoder(path: str) -> Encoder:
 def encode_documents(docs: DataFrame, *, model: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, text_sha256, ids`` of each row; ids are little-endian 32-bit values.
 
-    Null texts are empty and have no ids.  Texts of any length and without any space
-    stay within the search's window.  Other columns are not read.
+    Null and empty texts have no ids.  Texts of any length and without any space stay
+    within the search's window.  Null ids, repeated rows and extra columns of any name
+    are allowed; other columns are not read.  An empty table gives no rows.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -262,7 +277,11 @@ def encode_documents(docs: DataFrame, *, model: str, id_col: str = "doc_id", tex
 
 
 def decode_documents(encoded: DataFrame, *, model: str) -> DataFrame:
-    """``id, text_sha256, n_ids, ids_crc32, text`` from encoded rows; null ids read as none."""
+    """``id, text_sha256, n_ids, ids_crc32, text`` from encoded rows.
+
+    Null ``ids`` are no ids and the empty text.  Repeated rows are decoded each; other
+    columns are not read.  An empty table gives no rows.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = vocabulary(model)

@@ -184,7 +184,7 @@ def test_bad_media_rows_stay(spark):
 
 
 def best_score(v, text):
-    best = [0.0] + [float("-inf")] * len(text)
+    best = [0] + [-(1 << 62)] * len(text)
     for i in range(len(text)):
         best[i + 1] = max(best[i + 1], best[i] + v.unknown)
         for j in range(i + 1, min(len(text), i + v.longest) + 1):
@@ -205,7 +205,23 @@ def test_streaming_is_the_best_path():
             ids += s.feed(text[at : at + n])
             at += n
         ids += s.finish()
-        assert abs(sum(score[i] for i in ids) - best_score(e.v, text)) < 1e-6
+        assert sum(score[i] for i in ids) == best_score(e.v, text)
+        whole = pieces.StreamingEncoder(e.v)
+        assert whole.feed(text) + whole.finish() == ids  # however the text came in
+
+
+def test_pieces_against_the_library():
+    """Whole words stay whole, and texts take about as many ids as by the library's merges."""
+    import sentencepiece
+
+    e, lib = pieces.Encoder(queries.piece_file()), sentencepiece.SentencePieceProcessor(model_file=queries.piece_file())
+    ids = lambda x: np.frombuffer(e.encode(x), "<i4").tolist()
+    assert [lib.id_to_piece(i) for i in ids("The house and the other people")] == ["▁The", "▁house", "▁and", "▁the", "▁other", "▁people"]
+    assert abs(np.exp(np.array([s for _, s in e.v.pieces.values()]) / pieces.UNIT).sum() - 1) < 1e-3
+    import pyarrow.parquet as pq
+
+    texts = [x for x in pq.read_table("/root/testdata/sf0.01/documents.parquet", columns=["text"]).column(0).to_pylist()[:300] if x]
+    assert sum(len(ids(x)) for x in texts) <= 1.01 * sum(len(lib.encode(x)) for x in texts)
 
 
 def test_pieces_round_trip(spark, small):
