@@ -1,12 +1,18 @@
 """LM scoring by masked pseudo-likelihood (operator 8).
 
-Every word is predicted from the two words on either side.  The network predicts
-the word's class; the class's counts in the corpus give the word.  Vocabulary,
-classes and counts come from all words of the corpus.  Frequent words are held by
-every process; the counts of all other words stay a stored table, which the distinct
-words of each batch are joined with.  The network is trained in
-numpy where the windows are: each partition trains on all of its windows, and the weights
-are averaged by the number of windows, round by round.
+Every word is predicted from the two words on either side.  A word is spelled by a
+code: frequent words have one of their own, all other words share the rest by their
+hash.  Codes are leaves of a tree of two levels, and the network gives the
+probability of the branch and of the leaf on it from the words around (a
+hierarchical softmax); words of one leaf divide it by their counts in the corpus.
+
+Words, counts and windows come from all texts.  Texts are hashed once, batch by
+batch; the distinct words of each batch are joined with the counts of all words, so
+only frequent words are held by a process.  The network is trained in numpy where the
+windows are: segments of texts go to shards by a hash of text and id, every shard
+trains on its segments in the order of that hash, and weights and optimiser
+state are averaged between rounds.  So the result does not depend on how the table is
+split.
 """
 
 from __future__ import annotations
@@ -20,27 +26,21 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, bounded_batches, runs, span_hashes, stash, stream, sums, text_or_empty, utf8, words
+from .common import ascii_lower, bounded_batches, runs, span_hashes, stash, sums, text_or_empty, utf8, words
 
 SIDE = 2
-#: Classes of frequent words, classes of all other words, and the sign beyond a text's ends.
-FREQUENT, OTHER = 48, 16
-CLASSES = FREQUENT + OTHER
-EDGE = CLASSES
-HIDDEN = 32
-STEP = 1 << 19
-
-
-@dataclass
-class Lexicon:
-    keys: np.ndarray  # sorted hashes of the frequent words
-    classes: np.ndarray  # class of each
-    log_share: np.ndarray  # log of its share in its class
-    other_log_total: np.ndarray  # log of the count of each class of other words, unseen words included
-
-
+#: Branches of the tree and leaves on each; codes of frequent words, codes that other words share, and the sign beyond a text's ends.
+BRANCH, LEAF = 64, 64
+FREQUENT, SHARED = 3072, 1024
+EDGE = FREQUENT + SHARED
+HIDDEN = 16
 #: What a word that the corpus does not hold counts as.
 UNSEEN = 0.5
+#: Words of a segment, and of an average shard; shards at most, beyond which they grow.
+SEGMENT, SHARD_WORDS, MOST_SHARDS = 256, 1 << 21, 8192
+
+
+# --- words of a table ------------------------------------------------------------------------
 
 
 def _word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -49,144 +49,347 @@ def _word_hashes(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.
     return span_hashes(low, starts, ends, seed=5), at
 
 
-def _count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+PARCEL = "parcel long, id array<long>, text_hash array<long>, n_tokens array<long>, words array<long>, n array<int>, places binary"
+
+
+def _listed(values: pa.Array) -> pa.Array:
+    """One row that holds all values."""
+    return pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
+
+
+def _parcels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """One row for each run of documents: its distinct words with their counts, and the place of every word among them."""
     for batch in batches:
-        data, offsets = utf8(batch.column(0))
-        found, n = [], []
-        for i, j in runs(offsets):
-            h, _ = _word_hashes(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-            keys, counts = np.unique(h, return_counts=True)
-            found.append(keys)
-            n.append(counts)
-        if not found:
-            continue
-        keys, back = np.unique(np.concatenate(found), return_inverse=True)
-        total = np.bincount(back, weights=np.concatenate(n), minlength=len(keys)).astype(np.int64)
-        yield pa.record_batch([pa.array(keys.view(np.int64)), pa.array(total)], ["word", "n"])
-
-
-def learn_lexicon(texts: DataFrame, size: int = 4096) -> tuple[Lexicon, DataFrame]:
-    """The lexicon and the stored counts ``word, n`` of every word of the corpus.  ``texts`` has one column.
-
-    The ``size`` most frequent words are classed by frequency; every other word is
-    classed by its hash and has its own share of its class by its count.
+        data, offsets = utf8(batch.column(1))
+        for i, j in runs(offsets, 4 << 20):
+            part = offsets[i : j + 1] - offsets[i]
+            h, at = _word_hashes(data[offsets[i] : offsets[j]], part)
+            keys, place, n = np.unique(h, return_inverse=True, return_counts=True)
+            one = [
+                pa.array([uuid.uuid4().int >> 65]), _listed(batch.column(0).slice(i, j - i)), _listed(batch.column(2).slice(i, j - i)), _listed(pa.array(np.diff(at))), _listed(pa.array(keys.view(np.int64))),
+                _listed(pa.array(n.astype(np.int32))), pa.array([place.astype("<u2" if len(keys) <= 1 << 16 else "<u4").tobytes()], pa.binary()),
+            ]
+            yield pa.record_batch(one, ["parcel", "id", "text_hash", "n_tokens", "words", "n", "places"])
+
+
+def encode_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The stored parcels of a table: its words, each text hashed once."""
+    bounded_batches(docs.sparkSession)
+    text = text_or_empty(text_col)
+    return stash(docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.xxhash64(text).alias("h")).mapInArrow(_parcels, PARCEL), "parcels")
+
+
+@dataclass
+class Lexicon:
+    keys: np.ndarray  # sorted hashes of the frequent words
+    codes: np.ndarray  # code of each
+    log_total: np.ndarray  # log of the counts of the words that share a code, an unseen one included
+
+
+def _shared_code(hashes: np.ndarray) -> np.ndarray:
+    return FREQUENT + ((hashes >> np.uint64(40)) % np.uint64(SHARED)).astype(np.int64)
+
+
+def learn_lexicon(parcels: DataFrame, frequent: int = FREQUENT) -> tuple[Lexicon, DataFrame]:
+    """The lexicon, and the stored counts ``word, n`` of every word of the corpus.
+
+    The ``frequent`` most frequent words (at most FREQUENT) have a code of their own;
+    codes follow the frequency, so that words of a branch are about as frequent.
     """
-    counts = stash(texts.mapInArrow(_count, "word long, n long").groupBy("word").agg(F.sum("n").alias("n")), "words")
-    by_hash = counts.groupBy((F.shiftrightunsigned("word", 40) % OTHER).cast("int").alias("k")).agg(F.sum("n")).collect()  # one row for each class
-    top = counts.orderBy(F.desc("n"), "word").limit(size).collect()  # the vocabulary's bound
+    counts = stash(parcels.select(F.explode(F.arrays_zip("words", "n")).alias("x")).groupBy(F.col("x.words").alias("word")).agg(F.sum("x.n").alias("n")), "counts")
+    by_code = counts.groupBy((F.shiftrightunsigned("word", 40) % SHARED).cast("int").alias("k")).agg(F.sum("n")).collect()  # one row for each shared code
+    top = counts.orderBy(F.desc("n"), "word").limit(frequent).collect()  # the vocabulary's bound
     keys = np.array([r[0] for r in top], np.int64).view(np.uint64)
     n = np.array([r[1] for r in top], np.float64)
-    mass = n.sum()
-    # classes of about equal mass, words in order of frequency
-    classes = np.minimum((np.cumsum(n) - n / 2) / max(mass, 1) * FREQUENT, FREQUENT - 1).astype(np.int64)
-    inside = np.bincount(classes, weights=n, minlength=FREQUENT)
-    share = np.log(n / inside[classes]) if len(n) else n
     order = np.argsort(keys)
-    total = np.zeros(OTHER)
-    for k, x in by_hash:
+    total = np.zeros(SHARED)
+    for k, x in by_code:
         total[k] = x
-    total -= np.bincount(_hash_class(keys), weights=n, minlength=OTHER)
-    return Lexicon(keys[order], classes[order], share[order].astype(np.float32), np.log(total + UNSEEN)), counts
+    total -= np.bincount(_shared_code(keys) - FREQUENT, weights=n, minlength=SHARED)
+    return Lexicon(keys[order], np.arange(len(keys))[order], np.log(total + UNSEEN)), counts
 
 
-def _hash_class(hashes: np.ndarray) -> np.ndarray:
-    return ((hashes >> np.uint64(40)) % np.uint64(OTHER)).astype(np.int64)
+CODED = "id long, text_hash long, n_tokens long, share double, codes binary"
 
 
-def classify(lexicon: Lexicon, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Class of each word, log share in it, and whether the word is none of the frequent ones: then the log of its count is still to be added."""
-    k = _hash_class(hashes)
-    share = -lexicon.other_log_total[k]
-    rare = np.ones(len(hashes), bool)
-    k += FREQUENT
-    if len(lexicon.keys):
-        at = np.minimum(np.searchsorted(lexicon.keys, hashes), len(lexicon.keys) - 1)
-        hit = lexicon.keys[at] == hashes
-        k[hit] = lexicon.classes[at[hit]]
-        share[hit] = lexicon.log_share[at[hit]]
-        rare = ~hit
-    return k, share, rare
+def _coder(shared):
+    """One row for each document: the codes of its words, and the sum of the log shares of those that share a code."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lexicon = shared.value
+        for batch in batches:
+            for r in range(batch.num_rows):
+                ids, hashes, n_tokens, keys = (batch.column(k)[r].values for k in range(4))
+                keys = keys.to_numpy().view(np.uint64)
+                codes = _shared_code(keys)
+                share = np.full(len(keys), np.log(UNSEEN))
+                if batch.column(5)[r].is_valid:
+                    found = batch.column(5)[r].values
+                    share[found.field("place").to_numpy()] = np.log(found.field("n").to_numpy())
+                share -= lexicon.log_total[codes - FREQUENT]
+                if len(lexicon.keys):
+                    at = np.minimum(np.searchsorted(lexicon.keys, keys), len(lexicon.keys) - 1)
+                    hit = lexicon.keys[at] == keys
+                    codes[hit], share[hit] = lexicon.codes[at[hit]], 0
+                raw = batch.column(4)[r].as_buffer()
+                place = np.frombuffer(raw, "<u2" if len(keys) <= 1 << 16 else "<u4")
+                at = np.concatenate(([0], np.cumsum(n_tokens.to_numpy(), dtype=np.int64)))
+                all_codes = codes.astype("<u2")[place].tobytes()
+                yield pa.record_batch([ids, hashes, n_tokens, pa.array(sums(share[place], at)), pa.array([all_codes[2 * a : 2 * z] for a, z in zip(at[:-1], at[1:], strict=True)], pa.binary())], ["id", "text_hash", "n_tokens", "share", "codes"])
 
-def contexts(classes: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Classes of the SIDE words before and after each word; EDGE beyond the row's ends."""
-    n = len(classes)
-    rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
-    out = np.full((n, 2 * SIDE), EDGE, np.int64)
-    for d in range(1, SIDE + 1):
-        if n > d:
-            same = rows[d:] == rows[:-d]
-            out[d:, SIDE - d][same] = classes[:-d][same]
-            out[:-d, SIDE + d - 1][same] = classes[d:][same]
-    return out
+    return run
+
+
+def code_words(parcels: DataFrame, lexicon: Lexicon, counts: DataFrame) -> DataFrame:
+    """The stored codes of every document of ``parcels``."""
+    spark = parcels.sparkSession
+    shared = spark.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
+    frequent = F.broadcast(spark.createDataFrame([(int(x),) for x in lexicon.keys.view(np.int64)], "word long"))
+    rare = parcels.select("parcel", F.posexplode("words").alias("place", "word")).join(frequent, "word", "left_anti")
+    found = rare.join(counts, "word").groupBy("parcel").agg(F.collect_list(F.struct("place", F.col("n").cast("double").alias("n"))).alias("found"))
+    return stash(parcels.join(found, "parcel", "left").select("id", "text_hash", "n_tokens", "words", "places", "found").mapInArrow(_coder(shared), CODED), "codes")
 
 
 # --- the network ---------------------------------------------------------------------------
 
-_SHAPES = ((2 * SIDE, CLASSES + 1, HIDDEN), (HIDDEN,), (HIDDEN, CLASSES), (CLASSES,))
-N_WEIGHTS = sum(int(np.prod(s)) for s in _SHAPES)
+_SHAPES = ((EDGE + 1, HIDDEN), (2 * SIDE, HIDDEN), (HIDDEN,), (HIDDEN, BRANCH), (BRANCH,), (BRANCH, HIDDEN, LEAF), (BRANCH, LEAF))
+_SIZES = [int(np.prod(s)) for s in _SHAPES]
+N_WEIGHTS = sum(_SIZES)
 
 
 def new_weights(seed: int = 3) -> np.ndarray:
     rng = np.random.default_rng(seed)
-    return np.concatenate([(rng.standard_normal(np.prod(s)) * (0.1 if len(s) > 1 else 0)).ravel() for s in _SHAPES]).astype(np.float32)
+    scale = (0.3, 0, 0, 0.1, 0, 0.1, 0)
+    w = np.concatenate([(rng.standard_normal(n) * c).ravel() for n, c in zip(_SIZES, scale, strict=True)]).astype(np.float32)
+    split(w)[1][:] = 1
+    return w
 
 
-def _split(w: np.ndarray) -> list[np.ndarray]:
+def split(w: np.ndarray) -> list[np.ndarray]:
+    """Views of the words' vectors, the places' factors, the inner bias, the branches and the leaves of each branch."""
     out, at = [], 0
-    for s in _SHAPES:
-        out.append(w[at : at + int(np.prod(s))].reshape(s))
-        at += int(np.prod(s))
+    for s, n in zip(_SHAPES, _SIZES, strict=True):
+        out.append(w[at : at + n].reshape(s))
+        at += n
     return out
 
 
+def contexts(codes: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+    """Codes of the SIDE words before and after each word; EDGE beyond the row's ends."""
+    n = len(codes)
+    rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
+    out = np.full((n, 2 * SIDE), EDGE, np.uint16)
+    for d in range(1, SIDE + 1):
+        if n > d:
+            same = rows[d:] == rows[:-d]
+            out[d:, SIDE - d][same] = codes[:-d][same]
+            out[:-d, SIDE + d - 1][same] = codes[d:][same]
+    return out
+
+
+#: Beyond this no exponential is told from certainty, and none overflows.
+TOP_LOGIT = 60.0
+
+
+def _softmax(x: np.ndarray) -> np.ndarray:
+    np.minimum(x, TOP_LOGIT, out=x)
+    np.exp(x, out=x)
+    x /= x @ np.ones((x.shape[1], 1), x.dtype)
+    return x
+
+
+def _by_branch(target: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
+    """An order of the targets by branch, and (branch, from, to) in it."""
+    branch = (target // LEAF).astype(np.uint16)
+    order = np.argsort(branch, kind="stable")
+    edges = np.searchsorted(branch[order], np.arange(BRANCH + 1))
+    return order, [(k, int(a), int(z)) for k, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
+
+
 def log_probabilities(w: np.ndarray, context: np.ndarray, target: np.ndarray) -> np.ndarray:
-    """Log-probability of each target class from both sides."""
-    table, bias, out, out_bias = _split(w)
+    """Log-probability of each target code from both sides.
+
+    Products are taken in double precision and then rounded, so that a word's value
+    does not follow the shape of the batch that it is computed in.
+    """
+    vectors, factors, bias, out, out_bias, leaf, leaf_bias = split(w)
+    vectors = [vectors * f for f in factors]
+    out, leaf = out.astype(np.float64), leaf.astype(np.float64)
     value = np.empty(len(target), np.float32)
-    for a in range(0, len(target), 1 << 14):
-        z = a + (1 << 14)
-        h = table[0][context[a:z, 0]] + bias
+    for a in range(0, len(target), 1 << 13):
+        x, t = context[a : a + (1 << 13)], target[a : a + (1 << 13)]
+        order, branches = _by_branch(t)
+        x, t = x[order], t[order]
+        h = vectors[0].take(x[:, 0], axis=0)
         for k in range(1, 2 * SIDE):
-            h += table[k][context[a:z, k]]
-        np.tanh(h, out=h)
-        logits = h @ out + out_bias
-        logits -= logits.max(axis=1, keepdims=True)
-        value[a:z] = logits[np.arange(len(h)), target[a:z]] - np.log(np.exp(logits).sum(axis=1))
+            h += vectors[k].take(x[:, k], axis=0)
+        h += bias
+        h = np.tanh(h, out=h).astype(np.float64)
+        top, low = (h @ out).astype(np.float32), np.empty((len(h), LEAF), np.float32)
+        top += out_bias
+        for k, i, j in branches:
+            low[i:j] = h[i:j] @ leaf[k]
+            low[i:j] += leaf_bias[k]
+        row, got = np.arange(len(h)), 0
+        for logits, at in ((top, t // LEAF), (low, t % LEAF)):
+            np.minimum(logits, TOP_LOGIT, out=logits)
+            picked = logits[row, at]
+            got = got + picked - np.log(np.exp(logits, out=logits).sum(axis=1))
+        value[a : a + (1 << 13)][order] = got
     return value
 
 
-def train_on(w: np.ndarray, windows: np.ndarray, *, rate: float, batch: int = 512, seed: int = 0) -> np.ndarray:
-    """One pass of Adam over windows (n x 2*SIDE+1, the target last)."""
-    w = w.copy()
-    m, v, g = np.zeros_like(w), np.zeros_like(w), np.zeros_like(w)
-    table, bias, out, out_bias = _split(w)
-    g_table, g_bias, g_out, g_out_bias = _split(g)
-    table, g_table = table.reshape(-1, HIDDEN), g_table.reshape(-1, HIDDEN)
-    shift = np.arange(2 * SIDE) * (CLASSES + 1)
-    hot = np.zeros((batch, len(table)), w.dtype)  # ones at a window's classes, so that sums over windows are products
-    order = np.random.default_rng(seed).permutation(len(windows))
-    for step, a in enumerate(range(0, len(order), batch), 1):
-        x = windows[order[a : a + batch]].astype(np.int64)
-        n = len(x)
-        at, target, row = x[:, :-1] + shift, x[:, -1], np.arange(n)
-        hot[row[:, None], at] = 1
-        h = np.tanh(hot[:n] @ table + bias)
-        logits = h @ out + out_bias
-        p = np.exp(logits - logits.max(axis=1, keepdims=True))
-        p /= p.sum(axis=1, keepdims=True)
-        p[row, target] -= 1
-        p /= n
-        g_out[:] = h.T @ p
-        g_out_bias[:] = p.sum(axis=0)
-        back = (p @ out.T) * (1 - h * h)
+class Trainer:
+    """Adagrad over windows in the order they come, in batches of a fixed size whatever the sizes they come in."""
+
+    def __init__(self, w: np.ndarray, seen: np.ndarray, rate: float, batch: int = 4096):
+        self.w, self.seen, self.rate, self.batch, self.n = w.copy(), seen.copy(), rate, batch, 0
+        self.g = np.zeros_like(w)
+        self.held: list[np.ndarray] = []
+        self.n_held = 0
+
+    def feed(self, windows: np.ndarray) -> None:
+        """Windows: a row of 2*SIDE + 1 codes, the target last, and how often the window occurs."""
+        self.held.append(windows)
+        self.n_held += len(windows)
+        if self.n_held >= self.batch:
+            some = np.concatenate(self.held)
+            whole = len(some) // self.batch * self.batch
+            for a in range(0, whole, self.batch):
+                self._step(some[a : a + self.batch])
+            self.held, self.n_held = [some[whole:]], len(some) - whole
+
+    def finish(self) -> None:
+        if self.n_held:
+            self._step(np.concatenate(self.held))
+        self.held, self.n_held = [], 0
+
+    def _step(self, windows: np.ndarray) -> None:
+        x, t, often = windows[:, : 2 * SIDE], windows[:, 2 * SIDE].astype(np.int64), windows[:, -1].astype(np.float32)
+        self.n += int(windows[:, -1].sum())
+        order, branches = _by_branch(t)
+        x, t, often = x[order], t[order], often[order]
+        vectors, factors, bias, out, out_bias, leaf, leaf_bias = split(self.w)
+        g_vectors, g_factors, g_bias, g_out, g_out_bias, g_leaf, g_leaf_bias = split(self.g)
+        e = vectors.take(x, axis=0)  # windows x places x hidden
+        h = np.einsum("wph,ph->wh", e, factors)
+        h += bias
+        np.tanh(h, out=h)
+        top, low = h @ out, np.empty((len(h), LEAF), np.float32)
+        top += out_bias
+        for k, a, z in branches:
+            np.dot(h[a:z], leaf[k], out=low[a:z])
+            low[a:z] += leaf_bias[k]
+        _softmax(top)
+        _softmax(low)
+        row, weight = np.arange(len(h)), (often / often.sum())[:, None]
+        top[row, t // LEAF] -= 1
+        low[row, t % LEAF] -= 1
+        top *= weight
+        low *= weight
+        back, across = top @ out.T, np.ascontiguousarray(h.T)
+        g_out[:] = h.T @ top
+        g_out_bias[:] = top.sum(axis=0)
+        g_leaf[:], g_leaf_bias[:] = 0, 0
+        for k, a, z in branches:
+            np.dot(across[:, a:z], low[a:z], out=g_leaf[k])
+            g_leaf_bias[k] = low[a:z].sum(axis=0)
+            back[a:z] += low[a:z] @ leaf[k].T
+        back *= 1 - h * h
         g_bias[:] = back.sum(axis=0)
-        g_table[:] = hot[:n].T @ back
-        hot[row[:, None], at] = 0
-        m += 0.1 * (g - m)
-        v += 0.01 * (g * g - v)
-        w -= (rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-7)).astype(np.float32)
-    return w
+        g_factors[:] = np.einsum("wph,wh->ph", e, back)
+        # a word's vector collects from all its places
+        at = x.ravel()
+        by_word = np.argsort(at, kind="stable")
+        met = at[by_word]
+        first = np.flatnonzero(np.concatenate(([True], met[1:] != met[:-1])))
+        push = (back[:, None, :] * factors).reshape(-1, HIDDEN).take(by_word, axis=0)
+        rows = met[first].astype(np.int64)
+        self._move(vectors, split(self.seen)[0], rows, np.add.reduceat(push, first, axis=0))
+        rest = _SIZES[0]
+        g, seen = self.g[rest:], self.seen[rest:]
+        seen += g * g
+        self.w[rest:] -= self.rate * g / (np.sqrt(seen) + 1e-6)
+
+    def _move(self, part: np.ndarray, seen: np.ndarray, rows: np.ndarray, g: np.ndarray) -> None:
+        now = seen[rows] + g * g
+        seen[rows] = now
+        part[rows] -= self.rate * g / (np.sqrt(now) + 1e-6)
+
+
+# --- training where the windows are ----------------------------------------------------------
+
+
+def _segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, codes) of every segment of every document; codes hold SIDE more on either side."""
+    edge = np.full(SIDE, EDGE, "<u2").tobytes()
+    for batch in batches:
+        for low in range(0, batch.num_rows, 256):
+            some = batch.slice(low, 256)
+            keys, at, codes = [], [], []
+            for key, raw in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), strict=True):
+                padded = edge + raw + edge
+                for k in range(0, len(raw), 2 * SEGMENT):
+                    keys.append(key)
+                    at.append(k)
+                    codes.append(padded[k : k + 2 * (SEGMENT + 2 * SIDE)])
+            yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(at, pa.int64()), pa.array(codes, pa.binary())], ["key", "at", "codes"])
+
+
+def windows_of(codes: pa.Array, often: np.ndarray) -> np.ndarray:
+    """The windows of segments: contexts, target and how often the segment occurs."""
+    data, offsets = utf8(codes)
+    c = np.frombuffer(data.tobytes(), "<u2")
+    n = np.diff(offsets) // 2
+    seg = np.repeat(np.arange(len(n)), n)
+    place = np.arange(len(c)) - np.repeat(offsets[:-1] // 2, n)
+    at = np.flatnonzero((place >= SIDE) & (place < n[seg] - SIDE))
+    near = [c[at + d] for d in (*range(-SIDE, 0), *range(1, SIDE + 1), 0)]
+    return np.column_stack([*near, often[seg[at]].astype(np.int64)]) if len(at) else np.zeros((0, 2 * SIDE + 2), np.int64)
+
+
+BLOCK = 1 << 14
+TRAINED = "block int, shard int, n long, value binary"
+
+
+def _trainer(state, rate: float):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows are sorted by shard; each shard starts from the same weights."""
+        shard, trainer = None, None
+
+        def done():
+            trainer.finish()
+            both = np.concatenate((trainer.w, trainer.seen)).astype("<f4")
+            cuts = range(0, len(both), BLOCK)
+            values = [both[a : a + BLOCK].tobytes() for a in cuts]
+            k = len(values)
+            return pa.record_batch([pa.array(range(k), pa.int32()), pa.array([shard] * k, pa.int32()), pa.array([trainer.n] * k, pa.int64()), pa.array(values, pa.binary())], ["block", "shard", "n", "value"])
+
+        for batch in batches:
+            for low in range(0, batch.num_rows, 512):
+                some = batch.slice(low, 512)
+                of = some.column(0).to_numpy()
+                edges = [0, *(np.flatnonzero(np.diff(of)) + 1).tolist(), len(of)]
+                for a, z in zip(edges[:-1], edges[1:], strict=True):
+                    if of[a] != shard:
+                        if shard is not None:
+                            yield done()
+                        shard, trainer = int(of[a]), Trainer(*state.value, rate)
+                    trainer.feed(windows_of(some.column(1).slice(a, z - a), some.column(2).to_numpy()[a:z]))
+        if shard is not None:
+            yield done()
+
+    return run
+
+
+def _average(table: pa.Table) -> pa.Table:
+    """The mean of one block's values, weighed by windows, summed in the order of shards; at most MOST_SHARDS x BLOCK values."""
+    table = table.sort_by("shard")
+    n = table.column("n").to_numpy()
+    total = np.zeros(len(table.column("value")[0].as_py()) // 4)
+    for x, k in zip(table.column("value"), n, strict=True):
+        total += np.frombuffer(x.as_buffer(), "<f4") * float(k)
+    return pa.table({"block": table.column("block").slice(0, 1), "value": pa.array([(total / n.sum()).astype("<f4").tobytes()], pa.binary())})
 
 
 @dataclass
@@ -196,137 +399,85 @@ class Scorer:
     counts: DataFrame  # word, n of all words
 
 
-#: Set in the byte of a word's class if its window is trained on.
-USED = 0x80
+def train(coded: DataFrame, *, rounds: int = 3, rate: float = 0.3, shard_words: int = SHARD_WORDS) -> np.ndarray:
+    """Weights after one pass over all windows of ``coded``: each round takes the segments whose key falls to it.
 
-
-def _sampler(lexicon, share: float):
-    """The classes of all words, a byte each, with ``USED`` on the stated share of them, chosen by word and place; and the words of each text."""
-
-    def sample(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bound = int(share * (1 << 32))
-        for batch in batches:
-            data, offsets = utf8(batch.column(0))
-            for i, j in runs(offsets):
-                h, at = _word_hashes(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-                if not len(h):
-                    continue
-                c, _, _ = classify(lexicon.value, h)
-                use = np.ones(len(h), bool)
-                if share < 1:
-                    place = (np.arange(len(h)) - np.repeat(at[:-1], np.diff(at))).astype(np.uint64)
-                    first = h[np.repeat(np.minimum(at[:-1], len(h) - 1), np.diff(at))]
-                    mixed = (h ^ (first + place * stream(8, 1)[0])) * stream(8, 2)[1]
-                    use = (mixed >> np.uint64(32)) < np.uint64(bound)
-                if use.any():
-                    yield pa.record_batch([pa.array([(c + USED * use).astype(np.uint8).tobytes()], pa.binary()), pa.array([np.diff(at).astype("<i8").tobytes()], pa.binary())], ["classes", "n_words"])
-
-    return sample
-
-
-def _windows(classes: bytes, n_words: bytes) -> np.ndarray:
-    """The windows of a row of the sampler that are trained on (n x 2*SIDE+1, the target last)."""
-    marked = np.frombuffer(classes, np.uint8)
-    c = marked & (USED - 1)
-    around = contexts(c, np.concatenate(([0], np.cumsum(np.frombuffer(n_words, "<i8")))))
-    return np.column_stack((around.astype(np.uint8), c))[marked >= USED]
-
-
-def _local_trainer(w: np.ndarray, rate: float, seed: int):
-    def train(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        mine, n = w, 0
-        for batch in batches:
-            for row in zip(*batch.columns, strict=True):  # about a MB of text each
-                windows = _windows(*(x.as_py() for x in row))
-                mine = train_on(mine, windows, rate=rate, seed=seed)
-                n += len(windows)
-        if n:
-            yield pa.record_batch([pa.array(np.arange(len(w))), pa.array(mine.astype(np.float64) * n), pa.array(np.full(len(w), n))], ["at", "value", "n"])
-
-    return train
+    Segments of equal rows (id and text) are one with a count.  Shards are as many as
+    the corpus has ``shard_words``; a shard holds every ``1/shards`` of the keys.
+    """
+    spark = coded.sparkSession
+    total = coded.agg(F.coalesce(F.sum("n_tokens"), F.lit(0))).first()[0]
+    shards = int(min(max(1, -(-total // shard_words)), MOST_SHARDS))
+    w, seen = new_weights(), np.full(N_WEIGHTS, 1e-3, np.float32)
+    if not total:
+        return w
+    cut = coded.select(F.xxhash64("text_hash", "id").alias("key"), "codes").mapInArrow(_segments, "key long, at long, codes binary")
+    key = F.xxhash64("key", "at")
+    kept = stash(cut.groupBy(key.alias("key"), "codes").agg(F.count("*").alias("often")), "segments")
+    for r in range(rounds):
+        state = spark.sparkContext.broadcast((w, seen))
+        mine = kept.where(F.pmod(F.shiftrightunsigned("key", 40), F.lit(rounds)) == r).select(F.pmod("key", F.lit(shards)).cast("int").alias("shard"), "codes", "often", "key")
+        placed = mine.repartitionById(shards, "shard").sortWithinPartitions("shard", "key", "codes").select("shard", "codes", "often")
+        blocks = placed.mapInArrow(_trainer(state, rate), TRAINED).groupBy("block").applyInArrow(_average, "block int, value binary").collect()  # the weights, in blocks
+        if blocks:
+            both = np.concatenate([np.frombuffer(x, "<f4") for _, x in sorted((b, bytes(v)) for b, v in blocks)])
+            w, seen = both[:N_WEIGHTS].copy(), both[N_WEIGHTS:].copy()
+        state.unpersist()
+    return w
 
 
-def fit(docs: DataFrame, *, text_col: str = "text", size: int = 4096, share: float = 1.0, rounds: int = 3, rate: float = 0.01) -> Scorer:
-    """Learn from the whole corpus: counts of all words, and the windows of all of them in every round (or of a fixed ``share``).
+def fit(docs: DataFrame, *, text_col: str = "text", id_col: str = "doc_id", frequent: int = FREQUENT, rounds: int = 3, rate: float = 0.3) -> Scorer:
+    """Learn from the whole corpus: counts of all words, and one pass over all windows in ``rounds`` parts.
 
-    A null text holds no word.  An empty corpus gives a scorer with untrained weights.
+    A null text holds no word.  Equal rows count as often as they occur.  An empty
+    corpus gives a scorer with untrained weights.
     """
-    bounded_batches(docs.sparkSession)
-    texts = docs.select(text_or_empty(text_col).alias("text"))
-    lexicon, counts = learn_lexicon(texts, size)
-    shared = docs.sparkSession.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
-    windows = stash(texts.mapInArrow(_sampler(shared, share), "classes binary, n_words binary"), "windows")
-    w = new_weights()
-    for r in range(rounds):
-        trained = windows.mapInArrow(_local_trainer(w, rate / (1 + r), r), "at long, value double, n long")
-        means = trained.groupBy("at").agg((F.sum("value") / F.sum("n")).alias("value")).collect()  # one row for each weight
-        if not means:
-            break
-        for at, value in means:
-            w[at] = value
-    return Scorer(lexicon, w, counts)
+    return _fit(encode_words(docs, id_col=id_col, text_col=text_col), frequent, rounds, rate)[0]
+
 
+def _fit(parcels: DataFrame, frequent: int, rounds: int, rate: float) -> tuple[Scorer, DataFrame]:
+    lexicon, counts = learn_lexicon(parcels, frequent)
+    coded = code_words(parcels, lexicon, counts)
+    return Scorer(lexicon, train(coded, rounds=rounds, rate=rate), counts), coded
 
-PARCEL = "parcel long, id array<long>, n_tokens array<long>, log_prob array<double>, n_rare array<int>, rare binary, words array<long>"
 
+# --- scoring ------------------------------------------------------------------------------------
 
-def _parcels(shared):
-    """One row for each batch of documents: their sums but for the counts of rare words, and places of those in the batch's distinct words."""
 
+def _scored(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lexicon, weights = shared.value
+        w = shared.value.astype(np.float64)  # so that the shape of a batch does not show in the result
+        w = shared.value
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            data, offsets = utf8(batch.column(1))
-            n, total, n_rare, rare = [], [], [], []
-            for i, j in runs(offsets):
-                h, at = _word_hashes(data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
-                c, share, outside = classify(lexicon, h)
-                n.append(np.diff(at))
-                total.append(sums((log_probabilities(weights, contexts(c, at), c) + share).astype(np.float64), at))
-                n_rare.append(sums(outside, at))
-                rare.append(h[outside])
-            words_, place = np.unique(np.concatenate(rare), return_inverse=True)
-            one = [
-                pa.array([uuid.uuid4().int >> 65]), _listed(batch.column(0)), _listed(pa.array(np.concatenate(n))), _listed(pa.array(np.concatenate(total))), _listed(pa.array(np.concatenate(n_rare).astype(np.int32))),
-                pa.array([place.astype("<i4").tobytes()], pa.binary()), _listed(pa.array(words_.view(np.int64))),
-            ]
-            yield pa.record_batch(one, ["parcel", "id", "n_tokens", "log_prob", "n_rare", "rare", "words"])
+            data, offsets = utf8(batch.column(3))
+            codes, offsets = np.frombuffer(data.tobytes(), "<u2"), offsets // 2
+            value = np.empty(batch.num_rows)
+            for i, j in runs(offsets, 1 << 18):
+                c, at = codes[offsets[i] : offsets[j]].astype(np.int64), offsets[i : j + 1] - offsets[i]
+                value[i:j] = sums(log_probabilities(w, contexts(c, at), c), at)
+            total = np.round(value + batch.column(2).to_numpy(), 4) + 0.0
+            yield pa.record_batch([batch.column(0), batch.column(1), pa.array(total)], ["id", "n_tokens", "log_prob"])
 
     return run
 
 
-def _listed(values: pa.Array) -> pa.Array:
-    """One row that holds all values."""
-    return pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
-
-
-def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for r in range(batch.num_rows):
-            ids, n, total, n_rare = (batch.column(k)[r].values for k in range(4))
-            rare = np.frombuffer(batch.column(4)[r].as_py(), "<i4")
-            value = np.zeros(int(batch.column(5)[r].as_py()))
-            if batch.column(6)[r].is_valid:
-                found = batch.column(6)[r].values
-                value[found.field("place").to_numpy()] = np.log(found.field("n").to_numpy())
-            at = np.concatenate(([0], np.cumsum(n_rare.to_numpy(), dtype=np.int64)))
-            yield pa.record_batch([ids, n, pa.array(np.round(total.to_numpy() + sums(value[rare], at), 4))], ["id", "n_tokens", "log_prob"])
+def _score(coded: DataFrame, scorer: Scorer) -> DataFrame:
+    shared = coded.sparkSession.sparkContext.broadcast(scorer.weights)
+    out = coded.select("id", "n_tokens", "share", "codes").mapInArrow(_scored(shared), "id long, n_tokens long, log_prob double")
+    return out.withColumn("per_token", F.round(F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens")), 6))
 
 
 def score_documents(docs: DataFrame, scorer: Scorer, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, n_tokens, log_prob, per_token`` for each row: summed conditional log-probabilities of all its words, and their mean.
 
     Null and empty texts and texts without words have 0 tokens, sum 0 and a null mean.
+    Null ids and repeated rows are scored like any row; equal texts score equally.
     Other columns are not read.  An empty table gives no rows.
     """
-    bounded_batches(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast((scorer.lexicon, scorer.weights))
-    source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))
-    parcels = stash(source.mapInArrow(_parcels(shared), PARCEL), "parcels")
-    asked = parcels.select("parcel", F.posexplode("words").alias("place", "word"))
-    n = F.coalesce(F.col("n").cast("double"), F.lit(UNSEEN)).alias("n")
-    found = asked.join(scorer.counts, "word", "left").groupBy("parcel").agg(F.collect_list(F.struct("place", n)).alias("found"))
-    whole = parcels.join(found, "parcel", "left").select("id", "n_tokens", "log_prob", "n_rare", "rare", F.size("words").alias("n_words"), "found")
-    return whole.mapInArrow(_finish, "id long, n_tokens long, log_prob double").withColumn("per_token", F.round(F.when(F.col("n_tokens") > 0, F.col("log_prob") / F.col("n_tokens")), 6))
+    return _score(code_words(encode_words(docs, id_col=id_col, text_col=text_col), scorer.lexicon, scorer.counts), scorer)
+
+
+def score_corpus(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", frequent: int = FREQUENT, rounds: int = 3, rate: float = 0.3) -> DataFrame:
+    """``fit`` and ``score_documents`` of one table, whose texts are read once."""
+    scorer, coded = _fit(encode_words(docs, id_col=id_col, text_col=text_col), frequent, rounds, rate)
+    return _score(coded, scorer)

@@ -80,10 +80,9 @@ def op7_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .lmscore import fit, score_documents
+    from .lmscore import score_corpus
 
-    docs = documents(spark, sf_dir)
-    return score_documents(docs, fit(docs)).withColumnRenamed("id", "doc_id")
+    return score_corpus(documents(spark, sf_dir)).withColumnRenamed("id", "doc_id")
 
 
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

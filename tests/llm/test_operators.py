@@ -299,8 +299,8 @@ def test_quality_gradient():
 def test_lm_prefers_its_corpus(spark):
     rng = random.Random(5)
     text = lambda: " ".join(w for _ in range(60) for w in rng.choice([("the", "cat", "sat"), ("a", "dog", "ran")]))
-    d = spark.createDataFrame([(i, text()) for i in range(60)], "doc_id long, text string")
-    scorer = lmscore.fit(d, share=1.0, rounds=4)
+    d = spark.createDataFrame([(i, text()) for i in range(400)], "doc_id long, text string")
+    scorer = lmscore.fit(d)
     words = text().split()
     mixed = words[:]
     rng.shuffle(mixed)
@@ -308,32 +308,99 @@ def test_lm_prefers_its_corpus(spark):
     assert rows[1]["per_token"] > rows[2]["per_token"] + 0.3 and rows[3]["n_tokens"] == 0 and rows[4]["per_token"] is None
 
 
-def test_lm_counts_all_words(spark):
-    """Beyond the frequent words too, shares follow the counts: more for a word seen often than for one seen once, least for an unseen one."""
-    d = spark.createDataFrame([(i, "the cat sat " * 5 + ("often " * 2 if i < 20 else "") + ("once" if i == 3 else "")) for i in range(30)], "doc_id long, text string")
-    scorer = lmscore.fit(d, size=3, share=1.0, rounds=1)
-    number = lambda w: int(lmscore._word_hashes(np.frombuffer(w.encode(), np.uint8), np.array([0, len(w)]))[0][0])
-    unseen = next(w for w in (f"never{i}" for i in range(999)) if number(w) >> 40 & 15 == number("once") >> 40 & 15)
+def number(word):
+    return int(lmscore._word_hashes(np.frombuffer(word.encode(), np.uint8), np.array([0, len(word)]))[0][0])
+
+
+def test_lm_probabilities_sum_to_one(spark):
+    """Over every word of the corpus and one unseen word for each shared code, in any context."""
+    corpus = [("the cat sat " * 5 + ("often " * 2 if i < 20 else "") + ("once" if i == 3 else "")) for i in range(30)]
+    scorer = lmscore.fit(spark.createDataFrame(list(enumerate(corpus)), "doc_id long, text string"), frequent=3)
     stored = {r["word"] % (1 << 64): r["n"] for r in scorer.counts.collect()}
     assert stored[number("often")] == 40 and stored[number("once")] == 1 and len(stored) == 5
-    rows = {r["id"]: r["log_prob"] for r in lmscore.score_documents(spark.createDataFrame([(1, "once"), (2, unseen), (3, "often")], "doc_id long, text string"), scorer).collect()}
-    assert abs(rows[1] - rows[2] - np.log(2)) < 1e-3  # one class and context, one count against half a one
-    share = lambda w, n: n - scorer.lexicon.other_log_total[number(w) >> 40 & 15]
-    edge = np.full((2, 4), lmscore.EDGE)
-    net = lmscore.log_probabilities(scorer.weights, edge, np.array([lmscore.FREQUENT + (number(w) >> 40 & 15) for w in ("once", "often")]))
-    assert abs(rows[1] - net[0] - share("once", 0)) < 1e-3 and abs(rows[3] - net[1] - share("often", np.log(40))) < 1e-3
+    context = np.tile(np.array([[0, 1, 2, lmscore.EDGE]]), (lmscore.EDGE, 1))
+    p = np.exp(lmscore.log_probabilities(scorer.weights, context, np.arange(lmscore.EDGE)).astype(float))
+    assert abs(p.sum() - 1) < 1e-4
+    total, codes = {}, {int(k): int(c) for k, c in zip(scorer.lexicon.keys, scorer.lexicon.codes)}
+    for word, n in stored.items():
+        code = codes.get(word, int(lmscore._shared_code(np.array([word], np.uint64))[0]))
+        total[code] = total.get(code, 0) + (1 if word in codes else n / np.exp(scorer.lexicon.log_total[code - lmscore.FREQUENT]))
+    for code in range(lmscore.FREQUENT, lmscore.EDGE):
+        total[code] = total.get(code, 0) + lmscore.UNSEEN / np.exp(scorer.lexicon.log_total[code - lmscore.FREQUENT])
+    assert set(total) == {0, 1, 2, *range(lmscore.FREQUENT, lmscore.EDGE)} and np.allclose(list(total.values()), 1)
+
+
+def test_lm_scores_by_brute_force(spark):
+    """Every word of every document, one at a time; counts tell words of one code apart."""
+    texts = ["the cat sat on the mat", "a dog ran far away", "the cat sat", "", None, "one", "Never seen BEFORE the cat"]
+    d = spark.createDataFrame([(i, x) for i, x in enumerate(texts[:6] * 4)], "doc_id long, text string")
+    scorer = lmscore.fit(d, frequent=4)
+    rows = {r["id"]: r for r in lmscore.score_documents(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), scorer).collect()}
+    stored = {r["word"] % (1 << 64): r["n"] for r in scorer.counts.collect()}
+    lex = {int(k): int(c) for k, c in zip(scorer.lexicon.keys, scorer.lexicon.codes)}
+    code = lambda w: lex.get(number(w), lmscore.FREQUENT + (number(w) >> 40) % lmscore.SHARED)
+    vectors, factors, bias, out, out_bias, leaf, leaf_bias = (x.astype(float) for x in lmscore.split(scorer.weights))
+    for i, text in enumerate(texts):
+        words, total = (text or "").lower().split(), 0.0
+        c = [lmscore.EDGE] * 2 + [code(w) for w in words] + [lmscore.EDGE] * 2
+        for k, w in enumerate(words):
+            h = np.tanh(sum(vectors[x] * f for x, f in zip((c[k], c[k + 1], c[k + 3], c[k + 4]), factors)) + bias)
+            branch, at = divmod(c[k + 2], lmscore.LEAF)
+            for logits, pick in ((h @ out + out_bias, branch), (h @ leaf[branch] + leaf_bias[branch], at)):
+                total += logits[pick] - np.log(np.exp(logits).sum())
+            if number(w) not in lex:
+                total += np.log(stored.get(number(w), lmscore.UNSEEN)) - scorer.lexicon.log_total[c[k + 2] - lmscore.FREQUENT]
+        assert rows[i]["n_tokens"] == len(words) and abs(rows[i]["log_prob"] - total) < 1e-3
+
+
+def test_lm_does_not_follow_partitions(spark, small):
+    d = docs(spark, small)
+    d = d.unionByName(d.limit(30))
+    one, two = ({(r["id"], r["n_tokens"], r["log_prob"]) for r in lmscore.score_corpus(d.repartition(n), rounds=2).collect()} for n in (2, 9))
+    assert one == two and len(one) == 200
 
 
 def test_lm_trains_on_all_windows(spark):
-    """By default every window of every round reaches the trainer, also in a table of a few words."""
-    texts = ["the cat sat", "a dog ran far away", "the cat sat", "", "one"]
-    d = spark.createDataFrame([(i, x) for i, x in enumerate(texts)], "doc_id long, text string").coalesce(1)
-    scorer = lmscore.fit(d, rounds=1)
-    assert not np.array_equal(scorer.weights, lmscore.new_weights())
-    h, at = lmscore._word_hashes(np.frombuffer("".join(texts).encode(), np.uint8), np.cumsum([0, *map(len, texts)]))
-    c, _, _ = lmscore.classify(scorer.lexicon, h)
-    windows = np.column_stack((lmscore.contexts(c, at), c)).astype(np.uint8)
-    assert len(windows) == 12 and np.allclose(scorer.weights, lmscore.train_on(lmscore.new_weights(), windows, rate=0.01, seed=0), atol=1e-6)
+    """Every window of the corpus reaches a trainer once, whatever its segment, and equal rows count."""
+    seen = []
+    texts = ["the cat sat", "a dog ran far away", "the cat sat", "", "one", " ".join(f"w{i % 7}" for i in range(700))]
+    parcels = lmscore.encode_words(spark.createDataFrame([(i, x) for i, x in enumerate(texts)], "doc_id long, text string"))
+    lexicon, counts = lmscore.learn_lexicon(parcels)
+    coded = lmscore.code_words(parcels, lexicon, counts)
+    import pyarrow as pa
+
+    rows = [(r["text_hash"], bytes(r["codes"])) for r in coded.collect()]
+    batch = pa.record_batch([pa.array([r[0] for r in rows]), pa.array([r[1] for r in rows], pa.binary())], ["key", "codes"])
+    for part in lmscore._segments(iter([batch])):
+        seen += lmscore.windows_of(part.column(2), np.ones(part.num_rows))[:, :5].tolist()
+    want = []
+    for _, raw in rows:
+        c = np.frombuffer(raw, "<u2").astype(int)
+        want += np.column_stack((lmscore.contexts(c, np.array([0, len(c)])), c)).tolist()
+    assert len(want) == 712 and sorted(seen) == sorted(want)
+    trainer = lmscore.Trainer(lmscore.new_weights(), np.full(lmscore.N_WEIGHTS, 1e-3, np.float32), 0.3)
+    trainer.feed(np.column_stack((np.array(seen), np.full(len(seen), 2))))
+    trainer.finish()
+    assert trainer.n == 2 * 712 and not np.array_equal(trainer.w, lmscore.new_weights())
+
+
+def test_lm_gradient():
+    """A step moves the weights down the slope of the summed log-probabilities."""
+    rng = np.random.default_rng(0)
+    windows = np.column_stack((rng.integers(0, lmscore.EDGE + 1, (300, 4)), rng.integers(0, lmscore.EDGE, 300), np.ones(300, int)))
+    t = lmscore.Trainer(lmscore.new_weights(), np.full(lmscore.N_WEIGHTS, 1e-3, np.float32), 0.0)
+    t.feed(windows)
+    t.finish()
+    rest = lmscore._SIZES[0]
+    for at in rng.choice(np.flatnonzero(np.abs(t.g) > 1e-4), 20):
+        if at < rest:
+            continue
+        both = []
+        for step in (1e-2, -1e-2):
+            w = lmscore.new_weights()
+            w[at] += step
+            both.append(-lmscore.log_probabilities(w, windows[:, :4], windows[:, 4]).astype(float).mean())
+        assert abs((both[0] - both[1]) / 2e-2 - t.g[at]) < 1e-3 + 0.05 * abs(t.g[at])
 
 
 # --- sharding -------------------------------------------------------------------------------------
@@ -450,7 +517,7 @@ def every(spark):
         "pack": lambda d: packing.pack_documents(d, tokenizer=tok), "edit": fingerprints.edit_study, "print": fingerprints.fingerprint_documents, "media": lambda d: media.media_features(media.store_texts(d)),
         "pieces": lambda d: pieces.decode_documents(pieces.encode_documents(d, model=queries.piece_file()), model=queries.piece_file()), "secrets": lambda d: secrets.scan(d, forest), "mask": lambda d: secrets.mask(d, forest),
         "quality": lambda d: quality.score_quality(d, net), "good": lambda d: quality.keep_good(d, net), "lang": lambda d: langid.identify(d, models), "keep": lambda d: langid.keep_identified(d, models),
-        "lm": lambda d: lmscore.score_documents(d, lmscore.fit(d, share=1.0, rounds=1)), "shards": sharding.histogram_shards, "near": lambda d: minhash.near_duplicates(d, words_each=2),
+        "lm": lambda d: lmscore.score_corpus(d, rounds=1), "shards": sharding.histogram_shards, "near": lambda d: minhash.near_duplicates(d, words_each=2),
     }
 
 
