@@ -6,48 +6,85 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Runs that a neighbourhood asks for at most, where the caller does not say.
+MOST_NEIGHBOURS = 20
+#: Grids of the plane: cells of one side, a half, a quarter, ...
+LEVELS = 16
+
+
+def _candidates(f: DataFrame) -> DataFrame:
+    """``app, x, y, m, k, ox, oy, om``: each point with other points of its application that hold all of its k nearest, itself among them.
+
+    Points are counted in grids whose cells halve level by level.  At the finest level
+    at which the nine cells around a point hold more than k runs, its k-th neighbour
+    is nearer than three cells' diagonal; so the nine cells four times as wide hold the whole
+    neighbourhood.  Only these are joined, by cell.
+    """
+    cell = lambda c, level: F.floor(F.col(c) * F.pow(F.lit(2.0), level)).cast("long")
+    around = F.explode(F.array(*[F.struct(F.lit(x).alias("dx"), F.lit(y).alias("dy")) for x in (-1, 0, 1) for y in (-1, 0, 1)])).alias("o")
+    at = f.select("*", F.explode(F.sequence(F.lit(0), F.lit(LEVELS))).alias("level"))
+    at = at.select("*", cell("u", F.col("level")).alias("cx"), cell("v", F.col("level")).alias("cy"))
+    counts = at.groupBy("app", "level", "cx", "cy").agg(F.sum("m").alias("runs"))
+    # counts of nine cells, by cell: as many rows as cells, not as points
+    nine = counts.select("app", "level", "cx", "cy", around).select("app", "level", (F.col("cx") + F.col("o.dx")).alias("nx"), (F.col("cy") + F.col("o.dy")).alias("ny"), "cx", "cy")
+    held = nine.join(counts.withColumnsRenamed({"cx": "nx", "cy": "ny"}), ["app", "level", "nx", "ny"]).groupBy("app", "level", "cx", "cy").agg(F.sum("runs").alias("near"))
+    fine = at.join(held, ["app", "level", "cx", "cy"]).where("near > k").groupBy("app", "x", "y").agg(F.max("level").alias("fine"))
+    asks = f.join(fine, ["app", "x", "y"]).withColumn("level", F.greatest(F.lit(0), F.col("fine") - 2))
+    asks = asks.select("app", "x", "y", "m", "k", "level", cell("u", F.col("level")).alias("cx"), cell("v", F.col("level")).alias("cy"), around)
+    asks = asks.select("app", "x", "y", "m", "k", "level", (F.col("cx") + F.col("o.dx")).alias("cx"), (F.col("cy") + F.col("o.dy")).alias("cy"))
+    return asks.join(at.select("app", "level", "cx", "cy", F.col("x").alias("ox"), F.col("y").alias("oy"), F.col("m").alias("om")), ["app", "level", "cx", "cy"]).drop("level", "cx", "cy")
+
+
 def lof(features: DataFrame, *, k: int | None = None, scale: str = "minmax", threshold="mean", min_keep: float = 0.5, app: str = "app", run: str = "r") -> DataFrame:
     """``app, r, lof, is_outlier`` for each run of ``app, r, dur, vol``.
 
-    ``k`` is half the runs (at least 2, at most one less than the runs) if not given;
-    neighbourhoods include ties.  A run is an outlier if its factor exceeds the
+    ``k`` is half the runs if not given (at least 2, at most ``MOST_NEIGHBOURS`` and
+    one less than the runs); neighbourhoods include ties.  A run is an outlier if its factor exceeds the
     threshold: ``mean`` of the set, a number, or ("sigma", z).  The best
     ``min_keep`` of the runs are never outliers, and sets of fewer than 3 runs have
-    none (factor 1).  Work grows with the square of one application's runs.
+    none (factor 1).
+
+    Runs of equal features are one point with a count, and a point meets only the
+    cells that hold its neighbourhood: no pair table of an application is made.
     """
     from ..plans.tables import stash
 
-    f = features.select(F.col(app).alias("app"), F.col(run).alias("r"), F.col("dur").cast("double").alias("x"), F.col("vol").cast("double").alias("y"), F.count("*").over(Window.partitionBy(app)).alias("s"))
-    w = Window.partitionBy("app")
+    f = features.select(F.col(app).alias("app"), F.col(run).alias("r"), F.col("dur").cast("double").alias("x"), F.col("vol").cast("double").alias("y"))
+    bounds = f.groupBy("app").agg(*[g(c).alias(f"{c}{n}") for c in "xy" for n, g in ((0, F.min), (1, F.max), (2, F.avg), (3, F.stddev_pop))], F.count("*").alias("s"))
+    f = f.join(bounds, "app")
 
     def scaled(c: str) -> F.Column:
         if scale == "none":
             return F.col(c)
-        low, span = (F.min(c).over(w), F.max(c).over(w) - F.min(c).over(w)) if scale == "minmax" else (F.avg(c).over(w), F.stddev_pop(c).over(w))
+        low, span = (F.col(f"{c}0"), F.col(f"{c}1") - F.col(f"{c}0")) if scale == "minmax" else (F.col(f"{c}2"), F.col(f"{c}3"))
         return F.when(span > 0, (F.col(c) - low) / span).otherwise(F.lit(0.0))
 
     if scale not in ("minmax", "zscore", "none"):
         raise ValueError(scale)
-    f = f.select("app", "r", "s", scaled("x").alias("x"), scaled("y").alias("y"))
-    size = F.lit(k) if k else F.greatest(F.lit(2), F.ceil(F.col("s") / 2))
-    f = stash(f.withColumn("k", F.least(size, F.col("s") - 1)))  # read several times below
-    a, b = f.alias("a"), f.alias("b")
-    pairs = a.join(b, (F.col("a.app") == F.col("b.app")) & (F.col("a.r") != F.col("b.r"))).select(
-        F.col("a.app").alias("app"), F.col("a.r").alias("r"), F.col("a.k").alias("k"), F.col("b.r").alias("o"),
-        F.round(F.sqrt(F.pow(F.col("a.x") - F.col("b.x"), 2) + F.pow(F.col("a.y") - F.col("b.y"), 2)), 9).alias("d"),
-    )
-    pairs = stash(pairs)
-    rank = F.row_number().over(Window.partitionBy("app", "r").orderBy("d", "o"))
-    kdist = pairs.withColumn("n", rank).where("n <= k").groupBy("app", "r").agg(F.max("d").alias("kdist"))
-    near = pairs.join(kdist, ["app", "r"]).where("d <= kdist").select("app", "r", "o", "d")
-    reach = near.join(kdist.select("app", F.col("r").alias("o"), F.col("kdist").alias("ko")), ["app", "o"])
-    mean = reach.groupBy("app", "r").agg(F.round(F.avg(F.greatest("ko", "d")), 9).alias("m"))  # density is its inverse
-    ratio = near.join(mean, ["app", "r"]).join(mean.select("app", F.col("r").alias("o"), F.col("m").alias("mo")), ["app", "o"])
-    one = F.when(F.col("mo") > 0, F.col("m") / F.col("mo")).when(F.col("m") == 0, 1.0).otherwise(F.lit(float("inf")))
-    scores = ratio.groupBy("app", "r").agg(F.round(F.avg(one), 6).alias("lof"))
-    out = f.join(scores, ["app", "r"], "left").select("app", "r", "s", F.when(F.col("s") < 3, 1.0).otherwise(F.coalesce("lof", F.lit(1.0))).alias("lof"))
+    size = F.lit(k) if k else F.least(F.greatest(F.lit(2), F.ceil(F.col("s") / 2)), F.lit(MOST_NEIGHBOURS))
+    f = f.select("app", "r", "s", scaled("x").alias("x"), scaled("y").alias("y"), F.least(size, F.col("s") - 1).cast("long").alias("k"))
+    f = stash(f)  # read several times below
+    points = f.groupBy("app", "x", "y").agg(F.count("*").alias("m"), F.first("k").alias("k"), F.first("s").alias("s")).where("s >= 3")
+    wide = points.groupBy("app").agg(F.min("x").alias("x0"), F.min("y").alias("y0"), F.greatest(F.max("x") - F.min("x"), F.max("y") - F.min("y")).alias("side"))
+    # places in the unit square with one scale for both axes, so that cells are square
+    to = lambda c: F.when(F.col("side") > 0, (F.col(c) - F.col(f"{c}0")) / F.col("side")).otherwise(F.lit(0.0))
+    points = stash(points.join(wide, "app").select("app", "x", "y", "m", "k", to("x").alias("u"), to("y").alias("v")))
+    far = F.round(F.sqrt(F.pow(F.col("x") - F.col("ox"), 2) + F.pow(F.col("y") - F.col("oy"), 2)), 9)
+    same = (F.col("x") == F.col("ox")) & (F.col("y") == F.col("oy"))
+    met = stash(_candidates(points).withColumn("d", far).withColumn("om", F.col("om") - same.cast("long")).where("om > 0"))
+    upto = F.sum("om").over(Window.partitionBy("app", "x", "y").orderBy("d").rangeBetween(Window.unboundedPreceding, Window.currentRow))
+    kdist = met.withColumn("upto", upto).where("upto >= k").groupBy("app", "x", "y").agg(F.min("d").alias("kdist"))
+    near = met.join(kdist, ["app", "x", "y"]).where("d <= kdist")
+    of = lambda df, c, name: df.select("app", F.col("x").alias("ox"), F.col("y").alias("oy"), F.col(c).alias(name))
+    reach = near.join(of(kdist, "kdist", "ko"), ["app", "ox", "oy"])
+    mean = stash(reach.groupBy("app", "x", "y").agg(F.round(F.sum(F.col("om") * F.greatest("ko", "d")) / F.sum("om"), 9).alias("mean")))  # density is its inverse
+    ratio = near.join(mean, ["app", "x", "y"]).join(of(mean, "mean", "mo"), ["app", "ox", "oy"])
+    one = F.when(F.col("mo") > 0, F.col("mean") / F.col("mo")).when(F.col("mean") == 0, 1.0).otherwise(F.lit(float("inf")))
+    scores = ratio.groupBy("app", "x", "y").agg(F.round(F.sum(F.col("om") * one) / F.sum("om"), 6).alias("lof"))
+    out = f.join(scores, ["app", "x", "y"], "left").select("app", "r", "s", F.when(F.col("s") < 3, 1.0).otherwise(F.coalesce("lof", F.lit(1.0))).alias("lof"))
+    w = Window.partitionBy("app")
     bound = F.avg("lof").over(w) if threshold == "mean" else F.avg("lof").over(w) + threshold[1] * F.stddev_pop("lof").over(w) if isinstance(threshold, tuple) else F.lit(float(threshold))
-    place = F.row_number().over(Window.partitionBy("app").orderBy("lof", "r"))
+    place = F.row_number().over(w.orderBy("lof", "r"))
     return out.withColumn("over", F.col("lof") > F.round(bound, 9)).withColumn("place", place).select(
         F.col("app").alias(app), F.col("r").alias(run), "lof", ((F.col("s") >= 3) & F.col("over") & (F.col("place") > F.ceil(F.col("s") * F.lit(min_keep)))).cast("long").alias("is_outlier")
     )

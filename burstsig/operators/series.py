@@ -75,23 +75,21 @@ def features(samples: DataFrame) -> DataFrame:
 
 
 def interval_volume(series: DataFrame, jobs: DataFrame, *, block: int = 4096, keys: tuple[str, ...] = ("app", "r")) -> DataFrame:
-    """``keys, dur, vol`` by running totals: two lookups for each job instead of its ticks.
+    """``keys, dur, vol`` by running totals: each job asks twice, its ticks are not joined to it.
 
-    Totals are kept by block and shifted by the blocks before, so no window spans the log.
+    Bounds stand between the ticks of their block, and one running sum of the block
+    answers all of them.  Blocks are shifted by those before, so no window spans the
+    log; a bound in a block without ticks gets its shift as well.
     """
-    s = series.select("tick", "amt", F.floor(F.col("tick") / block).alias("b"))
-    per = s.groupBy("b").agg(F.sum("amt").alias("n"))
+    ticks = series.select(F.floor(F.col("tick") / block).alias("b"), "tick", F.lit(1).alias("kind"), "amt")
+    bounds = jobs.select(F.struct(*keys).alias("job"), F.explode(F.array(F.struct(F.lit(-1).alias("sign"), F.col("start_tick").cast("long").alias("at")), F.struct(F.lit(1).alias("sign"), F.col("end_tick").cast("long").alias("at")))).alias("x"))
+    asked = bounds.select(F.floor(F.col("x.at") / block).alias("b"), F.col("x.at").alias("tick"), F.lit(0).alias("kind"), "job", F.col("x.sign").alias("sign"))
+    both = ticks.unionByName(asked, allowMissingColumns=True)
+    own = F.coalesce(F.sum("amt").over(Window.partitionBy("b").orderBy("tick", "kind").rowsBetween(Window.unboundedPreceding, Window.currentRow)), F.lit(0))
+    per = both.groupBy("b").agg(F.coalesce(F.sum("amt"), F.lit(0)).alias("n"))
     before = per.select("b", (F.sum("n").over(Window.orderBy("b")) - F.col("n")).alias("base"))  # one row for each block
-    total = s.join(before, "b").select("b", "tick", (F.col("base") + F.sum("amt").over(Window.partitionBy("b").orderBy("tick"))).alias("upto"))
-
-    def below(at: str, name: str) -> DataFrame:
-        """Volume before a tick: the last total of its block below it, or what all earlier blocks hold."""
-        j = jobs.select(*keys, F.col(at).alias("_at"), F.floor(F.col(at) / block).alias("b"))
-        own = j.join(total, "b", "left").where(F.col("tick").isNull() | (F.col("tick") < F.col("_at"))).groupBy(*keys).agg(F.max("upto").alias("own"))
-        earlier = j.join(per.withColumnRenamed("b", "pb"), F.col("pb") < F.col("b"), "left").groupBy(*keys).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("past"))
-        return j.join(own, list(keys), "left").join(earlier, list(keys)).select(*keys, F.greatest(F.coalesce("own", F.lit(0)), F.col("past")).alias(name))
-
-    return below("start_tick", "v0").join(below("end_tick", "v1"), list(keys)).join(jobs.select(*keys, (F.col("end_tick") - F.col("start_tick")).alias("dur")), list(keys)).select(*keys, "dur", (F.col("v1") - F.col("v0")).alias("vol"))
+    total = both.withColumn("own", own).where("kind = 0").join(before, "b").groupBy("job").agg(F.sum(F.col("sign") * (F.col("base") + F.col("own"))).alias("vol"))
+    return total.join(jobs.select(F.struct(*keys).alias("job"), (F.col("end_tick") - F.col("start_tick")).alias("dur")), "job").select("job.*", "dur", "vol")
 
 
 def bernoulli(df: DataFrame, key: str, share: float, seed: int = 0) -> DataFrame:

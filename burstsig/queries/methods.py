@@ -42,7 +42,6 @@ CLEAN3 = (LOG, CUT3, S.PREPARE)
 WAVE = (*CLEAN, S.wave_chain())
 FOUND = (*WAVE, S.bursts_chain())
 POINTS = (*FOUND, S.POINTS)
-ONE = 19  # the grid that single-grid queries show
 SAFE = experiments.SAFE
 
 
@@ -126,7 +125,7 @@ def m_run_features(spark, d):
 
 LOF = [
     "sc AS (SELECT app, r, count(*) OVER w AS s, coalesce((dur-min(dur) OVER w)::DOUBLE/nullif(max(dur) OVER w-min(dur) OVER w,0),0) AS x, coalesce((vol-min(vol) OVER w)::DOUBLE/nullif(max(vol) OVER w-min(vol) OVER w,0),0) AS y FROM ft WINDOW w AS (PARTITION BY app))",
-    "pr AS (SELECT a.app, a.r, z.r AS o, least(greatest(2, ceil(a.s/2)), a.s-1) AS k, round(sqrt(pow(a.x-z.x,2)+pow(a.y-z.y,2)),9) AS d FROM sc a JOIN sc z ON a.app=z.app AND a.r<>z.r)",
+    "pr AS (SELECT a.app, a.r, z.r AS o, least(greatest(2, ceil(a.s/2)), 20, a.s-1) AS k, round(sqrt(pow(a.x-z.x,2)+pow(a.y-z.y,2)),9) AS d FROM sc a JOIN sc z ON a.app=z.app AND a.r<>z.r)",
     "kd AS (SELECT app, r, max(d) AS kd FROM (SELECT *, row_number() OVER (PARTITION BY app, r ORDER BY d, o) AS n FROM pr) WHERE n<=k GROUP BY 1,2)",
     "nr AS (SELECT pr.app, pr.r, o, d FROM pr JOIN kd USING (app, r) WHERE d<=kd)",
     "rm AS (SELECT nr.app, nr.r, round(avg(greatest(kd.kd, d)),9) AS m FROM nr JOIN kd ON nr.app=kd.app AND nr.o=kd.r GROUP BY 1,2)",
@@ -148,14 +147,14 @@ def m_lof_outliers(spark, d):
 
 _DAILY_FEATURES = [
     DAILY, JOBS,
-    "ap AS (SELECT nation::VARCHAR || '/' || config AS app, job_id AS r, start_day, end_day FROM (SELECT *, row_number() OVER (PARTITION BY nation, config ORDER BY start_day, job_id) AS run, count(*) OVER (PARTITION BY nation, config) AS n FROM jobs) WHERE n>=5 AND run<=10)",
+    "ap AS (SELECT nation::VARCHAR || '/' || config AS app, job_id AS r, start_day, end_day FROM (SELECT *, row_number() OVER (PARTITION BY nation, config ORDER BY start_day, job_id) AS run, count(*) OVER (PARTITION BY nation, config) AS n FROM jobs) WHERE n>=5)",
     "dt AS (SELECT tick, sum(cents)::BIGINT AS amt FROM daily GROUP BY 1)",
     "ft AS (SELECT app, r, end_day-start_day AS dur, coalesce(sum(amt),0)::BIGINT AS vol FROM ap LEFT JOIN dt ON tick>=start_day AND tick<end_day GROUP BY app, r, end_day-start_day)",
 ]
 
 
 def _daily_features(spark, d):
-    jobs = series.applications(T.jobs_orders(spark, d), ("nation", "config"), start="start_day", first=10)
+    jobs = series.applications(T.jobs_orders(spark, d), ("nation", "config"), start="start_day")
     jobs = jobs.select(F.concat_ws("/", F.col("nation").cast("string"), "config").alias("app"), F.col("job_id").alias("r"), F.col("start_day").alias("start_tick"), F.col("end_day").alias("end_tick"))
     log = T.readings_daily(spark, d).groupBy("tick").agg(F.sum("cents").alias("amt"))
     return series.interval_volume(log, jobs)
@@ -171,9 +170,9 @@ def m_lof_daily(spark, d):
     return outliers.lof(_daily_features(spark, d)).select("app", "r", "lof")
 
 
-@add(S.chain(LOG, CUT, S.PREPARE[:2], select="SELECT app, r::BIGINT AS r, i, round(v,6) AS v FROM ref WHERE r<2"))
+@add(S.chain(LOG, CUT, S.PREPARE[:2], select="SELECT app, r::BIGINT AS r, i, round(v,6) AS v FROM ref"))
 def m_refine(spark, d):
-    s = _samples(spark, d, runs=2)
+    s = _samples(spark, d)
     return _long(preprocess.refine(preprocess.to_rate(s, 2.0)), "v", "v").withColumn("v", F.round("v", 6))
 
 
@@ -203,20 +202,19 @@ def m_trimmed(spark, d):
 
 def _wavelet(family: str, level: int):
     def run(spark, d):
-        w = approx(_clean(spark, d).where("r = 0"), family=family, level=level)
-        return _long(w, "wave", "wave").select("i", "wave")
+        return _long(approx(_clean(spark, d), family=family, level=level), "wave", "wave").select("r", "i", "wave")
 
-    add(S.chain(*CLEAN, ["c0 AS (SELECT * FROM cl WHERE r=0)"], S.wave_chain("c0", family, level), select="SELECT i, wave FROM wav"), f"m_wt_{family}_{level}")(run)
+    add(S.chain(*CLEAN, S.wave_chain("cl", family, level), select="SELECT r::BIGINT AS r, i, wave FROM wav"), f"m_wt_{family}_{level}")(run)
 
 
 for _f, _l in (("haar", 1), ("haar", 2), ("db2", 2), ("db3", 2), ("db4", 2), ("coif1", 2), ("dmey", 1), ("dmey", 2), ("dmey", 3), ("dmey", 4)):
     _wavelet(_f, _l)
 
 
-@add(S.chain(*CLEAN, ["c0 AS (SELECT * FROM cl WHERE r=0)"], S.wave_chain("c0", "dmey", 2), select="SELECT i, wave FROM wav"))
+@add(S.chain(*CLEAN, S.wave_chain("cl", "dmey", 2), select="SELECT r::BIGINT AS r, i, wave FROM wav"))
 def m_wt_joined(spark, d):
     """The transform by joins with the taps, built-in operators only."""
-    return approx_sql(_clean(spark, d).where("r = 0")).select("i", "wave")
+    return approx_sql(_clean(spark, d)).select("r", "i", "wave")
 
 
 EMB = "es AS (SELECT label::VARCHAR AS app, vec_id AS r, (generate_subscripts(embedding,1)-1)::BIGINT AS i, unnest(embedding)::DOUBLE+1 AS v FROM embeddings)"
@@ -298,47 +296,46 @@ def m_grid_configs(spark, d):
     return G.configs(_found(spark, d)).select("cfg", "w", "h")
 
 
-def _placed(found, one: int | None = ONE):
-    cfgs = G.configs(found)
-    return G.cells(_points(found), cfgs if one is None else cfgs.where(F.col("cfg") == one))
+def _placed(found):
+    return G.cells(_points(found), G.configs(found))
 
 
-@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT ix, iy, n_samples, n_points FROM un"))
+@add(S.chain(*POINTS, S.grid_chain(), select="SELECT cfg, ix, iy, n_samples, n_points FROM un"))
 def m_units(spark, d):
-    return G.units(_placed(_found(spark, d))).select("ix", "iy", "n_samples", "n_points")
+    return G.units(_placed(_found(spark, d))).select("cfg", "ix", "iy", "n_samples", "n_points")
 
 
 @add(S.chain(*POINTS, S.grid_chain()[:6], select="SELECT cfg, count(*) AS n_points, count(DISTINCT (ix, iy)) AS n_cells FROM cel GROUP BY 1"))
 def q_cross_cfg(spark, d):
     """Every point in every grid."""
-    return _placed(_found(spark, d), None).groupBy("cfg").agg(F.count("*").alias("n_points"), F.count_distinct("ix", "iy").alias("n_cells"))
+    return _placed(_found(spark, d)).groupBy("cfg").agg(F.count("*").alias("n_points"), F.count_distinct("ix", "iy").alias("n_cells"))
 
 
 def _counts(found):
     return G.sample_counts(found)
 
 
-@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT ix, iy, n_samples, n_points FROM dn"))
+@add(S.chain(*POINTS, S.grid_chain(), select="SELECT cfg, ix, iy, n_samples, n_points FROM dn"))
 def m_dense_units(spark, d):
     f = _found(spark, d)
-    return G.dense(G.units(_placed(f)), _counts(f)).select("ix", "iy", "n_samples", "n_points")
+    return G.dense(G.units(_placed(f)), _counts(f)).select("cfg", "ix", "iy", "n_samples", "n_points")
 
 
-def _members(found, one=ONE, gamma=0.5, kappa=0.9):
+def _members(found, gamma=0.5, kappa=0.9):
     from ..plans.tables import stash
 
-    placed = stash(_placed(found, one))
+    placed = stash(_placed(found))
     return stash(G.neighbourhoods(G.dense(G.units(placed), _counts(found), gamma), placed, _counts(found), kappa=kappa, gamma=gamma))
 
 
-@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT cx, cy, r::BIGINT AS r, b FROM nbh"))
+@add(S.chain(*POINTS, S.grid_chain(), select="SELECT cfg, cx, cy, r::BIGINT AS r, b FROM nbh"))
 def m_neighbourhoods(spark, d):
-    return _members(_found(spark, d)).select("cx", "cy", "r", "b")
+    return _members(_found(spark, d)).select("cfg", "cx", "cy", "r", "b")
 
 
-@add(S.chain(*POINTS, S.grid_chain(one=ONE), select="SELECT nb, r::BIGINT AS r, b, sel, dist FROM vot"))
+@add(S.chain(*POINTS, S.grid_chain(), select="SELECT cfg, nb, r::BIGINT AS r, b, sel, dist FROM vot"))
 def m_votes(spark, d):
-    return G.vote(G.resolve(_members(_found(spark, d)))).select("nb", "r", "b", "sel", "dist")
+    return G.vote(G.resolve(_members(_found(spark, d)))).select("cfg", "nb", "r", "b", "sel", "dist")
 
 
 @add(S.chain(*POINTS, S.grid_chain(), select="SELECT app, cfg, n_selected FROM cho"))
@@ -366,11 +363,11 @@ def m_signature_nopre(spark, d):
     return mine(_samples(spark, d), MinerConfig.refine_only()).signature.select("app", "i", "sig")
 
 
-@add(S.chain(*POINTS, S.grid_chain(one=ONE), ["cu AS MATERIALIZED (SELECT ix, iy, n_points FROM un WHERE n_points>=3)", "wk AS (SELECT ix AS ox, iy AS oy, ix, iy FROM cu UNION SELECT wk.ox, wk.oy, cu.ix, cu.iy FROM wk JOIN cu ON abs(wk.ix-cu.ix)+abs(wk.iy-cu.iy)=1)", "lb AS (SELECT ox AS ix, oy AS iy, min((ix, iy)) AS lab FROM wk GROUP BY 1,2)"], select="SELECT count(*) AS n_units, sum(n_points)::BIGINT AS n_points, min(ix) AS ix0, max(ix) AS ix1 FROM cu JOIN lb USING (ix, iy) GROUP BY lab"))
+@add(S.chain(*POINTS, S.grid_chain(), ["cu AS MATERIALIZED (SELECT cfg, ix, iy, n_points FROM un WHERE n_points>=3)", "wk AS (SELECT cfg, ix AS ox, iy AS oy, ix, iy FROM cu UNION SELECT cu.cfg, wk.ox, wk.oy, cu.ix, cu.iy FROM wk JOIN cu ON wk.cfg=cu.cfg AND abs(wk.ix-cu.ix)+abs(wk.iy-cu.iy)=1)", "lb AS (SELECT cfg, ox AS ix, oy AS iy, min((ix, iy)) AS lab FROM wk GROUP BY 1,2,3)"], select="SELECT cfg, count(*) AS n_units, sum(n_points)::BIGINT AS n_points, min(ix) AS ix0, max(ix) AS ix1 FROM cu JOIN lb USING (cfg, ix, iy) GROUP BY cfg, lab"))
 def m_clique_classic(spark, d):
     """Clusters without the two changes: density by points, growth over all connected dense cells."""
     c = G.classic(_placed(_found(spark, d)), least=3)
-    return c.groupBy("cluster").agg(F.count("*").alias("n_units"), F.sum("n_points").alias("n_points"), F.min("ix").alias("ix0"), F.max("ix").alias("ix1")).drop("cluster")
+    return c.groupBy("cfg", "cluster").agg(F.count("*").alias("n_units"), F.sum("n_points").alias("n_points"), F.min("ix").alias("ix0"), F.max("ix").alias("ix1")).drop("cluster")
 
 
 def _variant(name: str, **k):
@@ -486,9 +483,12 @@ def x_volume_error(spark, d):
     return metrics.volume_error(_mean_pair(spark, d))
 
 
-@add(S.chain(*FOUND, S.truth_chain(("A",)), ["tt AS (SELECT j, 2*off AS s, 2*(off+len) AS e FROM tb)", "cr AS (SELECT DISTINCT c FROM bst WHERE r=1)", "hit AS (SELECT j, c FROM tt, cr WHERE c>=s-10 AND c<e+10)"], select="SELECT 'A' AS app, (SELECT count(DISTINCT j) FROM hit) AS matched, (SELECT count(*) FROM tt)-(SELECT count(DISTINCT j) FROM hit) AS missed, (SELECT count(*) FROM cr)-(SELECT count(DISTINCT c) FROM hit) AS false"))
+@add(S.chain(*FOUND, S.truth_chain(("A",)), ["tt AS (SELECT j, 2*off AS s, 2*(off+len) AS e FROM tb)", "cr AS (SELECT DISTINCT r::BIGINT AS r, c FROM bst)", "hit AS (SELECT r, j, c FROM tt, cr WHERE c>=s-10 AND c<e+10)"], select="SELECT cr.r, count(DISTINCT hit.j) AS matched, (SELECT count(*) FROM tt)-count(DISTINCT hit.j) AS missed, count(DISTINCT cr.c)-count(DISTINCT hit.c) AS false FROM cr LEFT JOIN hit ON cr.r=hit.r AND cr.c=hit.c GROUP BY 1"))
 def x_burst_match(spark, d):
-    return metrics.burst_match(experiments.true_bursts(spark, ("A",)), _found(spark, d).where("r = 1"))
+    """Found and missed bursts of every run."""
+    found = _found(spark, d).select("r", "c")
+    truth = experiments.true_bursts(spark, ("A",)).crossJoin(F.broadcast(spark.range(8).withColumnRenamed("id", "r")))  # a few bursts in each run
+    return metrics.burst_match(truth, found, keys=("r",))
 
 
 def _ops(grids: int) -> str:
@@ -601,7 +601,7 @@ def w_sensitivity_gamma(spark, d):
     """Dense cells over all grids for each share; one pass, the shares are a relation."""
     f = _found(spark, d, ("A", "B", "C"))
     g = spark.createDataFrame([(x,) for x in GAMMAS], "gamma double")
-    u = G.units(_placed(f, None)).join(F.broadcast(_counts(f)), "app").crossJoin(F.broadcast(g))
+    u = G.units(_placed(f)).join(F.broadcast(_counts(f)), "app").crossJoin(F.broadcast(g))
     return u.groupBy("app", "gamma").agg(F.count_if(F.col("n_samples") >= F.ceil(F.round(F.col("gamma") * F.col("s"), 9))).alias("n_dense"))
 
 
@@ -611,7 +611,7 @@ def w_sensitivity_kappa(spark, d):
     from ..plans.tables import stash
 
     f = _found(spark, d, ("A", "B", "C"))
-    placed = stash(_placed(f, None))
+    placed = stash(_placed(f))
     m = G.neighbourhoods(G.dense(G.units(placed), _counts(f), 0.5), placed, _counts(f), kappa=0.5, gamma=0.5).select("app", "cfg", "cx", "cy", "ns").distinct()
     k = spark.createDataFrame([(x,) for x in KAPPAS], "kappa double")
     return m.join(F.broadcast(_counts(f)), "app").crossJoin(F.broadcast(k)).groupBy("app", "kappa").agg(F.count_if(F.col("ns") >= F.ceil(F.round(F.col("kappa") * F.col("s"), 9))).alias("n_kept"))

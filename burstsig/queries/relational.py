@@ -94,12 +94,12 @@ def q_join_full(spark, d):
 
 
 def _busy(spark, d):
-    """Job windows, and some shipments of every fiftieth supplier."""
-    li = T.readings_daily(spark, d).where("controller % 50 = 1 and tick % 10 = 3").select("tick")
+    """Job windows, and the days with any traffic."""
+    li = T.readings_daily(spark, d).select("tick")
     return T.jobs_orders(spark, d), li
 
 
-_BUSY = f"WITH {DAILY}, {JOBS} SELECT job_id FROM jobs WHERE {{}} EXISTS (SELECT 1 FROM daily WHERE controller % 50 = 1 AND tick % 10 = 3 AND tick >= start_day AND tick < end_day)"
+_BUSY = f"WITH {DAILY}, {JOBS}, days AS MATERIALIZED (SELECT DISTINCT tick FROM daily) SELECT job_id FROM jobs WHERE {{}} EXISTS (SELECT 1 FROM days WHERE tick >= start_day AND tick < end_day)"
 
 
 @add(_BUSY.format(""))
@@ -166,6 +166,12 @@ def q_approx_distinct(spark, d):
     return T.table(spark, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"))
 
 
+@add(f"WITH {EV} SELECT event_type, count(DISTINCT user_id) AS users, count(DISTINCT user_id % 7) AS groups, sum(cents)::BIGINT AS cents FROM ev GROUP BY 1")
+def q_agg_distinct(spark, d):
+    """Two distinct counts beside a sum in one grouping."""
+    return _ev(spark, d).groupBy("event_type").agg(F.count_distinct("user_id").alias("users"), F.count_distinct(F.col("user_id") % 7).alias("groups"), F.sum("cents").alias("cents"))
+
+
 @add(f"WITH {EV} SELECT user_id, count(*) FILTER (WHERE event_type='error') AS n_err, coalesce(sum(cents) FILTER (WHERE event_type='view'),0)::BIGINT AS cents_view FROM ev GROUP BY 1")
 def q_agg_filter(spark, d):
     return _ev(spark, d).groupBy("user_id").agg(F.count_if(F.col("event_type") == "error").alias("n_err"), F.coalesce(F.sum(F.when(F.col("event_type") == "view", F.col("cents"))), F.lit(0)).alias("cents_view"))
@@ -253,17 +259,16 @@ def q_union_logs(spark, d):
 
 def _two(spark, d):
     e = _ev(spark, d)
-    e = e.where(F.col("s") < T.ORIGIN_2024 + 86400)
     return e.where("event_type = 'view'").select("user_id"), e.where("event_type = 'error'").select("user_id")
 
 
-@add(f"WITH {EV} SELECT user_id FROM ev WHERE event_type='view' AND s < 1704153600 INTERSECT SELECT user_id FROM ev WHERE event_type='error' AND s < 1704153600")
+@add(f"WITH {EV} SELECT user_id FROM ev WHERE event_type='view' INTERSECT SELECT user_id FROM ev WHERE event_type='error'")
 def q_intersect_users(spark, d):
     a, b = _two(spark, d)
     return a.intersect(b)
 
 
-@add(f"WITH {EV} SELECT user_id FROM ev WHERE event_type='view' AND s < 1704153600 EXCEPT SELECT user_id FROM ev WHERE event_type='error' AND s < 1704153600")
+@add(f"WITH {EV} SELECT user_id FROM ev WHERE event_type='view' EXCEPT SELECT user_id FROM ev WHERE event_type='error'")
 def q_except_users(spark, d):
     a, b = _two(spark, d)
     return a.subtract(b)
