@@ -17,13 +17,14 @@ from . import metrics
 from .miner import Mined, MinerConfig, mine
 from .tables import stash
 
-#: Without outlier runs the mean threshold still drops ordinary runs, so experiments on runs 0-7 leave that step out.
+#: Without outlier runs the mean threshold still drops ordinary runs, so studies of single steps on runs 0-7 leave that step out.
 SAFE = MinerConfig(steps=("refine", "shrink", "denoise"))
+METHODS = ("miner", "miner_refine_only", "dtw", "mean")
 
 
-def samples(spark: SparkSession, sf_dir: str, apps=("A", "B", "C"), scene: int = 1, runs: int = 8, shift: int = 0, **k) -> DataFrame:
-    log = planting.planted_log(spark, sf_dir, scene, shift=shift, **k)
-    jobs = planting.jobs(spark, planting.SCENES[scene], shift=shift, **k).where(F.col("r") < runs).where(F.col("app").isin(*apps))
+def samples(spark: SparkSession, sf_dir: str, apps=("A", "B", "C"), scene: int = 1, runs: int = 8, **k) -> DataFrame:
+    log = planting.planted_log(spark, sf_dir, scene, **k)
+    jobs = planting.jobs(spark, planting.SCENES[scene], **k).where(F.col("r") < runs).where(F.col("app").isin(*apps))
     return stash(series.cut(log, jobs))
 
 
@@ -65,16 +66,21 @@ def _series_crests(sig: DataFrame) -> DataFrame:
     return detect(approx(arrays)).select("app", "c")
 
 
-def accuracy(spark: SparkSession, sf_dir: str, apps=("A", "B", "C"), scene: int = 1, config: MinerConfig = SAFE, methods=("miner", "miner_refine_only", "dtw", "mean"), shift: int = 0) -> DataFrame:
-    """``method, app, lag, xc, rho, err, matched, missed, false``."""
-    raw = samples(spark, sf_dir, apps, scene, shift=shift)
+def accuracy(spark: SparkSession, sf_dir: str, apps=("A", "B", "C"), scene: int = 1, config: MinerConfig | None = None, methods=METHODS, runs: int = 10, **how) -> DataFrame:
+    """``method, app, lag, xc, rho, err, matched, missed, false``.
+
+    All runs, the outliers too, and the whole preprocessing, unless stated.  Without
+    preprocessing the outliers stay.
+    """
+    config = config or MinerConfig()
+    raw = samples(spark, sf_dir, apps, scene, runs, **how)
     out = []
     for name in methods:
         if name.startswith("miner"):
             m = mine(raw, config if name == "miner" else replace(config, steps=("refine",)))
             sig, crests = m.signature.select("app", "i", F.col("sig").alias("x")), mined_crests(m)
         else:
-            clean = stash(prepare(raw, SAFE.steps))
+            clean = stash(prepare(raw, config.steps, guard=config.guard))
             sig = _long(dtw.progressive(clean)) if name == "dtw" else simple.mean_signature(clean).withColumnRenamed("v", "x")
             sig = stash(sig)
             crests = _series_crests(sig)

@@ -123,16 +123,7 @@ def m_run_features(spark, d):
     return series.interval_volume(P.planted_log(spark, d), P.jobs(spark, P.SCENES[1])).select("app", "r", "dur", F.col("vol").cast("long").alias("vol"))
 
 
-LOF = [
-    "sc AS (SELECT app, r, count(*) OVER w AS s, coalesce((dur-min(dur) OVER w)::DOUBLE/nullif(max(dur) OVER w-min(dur) OVER w,0),0) AS x, coalesce((vol-min(vol) OVER w)::DOUBLE/nullif(max(vol) OVER w-min(vol) OVER w,0),0) AS y FROM ft WINDOW w AS (PARTITION BY app))",
-    "pr AS (SELECT a.app, a.r, z.r AS o, least(greatest(2, ceil(a.s/2)), 20, a.s-1) AS k, round(sqrt(pow(a.x-z.x,2)+pow(a.y-z.y,2)),9) AS d FROM sc a JOIN sc z ON a.app=z.app AND a.r<>z.r)",
-    "kd AS (SELECT app, r, max(d) AS kd FROM (SELECT *, row_number() OVER (PARTITION BY app, r ORDER BY d, o) AS n FROM pr) WHERE n<=k GROUP BY 1,2)",
-    "nr AS (SELECT pr.app, pr.r, o, d FROM pr JOIN kd USING (app, r) WHERE d<=kd)",
-    "rm AS (SELECT nr.app, nr.r, round(avg(greatest(kd.kd, d)),9) AS m FROM nr JOIN kd ON nr.app=kd.app AND nr.o=kd.r GROUP BY 1,2)",
-    "lf AS (SELECT nr.app, nr.r, round(avg(CASE WHEN z.m>0 THEN a.m/z.m WHEN a.m=0 THEN 1.0 ELSE 'inf'::DOUBLE END),6) AS lof FROM nr JOIN rm a ON nr.app=a.app AND nr.r=a.r JOIN rm z ON nr.app=z.app AND nr.o=z.r GROUP BY 1,2)",
-    "lo AS (SELECT sc.app, sc.r, s, CASE WHEN s<3 THEN 1.0 ELSE coalesce(lof,1.0) END AS lof FROM sc LEFT JOIN lf USING (app, r))",
-    "ot AS (SELECT app, r, lof, (s>=3 AND lof>round(avg(lof) OVER (PARTITION BY app),9) AND row_number() OVER (PARTITION BY app ORDER BY lof, r)>ceil(s*0.5))::BIGINT AS is_outlier FROM lo)",
-]
+LOF = S.LOF
 
 
 @add(S.chain(LOG, S.cut_chain(("A", "B", "C"), 10), [FEATURES], LOF, select="SELECT app, r, lof FROM ot"))
@@ -354,10 +345,7 @@ def m_signature_all(spark, d):
     return mine(_clean(spark, d, ("A", "B", "C")), SAFE, prepared=True).signature.select("app", "i", "sig")
 
 
-_CROP = [*S.PREPARE[:2], "mn AS (SELECT app, min(n) AS m FROM (SELECT app, r, count(*) AS n FROM ref GROUP BY 1,2) GROUP BY 1)", "cl AS MATERIALIZED (SELECT app, r, i, v FROM ref JOIN mn USING (app) WHERE i < m)"]
-
-
-@add(S.chain(LOG, CUT, _CROP, S.wave_chain(), S.bursts_chain(), S.POINTS, S.grid_chain(), S.SIGNATURE, select="SELECT app, i, sig FROM sig"))
+@add(S.chain(LOG, CUT, S.CROP, S.wave_chain(), S.bursts_chain(), S.POINTS, S.grid_chain(), S.SIGNATURE, select="SELECT app, i, sig FROM sig"))
 def m_signature_nopre(spark, d):
     """The miner without preprocessing."""
     return mine(_samples(spark, d), MinerConfig.refine_only()).signature.select("app", "i", "sig")
@@ -515,19 +503,30 @@ def x_weak_scaling(spark, d):
     return metrics.weak_scaling(experiments.weak_runs(spark))
 
 
-@add()
-def x_accuracy(spark, d):
-    """Measures of the miner with and without preprocessing, progressive alignment and the mean on A, B and C."""
-    return experiments.accuracy(spark, d)
+#: Name of a set of planted runs: applications, scene, and how runs are distorted.  All ten runs, outliers among them, and the outlier step on.
+CASES = {"drift": (("A", "B", "C"), 1, {"drift": 5}), "drift_large": (("T",), 2, {"drift": 5}), "drift_irregular": (("I",), 3, {"drift": 5}), "calm": (("A", "B", "C"), 1, {}), "calm_large": (("T",), 2, {}), "calm_irregular": (("I",), 3, {}), "second": (("A", "B", "C"), 1, {"shift": 1})}
+
+
+def _accuracy(case: str, method: str):
+    apps, scene, how = CASES[case]
+
+    def run(spark, d):
+        return experiments.accuracy(spark, d, apps, scene, methods=(method,), **how)
+
+    add(None if method == "dtw" else S.measured(method, apps, scene, **how), f"x_accuracy_{case}_{method}")(run)
+
+
+for _c in CASES:
+    for _m in experiments.METHODS:
+        _accuracy(_c, _m)
 
 
 @add()
 def x_factor(spark, d):
-    """The miner's measures over those of progressive alignment."""
-    from ..plans.tables import stash
-
-    a = stash(experiments.accuracy(spark, d, ("B", "C"), methods=("miner", "dtw")))
-    ours, theirs = a.where("method = 'miner'"), a.where("method = 'dtw'")
+    """The miner's measures over those of progressive alignment, every application, drifting runs."""
+    parts = [experiments.accuracy(spark, d, apps, scene, methods=("miner", "dtw"), **how) for apps, scene, how in (CASES[c] for c in ("drift", "drift_large", "drift_irregular"))]
+    both = reduce(DataFrame.unionByName, parts)
+    ours, theirs = both.where("method = 'miner'"), both.where("method = 'dtw'")
     return metrics.factor(ours, theirs, "xc").withColumnRenamed("factor", "xc_factor").join(metrics.factor(ours, theirs, "rho").withColumnRenamed("factor", "rho_factor"), "app")
 
 
@@ -546,18 +545,6 @@ def x_partial(spark, d):
     return experiments.partial(spark, d)
 
 
-@add()
-def x_accuracy_large(spark, d):
-    """The same on the application with varying peaks, in a scene where other runs always overlap."""
-    return experiments.accuracy(spark, d, ("T",), 2, methods=("miner", "miner_refine_only", "dtw"))
-
-
-@add()
-def x_accuracy_irregular(spark, d):
-    """The same on an application without a period."""
-    return experiments.accuracy(spark, d, ("I",), 3, methods=("miner", "dtw"))
-
-
 # --- workloads -------------------------------------------------------------------------------------------
 
 

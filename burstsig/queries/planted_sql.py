@@ -15,16 +15,18 @@ def _values(rows) -> str:
     return "(VALUES " + ", ".join("(" + ", ".join(f"'{x}'" if isinstance(x, str) else repr(x) for x in r) + ")" for r in rows) + ")"
 
 
-def log_chain(scene: int = 1) -> list[str]:
+def log_chain(scene: int = 1, shift: int = 0, drift: int = 0) -> list[str]:
     """pb (bursts of runs), pj (jobs), plog (system log)."""
     apps = [a for a in P.SCENES[scene] if a != "F"]
     bursts = _values([b for a in apps for b in P.burst_list(a)])
     base = "CASE app " + " ".join(f"WHEN '{a}' THEN {P.BASE[a]}" for a in apps) + " END"
     first = "CASE app " + " ".join(f"WHEN '{a}' THEN {P.FIRST[a]}" for a in apps) + " END"
+    most = "CASE app " + " ".join(f"WHEN '{a}' THEN {P.swing(a, drift)}" for a in apps) + " END"
+    moved = f"CASE WHEN r=0 THEN 0 ELSE (11*r+7*j+3*r*j) % (2*({most})+1) - ({most}) END"
     out = [
-        f"cb(app, j, off, vol, len) AS {bursts}" if False else f"cb AS (SELECT * FROM {bursts} t(app, j, off, vol, len))",
-        "pb0 AS (SELECT app, r, j, off, vol, len, CASE WHEN r=0 THEN len ELSE (len*(8 + (5*r+2*j)%4 + CASE WHEN r>=8 THEN 4 ELSE 0 END)+7)//8 END AS len2, CASE WHEN r=0 THEN 0 ELSE (7*r+3*j+j//2)%3 + CASE WHEN r>=8 THEN 12 ELSE 0 END END AS dl FROM cb, range(10) q(r))",
-        f"pb AS (SELECT app, r, j, vol, len2, off + sum(dl) OVER w + sum(len2-len) OVER w - (len2-len) AS start, {P.CYCLE}*r + {first} + CASE WHEN app='T' THEN (53*r*r)%400 ELSE 0 END AS t0, {base} + sum(dl) OVER a + sum(len2-len) OVER a AS ticks FROM pb0 WINDOW w AS (PARTITION BY app, r ORDER BY j), a AS (PARTITION BY app, r))",
+        f"cb AS (SELECT * FROM {bursts} t(app, j, off, vol, len))",
+        f"pb0 AS (SELECT app, r, j, off, vol, len, CASE WHEN r=0 THEN len ELSE (len*(8 + (5*r+2*j+{shift})%4 + CASE WHEN r>=8 THEN 4 ELSE 0 END)+7)//8 END AS len2, CASE WHEN r=0 THEN 0 ELSE (7*r+3*j+j//2+{shift})%3 + CASE WHEN r>=8 THEN 12 ELSE 0 END END AS dl FROM cb, range(10) q(r))",
+        f"pb AS (SELECT app, r, j, vol, len2, off + sum(dl) OVER w + sum(len2-len) OVER w - (len2-len) + {moved} AS start, {P.CYCLE}*r + {first} + CASE WHEN app='T' THEN (53*r*r)%400 ELSE 0 END + {137 * (shift > 0)} AS t0, {base} + sum(dl) OVER a + sum(len2-len) OVER a AS ticks FROM pb0 WINDOW w AS (PARTITION BY app, r ORDER BY j), a AS (PARTITION BY app, r))",
         "pj AS (SELECT app, r, min(t0)::BIGINT AS start_tick, (min(t0)+min(ticks))::BIGINT AS end_tick FROM pb GROUP BY 1,2)",
         "own AS (SELECT (t0+start+k)::BIGINT AS tick, ((vol*(k+1))//len2 - (vol*k)//len2) AS amt FROM pb, range(200) q(k) WHERE k < len2)",
         "bg0 AS (SELECT (floor(epoch(ts))::BIGINT-1704067200)//96 AS tick, (round(value*100)::BIGINT*120000)//(100*(SELECT count(*) FROM events)) AS amt FROM events)",
@@ -43,10 +45,10 @@ def truth_chain(apps: tuple[str, ...]) -> list[str]:
     return [f"tb AS (SELECT * FROM {_values(rows)} t(app, j, off, vol, len))", "tr AS (SELECT app, (off+k)::BIGINT AS tick, ((vol*(k+1))//len-(vol*k)//len)::BIGINT AS amt FROM tb, range(200) q(k) WHERE k<len)"]
 
 
-def cut_chain(apps: tuple[str, ...] = ("A",), runs: int = 8) -> list[str]:
-    """smp (app, r, i, amt)."""
+def cut_chain(apps: tuple[str, ...] = ("A",), runs: int = 8, name: str = "smp") -> list[str]:
+    """name (app, r, i, amt)."""
     names = ", ".join(f"'{a}'" for a in apps)
-    return [f"smp AS MATERIALIZED (SELECT app, r, (g.tick-start_tick)::BIGINT AS i, coalesce(amt,0)::BIGINT AS amt FROM (SELECT app, r, start_tick, end_tick, unnest(range(start_tick, end_tick)) AS tick FROM pj WHERE r < {runs} AND app IN ({names})) g LEFT JOIN plog USING (tick))"]
+    return [f"{name} AS MATERIALIZED (SELECT app, r, (g.tick-start_tick)::BIGINT AS i, coalesce(amt,0)::BIGINT AS amt FROM (SELECT app, r, start_tick, end_tick, unnest(range(start_tick, end_tick)) AS tick FROM pj WHERE r < {runs} AND app IN ({names})) g LEFT JOIN plog USING (tick))"]
 
 
 PREPARE = [
@@ -62,6 +64,50 @@ PREPARE = [
 ]
 
 
+CROP = [*PREPARE[:2], "mn AS (SELECT app, min(n) AS m FROM (SELECT app, r, count(*) AS n FROM ref GROUP BY 1,2) GROUP BY 1)", "cl AS MATERIALIZED (SELECT app, r, i, v FROM ref JOIN mn USING (app) WHERE i < m)"]
+
+#: Outlier factors of ft (app, r, dur, vol): pairs of runs, where Spark meets cells.
+LOF = [
+    "sc AS (SELECT app, r, count(*) OVER w AS s, coalesce((dur-min(dur) OVER w)::DOUBLE/nullif(max(dur) OVER w-min(dur) OVER w,0),0) AS x, coalesce((vol-min(vol) OVER w)::DOUBLE/nullif(max(vol) OVER w-min(vol) OVER w,0),0) AS y FROM ft WINDOW w AS (PARTITION BY app))",
+    "pr AS (SELECT a.app, a.r, z.r AS o, least(greatest(2, ceil(a.s/2)), 20, a.s-1) AS k, round(sqrt(pow(a.x-z.x,2)+pow(a.y-z.y,2)),9) AS d FROM sc a JOIN sc z ON a.app=z.app AND a.r<>z.r)",
+    "kd AS (SELECT app, r, max(d) AS kd FROM (SELECT *, row_number() OVER (PARTITION BY app, r ORDER BY d, o) AS n FROM pr) WHERE n<=k GROUP BY 1,2)",
+    "nr AS (SELECT pr.app, pr.r, o, d FROM pr JOIN kd USING (app, r) WHERE d<=kd)",
+    "rm AS (SELECT nr.app, nr.r, round(avg(greatest(kd.kd, d)),9) AS m FROM nr JOIN kd ON nr.app=kd.app AND nr.o=kd.r GROUP BY 1,2)",
+    "lf AS (SELECT nr.app, nr.r, round(avg(CASE WHEN z.m>0 THEN a.m/z.m WHEN a.m=0 THEN 1.0 ELSE 'inf'::DOUBLE END),6) AS lof FROM nr JOIN rm a ON nr.app=a.app AND nr.r=a.r JOIN rm z ON nr.app=z.app AND nr.o=z.r GROUP BY 1,2)",
+    "lo AS (SELECT sc.app, sc.r, s, CASE WHEN s<3 THEN 1.0 ELSE coalesce(lof,1.0) END AS lof FROM sc LEFT JOIN lf USING (app, r))",
+    "ot AS (SELECT app, r, lof, (s>=3 AND lof>round(avg(lof) OVER (PARTITION BY app),9) AND row_number() OVER (PARTITION BY app ORDER BY lof, r)>ceil(s*0.5))::BIGINT AS is_outlier FROM lo)",
+]
+
+
+def kept_chain(apps: tuple[str, ...], outliers: bool, runs: int) -> list[str]:
+    """smp (app, r, i, amt): the runs that the outlier step keeps, or all of the first ones."""
+    if not outliers:
+        return cut_chain(apps, runs)
+    return [*cut_chain(apps, runs, "raw"), "ft AS (SELECT app, r::BIGINT AS r, count(*) AS dur, sum(amt)::BIGINT AS vol FROM raw GROUP BY 1,2)", *LOF, "smp AS MATERIALIZED (SELECT raw.* FROM raw JOIN ot USING (app, r) WHERE is_outlier=0)"]
+
+
+def measured(method: str, apps: tuple[str, ...], scene: int = 1, *, runs: int = 10, outliers: bool = True, shift: int = 0, drift: int = 0, max_lag: int = 60, **grid) -> str:
+    """The accuracy row of one method for each application, from the planted log on."""
+    plain = method == "miner_refine_only"
+    parts = [log_chain(scene, shift, drift), kept_chain(apps, outliers and not plain, runs), CROP if plain else PREPARE]
+    if method == "mean":
+        parts += [["sx AS MATERIALIZED (SELECT app, i, round(avg(v),6) AS x FROM cl GROUP BY 1,2)", "cx0 AS MATERIALIZED (SELECT app, 0 AS r, i, x AS v FROM sx)"], wave_chain("cx0"), bursts_chain(clean="cx0"), ["cr AS (SELECT DISTINCT app, c FROM bst)"]]
+    else:
+        parts += [wave_chain(level=grid.pop("level", 2)), bursts_chain(), POINTS, grid_chain(**grid), SIGNATURE, ["sx AS (SELECT app, i, sig AS x FROM sig)", "cr AS (SELECT DISTINCT app, alg.\"at\" AS c FROM alg)"]]
+    base = "CASE q.app " + " ".join(f"WHEN '{a}' THEN {2 * P.BASE[a]}" for a in apps) + " END"
+    measures = [
+        "ty AS (SELECT app, 2*tick+k AS i, amt/2.0::DOUBLE AS y FROM tr, range(2) q(k))",
+        "pa AS MATERIALIZED (SELECT coalesce(sx.app, ty.app) AS app, coalesce(sx.i, ty.i) AS i, coalesce(x,0.0) AS x, coalesce(y,0.0) AS y FROM sx FULL JOIN ty ON sx.app=ty.app AND sx.i=ty.i)",
+        f"qa AS MATERIALIZED (SELECT q.app, greatest(count(*), {base}) AS n, sum(x) AS sx, sum(y) AS sy, sum(x*x) AS sxx, sum(y*y) AS syy, sum(x*y) AS sxy FROM pa q GROUP BY 1)",
+        f"xc AS (SELECT a.app, l AS lag, round(sum(a.x*z.y)/any_value(sqrt(sxx*syy)),6) AS xc FROM pa a JOIN qa ON a.app=qa.app, range({-max_lag},{max_lag + 1}) q(l) JOIN pa z ON z.app=a.app AND z.i=a.i+l WHERE a.x<>0 AND z.y<>0 GROUP BY 1,2 QUALIFY row_number() OVER (PARTITION BY a.app ORDER BY xc DESC, abs(lag), lag)=1)",
+        "tt AS (SELECT app, j, 2*off AS s, 2*(off+len) AS e FROM tb)",
+        "hit AS (SELECT tt.app, j, c FROM tt JOIN cr ON tt.app=cr.app AND c>=s-10 AND c<e+10)",
+        "bm AS (SELECT tt.app, (SELECT count(DISTINCT j) FROM hit h WHERE h.app=tt.app) AS matched, count(*)-(SELECT count(DISTINCT j) FROM hit h WHERE h.app=tt.app) AS missed, (SELECT count(*) FROM cr h WHERE h.app=tt.app)-(SELECT count(DISTINCT c) FROM hit h WHERE h.app=tt.app) AS \"false\" FROM tt GROUP BY tt.app)",
+    ]
+    row = f"SELECT '{method}' AS method, app, lag, xc, round(CASE WHEN (n*sxx-sx*sx)*(n*syy-sy*sy)>1e-9 THEN (n*sxy-sx*sy)/sqrt((n*sxx-sx*sx)*(n*syy-sy*sy)) ELSE 0 END,6)+0.0 AS rho, round(qa.sx/sy-1,6) AS err, matched, missed, \"false\" FROM qa JOIN xc USING (app) JOIN bm USING (app)"
+    return chain(*parts, truth_chain(apps), measures, select=row)
+
+
 def wave_chain(source: str = "cl", family: str = "dmey", level: int = 2, name: str = "wav") -> list[str]:
     """name (app, r, i, wave): analysis and synthesis by joins with the taps, level by level."""
     first, h = taps(family)

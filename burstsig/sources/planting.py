@@ -38,10 +38,18 @@ def clean_bursts(spark: SparkSession, apps: tuple[str, ...], **k) -> DataFrame:
     return spark.createDataFrame([b for a in apps for b in burst_list(a, **k)], "app string, j long, off long, vol long, len long")
 
 
-def run_bursts(spark: SparkSession, apps: tuple[str, ...], runs: int = 10, shift: int = 0, **k) -> DataFrame:
+def swing(app: str, drift: int, bursts: int | None = None) -> int:
+    """Ticks that a burst may move either way: a share of the spacing, 0 without drift."""
+    n = len(burst_list(app, bursts))
+    return (150 * bursts if bursts else BASE[app]) // (drift * n) if drift else 0
+
+
+def run_bursts(spark: SparkSession, apps: tuple[str, ...], runs: int = 10, shift: int = 0, drift: int = 0, **k) -> DataFrame:
     """``app, r, j, vol, start, len2, t0, ticks``: every burst as run r distorts it; run 0 is undisturbed, runs from 8 on are outliers.
 
-    ``shift`` gives a second schedule: other distortion and later starts.
+    ``shift`` gives a second schedule: other distortion and later starts.  ``drift``
+    lets every burst of a run move on its own by up to one ``drift``-th of the mean
+    spacing either way, more than a burst's length, while runs last as long.
     """
     jobs = [a for a in apps if a != "F"]
     r, j = F.col("r"), F.col("j")
@@ -54,9 +62,11 @@ def run_bursts(spark: SparkSession, apps: tuple[str, ...], runs: int = 10, shift
     base = F.create_map(*[F.lit(x) for a in jobs for x in (a, BASE[a] if not k.get("bursts") else 150 * k["bursts"])])[F.col("app")]
     first = F.create_map(*[F.lit(x) for a in jobs for x in (a, FIRST[a])])[F.col("app")]
     extra = F.col("len2") - F.col("len")
+    most = F.create_map(*[F.lit(x) for a in jobs for x in (a, swing(a, drift, k.get("bursts")))])[F.col("app")]
+    moved = F.when(r == 0, 0).otherwise((11 * r + 7 * j + 3 * r * j) % (2 * most + 1) - most)
     t0 = CYCLE * r + first + F.when(F.col("app") == "T", (53 * r * r) % 400).otherwise(0) + 137 * (shift > 0)
     return b.select(
-        "app", "r", "j", "vol", (F.col("off") + F.sum("dl").over(w) + F.sum(extra).over(w) - extra).alias("start"), "len2", t0.alias("t0"), (base + F.sum("dl").over(whole) + F.sum(extra).over(whole)).alias("ticks")
+        "app", "r", "j", "vol", (F.col("off") + F.sum("dl").over(w) + F.sum(extra).over(w) - extra + moved).alias("start"), "len2", t0.alias("t0"), (base + F.sum("dl").over(whole) + F.sum(extra).over(whole)).alias("ticks")
     ).select("app", "r", "j", "vol", *[F.col(c).cast("long").alias(c) for c in ("start", "len2", "t0", "ticks")])
 
 
