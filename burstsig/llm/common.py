@@ -7,6 +7,7 @@ batch into runs of a few MB so that memory does not follow the batch size.
 
 from __future__ import annotations
 
+import atexit
 import ctypes
 import os
 import tempfile
@@ -33,18 +34,48 @@ _GOLD = np.uint64(0x9E3779B97F4A7C15)
 def shared_folder(spark: SparkSession) -> str:
     """The folder that all executors share, as the cluster names it in spark.checkpoint.dir.
 
-    Only where the setting is missing (tests, one machine) a temporary folder is used.
+    Where the setting is missing a temporary folder serves a session on one machine;
+    on a cluster it would lose rows, so there it is an error.
     """
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
     return (named or f"file://{tempfile.gettempdir()}/burstsig-shared-{os.getpid()}").rstrip("/")
 
 
-def stash(df: DataFrame, name: str, compression: str = "snappy") -> DataFrame:
-    """Write a frame to the shared folder and read it back: lineage is cut, a lost executor loses nothing."""
+_swept: set[str] = set()
+
+
+def stash(df: DataFrame, name: str, compression: str = "snappy", by: str | None = None) -> DataFrame:
+    """Write a frame to the shared folder and read it back: lineage is cut, a lost executor loses nothing.
+
+    The tables of an application stand in one folder, which is removed when its
+    driver ends; ``discard`` removes one earlier.
+    """
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/burstsig-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path, compression=compression)
-    return spark.read.schema(df.schema).parquet(path)
+    home = f"{shared_folder(spark)}/burstsig-{spark.sparkContext.applicationId}"
+    if home not in _swept:
+        _swept.add(home)
+        atexit.register(_remove, spark, home)
+    path = f"{home}/{name}-{uuid.uuid4().hex}"
+    writer = df.write.partitionBy(by) if by else df.write
+    writer.parquet(path, compression=compression)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._stashed = path
+    return out
+
+
+def discard(stashed: DataFrame) -> None:
+    """Remove a stashed table that no later plan reads."""
+    _remove(stashed.sparkSession, stashed._stashed)
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    try:
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+    except Exception:  # noqa: BLE001 - the session may be gone; then the folder's owner clears it
+        pass
 
 
 def text_or_empty(column: str = "text") -> F.Column:

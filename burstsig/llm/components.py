@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stash
+from .common import discard, stash
 
 
 def _large(links: DataFrame) -> DataFrame:
@@ -46,8 +46,8 @@ def connected_components(links: DataFrame, most: int = 60) -> DataFrame:
     mark = _mark(now)
     if mark[0]:
         for _ in range(most):
-            now = now.coalesce(1 + mark[0] // LINKS_EACH)
-            now = stash(_small(_large(now)), "links")
+            before, now = now, stash(_small(_large(now.coalesce(1 + mark[0] // LINKS_EACH))), "links")
+            discard(before)
             last, mark = mark, _mark(now)
             if mark == last:
                 break

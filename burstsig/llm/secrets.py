@@ -15,15 +15,18 @@ from pyspark.ml.functions import vector_to_array
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import stash, text_or_empty
 
 # Words that name a secret, and characters of values and of dense tokens.
 NAMES = "secret|token|passwd|password|pwd|api[_-]?key|access[_-]?key|auth[_-]?key|private[_-]?key|client[_-]?secret|credential"
 ASSIGNED = rf"""(?i:{NAMES})[A-Za-z0-9_-]{{0,30}}["']?[ \t]{{0,3}}(?::=|=>|[:=])[ \t]{{0,3}}["'`]?"""
 VALUE = r"""[^\s"'`<>,;(){}\[\]|]{8,}+"""
-DENSE = r"(?<![A-Za-z0-9_+/=.@-])[A-Za-z0-9_+/=-]{20,}+"
+DENSE = r"(?<![A-Za-z0-9_+/=.@-])[A-Za-z0-9_+/=-]{20,}+|(?<=[.])[A-Za-z0-9_+=-]{20,}+"
 BLOCK = r"-----BEGIN [A-Z ]*PRIVATE KEY-----[^-]*+-----END [A-Z ]*PRIVATE KEY-----"
-CANDIDATE = f"{BLOCK}|{ASSIGNED}{VALUE}|{DENSE}"
+#: Three dotted parts that begin like an encoded object, and a dense last part of an address.
+DOTTED = r"\beyJ[A-Za-z0-9_-]{5,}+\.[A-Za-z0-9_-]{5,}+(?:\.[A-Za-z0-9_-]*+)?"
+SEGMENT = r"(?<=/)[A-Za-z0-9_-]{20,}+(?![/.])"
+CANDIDATE = f"{BLOCK}|{DOTTED}|{ASSIGNED}{VALUE}|{SEGMENT}|{DENSE}"
 
 #: Words that secrets rarely hold, longest first so that a longer word is taken whole.
 DICTIONARY = (
@@ -48,12 +51,9 @@ def _share(value: Column, pattern: str) -> Column:
 def features() -> dict[str, Column]:
     """Features of a finding with columns value, left, right, path (none null, value not empty)."""
     v, low = F.col("value"), F.lower("value")
-    chars = F.split(F.substring(v, 1, 400), "")
-    distinct = F.array_distinct(chars)
-    size = F.size(chars)
-    entropy = F.aggregate(
-        distinct, F.lit(0.0), lambda s, c: s - (lambda p: p * F.log2(p))((F.length(F.substring(v, 1, 400)) - F.length(F.replace(F.substring(v, 1, 400), c, F.lit("")))) / size)
-    )
+    distinct = F.array_distinct(F.split(v, ""))
+    size = F.length(v)
+    entropy = F.aggregate(distinct, F.lit(0.0), lambda s, c: s - (lambda p: p * F.log2(p))((size - F.length(F.replace(v, c, F.lit("")))) / size))
     flag = lambda c: c.cast("double")
     return {
         "length": F.log2(F.length(v) + 1),
@@ -107,8 +107,12 @@ def labelled_findings(spark: SparkSession, n: int = 4000) -> DataFrame:
     join = choose("j", "_", "-", "", "/")
     ends = choose("d9", "config", "value", "handler", "service", "manager", "2", "v1", "2024")
     words = F.concat(choose("d0", *DICTIONARY[0::7]), join, choose("d1", *DICTIONARY[1::7]), join, choose("d2", *DICTIONARY[2::7]), join, ends)
+    url = F.concat(choose("u0", "https://hooks.", "http://", "https://api.", "curl https://"), choose("u1", "host.com", "service.io", "example.org", "team.net"), choose("u2", "/services/", "/hook/", "/v1/", "/"), F.upper(F.substring(digest("t"), 1, 9)), F.lit("/"))
+    part = lambda salt, n: F.substring(F.regexp_replace(F.base64(F.unhex(digest(salt))), "[+/=]", ""), 1, n)
     secret = (
-        F.when(pick("k", 8) == 0, F.struct(hexes.alias("value"), before.alias("left")))
+        F.when(pick("k", 10) == 8, F.struct(F.concat(F.lit("eyJ"), part("j0", 20), F.lit("."), part("j1", 60), F.lit("."), part("j2", 43)).alias("value"), choose("l", "Authorization: Bearer ", "jwt ", "", "token=").alias("left")))
+        .when(pick("k", 10) == 9, F.struct(F.substring(dense, 1, 24).alias("value"), url.alias("left")))
+        .when(pick("k", 8) == 0, F.struct(hexes.alias("value"), before.alias("left")))
         .when(pick("k", 8) == 1, F.struct(F.substring(dense, 1, 24 + 8).alias("value"), before.alias("left")))
         .when(pick("k", 8) == 2, F.struct(F.concat(F.lit("AKIA"), F.substring(upper, 1, 16)).alias("value"), choose("l", "", "key ", "AWS id: ", "und ").alias("left")))
         .when(pick("k", 8) == 3, F.struct(F.concat(choose("p", "ghp_", "glpat-", "sk_live_", "xoxb-", "AIza"), F.substring(dense, 1, 36)).alias("value"), choose("l", "", "use ", "Bearer ", "with ").alias("left")))
@@ -118,7 +122,8 @@ def labelled_findings(spark: SparkSession, n: int = 4000) -> DataFrame:
         .otherwise(F.struct(F.concat(F.lit("-----BEGIN PRIVATE KEY-----\n"), F.base64(F.unhex(digest("r"))), F.lit("\n-----END PRIVATE KEY-----")).alias("value"), choose("l", "", "key:\n").alias("left")))
     )
     other = (
-        F.when(pick("k", 9) == 0, F.struct(hexes.alias("value"), choose("g", "commit ", "sha1: ", "revision ", "checksum=", "md5 ", "etag: \"").alias("left")))
+        F.when(pick("k2", 10) == 9, F.struct(F.concat(words, F.lit("-2"), pick("y", 10).cast("string")).alias("value"), F.concat(choose("u0", "https://www.", "http://", "see https://"), choose("u1", "host.com", "service.io", "example.org"), choose("u2", "/blog/", "/docs/", "/", "/wiki/")).alias("left")))
+        .when(pick("k", 9) == 0, F.struct(hexes.alias("value"), choose("g", "commit ", "sha1: ", "revision ", "checksum=", "md5 ", "etag: \"").alias("left")))
         .when(pick("k", 9) == 1, F.struct(F.concat_ws("-", F.substring(hexes, 1, 8), F.substring(hexes, 9, 4), F.substring(hexes, 13, 4), F.substring(hexes, 17, 4), F.substring(hexes, 21, 12)).alias("value"), choose("g", "uuid ", "id=", "guid: ", "").alias("left")))
         .when(pick("k", 9) == 2, F.struct(choose("v", "your_api_key_here", "xxxxxxxxxxxxxxxxxxxx", "changeme123", "<your-token>", "EXAMPLE_TOKEN_12345", "sample_secret_value_1", "placeholder_password", "000000000000000000000", "test_token_1234567890").alias("value"), before.alias("left")))
         .when(pick("k", 9) == 3, F.struct(F.concat(words, F.lit("_1")).alias("value"), choose("l", "", "see ", "call ", "import ").alias("left")))
@@ -147,62 +152,80 @@ def train_forest(labelled: DataFrame, *, trees: int = 24, depth: int = 7, seed:
 # --- scanning --------------------------------------------------------------------------------
 
 
-def candidates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = "source") -> DataFrame:
-    """``id, text_hash, start, value, left, right, path`` of every candidate; start counts code points from 0.
-
-    Only texts that hold a candidate leave the scan's stage.
-    """
+def _source(docs: DataFrame, id_col: str, text_col: str, path_col: str | None) -> DataFrame:
     path = F.coalesce(F.col(path_col).cast("string"), F.lit("")) if path_col else F.lit("")
-    source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"), path.alias("path")).where(F.col("text").rlike(CANDIDATE))
+    return docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"), path.alias("path"), F.monotonically_increasing_id().alias("row")).where(F.col("text").rlike(CANDIDATE))
+
+
+def _candidates(source: DataFrame) -> DataFrame:
+    """``row, id, start, value, left, right, path`` of every candidate of ``row, id, text, path``, whose texts hold one."""
     parts, found = F.split("text", CANDIDATE, -1), F.regexp_extract_all("text", F.lit(CANDIDATE), 0)
-    cut = source.select("id", F.xxhash64("text").alias("text_hash"), F.monotonically_increasing_id().alias("row"), "path", parts.alias("parts"), found.alias("found"))
+    cut = source.select("row", "id", "path", parts.alias("parts"), found.alias("found"))
     each = cut.select(
-        "id", "text_hash", "row", "path", F.posexplode(F.arrays_zip(F.col("found").alias("hit"), F.col("parts").alias("before"), F.slice("parts", 2, F.size("parts")).alias("after"))).alias("at", "x")
+        "row", "id", "path", F.posexplode(F.arrays_zip(F.col("found").alias("hit"), F.col("parts").alias("before"), F.slice("parts", 2, F.size("parts")).alias("after"))).alias("at", "x")
     ).where("x.hit is not null")
-    slim = each.select("id", "text_hash", "row", "path", "at", F.col("x.hit").alias("hit"), F.length("x.before").alias("gap"), F.right("x.before", F.lit(60)).alias("tail"), F.left("x.after", F.lit(40)).alias("right"))
-    upto = F.sum(F.col("gap") + F.length("hit")).over(Window.partitionBy("row", "text_hash").orderBy("at"))
+    slim = each.select("row", "id", "path", "at", F.col("x.hit").alias("hit"), F.length("x.before").alias("gap"), F.right("x.before", F.lit(60)).alias("tail"), F.left("x.after", F.lit(40)).alias("right"))
+    upto = F.sum(F.col("gap") + F.length("hit")).over(Window.partitionBy("row").orderBy("at"))
     value = F.regexp_replace("hit", f"^{ASSIGNED}", "")
     return (
         slim.select("*", upto.alias("end"), value.alias("value"))
         .where((F.col("value") != "") & ((F.col("value") != F.col("hit")) | F.col("value").rlike("[0-9]")))
-        .select(
-            "id", "text_hash", (F.col("end") - F.length("value")).alias("start"), "value",
-            F.concat("tail", F.left("hit", F.length("hit") - F.length("value"))).alias("left"), "right", "path",
-        )
+        .select("row", "id", (F.col("end") - F.length("value")).alias("start"), "value", F.concat("tail", F.left("hit", F.length("hit") - F.length("value"))).alias("left"), "right", "path")
     )
 
 
+def candidates(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = "source") -> DataFrame:
+    """``id, start, value, left, right, path`` of every candidate; start counts code points from 0.
+
+    Only texts that hold a candidate leave the scan's stage.
+    """
+    return _candidates(_source(docs, id_col, text_col, path_col)).drop("row")
+
+
+def _judged(found: DataFrame, forest: PipelineModel, least: float) -> DataFrame:
+    score = F.round(vector_to_array("_probability")[1], 6)
+    return forest.transform(_with_features(found)).withColumn("score", score).withColumn("secret", score >= least)
+
+
 def scan(docs: DataFrame, forest: PipelineModel, *, least: float = 0.5, id_col: str = "doc_id", text_col: str = "text", path_col: str | None = "source") -> DataFrame:
-    """``id, text_hash, start, length, value, score, secret`` of every candidate.
+    """``id, start, length, value, score, secret`` of every candidate.
 
     ``secret`` marks those whose score reaches ``least``; the rest are the false
     positives that the forest removes.  Null and empty texts hold nothing.  Repeated
     rows repeat their findings.  Null ids and paths are allowed; other columns are
     not read.  An empty table gives no rows.
     """
-    judged = forest.transform(_with_features(candidates(docs, id_col=id_col, text_col=text_col, path_col=path_col)))
-    score = F.round(vector_to_array("_probability")[1], 6)
-    return judged.select("id", "text_hash", F.col("start").cast("long").alias("start"), F.length("value").cast("long").alias("length"), "value", score.alias("score"), (score >= least).alias("secret"))
+    judged = _judged(candidates(docs, id_col=id_col, text_col=text_col, path_col=path_col), forest, least)
+    return judged.select("id", F.col("start").cast("long").alias("start"), F.length("value").cast("long").alias("length"), "value", "score", "secret")
 
 
 def mask(docs: DataFrame, forest: PipelineModel, *, least: float = 0.5, by: str = "<SECRET>", id_col: str = "doc_id", text_col: str = "text", path_col: str | None = "source", size_col: str | None = "n_chars") -> DataFrame:
     """All rows of ``docs`` with every confirmed secret of the text replaced by ``by``; ``size_col``, if there, is counted anew for changed rows.
 
-    No row is dropped.  Texts without a candidate pass without an exchange.
+    No row is dropped, and each is judged by its own path.  The rows are stored once,
+    apart by whether they hold a candidate, so the expression runs over all texts
+    once and texts without a candidate are not exchanged.  Null and empty texts pass
+    as they are, repeated rows are masked each, columns may have any names.  An empty
+    table gives no rows.
     """
-    names = docs.columns
+    row = lambda c: F.col("row").getField(c)
     held = F.coalesce(F.col(text_col).rlike(CANDIDATE), F.lit(False))
+    stored = stash(docs.select(F.struct(*docs.columns).alias("row"), F.monotonically_increasing_id().alias("number"), held.alias("held")), "held", by="held")
+    clean, near = stored.where("not held").select("row"), stored.where("held")
+    path = F.coalesce(row(path_col).cast("string"), F.lit("")) if path_col else F.lit("")
+    found = _candidates(near.select(F.col("number").alias("row"), row(id_col).cast("long").alias("id"), row(text_col).alias("text"), path.alias("path")))
     spans = (
-        scan(docs, forest, least=least, id_col=id_col, text_col=text_col, path_col=path_col)
+        _judged(found, forest, least)
         .where("secret")
-        .groupBy(F.col("text_hash").alias("_hash"))
-        .agg(F.array_sort(F.collect_set(F.struct("start", "length"))).alias("_spans"))  # spans of one text
+        .groupBy(F.col("row").alias("number"))
+        .agg(F.array_sort(F.collect_list(F.struct(F.col("start").cast("long").alias("start"), F.length("value").cast("long").alias("length")))).alias("spans"))  # spans of one row
     )
-    near = docs.where(held).withColumn("_hash", F.xxhash64(text_or_empty(text_col))).join(spans, "_hash", "left")
-    upto = lambda k: F.coalesce(F.get("_spans", k)["start"], F.length(text_col).cast("long"))
-    since = lambda k: F.coalesce(F.get("_spans", k - 1)["start"] + F.get("_spans", k - 1)["length"], F.lit(0).cast("long"))
-    pieces = F.transform(F.sequence(F.lit(0), F.size("_spans")), lambda k: F.substring(F.col(text_col), (since(k) + 1).cast("int"), (upto(k) - since(k)).cast("int")))
-    text = F.when(F.col("_spans").isNull(), F.col(text_col)).otherwise(F.array_join(pieces, by))
-    changed = near.withColumn("_text", text)
-    out = [F.col("_text").alias(c) if c == text_col else F.when(F.col("_spans").isNull(), F.col(c)).otherwise(F.length("_text").cast(docs.schema[c].dataType)).alias(c) if c == size_col else F.col(c) for c in names]
-    return docs.where(~held).unionByName(changed.select(*out))
+    hit = near.join(spans, "number").select("row", "spans")
+    text = row(text_col)
+    upto = lambda k: F.coalesce(F.get("spans", k)["start"], F.length(text).cast("long"))
+    since = lambda k: F.coalesce(F.get("spans", k - 1)["start"] + F.get("spans", k - 1)["length"], F.lit(0).cast("long"))
+    pieces = F.transform(F.sequence(F.lit(0), F.size("spans")), lambda k: F.substring(text, (since(k) + 1).cast("int"), (upto(k) - since(k)).cast("int")))
+    masked = F.array_join(pieces, by)
+    new = [masked.alias(c) if c == text_col else F.length(masked).cast(docs.schema[c].dataType).alias(c) if c == size_col else row(c).alias(c) for c in docs.columns]
+    passed = near.join(spans, "number", "left_anti").select("row")
+    return clean.unionByName(passed).select("row.*").unionByName(hit.select(*new))
