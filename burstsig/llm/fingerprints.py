@@ -158,37 +158,40 @@ def _block_of(splitters: list[int]) -> F.Column:
     return F.aggregate(steps, F.lit(0), lambda at, s: F.when((at + s <= n) & (F.element_at(cuts, F.least(at + s, n)) <= F.col("key")), at + s).otherwise(at))
 
 
-def with_next(docs: DataFrame, *, block_bytes: int = 1 << 20, most_blocks: int = 1 << 16) -> DataFrame:
+def with_next(docs: DataFrame, *, block_bytes: int = 1 << 20, most_blocks: int = 1 << 14) -> DataFrame:
     """``block, guest, id, text``, partitioned and sorted so that each row is followed by the next in id order.
 
     Blocks are id ranges of near equal text bytes (their bounds come from counted
-    histograms of the ids).  Each block ends with a guest: a copy of the first row
-    of the next block, or of the first row of all.  Texts move once.  Rows of one id
-    stand in the order of their texts, null ids before all.
+    histograms of the ids), ``most_blocks`` of them at most, which bounds what the
+    driver holds; beyond, blocks grow and sort on disk.  Each block ends with a guest:
+    a copy of the first row of the next block, or of the first row of all.  Texts move
+    once.  Rows of one id stand in the order of their texts.  Null ids come before
+    all, in the order of a hash of their texts, so that they make blocks as well.
     """
     spark = docs.sparkSession
-    # four ids share a key, so that every long fits the splitters' range
-    docs = docs.withColumn("key", F.coalesce(F.shiftright("id", 2) + F.lit(1 << 61), F.lit(0)))
+    # eight ids share a key, so that every long fits the splitters' range
+    nobody = F.shiftrightunsigned(F.xxhash64("text"), 4)
+    docs = docs.select("id", "text", F.coalesce(F.shiftright("id", 3) + F.lit(1 << 61), nobody).alias("key"))
     narrow = stash(docs.select("key", (F.octet_length("text").cast("long") + 1).alias("size")), "sizes")
     total = narrow.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
     blocks = int(min(max(1, total // block_bytes), most_blocks))
-    cuts, _, _ = find_splitters(narrow, np.arange(1, blocks) / blocks, probes_each=max(2, min(64, 200_000 // blocks)), tolerance=0.2)
-    placed = docs.withColumn("block", _block_of([int(x) for x in np.unique(cuts)])).drop("key")
-    first = placed.groupBy("block").agg(F.min(F.struct(F.col("id").isNotNull().alias("known"), "id")).alias("first"))
-    heads = sorted(first.select("block", "first.id").collect())  # one row for each block
+    cuts, _, _ = find_splitters(narrow, np.arange(1, blocks) / blocks, tolerance=0.2)
+    placed = docs.withColumn("block", _block_of([int(x) for x in np.unique(cuts)]))
+    first = placed.groupBy("block").agg(F.min(F.struct("key", "id")).alias("first"))
+    heads = sorted(first.select("block", "first.key", "first.id").collect(), key=lambda r: r[0])  # one row for each block
     if not heads:
         return placed.select("block", F.lit(False).alias("guest"), "id", "text")
-    before = {b: heads[i - 1][0] for i, (b, _) in enumerate(heads)}
-    wanted = spark.createDataFrame([(b, before[b], x) for b, x in heads], "block int, goes_to int, first long")
+    wanted = spark.createDataFrame([(b, heads[i - 1][0], key, x) for i, (b, key, x) in enumerate(heads)], "block int, goes_to int, first_key long, first long")
     guests = (
         placed.join(F.broadcast(wanted), "block")
-        .where(F.col("id").eqNullSafe(F.col("first")))
+        .where((F.col("key") == F.col("first_key")) & F.col("id").eqNullSafe(F.col("first")))
         .groupBy("goes_to")
-        .agg(F.min(F.struct("id", "text")).alias("row"))
-        .select(F.col("goes_to").alias("block"), F.lit(True).alias("guest"), "row.id", "row.text")
+        .agg(F.min(F.struct("id", "text", "key")).alias("row"))
+        .select(F.col("goes_to").alias("block"), F.lit(True).alias("guest"), "row.id", "row.text", "row.key")
     )
-    both = placed.select("block", F.lit(False).alias("guest"), "id", "text").unionByName(guests)
-    return both.repartition(max(1, blocks // 4), "block").sortWithinPartitions("block", "guest", "id", "text")
+    both = placed.select("block", F.lit(False).alias("guest"), "id", "text", "key").unionByName(guests)
+    tasks = int(min(blocks, max(1, total // (4 * block_bytes))))
+    return both.repartition(tasks, "block").sortWithinPartitions("block", "guest", "key", "id", "text").drop("key")
 
 
 EDITED = "id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
@@ -227,7 +230,8 @@ def edit_study(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
     fingerprint in that of the edited text and of the next document.
 
     Null texts are empty; two empty texts are alike (1), an empty and another are not
-    (0).  Null ids come first; rows of one id stand in the order of their texts.
+    (0).  Null ids come first, in the order of a hash of their texts; rows of one id
+    stand in the order of their texts.
     Other columns are not read.  An empty table gives no rows.
     """
     source = docs.select(F.col(id_col).cast("long").alias("id"), text_or_empty(text_col).alias("text"))

@@ -47,21 +47,55 @@ def _counter(probes: np.ndarray):
     return count
 
 
-def find_splitters(narrow: DataFrame, weights: np.ndarray, *, probes_each: int = 64, tolerance: float = 0.0005, rounds: int = 40):
+def _below(narrow: DataFrame, probes: np.ndarray) -> np.ndarray:
+    """Bytes and rows with a key below each of the sorted probes."""
+    got = narrow.select("key", "size").mapInArrow(_counter(probes), "cell long, size long, rows long").groupBy("cell").agg(F.sum("size"), F.sum("rows"))
+    cells = np.zeros((len(probes) + 1, 2), np.int64)
+    for cell, size, rows in got.collect():  # at most one row for each probe
+        cells[cell] = size, rows
+    return np.cumsum(cells, axis=0)[:-1]
+
+
+def keep_groups(narrow: DataFrame, splitters: np.ndarray, weights: np.ndarray, share: float = 0.01):
+    """Splitters moved to the nearer end of the group of equal texts that they cut, with bytes and rows below.
+
+    A group that is so large that this would miss the target by more than ``share``
+    of the mean part (and by more than the splitter does) is still cut.
+    """
+    total = narrow.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
+    target = np.round(np.asarray(weights) * total)
+    mine = np.unique(np.concatenate([splitters, splitters >> 31 << 31, (splitters >> 31 << 31) + (1 << 31)]).astype(np.int64))
+    under = _below(narrow, mine)
+    at = lambda keys: under[np.searchsorted(mine, keys)]
+    out = []
+    for s, want in zip(splitters, target, strict=True):
+        ends = [s >> 31 << 31, (s >> 31 << 31) + (1 << 31)]
+        best = min(ends, key=lambda k: abs(at(k)[0] - want))
+        out.append(best if abs(at(best)[0] - want) <= max(share * total / (len(weights) + 1), abs(at(s)[0] - want)) else s)
+    out = np.maximum.accumulate(np.array(out, np.int64)) if out else splitters
+    return out, at(out)[:, 1] if len(out) else np.zeros(0, np.int64)
+
+
+#: Probes of one round, whatever the number of splitters.
+MOST_PROBES = 1 << 17
+
+
+def find_splitters(narrow: DataFrame, weights: np.ndarray, *, tolerance=0.0005, rounds: int = 64):
     """Keys that cut ``narrow(key, size)`` near the given cumulative shares of its bytes.
 
-    Returns (splitters, bytes below, rows below) as arrays.  The driver holds
-    ``len(weights) x probes_each`` counts, whatever the number of rows.  A splitter
-    is done when it misses its target by at most ``tolerance`` of the mean part, or
-    when no key is left between its bounds.
+    Returns (splitters, bytes below, rows below) as arrays.  A round counts at most
+    ``MOST_PROBES`` cells, 64 for a splitter if there are that many.  A splitter
+    is done when it misses its target by at most ``tolerance`` of the mean part (one
+    number, or one for each), or when no key is left between its bounds.
     """
+    probes_each = int(max(2, min(64, MOST_PROBES // max(1, len(weights)))))
     total = narrow.agg(F.coalesce(F.sum("size"), F.lit(0)), F.count("*")).first()
     n = len(weights)
     target = np.round(np.asarray(weights) * total[0]).astype(np.int64)
     lo, hi = np.zeros(n, np.int64), np.full(n, _TOP, np.int64)  # bytes below lo <= target <= bytes below hi
     best = np.zeros(n, np.int64)
     below = np.zeros((n, 2), np.int64)
-    allowed = tolerance * total[0] / (n + 1)
+    allowed = np.broadcast_to(np.asarray(tolerance) * total[0] / (n + 1), n)
     far = np.full(n, np.iinfo(np.int64).max, np.int64)
     for _ in range(rounds):
         todo = np.flatnonzero((far > allowed) & (hi - lo > 1))
@@ -72,11 +106,7 @@ def find_splitters(narrow: DataFrame, weights: np.ndarray, *, probes_each: int =
             a, b = int(lo[i]), int(hi[i])
             probes.update(a + (b - a) * j // probes_each for j in range(probes_each + 1))
         probes = np.array(sorted(probes), np.int64)
-        got = narrow.select("key", "size").mapInArrow(_counter(probes), "cell long, size long, rows long").groupBy("cell").agg(F.sum("size"), F.sum("rows"))
-        cells = np.zeros((len(probes) + 1, 2), np.int64)
-        for cell, size, rows in got.collect():  # at most one row for each probe
-            cells[cell] = size, rows
-        under = np.cumsum(cells, axis=0)[:-1]  # bytes and rows with a key below each probe
+        under = _below(narrow, probes)
         for i in todo:
             at = int(np.searchsorted(under[:, 0], target[i], "right"))
             for p in (at - 1, at):
@@ -96,32 +126,47 @@ def _part(splitters: np.ndarray) -> F.Column:
     return F.aggregate(steps, F.lit(0), lambda at, step: F.when(hit(at, step), at + step).otherwise(at))
 
 
+#: Parts of all shards at most; more rows make larger parts.
+MOST_PARTS = 1 << 14
+
+
 def histogram_shards(docs: DataFrame, *, shards: int = 16, id_col: str = "doc_id", text_col: str = "text", rows_each: int = 100_000) -> DataFrame:
     """All rows and columns of ``docs`` with ``shard`` and ``slot``: shards of near equal bytes in key order.
 
-    A row counts the UTF-8 bytes of its text (null: none) plus 1.  Slots run from 0
-    without gaps in key order.  A shard is cut into parts of about ``rows_each`` rows
-    with splitters of the same search, so no task gets a whole shard; the slot is
-    the row's place in its part plus the counted rows before the part.  The rows are
-    exchanged once, whole, by their part, and leave in the order of their slots
-    within it.
+    A row counts the UTF-8 bytes of its text (null: none) plus 1.  Equal texts share a
+    shard unless their group is too large for that.  Slots run from 0 without gaps in
+    key order.  A shard is cut into parts of about ``rows_each`` rows (``MOST_PARTS`` in all, which
+    bounds what the driver holds) with looser splitters of the same search, so no task
+    gets a whole shard; the slot is the row's place in its part plus the counted rows
+    before the part.  The rows are exchanged once, whole, by their part, and leave in
+    the order of their slots within it.
 
     Null ids and texts, repeated rows and ties are placed like any other row (ties
     of the key stand in the order of id and text).  ``docs`` is read twice, once for
     the counts, so it should be a stored table.  Columns of the input named like the
-    results are replaced.  An empty table gives no rows.
+    results are replaced, any other name may occur.  An empty table gives no rows.
     """
     kept = [c for c in docs.columns if c not in ("shard", "slot")]
     id_, text = F.col(id_col).cast("long"), text_or_empty(text_col)
     narrow = stash(docs.select(_key(id_, text).alias("key"), (F.octet_length(text).cast("long") + 1).alias("size")), "keys")
     n = narrow.count()
-    fine = max(1, -(-n // (shards * rows_each)))
+    fine = max(1, min(-(-n // (shards * rows_each)), MOST_PARTS // shards))
     parts = shards * fine
-    splitters, _, rows = find_splitters(narrow, np.arange(1, parts) / parts)
+    weights = np.arange(1, parts) / parts
+    outer = np.arange(1, parts) % fine == 0
+    splitters, _, rows = find_splitters(narrow, weights, tolerance=np.where(outer, 0.0005 * fine, 0.2))
+    if n and shards > 1:
+        splitters[outer], rows[outer] = keep_groups(narrow, splitters[outer], weights[outer])
+        # inner splitters stay between those of their shard
+        low = np.maximum.accumulate(np.where(outer, splitters, 0))
+        high = np.minimum.accumulate(np.where(outer, splitters, _TOP)[::-1])[::-1]
+        splitters = np.clip(splitters, low, high)
+        rows = np.clip(rows, np.maximum.accumulate(np.where(outer, rows, 0)), np.minimum.accumulate(np.where(outer, rows, n)[::-1])[::-1])
     before = np.concatenate(([0], rows))
     # rows before a part within its shard; as many entries as parts
     shift = [int(before[p] - before[p - p % fine]) for p in range(parts)]
-    placed = docs.select(*kept, _key(id_, text).alias("_key")).withColumn("_part", _part(splitters))
-    rank = F.row_number().over(Window.partitionBy("_part").orderBy("_key", id_, text))
-    slot = F.col("_rank") - 1 + F.element_at(F.lit(shift), F.col("_part") + 1)
-    return placed.withColumn("_rank", rank).select(*kept, F.floor(F.col("_part") / fine).cast("int").alias("shard"), slot.cast("long").alias("slot"))
+    placed = docs.select(F.struct(*kept).alias("row"), _key(id_, text).alias("_key")).withColumn("part", _part(splitters))
+    of = lambda c: F.col("row").getField(c)
+    rank = F.row_number().over(Window.partitionBy("part").orderBy("_key", of(id_col), of(text_col)))
+    slot = F.col("rank") - 1 + F.element_at(F.lit(shift), F.col("part") + 1)
+    return placed.withColumn("rank", rank).select("row.*", F.floor(F.col("part") / fine).cast("int").alias("shard"), slot.cast("long").alias("slot"))
