@@ -140,6 +140,49 @@ def test_edit_study(spark, small):
     assert np.mean([r["near_edited"] for r in out.values()]) > 0.4 > np.mean([r["near_next"] for r in out.values()])
 
 
+def test_edit_study_by_brute_force(spark, small):
+    """Chunks, digest sets and both likenesses, one byte at a time."""
+    f = fingerprints
+    table = [int(x) for x in f._GEAR]
+
+    def chunks(raw):
+        out, start = set(), 0
+        while start < len(raw):
+            end = min(len(raw), start + f.MOST)
+            for k in range(start + f.LEAST, end):
+                h = sum(table[raw[k - 1 - j] if k > j else 0] << j for j in range(32)) & 0xFFFFFFFF  # zeros stand before a text
+                if h >> (32 - (f.STRICT_BITS if k < start + f.NORMAL else f.LOOSE_BITS)) == 0:
+                    end = k
+                    break
+            out.add(raw[start:end])
+            start = end
+        return out
+
+    def inside(a, b):
+        return 1.0 if a == b else sum(map(len, a & b)) / sum(map(len, a)) if a and b else 0.0
+
+    d = texts_of(docs(spark, small))
+    ids = sorted(d)
+    out = {r["doc_id"]: r for r in queries.op2_fingerprints(spark, small).collect()}
+    for i, k in list(enumerate(ids))[:60]:
+        a, b = d[k], d[ids[(i + 1) % len(ids)]]
+        if len(a) + len(b) > 12_000:
+            continue
+        half = len(a) // 2
+        x, y, e = (chunks(t.encode()) for t in (a, b, a[: len(a) - half] + b[:half]))
+        assert abs(out[k]["near_next"] - inside(x, y)) < 1e-9 and abs(out[k]["near_edited"] - inside(x, e)) < 1e-9
+        assert sorted(f.weights(f.read(out[k]["fingerprint"]))[1].tolist()) == sorted(map(len, x))
+
+
+def test_null_ids_make_blocks(spark):
+    """A table without ids is split like any other, and every row has its successor."""
+    d = spark.createDataFrame([(None, f"text {i} " * 20) for i in range(400)], "doc_id long, text string")
+    parts = fingerprints.with_next(d.select(F.col("doc_id").alias("id"), "text"), block_bytes=4096)
+    sizes = [r["count"] for r in parts.where("not guest").groupBy("block").count().collect()]
+    assert len(sizes) > 8 and max(sizes) < 120
+    assert fingerprints.edit_study(d, block_bytes=4096).count() == 400
+
+
 def test_chunks_follow_content():
     rng = random.Random(1)
     body = bytes(rng.choices(range(97, 123), k=5000))
@@ -289,6 +332,31 @@ def test_quality_held_out(spark):
     assert got.where("score < 0 or score > 1").count() == 0
 
 
+def test_quality_is_a_function_of_the_text():
+    """Whatever the neighbours and the batch; rows around the edge of a block."""
+    net = quality.new_network(1)
+    for p in net.parts():
+        p += np.random.default_rng(0).normal(size=p.shape).astype(np.float32) * 0.2
+    rng = np.random.default_rng(2)
+    rows = [bytes(rng.integers(97, 123, n).astype(np.uint8)) for n in (*range(118, 137), 0, 1, 3, 4, 5, 7, 8, 9, 256, 1000, 5000)] * 2
+
+    def score(some):
+        return quality.scores(net, np.frombuffer(b"".join(some), np.uint8), np.concatenate(([0], np.cumsum([len(r) for r in some]))).astype(np.int64))
+
+    alone = np.array([score([r])[0] for r in rows])
+    order = rng.permutation(len(rows))
+    assert (score(rows) == alone).all() and (score([rows[i] for i in order]) == alone[order]).all()
+    by = {}
+    assert all(by.setdefault(r, s) == s for r, s in zip(rows, alone))
+
+
+def test_quality_does_not_follow_partitions(spark):
+    d = docs(spark, "/root/testdata/sf0.01")
+    net = quality.train([b"good text here", b"### &&& $$$"] * 4, np.array([1, 0] * 4, np.float32), epochs=2)
+    one, *more = ({(r["id"], r["score"]) for r in quality.score_quality(d.repartition(n), net).collect()} for n in (1, 7, 50))
+    assert all(x == one for x in more)
+
+
 def test_quality_gradient():
     net = quality.new_network(1, d=3, f=4, h=3)
     for p in net.parts():
@@ -430,6 +498,19 @@ def test_shards(spark):
     assert max(size.values()) - min(size.values()) < 2 * max(r["size"] for r in rows)
 
 
+def test_shards_by_brute_force(spark):
+    """Sizes and checksums of every text; groups of equal texts stay in one shard unless they are large against it."""
+    d = "/root/testdata/sf0.01"
+    text, where, total, n = texts_of(docs(spark, d)), {}, 0, {}
+    for r in queries.op9_sharding(spark, d).collect():
+        raw = text[r["doc_id"]].encode()
+        assert (r["size"], r["text_crc32"]) == (len(raw) + 1, zlib.crc32(raw))
+        where.setdefault(raw, set()).add(r["shard"])
+        n[raw] = n.get(raw, 0) + r["size"]
+        total += r["size"]
+    assert all(len(s) == 1 or n[x] > 0.01 * total / 16 for x, s in where.items())
+
+
 def test_shards_of_one_text(spark):
     d = spark.createDataFrame([(i, "same text") for i in range(3000)], "doc_id long, text string")
     n = [r["count"] for r in sharding.histogram_shards(d, shards=4, rows_each=200).groupBy("shard").count().collect()]
@@ -501,6 +582,19 @@ def test_chains_and_shared_passages(spark):
     assert got == brute(rows, 2)
 
 
+def test_many_documents_of_one_passage(spark, monkeypatch):
+    """Half-alike documents share buckets, but no pair of them is listed."""
+    rng = random.Random(7)
+    word = lambda: "".join(rng.choices("abcdefgh", k=6))
+    passage, seen, real = [word() for _ in range(60)], [], minhash.rare_pairs
+    monkeypatch.setattr(minhash, "rare_pairs", lambda *a: seen.append(real(*a)) or seen[-1])
+    rows = [(i, " ".join(passage + [word() for _ in range(60)])) for i in range(3000)]
+    rows += [(i + 3000, rows[i][1] + " more") for i in range(50)]
+    got = {r["id"]: r["component_id"] for r in minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), words_each=2).collect()}
+    assert got == {i: i - 3000 if i >= 3000 else i for i in range(3050)}
+    assert seen[0].count() < 3050
+
+
 def test_one_permutation_estimates():
     rng = np.random.default_rng(0)
     base = rng.integers(0, 1 << 63, 400).astype(np.uint64)
