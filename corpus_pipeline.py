@@ -54,8 +54,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     groups = near_duplicates(keyed, id_col="key", words_each=5, least=80)
     stay = groups.where("id = component_id").select(F.col("id").alias("key")).distinct()
     # rows of one id meet in a partial aggregation, so any number of them is no single task
-    least = keyed.select("key", "row").join(stay, "key", "left_semi").groupBy("key").agg(F.min_by("row", F.col("row.text")).alias("row"), F.first("row").alias("any"))
-    return least.select(F.coalesce("row", "any").alias("row")).select("row.*")
+    least = keyed.select("key", "row").join(stay, "key", "left_semi").groupBy("key").agg(F.min_by("row", F.struct(F.coalesce(F.col("row.text"), F.lit("")), F.xxhash64("row"))).alias("row"))
+    return least.select("row.*")
 
 
 def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
