@@ -17,16 +17,16 @@ split.
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, bounded_batches, runs, span_hashes, stash, sums, text_or_empty, utf8, words
+from .common import _GOLD, ascii_lower, bounded_batches, mix, runs, span_hashes, stash, sums, text_or_empty, utf8, words
 
 SIDE = 2
 #: Branches of the tree and leaves on each; codes of frequent words, codes that other words share, and the sign beyond a text's ends.
@@ -37,7 +37,7 @@ HIDDEN = 16
 #: What a word that the corpus does not hold counts as.
 UNSEEN = 0.5
 #: Words of a segment, and of an average shard; shards at most, beyond which they grow.
-SEGMENT, SHARD_WORDS, MOST_SHARDS = 256, 1 << 21, 8192
+SEGMENT, SHARD_WORDS, MOST_SHARDS = 256, 1 << 22, 8192
 
 
 # --- words of a table ------------------------------------------------------------------------
@@ -59,15 +59,23 @@ def _listed(values: pa.Array) -> pa.Array:
 
 def _parcels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """One row for each run of documents: its distinct words with their counts, and the place of every word among them."""
+    number = TaskContext.get().partitionId() << 32
     for batch in batches:
         data, offsets = utf8(batch.column(1))
-        for i, j in runs(offsets, 4 << 20):
+        for i, j in runs(offsets, 2 << 20):
+            number += 1
             part = offsets[i : j + 1] - offsets[i]
             h, at = _word_hashes(data[offsets[i] : offsets[j]], part)
             keys, place, n = np.unique(h, return_inverse=True, return_counts=True)
+            # frequent words first, so that most places are small and compress well
+            order = np.argsort(-n, kind="stable")
+            rank = np.empty(len(order), np.int64)
+            rank[order] = np.arange(len(order))
+            keys, n, place = keys[order], n[order], rank[place]
+            places = pa.compress(place.astype("<u2" if len(keys) <= 1 << 16 else "<u4").tobytes(), codec="zstd", asbytes=True)
             one = [
-                pa.array([uuid.uuid4().int >> 65]), _listed(batch.column(0).slice(i, j - i)), _listed(batch.column(2).slice(i, j - i)), _listed(pa.array(np.diff(at))), _listed(pa.array(keys.view(np.int64))),
-                _listed(pa.array(n.astype(np.int32))), pa.array([place.astype("<u2" if len(keys) <= 1 << 16 else "<u4").tobytes()], pa.binary()),
+                pa.array([number]), _listed(batch.column(0).slice(i, j - i)), _listed(batch.column(2).slice(i, j - i)), _listed(pa.array(np.diff(at))), _listed(pa.array(keys.view(np.int64))),
+                _listed(pa.array(n.astype(np.int32))), pa.array([places], pa.binary()),
             ]
             yield pa.record_batch(one, ["parcel", "id", "text_hash", "n_tokens", "words", "n", "places"])
 
@@ -76,7 +84,7 @@ def encode_words(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     """The stored parcels of a table: its words, each text hashed once."""
     bounded_batches(docs.sparkSession)
     text = text_or_empty(text_col)
-    return stash(docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.xxhash64(text).alias("h")).mapInArrow(_parcels, PARCEL), "parcels")
+    return stash(docs.select(F.col(id_col).cast("long").alias("id"), text.alias("text"), F.xxhash64(text).alias("h")).mapInArrow(_parcels, PARCEL), "parcels", "zstd")
 
 
 @dataclass
@@ -110,32 +118,29 @@ def learn_lexicon(parcels: DataFrame, frequent: int = FREQUENT) -> tuple[Lexicon
 
 
 CODED = "id long, text_hash long, n_tokens long, share double, codes binary"
+#: A long holds a word's place in its parcel (26 bits), its code (12) and the log of its count, plus one, in these steps (26).
+LOG_UNIT = float(1 << 20)
 
 
 def _coder(shared):
     """One row for each document: the codes of its words, and the sum of the log shares of those that share a code."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lexicon = shared.value
+        log_total = shared.value
         for batch in batches:
             for r in range(batch.num_rows):
-                ids, hashes, n_tokens, keys = (batch.column(k)[r].values for k in range(4))
-                keys = keys.to_numpy().view(np.uint64)
-                codes = _shared_code(keys)
-                share = np.full(len(keys), np.log(UNSEEN))
-                if batch.column(5)[r].is_valid:
-                    found = batch.column(5)[r].values
-                    share[found.field("place").to_numpy()] = np.log(found.field("n").to_numpy())
-                share -= lexicon.log_total[codes - FREQUENT]
-                if len(lexicon.keys):
-                    at = np.minimum(np.searchsorted(lexicon.keys, keys), len(lexicon.keys) - 1)
-                    hit = lexicon.keys[at] == keys
-                    codes[hit], share[hit] = lexicon.codes[at[hit]], 0
-                raw = batch.column(4)[r].as_buffer()
-                place = np.frombuffer(raw, "<u2" if len(keys) <= 1 << 16 else "<u4")
+                ids, hashes, n_tokens = (batch.column(k)[r].values for k in range(3))
+                found = batch.column(4)[r].values.to_numpy().view(np.uint64) if batch.column(4)[r].is_valid else np.zeros(0, np.uint64)
+                order = (found >> np.uint64(38)).astype(np.int64)
+                codes, share = np.empty(len(found), np.int64), np.empty(len(found))
+                codes[order] = ((found >> np.uint64(26)) & np.uint64(0xFFF)).astype(np.int64)
+                share[order] = (found & np.uint64(0x3FFFFFF)).astype(np.float64) / LOG_UNIT - 1
+                share = np.where(codes < FREQUENT, 0.0, share - log_total[np.maximum(codes - FREQUENT, 0)])
                 at = np.concatenate(([0], np.cumsum(n_tokens.to_numpy(), dtype=np.int64)))
-                all_codes = codes.astype("<u2")[place].tobytes()
-                yield pa.record_batch([ids, hashes, n_tokens, pa.array(sums(share[place], at)), pa.array([all_codes[2 * a : 2 * z] for a, z in zip(at[:-1], at[1:], strict=True)], pa.binary())], ["id", "text_hash", "n_tokens", "share", "codes"])
+                kind = "<u2" if len(found) <= 1 << 16 else "<u4"
+                place = np.frombuffer(pa.decompress(batch.column(3)[r].as_buffer(), int(at[-1]) * int(kind[-1]), codec="zstd"), kind) if at[-1] else np.zeros(0, np.int64)
+                raw = codes.astype("<u2")[place].tobytes()
+                yield pa.record_batch([ids, hashes, n_tokens, pa.array(sums(share[place], at)), pa.array([raw[2 * a : 2 * z] for a, z in zip(at[:-1], at[1:], strict=True)], pa.binary())], ["id", "text_hash", "n_tokens", "share", "codes"])
 
     return run
 
@@ -143,11 +148,17 @@ def _coder(shared):
 def code_words(parcels: DataFrame, lexicon: Lexicon, counts: DataFrame) -> DataFrame:
     """The stored codes of every document of ``parcels``."""
     spark = parcels.sparkSession
-    shared = spark.sparkContext.broadcast(lexicon)  # bounded by the vocabulary's size
-    frequent = F.broadcast(spark.createDataFrame([(int(x),) for x in lexicon.keys.view(np.int64)], "word long"))
-    rare = parcels.select("parcel", F.posexplode("words").alias("place", "word")).join(frequent, "word", "left_anti")
-    found = rare.join(counts, "word").groupBy("parcel").agg(F.collect_list(F.struct("place", F.col("n").cast("double").alias("n"))).alias("found"))
-    return stash(parcels.join(found, "parcel", "left").select("id", "text_hash", "n_tokens", "words", "places", "found").mapInArrow(_coder(shared), CODED), "codes")
+    shared = spark.sparkContext.broadcast(lexicon.log_total)  # one value for each shared code
+    frequent = F.broadcast(spark.createDataFrame([(int(x), int(c)) for x, c in zip(lexicon.keys.view(np.int64), lexicon.codes)], "word long, code long"))
+    each = parcels.select("parcel", F.posexplode("words").alias("place", "word"))
+    packed = lambda code, log: F.shiftleft(F.col("place").cast("long"), 38).bitwiseOR(F.shiftleft(code.cast("long"), 26)).bitwiseOR(log).alias("x")
+    held = each.join(frequent, "word").select("parcel", packed(F.col("code"), F.lit(0).cast("long")))
+    # words beyond the frequent ones meet the counts of all words
+    log = F.round((F.log(F.coalesce(F.col("n").cast("double"), F.lit(UNSEEN))) + 1) * LOG_UNIT).cast("long")
+    rare = each.join(frequent, "word", "left_anti").join(counts, "word", "left").select("parcel", packed(F.shiftrightunsigned("word", 40) % SHARED + FREQUENT, log))
+    found = held.unionByName(rare).groupBy("parcel").agg(F.collect_list("x").alias("found"))
+    whole = parcels.select("parcel", "id", "text_hash", "n_tokens", "places").join(found, "parcel", "left")
+    return stash(whole.select("id", "text_hash", "n_tokens", "places", "found").mapInArrow(_coder(shared), CODED), "codes", "zstd")
 
 
 # --- the network ---------------------------------------------------------------------------
@@ -247,6 +258,21 @@ class Trainer:
         self.g = np.zeros_like(w)
         self.held: list[np.ndarray] = []
         self.n_held = 0
+        self.segments: list[list] = []
+
+    def segment(self, codes: bytes, often: int) -> None:
+        """Segments in the order of their keys; equal neighbours are one."""
+        if self.segments and self.segments[-1][0] == codes:
+            self.segments[-1][1] += often
+            return
+        if len(self.segments) == 256:
+            self._cut()
+        self.segments.append([codes, often])
+
+    def _cut(self) -> None:
+        if self.segments:
+            self.feed(windows_of(pa.array([c for c, _ in self.segments], pa.binary()), np.array([n for _, n in self.segments])))
+            self.segments = []
 
     def feed(self, windows: np.ndarray) -> None:
         """Windows: a row of 2*SIDE + 1 codes, the target last, and how often the window occurs."""
@@ -260,6 +286,7 @@ class Trainer:
             self.held, self.n_held = [some[whole:]], len(some) - whole
 
     def finish(self) -> None:
+        self._cut()
         if self.n_held:
             self._step(np.concatenate(self.held))
         self.held, self.n_held = [], 0
@@ -320,20 +347,37 @@ class Trainer:
 # --- training where the windows are ----------------------------------------------------------
 
 
-def _segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(key, codes) of every segment of every document; codes hold SIDE more on either side."""
+SEGMENTS = "key long, often long, codes binary"
+
+
+def _segments(rounds: int, this: int):
+    """Every segment of this round: its key, how often it occurs, and its codes with SIDE more on either side.
+
+    Equal rows of a batch are one with a count, so that a row that fills the table
+    fills no shard.
+    """
     edge = np.full(SIDE, EDGE, "<u2").tobytes()
-    for batch in batches:
-        for low in range(0, batch.num_rows, 256):
-            some = batch.slice(low, 256)
-            keys, at, codes = [], [], []
-            for key, raw in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), strict=True):
-                padded = edge + raw + edge
-                for k in range(0, len(raw), 2 * SEGMENT):
-                    keys.append(key)
-                    at.append(k)
-                    codes.append(padded[k : k + 2 * (SEGMENT + 2 * SIDE)])
-            yield pa.record_batch([pa.array(keys, pa.int64()), pa.array(at, pa.int64()), pa.array(codes, pa.binary())], ["key", "at", "codes"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for low in range(0, batch.num_rows, 512):
+                some = batch.slice(low, 512)
+                often: dict = {}
+                for row in zip(some.column(0).to_pylist(), some.column(1).to_pylist(), strict=True):
+                    often[row] = often.get(row, 0) + 1
+                first, at, n, codes = [], [], [], []
+                for (key, raw), m in often.items():
+                    padded = edge + raw + edge
+                    for k in range(0, len(raw), 2 * SEGMENT):
+                        first.append(key)
+                        at.append(k)
+                        n.append(m)
+                        codes.append(padded[k : k + 2 * (SEGMENT + 2 * SIDE)])
+                keys = mix(np.array(first, np.int64).view(np.uint64) + np.array(at, np.uint64) * _GOLD)
+                out = pa.record_batch([pa.array(keys.view(np.int64)), pa.array(n, pa.int64()), pa.array(codes, pa.binary())], ["key", "often", "codes"])
+                yield out.filter(pa.array((keys >> np.uint64(40)) % np.uint64(rounds) == this))
+
+    return run
 
 
 def windows_of(codes: pa.Array, often: np.ndarray) -> np.ndarray:
@@ -375,7 +419,8 @@ def _trainer(state, rate: float):
                         if shard is not None:
                             yield done()
                         shard, trainer = int(of[a]), Trainer(*state.value, rate)
-                    trainer.feed(windows_of(some.column(1).slice(a, z - a), some.column(2).to_numpy()[a:z]))
+                    for codes, often in zip(some.column(1).slice(a, z - a).to_pylist(), some.column(2).to_pylist()[a:z], strict=True):
+                        trainer.segment(codes, often)
         if shard is not None:
             yield done()
 
@@ -402,8 +447,8 @@ class Scorer:
 def train(coded: DataFrame, *, rounds: int = 3, rate: float = 0.3, shard_words: int = SHARD_WORDS) -> np.ndarray:
     """Weights after one pass over all windows of ``coded``: each round takes the segments whose key falls to it.
 
-    Segments of equal rows (id and text) are one with a count.  Shards are as many as
-    the corpus has ``shard_words``; a shard holds every ``1/shards`` of the keys.
+    Segments of equal rows (id and text) stand together and are one with a count.
+    Shards are as many as the corpus has ``shard_words``; each takes its share of the keys.
     """
     spark = coded.sparkSession
     total = coded.agg(F.coalesce(F.sum("n_tokens"), F.lit(0))).first()[0]
@@ -411,12 +456,10 @@ def train(coded: DataFrame, *, rounds: int = 3, rate: float = 0.3, shard_words:
     w, seen = new_weights(), np.full(N_WEIGHTS, 1e-3, np.float32)
     if not total:
         return w
-    cut = coded.select(F.xxhash64("text_hash", "id").alias("key"), "codes").mapInArrow(_segments, "key long, at long, codes binary")
-    key = F.xxhash64("key", "at")
-    kept = stash(cut.groupBy(key.alias("key"), "codes").agg(F.count("*").alias("often")), "segments")
+    keyed = coded.select(F.xxhash64("text_hash", "id").alias("key"), "codes")
     for r in range(rounds):
         state = spark.sparkContext.broadcast((w, seen))
-        mine = kept.where(F.pmod(F.shiftrightunsigned("key", 40), F.lit(rounds)) == r).select(F.pmod("key", F.lit(shards)).cast("int").alias("shard"), "codes", "often", "key")
+        mine = keyed.mapInArrow(_segments(rounds, r), SEGMENTS).withColumn("shard", F.pmod("key", F.lit(shards)).cast("int"))
         placed = mine.repartitionById(shards, "shard").sortWithinPartitions("shard", "key", "codes").select("shard", "codes", "often")
         blocks = placed.mapInArrow(_trainer(state, rate), TRAINED).groupBy("block").applyInArrow(_average, "block int, value binary").collect()  # the weights, in blocks
         if blocks:
