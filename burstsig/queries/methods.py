@@ -358,8 +358,13 @@ def m_clique_classic(spark, d):
     return c.groupBy("cfg", "cluster").agg(F.count("*").alias("n_units"), F.sum("n_points").alias("n_points"), F.min("ix").alias("ix0"), F.max("ix").alias("ix1")).drop("cluster")
 
 
+def _variant_sql(*, which="average", min_crest=1.0, support="resample", overlap="greedy", **grid) -> str:
+    points = (S.reference(which) + S.POINTS[1:]) if support == "resample" else S.UNION_POINTS
+    return S.chain(*CLEAN3, S.wave_chain(), S.bursts_chain(min_crest), points, S.grid_chain(overlap=overlap, **grid), select="SELECT app, cfg, n_selected FROM cho")
+
+
 def _variant(name: str, **k):
-    @add(None, name)
+    @add(_variant_sql(**k), name)
     def run(spark, d):
         return mine(_clean(spark, d, ("A", "B", "C")), replace(SAFE, **k), prepared=True).chosen
 

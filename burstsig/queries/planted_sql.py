@@ -145,6 +145,14 @@ def bursts_chain(min_crest: float = 1.0, wave: str = "wav", clean: str = "cl") -
     ]
 
 
+def reference(which: str = "average") -> list[str]:
+    """rf (app, o, v): the mean of all bursts, or the values of one of them."""
+    if which == "average":
+        return REFERENCE
+    order = "r, b" if which == "first" else "height DESC, r, b"
+    return [f"rk AS (SELECT app, r, b FROM bst QUALIFY row_number() OVER (PARTITION BY app ORDER BY {order})=1)", "rf AS MATERIALIZED (SELECT app, o, round(x,6) AS v FROM bof JOIN rk USING (app, r, b))"]
+
+
 REFERENCE = ["rf AS MATERIALIZED (SELECT app, o, round(sum(x)/(SELECT count(*) FROM bst b WHERE b.app=bof.app),6) AS v FROM bof GROUP BY 1,2)"]
 
 UNION_POINTS = [
@@ -163,29 +171,40 @@ POINTS = [
 ]
 
 
-def grid_chain(gamma: float = 0.5, kappa: float = 0.9, one: int | None = None, n_w: int = 5, n_h: int = 5, overlap: str = "greedy") -> list[str]:
+def grid_chain(
+    gamma: float = 0.5, kappa: float = 0.9, n_w: int = 5, n_h: int = 5, overlap: str = "greedy", density: str = "samples", shape: int = 8, rule: str | None = "nearest", peers: str = "all", single: tuple[float, float] | None = None
+) -> list[str]:
     """cf (grids), cel (points in cells), un (units), dn (dense), nbh (members), tak (taken centres), mem (assigned), vot (votes), cho (chosen grid)."""
-    only = "" if one is None else f" WHERE cfg={one}"
+    touch = lambda a, z: f"abs({a}.ix-{z}.ix)<=1 AND abs({a}.iy-{z}.iy)<=1" if shape == 8 else f"abs({a}.ix-{z}.ix)+abs({a}.iy-{z}.iy)<=1"
     out = [
         "gp AS (SELECT app, e-s AS dur, c-lag(c) OVER (PARTITION BY app, r ORDER BY b) AS gap FROM bst)",
         "mg AS (SELECT app, least(avg(dur), coalesce(avg(gap),avg(dur))) AS lo, greatest(avg(dur), coalesce(avg(gap),avg(dur))) AS hi FROM gp GROUP BY 1)",
-        f"cf AS MATERIALIZED (SELECT * FROM (SELECT app, cfg::BIGINT AS cfg, round(lo+(hi-lo)*(cfg//{n_h})/{max(1, n_w - 1)},6) AS w, round(0.05::DOUBLE+(0.25::DOUBLE-0.05::DOUBLE)*(cfg%{n_h})/{max(1, n_h - 1)},6) AS h FROM mg, range({n_w * n_h}) q(cfg)){only})",
+        f"cf AS MATERIALIZED (SELECT * FROM (SELECT app, cfg::BIGINT AS cfg, round(lo+(hi-lo)*(cfg//{n_h})/{max(1, n_w - 1)},6) AS w, round(0.05::DOUBLE+(0.25::DOUBLE-0.05::DOUBLE)*(cfg%{n_h})/{max(1, n_h - 1)},6) AS h FROM mg, range({n_w * n_h}) q(cfg)))" if not single else f"cf AS MATERIALIZED (SELECT DISTINCT app, 0::BIGINT AS cfg, {single[0]}::DOUBLE AS w, {single[1]}::DOUBLE AS h FROM bst)",
         "cel AS MATERIALIZED (SELECT app, cfg, w, h, r, b, t, c, floor(round(t/w,9))::BIGINT AS ix, least(floor(round((c+1)/h,9))::BIGINT, ceil(round(2/h,9))::BIGINT-1) AS iy FROM pt JOIN cf USING (app))",
         "un AS MATERIALIZED (SELECT app, cfg, ix, iy, count(DISTINCT r) AS n_samples, count(*) AS n_points FROM cel GROUP BY 1,2,3,4)",
         "ss AS (SELECT app, count(DISTINCT r) AS s FROM smp GROUP BY 1)",
-        f"dn AS MATERIALIZED (SELECT un.* FROM un JOIN ss USING (app) WHERE n_samples >= ceil(round({gamma}::DOUBLE*s,9)))",
-        f"nbh AS MATERIALIZED (SELECT * FROM (SELECT *, max(dk) OVER (PARTITION BY app, cfg, cx, cy) AS ns FROM (SELECT d.app, d.cfg, d.ix AS cx, d.iy AS cy, d.n_samples AS us, d.n_points AS up, p.w, p.h, p.r, p.b, p.t, p.c, dense_rank() OVER (PARTITION BY d.app, d.cfg, d.ix, d.iy ORDER BY p.r) AS dk FROM dn d JOIN cel p ON d.app=p.app AND d.cfg=p.cfg AND abs(d.ix-p.ix)<=1 AND abs(d.iy-p.iy)<=1)) JOIN ss USING (app) WHERE ns >= ceil(round({kappa}::DOUBLE*s,9)))",
+        f"dn AS MATERIALIZED (SELECT un.* FROM un JOIN ss USING (app) WHERE n_{density} >= ceil(round({gamma}::DOUBLE*s,9)))",
+        f"nbh AS MATERIALIZED (SELECT * FROM (SELECT *, max(dk) OVER (PARTITION BY app, cfg, cx, cy) AS ns FROM (SELECT d.app, d.cfg, d.ix AS cx, d.iy AS cy, d.n_samples AS us, d.n_points AS up, p.w, p.h, p.r, p.b, p.t, p.c, dense_rank() OVER (PARTITION BY d.app, d.cfg, d.ix, d.iy ORDER BY p.r) AS dk FROM dn d JOIN cel p ON d.app=p.app AND d.cfg=p.cfg AND {touch('d', 'p')})) JOIN ss USING (app) WHERE ns >= ceil(round({kappa}::DOUBLE*s,9)))",
         "cen AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY app, cfg ORDER BY ns DESC, us DESC, up DESC, cx, cy) AS k FROM (SELECT DISTINCT app, cfg, cx, cy, ns, us, up FROM nbh))",
     ]
+    if overlap == "keep":
+        out.append("tak AS MATERIALIZED (SELECT app, cfg, cx, cy, k AS nb FROM cen)")
+    elif overlap == "local_max":
+        out.append("tak AS MATERIALIZED (SELECT app, cfg, cx, cy, row_number() OVER (PARTITION BY app, cfg ORDER BY k) AS nb FROM cen a WHERE NOT EXISTS (SELECT 1 FROM cen z WHERE z.app=a.app AND z.cfg=a.cfg AND abs(z.cx-a.cx)<=1 AND abs(z.cy-a.cy)<=1 AND z.k<a.k))")
+    else:
+        out += [
+            "grd AS (SELECT app, cfg, 0::BIGINT AS k, []::STRUCT(cx BIGINT, cy BIGINT, nb BIGINT)[] AS acc FROM (SELECT DISTINCT app, cfg FROM cen) UNION ALL SELECT g.app, g.cfg, g.k+1, CASE WHEN len(list_filter(g.acc, lambda a: abs(a.cx-c.cx)<=1 AND abs(a.cy-c.cy)<=1))>0 THEN g.acc ELSE list_append(g.acc, {'cx': c.cx, 'cy': c.cy, 'nb': len(g.acc)+1}) END FROM grd g JOIN cen c ON c.app=g.app AND c.cfg=g.cfg AND c.k=g.k+1)",
+            "tak AS MATERIALIZED (SELECT app, cfg, a.cx AS cx, a.cy AS cy, a.nb AS nb FROM (SELECT app, cfg, unnest(acc) AS a FROM (SELECT app, cfg, arg_max(acc, k) AS acc FROM grd GROUP BY 1,2)))",
+        ]
+    # a point that several neighbourhoods see goes to the nearest centre, unless all are kept
+    nearest = "" if overlap == "keep" else " QUALIFY row_number() OVER (PARTITION BY n.app, n.cfg, n.r, n.b ORDER BY round(pow(n.t/n.w-n.cx-0.5,2)+pow((n.c+1)/n.h-n.cy-0.5,2),6), t.nb)=1"
+    mine = "a.r=z.r" if peers == "other_samples" else "a.r=z.r AND a.b=z.b"
+    sel = "(row_number() OVER (PARTITION BY app, cfg, nb, r ORDER BY dist, b)=1)::BIGINT" if rule else "1::BIGINT"
     out += [
-        "grd AS (SELECT app, cfg, 0::BIGINT AS k, []::STRUCT(cx BIGINT, cy BIGINT, nb BIGINT)[] AS acc FROM (SELECT DISTINCT app, cfg FROM cen) UNION ALL SELECT g.app, g.cfg, g.k+1, CASE WHEN len(list_filter(g.acc, lambda a: abs(a.cx-c.cx)<=1 AND abs(a.cy-c.cy)<=1))>0 THEN g.acc ELSE list_append(g.acc, {'cx': c.cx, 'cy': c.cy, 'nb': len(g.acc)+1}) END FROM grd g JOIN cen c ON c.app=g.app AND c.cfg=g.cfg AND c.k=g.k+1)",
-        "tak AS MATERIALIZED (SELECT app, cfg, a.cx AS cx, a.cy AS cy, a.nb AS nb FROM (SELECT app, cfg, unnest(acc) AS a FROM grd QUALIFY row_number() OVER (PARTITION BY app, cfg ORDER BY k DESC)=1))"
-        if overlap != "greedy"
-        else "tak AS MATERIALIZED (SELECT app, cfg, a.cx AS cx, a.cy AS cy, a.nb AS nb FROM (SELECT app, cfg, unnest(acc) AS a FROM (SELECT app, cfg, arg_max(acc, k) AS acc FROM grd GROUP BY 1,2)))",
-        "mm0 AS (SELECT n.app, n.cfg, n.w, n.h, t.nb, n.cx, n.cy, n.r, n.b, n.t, n.c, n.s FROM nbh n JOIN tak t ON n.app=t.app AND n.cfg=t.cfg AND n.cx=t.cx AND n.cy=t.cy QUALIFY row_number() OVER (PARTITION BY n.app, n.cfg, n.r, n.b ORDER BY round(pow(n.t/n.w-n.cx-0.5,2)+pow((n.c+1)/n.h-n.cy-0.5,2),6), t.nb)=1)",
+        f"mm0 AS (SELECT n.app, n.cfg, n.w, n.h, t.nb, n.cx, n.cy, n.r, n.b, n.t, n.c, n.s FROM nbh n JOIN tak t ON n.app=t.app AND n.cfg=t.cfg AND n.cx=t.cx AND n.cy=t.cy{nearest})",
         f"mem AS MATERIALIZED (SELECT mm0.* FROM mm0 JOIN (SELECT app, cfg, nb FROM mm0 GROUP BY 1,2,3 HAVING count(DISTINCT r) >= ceil(round({kappa}::DOUBLE*min(s),9))) USING (app, cfg, nb))",
-        "dst AS (SELECT a.app, a.cfg, a.w, a.h, a.nb, a.r, a.b, a.t, a.c, round(sum(CASE WHEN a.r=z.r AND a.b=z.b THEN 0 ELSE sqrt(pow((a.t-z.t)/a.w,2)+pow((a.c-z.c)/a.h,2)) END),6)+0.0 AS dist FROM mem a JOIN mem z ON a.app=z.app AND a.cfg=z.cfg AND a.nb=z.nb GROUP BY ALL)",
-        "vot AS MATERIALIZED (SELECT *, (row_number() OVER (PARTITION BY app, cfg, nb, r ORDER BY dist, b)=1)::BIGINT AS sel FROM dst)",
+        f"dst AS (SELECT a.app, a.cfg, a.w, a.h, a.nb, a.r, a.b, a.t, a.c, round(sum(CASE WHEN {mine} THEN 0 ELSE sqrt(pow((a.t-z.t)/a.w,2)+pow((a.c-z.c)/a.h,2)) END),6)+0.0 AS dist FROM mem a JOIN mem z ON a.app=z.app AND a.cfg=z.cfg AND a.nb=z.nb GROUP BY ALL)",
+        f"vot AS MATERIALIZED (SELECT *, {sel} AS sel FROM dst)",
         "cho AS (SELECT app, cfg, n_selected FROM (SELECT app, cfg, w, h, sum(sel)::BIGINT AS n_selected FROM vot GROUP BY ALL) QUALIFY row_number() OVER (PARTITION BY app ORDER BY n_selected DESC, w, h, cfg)=1)",
     ]
     return out
