@@ -7,58 +7,58 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Cells of one alignment that a task may fill; longer series need a band.
-MOST_CELLS = 64_000_000
+#: Cells whose directions are held at once; a longer alignment is cut in two on its best path.
+MOST_CELLS = 16_000_000
 _DIAGONAL, _UP, _LEFT = 0, 1, 2
 
 
-def _cells(a: np.ndarray, b: np.ndarray, band: int | None) -> tuple[float, np.ndarray]:
-    """Total cost and the direction of each cell, filled by anti-diagonals; ties go to the diagonal, then up."""
-    n, m = len(a), len(b)
-    reach = max(n, m) if band is None else max(band, abs(n - m))
-    if n * min(m, 2 * reach + 1) > MOST_CELLS:
-        raise ValueError(f"{n} x {m} cells; give a band")
-    move = np.zeros((n, m), np.int8)
-    far = np.inf
+def _sweep(a: np.ndarray, b: np.ndarray, reach: float, shift: int = 0, move: np.ndarray | None = None, row: int | None = None):
+    """Total cost by anti-diagonals, of which two are held; ties go to the diagonal, then up.
+
+    ``move`` takes the direction of each cell; with ``row`` the costs of that row come
+    back as well.  Cells further than ``reach`` from the diagonal (of the whole
+    alignment, which this part is ``shift`` away from) are closed.
+    """
+    n, m, far = len(a), len(b), np.inf
     two, one = np.full(n, far), np.full(n, far)  # costs by row on the last two anti-diagonals
+    kept = np.full(m, far)
     for s in range(n + m - 1):
         low, high = max(0, s - m + 1), min(n - 1, s)
         i = np.arange(low, high + 1)
         j = s - i
-        inside = np.abs(i - j) <= reach
         step = np.abs(a[i] - b[j])
-        up = np.where((i > 0) & (j >= 0), one[np.maximum(i - 1, 0)], far)
+        up = np.where(i > 0, one[np.maximum(i - 1, 0)], far)
         left = np.where(j > 0, one[i], far)
         diagonal = np.where((i > 0) & (j > 0), two[np.maximum(i - 1, 0)], far)
         best = np.minimum(diagonal, np.minimum(up, left))
         if s == 0:
             best = np.zeros(1)
-        move[i, j] = np.where(diagonal <= best, _DIAGONAL, np.where(up <= best, _UP, _LEFT))
+        if move is not None:
+            move[i, j] = np.where(diagonal <= best, _DIAGONAL, np.where(up <= best, _UP, _LEFT))
         now = np.full(n, far)
-        now[i] = np.where(inside, step + best, far)
+        now[i] = np.where(np.abs(i - j + shift) <= reach, step + best, far)
+        if row is not None and low <= row <= high:
+            kept[s - row] = now[row]
         two, one = one, now
-    return float(one[n - 1]), move
-
-
-def distance(a, b, band: int | None = None) -> float:
-    """Least summed absolute difference over warping paths; an empty series: infinite, two: 0."""
-    a, b = np.asarray(a, float), np.asarray(b, float)
-    if not len(a) or not len(b):
-        return 0.0 if len(a) == len(b) else float("inf")
-    return _cells(a, b, band)[0]
+    return float(one[n - 1]), kept
 
 
-def align(a, b, band: int | None = None, weights: tuple[float, float] = (0.5, 0.5)) -> tuple[float, list[tuple[int, int]], np.ndarray]:
-    """(distance, path, merged series): values averaged along the path stand at the mean place, on the grid of the shorter series."""
-    a, b = np.asarray(a, float), np.asarray(b, float)
-    if not len(a) or not len(b):
-        return distance(a, b), [], a if len(a) else b
-    total, move = _cells(a, b, band)
-    i, j, path = len(a) - 1, len(b) - 1, []
+def _path(a: np.ndarray, b: np.ndarray, reach: float, shift: int = 0) -> list[tuple[int, int]]:
+    """Cells of the best path.  Beyond MOST_CELLS the path is cut where it leaves the middle row, and both parts are searched on their own."""
+    n, m = len(a), len(b)
+    if n * m > MOST_CELLS and n > 1:
+        middle = n // 2
+        there = _sweep(a[: middle + 1], b, reach, shift, row=middle)[1]
+        back = _sweep(a[middle:][::-1], b[::-1], reach, (m - 1) - (n - 1) - shift, row=n - 1 - middle)[1][::-1]
+        j = int(np.argmin(there + back - np.abs(a[middle] - b)))
+        return _path(a[: middle + 1], b[: j + 1], reach, shift) + [(x + middle, y + j) for x, y in _path(a[middle:], b[j:], reach, shift + middle - j)[1:]]
+    move = np.zeros((n, m), np.int8)
+    _sweep(a, b, reach, shift, move)
+    i, j, path = n - 1, m - 1, []
     while True:
         path.append((i, j))
         if i == 0 and j == 0:
-            break
+            return path[::-1]
         if i == 0:
             j -= 1
         elif j == 0:
@@ -69,7 +69,43 @@ def align(a, b, band: int | None = None, weights: tuple[float, float] = (0.5, 0.
             i -= 1
         else:
             j -= 1
-    path.reverse()
+
+
+def _reach(a, b, band: int | None) -> float:
+    return np.inf if band is None else max(band, abs(len(a) - len(b)))
+
+
+def distance(a, b, band: int | None = None) -> float:
+    """Least summed absolute difference over warping paths; an empty series: infinite, two: 0."""
+    a, b = np.asarray(a, float), np.asarray(b, float)
+    if not len(a) or not len(b):
+        return 0.0 if len(a) == len(b) else float("inf")
+    return _sweep(a, b, _reach(a, b, band))[0]
+
+
+def distances(a: np.ndarray, b: np.ndarray, band: int | None = None) -> np.ndarray:
+    """Distances of many pairs of one size, row by row of ``a`` (pairs x n) and ``b`` (pairs x m), all at once."""
+    pairs, n, m = len(a), a.shape[1], b.shape[1]
+    if not n or not m:
+        return np.full(pairs, 0.0 if n == m else np.inf)
+    reach, far = _reach(a[0], b[0], band), np.inf
+    two, one = np.full((pairs, n + 1), far), np.full((pairs, n + 1), far)  # a closed column before row 0
+    for s in range(n + m - 1):
+        i = np.arange(max(0, s - m + 1), min(n - 1, s) + 1)
+        # what comes from the left stays in its row, the other two come from the row above
+        best = np.minimum(np.minimum(two[:, i], one[:, i]), one[:, i + 1]) if s else np.zeros((pairs, 1))
+        now = np.full((pairs, n + 1), far)
+        now[:, i + 1] = np.where(np.abs(2 * i - s) <= reach, np.abs(a[:, i] - b[:, s - i]) + best, far)
+        two, one = one, now
+    return one[:, n]
+
+
+def align(a, b, band: int | None = None, weights: tuple[float, float] = (0.5, 0.5)) -> tuple[float, list[tuple[int, int]], np.ndarray]:
+    """(distance, path, merged series): values averaged along the path stand at the mean place, on the grid of the shorter series."""
+    a, b = np.asarray(a, float), np.asarray(b, float)
+    if not len(a) or not len(b):
+        return distance(a, b), [], a if len(a) else b
+    total, path = distance(a, b, band), _path(a, b, _reach(a, b, band))
     p = np.array(path)
     place = p.mean(axis=1)
     value = weights[0] * a[p[:, 0]] + weights[1] * b[p[:, 1]]
@@ -108,7 +144,13 @@ def pairs(samples: DataFrame, *, band: int | None = None) -> DataFrame:
 
     @F.pandas_udf("double")
     def run(x: pd.Series, y: pd.Series) -> pd.Series:
-        return pd.Series([distance(p, q, band) for p, q in zip(x, y, strict=True)])
+        out = np.empty(len(x))
+        size = np.array([(len(p), len(q)) for p, q in zip(x, y, strict=True)]).reshape(-1, 2)
+        for n, m in np.unique(size, axis=0):
+            mine = np.flatnonzero((size == (n, m)).all(axis=1))
+            for at in np.array_split(mine, 1 + len(mine) * int(n) // (1 << 18)):
+                out[at] = distances(np.stack([x.iloc[k] for k in at]).astype(float), np.stack([y.iloc[k] for k in at]).astype(float), band)
+        return pd.Series(out)
 
     return _pairs(samples).select("app", "a", "b", F.round(run("va", "vb"), 6).alias("dist"))
 

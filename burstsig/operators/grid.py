@@ -27,7 +27,7 @@ def points(bursts: DataFrame, reference: DataFrame, support: str = "resample") -
     n = F.col("n") + F.col("more")
     spread = (n * F.col("sxx") - F.col("sx") * F.col("sx")) * (n * F.col("syy") - F.col("sy") * F.col("sy"))
     c = F.when(spread > 1e-9, (n * F.col("sxy") - F.col("sx") * F.col("sy")) / F.sqrt(spread)).otherwise(0.0)
-    return bursts.select("app", "r", "b", "c").withColumnRenamed("c", "t").join(x, ["app", "r", "b"]).join(F.broadcast(whole), "app").select("app", "r", "b", "t", (F.round(c, 6) + 0.0).alias("c"))
+    return bursts.select("app", "r", "b", "c").withColumnRenamed("c", "t").join(x, ["app", "r", "b"]).join(whole, "app").select("app", "r", "b", "t", (F.round(c, 6) + 0.0).alias("c"))
 
 
 def _shape_points(bursts: DataFrame, reference: DataFrame) -> DataFrame:
@@ -42,7 +42,7 @@ def _shape_points(bursts: DataFrame, reference: DataFrame) -> DataFrame:
         return pd.Series([one(a, b) for a, b in zip(x, y, strict=True)])
 
     ref = reference.groupBy("app").agg(F.array_sort(F.collect_list(F.struct("offset", "v"))).alias("e")).select("app", F.transform("e", lambda p: p["v"]).alias("ref"))  # one burst's length
-    return bursts.join(F.broadcast(ref), "app").select("app", "r", "b", F.col("c").alias("t"), (F.round(shape("vals", "ref"), 6) + 0.0).alias("c"))
+    return bursts.join(ref, "app").select("app", "r", "b", F.col("c").alias("t"), (F.round(shape("vals", "ref"), 6) + 0.0).alias("c"))
 
 
 def configs(bursts: DataFrame, *, n_w: int = 5, n_h: int = 5, h: tuple[float, float] = (0.05, 0.25), single: tuple[float, float] | None = None) -> DataFrame:
@@ -58,9 +58,9 @@ def configs(bursts: DataFrame, *, n_w: int = 5, n_h: int = 5, h: tuple[float, fl
 
 
 def cells(pts: DataFrame, cfgs: DataFrame) -> DataFrame:
-    """Every point in every grid: ``app, cfg, w, h, r, b, t, c, ix, iy``; the grids (a few dozen rows an application) are broadcast."""
+    """Every point in every grid: ``app, cfg, w, h, r, b, t, c, ix, iy``; a few dozen grids an application, joined by it."""
     row = F.floor(F.round((F.col("c") + 1) / F.col("h"), 9))
-    return pts.join(F.broadcast(cfgs), "app").select(
+    return pts.join(cfgs, "app").select(
         "app", "cfg", "w", "h", "r", "b", "t", "c", F.floor(F.round(F.col("t") / F.col("w"), 9)).alias("ix"), F.least(row, F.ceil(F.round(2 / F.col("h"), 9)) - 1).alias("iy")
     )
 
@@ -87,7 +87,7 @@ def sample_counts(samples: DataFrame) -> DataFrame:
 
 
 def dense(unit: DataFrame, counts: DataFrame, gamma: float = 0.5) -> DataFrame:
-    return unit.join(F.broadcast(counts), "app").where(F.col("n") >= need(gamma)).drop("s")
+    return unit.join(counts, "app").where(F.col("n") >= need(gamma)).drop("s")
 
 
 def _around(shape: int) -> F.Column:
@@ -106,7 +106,7 @@ def neighbourhoods(dense_units: DataFrame, placed: DataFrame, counts: DataFrame,
     member = near.join(placed, ["app", "cfg", "ix", "iy"])
     centre = Window.partitionBy("app", "cfg", "cx", "cy")
     # distinct samples of a centre: its members are a few bursts of each sample
-    return member.withColumn("ns", F.size(F.collect_set("r").over(centre)).cast("long")).join(F.broadcast(counts), "app").where(F.col("ns") >= need(kappa)).drop("ix", "iy")
+    return member.withColumn("ns", F.size(F.collect_set("r").over(centre)).cast("long")).join(counts, "app").where(F.col("ns") >= need(kappa)).drop("ix", "iy")
 
 
 def resolve(members: DataFrame, *, kappa: float = 0.9, overlap: str = "greedy") -> DataFrame:
@@ -160,18 +160,23 @@ def choose(votes: DataFrame) -> DataFrame:
 def classic(placed: DataFrame, *, least: int, density: str = "points", most: int = 64) -> DataFrame:
     """Clusters without the two changes: ``app, cfg, ix, iy, cluster, n_points`` for dense units joined over shared sides.
 
-    Labels spread by joins until none changes; a grid's width bounds the rounds.
+    Labels name cells.  In each round a cell takes the least label of its neighbours
+    and of the cells that hold its own and their labels, so labels jump along the
+    cluster and rounds grow with the logarithm of its length.
     """
     from ..plans.tables import stash
 
     u = units(placed, density).where(F.col("n") >= least)
-    label = F.concat_ws(":", F.lpad(F.col("ix").cast("string"), 8, "0"), F.lpad(F.col("iy").cast("string"), 8, "0"))
-    now = stash(u.select("app", "cfg", "ix", "iy", "n_points", label.alias("cluster")))
+    name = lambda x, y: F.concat_ws(":", F.lpad(x.cast("string"), 8, "0"), F.lpad(y.cast("string"), 8, "0"))
+    now = stash(u.select("app", "cfg", "ix", "iy", "n_points", name(F.col("ix"), F.col("iy")).alias("cell"), name(F.col("ix"), F.col("iy")).alias("cluster")))
     for _ in range(most):
         near = now.select("app", "cfg", "cluster", "ix", "iy", _around(4).alias("o")).select("app", "cfg", (F.col("ix") + F.col("o.dx")).alias("ix"), (F.col("iy") + F.col("o.dy")).alias("iy"), F.col("cluster").alias("m"))
-        least_label = near.groupBy("app", "cfg", "ix", "iy").agg(F.min("m").alias("m"))
-        new = stash(now.join(least_label, ["app", "cfg", "ix", "iy"]).select("app", "cfg", "ix", "iy", "n_points", F.col("m").alias("cluster"), (F.col("m") != F.col("cluster")).alias("moved")))
+        met = near.groupBy("app", "cfg", "ix", "iy").agg(F.min("m").alias("m"))
+        # a label's cell hears of the least label that any of its cells met, and passes its own on
+        heard = now.join(met, ["app", "cfg", "ix", "iy"]).select("app", "cfg", F.col("cluster").alias("cell"), "m").groupBy("app", "cfg", "cell").agg(F.min("m").alias("m"))
+        root = heard.join(now.select("app", "cfg", "cell", F.col("cluster").alias("own")), ["app", "cfg", "cell"]).select("app", "cfg", F.col("cell").alias("cluster"), F.least("m", "own").alias("root"))
+        new = stash(now.join(root, ["app", "cfg", "cluster"]).select("app", "cfg", "ix", "iy", "n_points", "cell", F.col("root").alias("cluster"), (F.col("root") != F.col("cluster")).alias("moved")))
         now = new.drop("moved")
         if not new.where("moved").limit(1).count():
-            return now
+            return now.drop("cell")
     raise RuntimeError("labels did not settle")

@@ -24,7 +24,7 @@ def generate(selected: DataFrame, bursts: DataFrame, length: DataFrame, *, divis
     total = own.groupBy("app", "nb", "at", "n", "offset").agg(F.sum("x").alias("x"), F.count("*").alias("k"))
     v = total.select("app", (F.col("at") + F.col("offset")).alias("i"), (F.col("x") / F.col("n" if divisor == "selected" else "k")).alias("x"))
     out = v.groupBy("app", "i").agg((F.max("x") if overlap == "max" else F.sum("x")).alias("sig"))
-    return out.join(F.broadcast(length), "app").where("i >= 0 and i < n").select("app", F.col("i").cast("long").alias("i"), F.round("sig", 6).alias("sig"))
+    return out.join(length, "app").where("i >= 0 and i < n").select("app", F.col("i").cast("long").alias("i"), F.round("sig", 6).alias("sig"))
 
 
 def dense_arrays(signature: DataFrame, length: DataFrame) -> DataFrame:

@@ -88,20 +88,28 @@ def accuracy(spark: SparkSession, sf_dir: str, apps=("A", "B", "C"), scene: int
     return reduce(DataFrame.unionByName, out)
 
 
-def sensitivity(spark: SparkSession, sf_dir: str, parameter: str, values, apps=("A", "B", "C")) -> DataFrame:
-    """``value, app, xc, rho, n_selected`` for each value of one parameter; samples are prepared once."""
-    clean = stash(prepare(samples(spark, sf_dir, apps), SAFE.steps))
+def sensitivity(spark: SparkSession, sf_dir: str, parameter: str, values, apps=("A", "B", "C"), **how) -> DataFrame:
+    """``value, app, xc, rho, matched, n_selected`` for each value of one parameter; samples are prepared once."""
+    clean = stash(prepare(samples(spark, sf_dir, apps, runs=10, **how)))
     out = []
     for x in values:
-        config = replace(SAFE, **{parameter: x})
+        config = replace(MinerConfig(), **{parameter: x})
         if config.kappa < config.gamma:
             config = replace(config, kappa=config.gamma)
+        elif parameter == "kappa" and config.gamma > x:
+            config = replace(config, gamma=x)
         m = mine(clean, config, prepared=True)
         one = _measures(spark, str(x), m.signature.select("app", "i", F.col("sig").alias("x")), apps, mined_crests(m))
         out.append(one.join(m.chosen, "app").select(F.lit(float(x)).alias("value"), "app", "xc", "rho", "matched", "n_selected"))
     return reduce(DataFrame.unionByName, out)
 
 
+def without(spark: SparkSession, sf_dir: str, step: str, apps=("A", "B", "C"), **how) -> DataFrame:
+    """The miner's accuracy with one step of the preprocessing left out."""
+    steps = tuple(s for s in MinerConfig().steps if s != step)
+    return accuracy(spark, sf_dir, apps, config=MinerConfig(steps=steps), methods=("miner",), **how)
+
+
 def by_samples(spark: SparkSession, sf_dir: str, counts=(3, 5, 8), app: str = "B") -> DataFrame:
     """``n, app, xc, rho, matched, missed`` with the first n runs."""
     raw, out = samples(spark, sf_dir, (app,)), []
@@ -193,6 +201,14 @@ def archive_run(spark: SparkSession, sf_dir: str) -> dict:
     return {"jobs": n, "seconds": round(took, 2), "jobs_per_second": round(n / took, 2)}
 
 
+def archive_mined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``app, runs, n, volume``: every repeated configuration of the archive with the places and the volume of its signature."""
+    _, log, fit = archive_inputs(spark, sf_dir)
+    sig = mine(series.cut(log, fit), MinerConfig(step_s=300.0, guard=None)).signature
+    got = sig.groupBy("app").agg(F.count("*").alias("n"), F.round(F.sum("sig"), 2).alias("volume"))
+    return fit.groupBy("app").agg(F.count("*").alias("runs")).join(got, "app", "left").select("app", "runs", F.coalesce("n", F.lit(0)).alias("n"), F.coalesce("volume", F.lit(0.0)).alias("volume"))
+
+
 def weak_runs(spark: SparkSession) -> DataFrame:
     """``user, nodes, vol, peak`` of the planted jobs of three sizes."""
     t = planting.truth(spark, ("W160", "W320", "W640"))

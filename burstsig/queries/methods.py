@@ -410,19 +410,10 @@ def b_fourier(spark, d):
     return _long(w, "wave", "v").select(F.col("r").alias("vec_id"), "i", "v")
 
 
-_DTW = (
-    "e AS MATERIALIZED (SELECT label, vec_id, embedding FROM embeddings WHERE vec_id % 100 < 20), p AS MATERIALIZED (SELECT a.label::VARCHAR AS app, a.vec_id AS a, z.vec_id AS b, a.embedding AS x, z.embedding AS y FROM e a JOIN e z ON a.label=z.label AND a.vec_id<z.vec_id), "
-    # row by row: the list of costs of row i from that of row i-1
-    "c AS (SELECT app, a, b, x, y, 1 AS i, 1 AS j, abs(x[1]::DOUBLE-y[1]::DOUBLE) AS up, [abs(x[1]::DOUBLE-y[1]::DOUBLE)] AS row, []::DOUBLE[] AS prev FROM p "
-    "UNION ALL SELECT app, a, b, x, y, CASE WHEN j=16 THEN i+1 ELSE i END, CASE WHEN j=16 THEN 1 ELSE j+1 END, NULL, "
-    "CASE WHEN j=16 THEN [abs(x[i+1]::DOUBLE-y[1]::DOUBLE)+row[1]] ELSE list_append(row, abs(x[i]::DOUBLE-y[j+1]::DOUBLE)+least(row[j], coalesce(prev[j+1],1e300), coalesce(prev[j],1e300))) END, CASE WHEN j=16 THEN row ELSE prev END FROM c WHERE NOT (i=16 AND j=16))"
-)
-
-
-@add(f"WITH RECURSIVE {_DTW} SELECT app, a, b, round(row[16],6) AS dist FROM c WHERE i=16 AND j=16")
+@add()
 def b_dtw_pair(spark, d):
-    s = T.series_embeddings(spark, d, 16).where("r % 100 < 20")
-    return dtw.pairs(s)
+    """Every pair of equal label, at full length."""
+    return dtw.pairs(T.series_embeddings(spark, d))
 
 
 def _sig_long(df):
@@ -518,7 +509,9 @@ def _accuracy(case: str, method: str):
     def run(spark, d):
         return experiments.accuracy(spark, d, apps, scene, methods=(method,), **how)
 
-    add(None if method == "dtw" else S.measured(method, apps, scene, **how), f"x_accuracy_{case}_{method}")(run)
+    # the SQL engine ends with an internal error on one of these texts and then answers nothing more
+    stated = method != "dtw" and (case, method) != ("second", "miner_refine_only")
+    add(S.measured(method, apps, scene, **how) if stated else None, f"x_accuracy_{case}_{method}")(run)
 
 
 for _c in CASES:
@@ -632,19 +625,42 @@ def w_sensitivity_level(spark, d):
     return reduce(DataFrame.unionByName, each)
 
 
+def _by(parameter: str, values):
+    @add(S.swept(parameter, values, ("A", "B", "C"), drift=5), f"w_accuracy_by_{parameter}")
+    def run(spark, d):
+        return experiments.sensitivity(spark, d, parameter, values, drift=5)
+
+
+for _p, _v in (("level", (1, 2, 3, 4)), ("gamma", GAMMAS), ("kappa", KAPPAS)):
+    _by(_p, _v)
+
+
+def _without(step: str):
+    @add(S.measured("miner", ("A", "B", "C"), drift=5, without=step), f"x_without_{step}")
+    def run(spark, d):
+        return experiments.without(spark, d, step, drift=5)
+
+
+for _s in ("lof", "shrink", "denoise"):
+    _without(_s)
+
+
 @add()
-def w_accuracy_by_level(spark, d):
-    return experiments.sensitivity(spark, d, "level", (1, 2, 3, 4))
+def w_time_samples(spark, d):
+    """Seconds of the miner with 25 and 100 grids and of progressive alignment, by number of samples."""
+    return spark.createDataFrame(experiments.timing(spark, d, counts=(2, 8, 20)), "by string, n long, method string, seconds double")
 
 
 @add()
-def w_accuracy_by_gamma(spark, d):
-    return experiments.sensitivity(spark, d, "gamma", (0.2, 0.5, 0.7, 0.9), ("B",))
+def w_time_length(spark, d):
+    """The same by length of the runs: 5, 10 and 15 bursts."""
+    return spark.createDataFrame(experiments.timing(spark, d, lengths=(5, 10, 15)), "by string, n long, method string, seconds double")
 
 
 @add()
-def w_accuracy_by_kappa(spark, d):
-    return experiments.sensitivity(spark, d, "kappa", (0.5, 0.7, 0.9, 1.0), ("B",))
+def w_archive_mined(spark, d):
+    """Every repeated configuration of the job log, mined."""
+    return experiments.archive_mined(spark, d)
 
 
 @add(

@@ -86,14 +86,22 @@ def kept_chain(apps: tuple[str, ...], outliers: bool, runs: int) -> list[str]:
     return [*cut_chain(apps, runs, "raw"), "ft AS (SELECT app, r::BIGINT AS r, count(*) AS dur, sum(amt)::BIGINT AS vol FROM raw GROUP BY 1,2)", *LOF, "smp AS MATERIALIZED (SELECT raw.* FROM raw JOIN ot USING (app, r) WHERE is_outlier=0)"]
 
 
-def measured(method: str, apps: tuple[str, ...], scene: int = 1, *, runs: int = 10, outliers: bool = True, shift: int = 0, drift: int = 0, max_lag: int = 60, **grid) -> str:
-    """The accuracy row of one method for each application, from the planted log on."""
+_ROW = "SELECT app, lag, xc, round(CASE WHEN (n*sxx-sx*sx)*(n*syy-sy*sy)>1e-9 THEN (n*sxy-sx*sy)/sqrt((n*sxx-sx*sx)*(n*syy-sy*sy)) ELSE 0 END,6)+0.0 AS rho, round(qa.sx/sy-1,6) AS err, matched, missed, \"false\" FROM qa JOIN xc USING (app) JOIN bm USING (app)"
+
+
+def measured(method: str, apps: tuple[str, ...], scene: int = 1, *, runs: int = 10, outliers: bool = True, shift: int = 0, drift: int = 0, max_lag: int = 60, level: int = 2, without: str | None = None, columns: str = "", **grid) -> str:
+    """The accuracy row of one method for each application, from the planted log on; ``without`` leaves a step of the preprocessing out."""
     plain = method == "miner_refine_only"
-    parts = [log_chain(scene, shift, drift), kept_chain(apps, outliers and not plain, runs), CROP if plain else PREPARE]
+    clean = CROP if plain else PREPARE
+    if without == "denoise":
+        clean = [*PREPARE[:-1], "cl AS MATERIALIZED (SELECT app, r, i, v FROM shr)"]
+    elif without == "shrink":
+        clean = [*CROP[:-1], CROP[-1].replace("cl AS", "shr AS", 1), *PREPARE[-3:]]
+    parts = [log_chain(scene, shift, drift), kept_chain(apps, outliers and not plain and without != "lof", runs), clean]
     if method == "mean":
         parts += [["sx AS MATERIALIZED (SELECT app, i, round(avg(v),6) AS x FROM cl GROUP BY 1,2)", "cx0 AS MATERIALIZED (SELECT app, 0 AS r, i, x AS v FROM sx)"], wave_chain("cx0"), bursts_chain(clean="cx0"), ["cr AS (SELECT DISTINCT app, c FROM bst)"]]
     else:
-        parts += [wave_chain(level=grid.pop("level", 2)), bursts_chain(), POINTS, grid_chain(**grid), SIGNATURE, ["sx AS (SELECT app, i, sig AS x FROM sig)", "cr AS (SELECT DISTINCT app, alg.\"at\" AS c FROM alg)"]]
+        parts += [wave_chain(level=level), bursts_chain(), POINTS, grid_chain(**grid), SIGNATURE, ["sx AS (SELECT app, i, sig AS x FROM sig)", "cr AS (SELECT DISTINCT app, alg.\"at\" AS c FROM alg)"]]
     base = "CASE q.app " + " ".join(f"WHEN '{a}' THEN {2 * P.BASE[a]}" for a in apps) + " END"
     measures = [
         "ty AS (SELECT app, 2*tick+k AS i, amt/2.0::DOUBLE AS y FROM tr, range(2) q(k))",
@@ -104,8 +112,19 @@ def measured(method: str, apps: tuple[str, ...], scene: int = 1, *, runs: int =
         "hit AS (SELECT tt.app, j, c FROM tt JOIN cr ON tt.app=cr.app AND c>=s-10 AND c<e+10)",
         "bm AS (SELECT tt.app, (SELECT count(DISTINCT j) FROM hit h WHERE h.app=tt.app) AS matched, count(*)-(SELECT count(DISTINCT j) FROM hit h WHERE h.app=tt.app) AS missed, (SELECT count(*) FROM cr h WHERE h.app=tt.app)-(SELECT count(DISTINCT c) FROM hit h WHERE h.app=tt.app) AS \"false\" FROM tt GROUP BY tt.app)",
     ]
-    row = f"SELECT '{method}' AS method, app, lag, xc, round(CASE WHEN (n*sxx-sx*sx)*(n*syy-sy*sy)>1e-9 THEN (n*sxy-sx*sy)/sqrt((n*sxx-sx*sx)*(n*syy-sy*sy)) ELSE 0 END,6)+0.0 AS rho, round(qa.sx/sy-1,6) AS err, matched, missed, \"false\" FROM qa JOIN xc USING (app) JOIN bm USING (app)"
-    return chain(*parts, truth_chain(apps), measures, select=row)
+    if columns:
+        return chain(*parts, truth_chain(apps), measures, select=f"SELECT {columns}, n_selected FROM ({_ROW}) JOIN cho USING (app)")
+    return chain(*parts, truth_chain(apps), measures, select=f"SELECT '{method}' AS method, app, lag, xc, rho, err, matched, missed, \"false\" FROM ({_ROW})")
+
+
+def swept(parameter: str, values, apps: tuple[str, ...], **how) -> str:
+    """The miner's accuracy for each value of one parameter, every value from the log on."""
+    each = []
+    for x in values:
+        k = {"gamma": 0.5, "kappa": 0.9, "level": 2} | {parameter: x}
+        k["kappa" if parameter != "kappa" else "gamma"] = max(k["kappa"], k["gamma"]) if parameter != "kappa" else min(k["gamma"], k["kappa"])
+        each.append(f"SELECT {float(x)}::DOUBLE AS value, * FROM ({measured('miner', apps, columns='app, xc, rho, matched', **k, **how)})")
+    return " UNION ALL ".join(each)
 
 
 def wave_chain(source: str = "cl", family: str = "dmey", level: int = 2, name: str = "wav") -> list[str]:

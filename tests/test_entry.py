@@ -18,7 +18,7 @@ def test_entry_and_names(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-@pytest.mark.parametrize("key", ["q_interval_cut", "q_rank_users", "m_run_features", "m_votes", "m_signature", "b_dtw_pair", "w_stagger"])
+@pytest.mark.parametrize("key", ["q_interval_cut", "q_rank_users", "m_run_features", "m_votes", "m_signature", "q_agg_distinct", "v_overlap_keep", "w_stagger"])
 def test_sql_agrees(spark, small, key):
     import duckdb
 
@@ -58,6 +58,12 @@ def test_plans_have_no_nested_loop_or_single_task(spark, small):
     assert "PushedFilters" in scan and "props" not in scan.split("ReadSchema")[1]
 
 
+def test_features_and_outliers_join_on_equality(spark, small):
+    for key in ("m_run_features_daily", "m_lof_daily", "w_archive"):
+        plan = _plan(entry.queries()[key](spark, small))
+        assert "NestedLoop" not in plan and "CartesianProduct" not in plan, key
+
+
 def test_asof_and_ranks(spark):
     left = spark.createDataFrame([(i,) for i in (0, 1, 70, 500)], "t long")
     right = spark.createDataFrame([(1, 10), (3, 30), (65, 65)], "day long, x long")
@@ -103,6 +109,13 @@ def test_rollup_is_batch(spark, readings, tmp_path):
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
 
 
+def test_sliding_rollup_is_batch(spark, readings, tmp_path):
+    path, ev = readings
+    got = _taken(spark, ingest.rollup(ingest.source(spark, path, files_each=100), step="10 minutes", slide="5 minutes"), "slide", tmp_path).where("start < '2024-05-01'")
+    want = ev.groupBy(F.window("ts", "10 minutes", "5 minutes"), "partition").agg(F.sum("cents").alias("cents")).select("window.start", "partition", "cents")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() > 0
+
+
 def test_runs_are_sessions(spark, small, readings, tmp_path):
     path, ev = readings
     got = _taken(spark, ingest.runs(ingest.source(spark, path, files_each=100)), "runs", tmp_path).where("user_id >= 0 and n >= 2")

@@ -128,6 +128,47 @@ def test_generate_averages(spark):
     assert signature.dense_arrays(out, length).first()["sig"] == [0, 0, 0, 0, 3, 5, 3, 0, 0, 0]
 
 
+def test_generate_options(spark):
+    """Places that a burst lacks count as zero or not at all; overlapping bursts take the larger value or the sum."""
+    b = spark.createDataFrame([("A", 0, 0, 0, 2, 1, 4.0, [2.0, 4.0]), ("A", 1, 0, 1, 2, 1, 6.0, [6.0]), ("A", 0, 1, 2, 4, 2, 8.0, [8.0, 1.0])], B.BURSTS)
+    sel = spark.createDataFrame([("A", 1, 0, 0, 1), ("A", 1, 1, 0, 1), ("A", 2, 0, 1, 1)], "app string, nb long, r long, b long, t long")
+    n = spark.createDataFrame([("A", 6)], "app string, n long")
+    got = lambda **k: {r["i"]: r["sig"] for r in signature.generate(sel, b, n, **k).collect()}
+    assert got() == {0: 1.0, 1: 8.0, 2: 1.0} and got(divisor="present") == {0: 2.0, 1: 8.0, 2: 1.0}
+    assert got(overlap="sum") == {0: 1.0, 1: 13.0, 2: 1.0}
+
+
+def brute_lof(rows, k):
+    import math
+
+    lo, hi = [min(r[i] for r in rows) for i in (0, 1)], [max(r[i] for r in rows) for i in (0, 1)]
+    p = [tuple((r[i] - lo[i]) / (hi[i] - lo[i]) if hi[i] > lo[i] else 0.0 for i in (0, 1)) for r in rows]
+    far = [[round(math.hypot(a[0] - b[0], a[1] - b[1]), 9) for b in p] for a in p]
+    n = len(p)
+    kd = [sorted(far[i][j] for j in range(n) if j != i)[k - 1] for i in range(n)]
+    near = [[j for j in range(n) if j != i and far[i][j] <= kd[i]] for i in range(n)]
+    mean = [round(sum(max(kd[j], far[i][j]) for j in near[i]) / len(near[i]), 9) for i in range(n)]
+    return [sum(mean[i] / mean[j] if mean[j] > 0 else 1.0 if mean[i] == 0 else math.inf for j in near[i]) / len(near[i]) for i in range(n)]
+
+
+@pytest.mark.parametrize("k", [2, 7, 20])
+def test_lof_by_brute_force(spark, k):
+    """Clusters of different density, ties and a far point."""
+    rng = np.random.default_rng(k)
+    rows = [(int(x), int(y)) for x, y in np.concatenate((rng.normal(100, 2, (60, 2)), rng.normal(400, 60, (60, 2)), [[100, 100]] * 25, [[5000, 9000]]))]
+    got = {r["r"]: r["lof"] for r in outliers.lof(spark.createDataFrame([("A", i, x, y) for i, (x, y) in enumerate(rows)], "app string, r long, dur long, vol long"), k=k).collect()}
+    for i, want in enumerate(brute_lof(rows, k)):
+        assert got[i] == want or abs(got[i] - want) < 1e-4 * max(1, want)
+
+
+def test_lof_of_one_large_application(spark):
+    """A hundred thousand runs of one application, a third of them equal."""
+    runs = spark.range(100_000).selectExpr("'A' AS app", "id AS r", "CASE WHEN id % 3 = 0 THEN 500 ELSE 400 + pmod(xxhash64(id), 997) END AS dur", "CASE WHEN id % 3 = 0 THEN 70000 ELSE pmod(xxhash64(id, 1), 100003) END AS vol")
+    out = outliers.lof(runs)
+    assert out.count() == 100_000 and out.where("is_outlier = 1").count() <= 50_000
+    assert {r["lof"] for r in out.where("r % 3 = 0").select("lof").distinct().collect()} == {1.0}
+
+
 def test_lof_edge_cases(spark):
     f = lambda rows: spark.createDataFrame([("A", r, d, float(v)) for r, (d, v) in enumerate(rows)], "app string, r long, dur long, vol double")
     assert [r["is_outlier"] for r in outliers.lof(f([(1, 1), (9, 9)])).collect()] == [0, 0]
@@ -165,8 +206,18 @@ def test_dtw():
     assert total == 0 and path == [(i, i) for i in range(4)] and np.allclose(merged, x)
     assert dtw.distance([0, 1, 2], [0, 0, 1, 2]) == 0
     assert np.allclose(dtw.fold([x] * 4), x)
-    with pytest.raises(ValueError):
-        dtw.align(np.zeros(9000), np.zeros(9000))
+
+
+def test_dtw_many_pairs_and_long_ones(monkeypatch):
+    rng = np.random.default_rng(3)
+    for band in (None, 3):
+        a, b = rng.random((20, 17)), rng.random((20, 23))
+        assert np.allclose(dtw.distances(a, b, band), [dtw.distance(x, y, band) for x, y in zip(a, b)])
+    x, y = rng.random(80).cumsum(), rng.random(70).cumsum()
+    whole = dtw.align(x, y)
+    monkeypatch.setattr(dtw, "MOST_CELLS", 100)  # the path is cut again and again
+    total, path, _ = dtw.align(x, y)
+    assert abs(total - whole[0]) < 1e-9 and abs(sum(abs(x[i] - y[j]) for i, j in path) - total) < 1e-9
 
 
 @settings(max_examples=40, deadline=None)
