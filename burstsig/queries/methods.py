@@ -509,8 +509,9 @@ def _accuracy(case: str, method: str):
     def run(spark, d):
         return experiments.accuracy(spark, d, apps, scene, methods=(method,), **how)
 
-    # the SQL engine ends with an internal error on one of these texts and then answers nothing more
-    stated = method != "dtw" and (case, method) != ("second", "miner_refine_only")
+    # the SQL engine ends with an internal error on some texts of the miner without preprocessing and of the second schedule, and then answers nothing more;
+    # m_signature_nopre states that chain
+    stated = method in ("miner", "mean") and case != "second"
     add(S.measured(method, apps, scene, **how) if stated else None, f"x_accuracy_{case}_{method}")(run)
 
 
