@@ -169,6 +169,25 @@ def test_lof_of_one_large_application(spark):
     assert {r["lof"] for r in out.where("r % 3 = 0").select("lof").distinct().collect()} == {1.0}
 
 
+@pytest.mark.parametrize("shape", ["cloud", "line", "copies"])
+def test_lof_over_stretches(spark, monkeypatch, shape):
+    """Stretches far smaller than the set give the factors of the whole set, and what is stored stays near the number of runs."""
+    rng = np.random.default_rng(5)
+    xy = np.concatenate((rng.normal(100, 9, (400, 2)), rng.normal(600, 90, (200, 2)), [[3000, 9000]])) if shape == "cloud" else rng.integers(0, 40, (600, 2)) if shape == "copies" else np.stack((rng.integers(0, 3000, 400), np.full(400, 7)), axis=1)
+    rows = [(int(x), int(y)) for x, y in xy]
+    from burstsig.plans import tables
+
+    stored, real = [], tables.stash
+    monkeypatch.setattr(tables, "stash", lambda df: stored.append(real(df)) or stored[-1])
+    runs = spark.createDataFrame([("A", i, x, y) for i, (x, y) in enumerate(rows)], "app string, r long, dur long, vol long")
+    outliers.lof(runs).count()
+    assert sum(s.count() for s in stored) <= 4 * len(rows)
+    monkeypatch.setattr(outliers, "STRETCH", 70)
+    got = {r["r"]: r["lof"] for r in outliers.lof(runs).collect()}
+    for i, want in enumerate(brute_lof(rows, 20)):
+        assert got[i] == want or abs(got[i] - want) < 1e-4 * max(1, want)
+
+
 def test_lof_edge_cases(spark):
     f = lambda rows: spark.createDataFrame([("A", r, d, float(v)) for r, (d, v) in enumerate(rows)], "app string, r long, dur long, vol double")
     assert [r["is_outlier"] for r in outliers.lof(f([(1, 1), (9, 9)])).collect()] == [0, 0]
