@@ -266,3 +266,18 @@ def test_measures(spark):
 def test_schema_check(spark):
     with pytest.raises(tables.SchemaError, match="amt: missing"):
         tables.require(spark.range(1).withColumnRenamed("id", "tick"), tables.SERIES)
+
+
+def test_dtw_search_meets_all_rows(spark, small):
+    """Queries, every hundredth row, against all others of their label; odd rows and lengths."""
+    from burstsig.queries import methods
+
+    e = tables.series_embeddings(spark, small).collect()
+    want = sorted((q["app"], q["r"], x["r"]) for q in e for x in e if q["r"] % 100 == 0 and q["app"] == x["app"] and q["r"] != x["r"])
+    got = methods.QUERIES["b_dtw_pair"](spark, small).collect()
+    assert sorted((g["app"], g["a"], g["b"]) for g in got) == want
+    v = {x["r"]: x["v"] for x in e}
+    assert all(abs(g["dist"] - dtw.distance(v[g["a"]], v[g["b"]])) < 1e-5 for g in got[::40])
+    s = spark.createDataFrame([("A", 0, [1.0, 2.0]), ("A", 1, [1.0, 2.0, 2.0]), ("A", 2, []), ("A", 3, None), ("B", 4, [5.0]), (None, 5, [1.0])], "app string, r long, v array<double>")
+    assert {(g["a"], g["b"]): g["dist"] for g in dtw.search(s.where("r = 0"), s).collect()} == {(0, 1): 0.0, (0, 2): float("inf"), (0, 3): None}
+    assert {(g["a"], g["b"]): g["dist"] for g in dtw.pairs(s.where("r < 2")).collect()} == {(0, 1): 0.0}
