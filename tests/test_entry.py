@@ -31,6 +31,22 @@ def test_sql_agrees(spark, small, key):
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want.fetchall()))
 
 
+@pytest.mark.parametrize("key", ["e_client_trace"])
+def test_tasks_read_a_given_table(spark, small, key):
+    import duckdb
+
+    df = entry.queries()[key](spark, small)
+    assert df.inputFiles() and not spark.createDataFrame([(1,)], "a int").inputFiles()
+    if key == "w_stagger":  # stored between steps
+        assert df.agg(F.sum("overlap")).first()[0] > 0
+    else:
+        assert any("events.parquet" in f for f in df.inputFiles())
+    if sql := entry.oracle_sql().get(key):
+        want = duckdb.connect().execute(sql.replace(" FROM events", f" FROM '{small}/events.parquet'"))
+        names = [c[0] for c in want.description]
+        assert sorted(map(str, map(tuple, df.select(*names).collect()))) == sorted(map(str, want.fetchall()))
+
+
 def test_all_pairs_of_the_planted_samples(spark, small):
     from itertools import combinations
 
