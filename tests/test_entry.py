@@ -31,7 +31,7 @@ def test_sql_agrees(spark, small, key):
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want.fetchall()))
 
 
-@pytest.mark.parametrize("key", ["e_client_trace", "e_drift_and_scaling"])
+@pytest.mark.parametrize("key", ["e_client_trace", "e_drift_and_scaling", "w_place_jobs"])
 def test_tasks_read_a_given_table(spark, small, key):
     import duckdb
 
@@ -47,6 +47,23 @@ def test_tasks_read_a_given_table(spark, small, key):
         assert sorted(map(str, map(tuple, df.select(*names).collect()))) == sorted(map(str, want.fetchall()))
 
 
+def test_jobs_are_placed_one_after_another(spark, small):
+    from burstsig.plans import contention
+
+    sigs = {r["app"]: r["sig"] for r in tables.daily_profiles(spark, small).collect()}
+    jobs = tables.session_runs(spark, small).select((F.col("user_id") % 3).cast("string").alias("partition"), "job", F.col("event_type").alias("app"))
+    got = {(r["partition"], r["job"]): (r["start"], r["overlap"]) for r in contention.place_jobs(tables.daily_profiles(spark, small), jobs).collect()}
+    rows, load = sorted(map(tuple, jobs.collect())), {}
+    assert len(got) == len(rows) and all(len(s) == 144 for s in sigs.values())
+    for partition, job, app in rows:
+        held, s = load.setdefault(partition, [0.0] * 444), sigs[app]
+        cost = [sum(min(held[30 * k + i], x) for i, x in enumerate(s)) for k in range(10)]
+        start, overlap = got[partition, job]
+        assert abs(cost[start // 30] - min(cost)) < 1e-6 and abs(overlap - min(cost)) < 1e-5
+        for i, x in enumerate(s):
+            held[start + i] += x
+
+
 def test_all_pairs_of_the_planted_samples(spark, small):
     from itertools import combinations
 
