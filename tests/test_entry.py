@@ -31,7 +31,7 @@ def test_sql_agrees(spark, small, key):
     assert sorted(map(str, map(tuple, got))) == sorted(map(str, want.fetchall()))
 
 
-@pytest.mark.parametrize("key", ["e_client_trace", "e_drift_and_scaling", "w_place_jobs", "w_stagger"])
+@pytest.mark.parametrize("key", ["e_client_trace", "e_drift_and_scaling", "w_place_jobs", "w_stagger", "x_weak_scaling"])
 def test_tasks_read_a_given_table(spark, small, key):
     import duckdb
 
