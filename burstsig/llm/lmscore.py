@@ -19,6 +19,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass
+from math import gcd
 
 import numpy as np
 import pyarrow as pa
@@ -163,21 +164,23 @@ def code_words(parcels: DataFrame, lexicon: Lexicon, counts: DataFrame) -> DataF
 
 # --- the network ---------------------------------------------------------------------------
 
-_SHAPES = ((EDGE + 1, HIDDEN), (2 * SIDE, HIDDEN), (HIDDEN,), (HIDDEN, BRANCH), (BRANCH,), (BRANCH, HIDDEN, LEAF), (BRANCH, LEAF))
+#: Words' vectors, places' factors, inner bias, branches, and leaves of each branch; the last row of both of these is a bias.
+_SHAPES = ((EDGE + 1, HIDDEN), (2 * SIDE, HIDDEN), (HIDDEN,), (HIDDEN + 1, BRANCH), (BRANCH, HIDDEN + 1, LEAF))
 _SIZES = [int(np.prod(s)) for s in _SHAPES]
 N_WEIGHTS = sum(_SIZES)
 
 
 def new_weights(seed: int = 3) -> np.ndarray:
     rng = np.random.default_rng(seed)
-    scale = (0.3, 0, 0, 0.1, 0, 0.1, 0)
-    w = np.concatenate([(rng.standard_normal(n) * c).ravel() for n, c in zip(_SIZES, scale, strict=True)]).astype(np.float32)
+    w = np.empty(N_WEIGHTS, np.float32)
+    for part, c in zip(split(w), (0.3, 0, 0, 0.1, 0, 0.1, 0), strict=True):
+        part[...] = rng.standard_normal(part.shape) * c
     split(w)[1][:] = 1
     return w
 
 
-def split(w: np.ndarray) -> list[np.ndarray]:
-    """Views of the words' vectors, the places' factors, the inner bias, the branches and the leaves of each branch."""
+def _stored(w: np.ndarray) -> list[np.ndarray]:
+    """Views of the weights in the shapes they are stored in."""
     out, at = [], 0
     for s, n in zip(_SHAPES, _SIZES, strict=True):
         out.append(w[at : at + n].reshape(s))
@@ -185,6 +188,12 @@ def split(w: np.ndarray) -> list[np.ndarray]:
     return out
 
 
+def split(w: np.ndarray) -> list[np.ndarray]:
+    """Views of the words' vectors, the places' factors, the inner bias, the branches and the leaves of each branch."""
+    vectors, factors, bias, out, leaf = _stored(w)
+    return [vectors, factors, bias, out[:-1], out[-1], leaf[:, :-1], leaf[:, -1]]
+
+
 def contexts(codes: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Codes of the SIDE words before and after each word; EDGE beyond the row's ends."""
     n = len(codes)
@@ -202,11 +211,9 @@ def contexts(codes: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 TOP_LOGIT = 60.0
 
 
-def _softmax(x: np.ndarray) -> np.ndarray:
-    np.minimum(x, TOP_LOGIT, out=x)
-    np.exp(x, out=x)
-    x /= x @ np.ones((x.shape[1], 1), x.dtype)
-    return x
+def _may_pass(out: np.ndarray, leaf: np.ndarray) -> bool:
+    """Whether any inner values, which lie in -1..1, may give a logit beyond TOP_LOGIT."""
+    return max(np.abs(out).sum(axis=0).max(), np.abs(leaf).sum(axis=1).max()) > TOP_LOGIT
 
 
 def _by_branch(target: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int]]]:
@@ -217,36 +224,50 @@ def _by_branch(target: np.ndarray) -> tuple[np.ndarray, list[tuple[int, int, int
     return order, [(k, int(a), int(z)) for k, (a, z) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if z > a]
 
 
+def _together(branches: list[tuple[int, int, int]], least: int) -> Iterator[list[tuple[int, int, int]]]:
+    """Neighbouring branches that have ``least`` targets between them, which a processor's cache holds at once."""
+    some = []
+    for x in branches:
+        some.append(x)
+        if x[2] - some[0][1] >= least:
+            yield some
+            some = []
+    if some:
+        yield some
+
+
 def log_probabilities(w: np.ndarray, context: np.ndarray, target: np.ndarray) -> np.ndarray:
     """Log-probability of each target code from both sides.
 
     Products are taken in double precision and then rounded, so that a word's value
     does not follow the shape of the batch that it is computed in.
     """
-    vectors, factors, bias, out, out_bias, leaf, leaf_bias = split(w)
-    vectors = [vectors * f for f in factors]
-    out, leaf = out.astype(np.float64), leaf.astype(np.float64)
-    value = np.empty(len(target), np.float32)
-    for a in range(0, len(target), 1 << 13):
-        x, t = context[a : a + (1 << 13)], target[a : a + (1 << 13)]
+    vectors, factors, bias, out, leaf = _stored(w)
+    vectors, beyond = [vectors * f for f in factors], _may_pass(out, leaf)
+    tree = np.concatenate((np.broadcast_to(out, (BRANCH, HIDDEN + 1, BRANCH)), leaf), axis=2, dtype=np.float64)
+    value, step = np.empty(len(target), np.float32), 1 << 10
+    products, logits = np.empty((step, BRANCH + LEAF)), np.empty((step, BRANCH + LEAF), np.float32)
+    for a in range(0, len(target), 1 << 16):
+        x, t = context[a : a + (1 << 16)], target[a : a + (1 << 16)]
         order, branches = _by_branch(t)
-        x, t = x[order], t[order]
-        h = vectors[0].take(x[:, 0], axis=0)
+        x, at, got = np.ascontiguousarray(x.take(order, axis=0).T), BRANCH + t[order] % LEAF, np.empty(len(t), np.float32)
+        h = vectors[0].take(x[0], axis=0)
         for k in range(1, 2 * SIDE):
-            h += vectors[k].take(x[:, k], axis=0)
+            h += vectors[k].take(x[k], axis=0)
         h += bias
-        h = np.tanh(h, out=h).astype(np.float64)
-        top, low = (h @ out).astype(np.float32), np.empty((len(h), LEAF), np.float32)
-        top += out_bias
+        inner = np.ones((len(h), HIDDEN + 1))
+        inner[:, :-1] = np.tanh(h, out=h)
         for k, i, j in branches:
-            low[i:j] = h[i:j] @ leaf[k]
-            low[i:j] += leaf_bias[k]
-        row, got = np.arange(len(h)), 0
-        for logits, at in ((top, t // LEAF), (low, t % LEAF)):
-            np.minimum(logits, TOP_LOGIT, out=logits)
-            picked = logits[row, at]
-            got = got + picked - np.log(np.exp(logits, out=logits).sum(axis=1))
-        value[a : a + (1 << 13)][order] = got
+            for low in range(i, j, step):
+                n = min(step, j - low)
+                some = logits[:n]
+                some[:] = np.matmul(inner[low : low + n], tree[k], out=products[:n])
+                if beyond:
+                    np.minimum(some, TOP_LOGIT, out=some)
+                top, leaves = some[:, k].copy(), some[np.arange(n), at[low : low + n]]
+                total = np.log(np.exp(some, out=some).reshape(-1, LEAF).sum(axis=1))
+                got[low : low + n] = top - total[::2] + leaves - total[1::2]
+        value[a : a + (1 << 16)][order] = got
     return value
 
 
@@ -256,6 +277,7 @@ class Trainer:
     def __init__(self, w: np.ndarray, seen: np.ndarray, rate: float, batch: int = 4096):
         self.w, self.seen, self.rate, self.batch, self.n = w.copy(), seen.copy(), rate, batch, 0
         self.g = np.zeros_like(w)
+        self.logits = np.empty((2, batch * LEAF), np.float32)
         self.held: list[np.ndarray] = []
         self.n_held = 0
         self.segments: list[list] = []
@@ -292,47 +314,60 @@ class Trainer:
         self.held, self.n_held = [], 0
 
     def _step(self, windows: np.ndarray) -> None:
-        x, t, often = windows[:, : 2 * SIDE], windows[:, 2 * SIDE].astype(np.int64), windows[:, -1].astype(np.float32)
-        self.n += int(windows[:, -1].sum())
-        order, branches = _by_branch(t)
-        x, t, often = x[order], t[order], often[order]
-        vectors, factors, bias, out, out_bias, leaf, leaf_bias = split(self.w)
-        g_vectors, g_factors, g_bias, g_out, g_out_bias, g_leaf, g_leaf_bias = split(self.g)
-        e = vectors.take(x, axis=0)  # windows x places x hidden
-        h = np.einsum("wph,ph->wh", e, factors)
-        h += bias
-        np.tanh(h, out=h)
-        top, low = h @ out, np.empty((len(h), LEAF), np.float32)
-        top += out_bias
-        for k, a, z in branches:
-            np.dot(h[a:z], leaf[k], out=low[a:z])
-            low[a:z] += leaf_bias[k]
-        _softmax(top)
-        _softmax(low)
-        row, weight = np.arange(len(h)), (often / often.sum())[:, None]
-        top[row, t // LEAF] -= 1
-        low[row, t % LEAF] -= 1
-        top *= weight
-        low *= weight
-        back, across = top @ out.T, np.ascontiguousarray(h.T)
-        g_out[:] = h.T @ top
-        g_out_bias[:] = top.sum(axis=0)
-        g_leaf[:], g_leaf_bias[:] = 0, 0
-        for k, a, z in branches:
-            np.dot(across[:, a:z], low[a:z], out=g_leaf[k])
-            g_leaf_bias[k] = low[a:z].sum(axis=0)
-            back[a:z] += low[a:z] @ leaf[k].T
+        n = len(windows)
+        order, branches = _by_branch(windows[:, 2 * SIDE])
+        columns = np.ascontiguousarray(windows.take(order, axis=0).T)
+        x, t, often = columns[: 2 * SIDE], columns[2 * SIDE], columns[-1].astype(np.float32)
+        self.n += int(columns[-1].sum())
+        vectors, factors, bias, out, leaf = _stored(self.w)
+        g_vectors, g_factors, g_bias, g_out, g_leaf = _stored(self.g)
+        k = gcd(n, 32)  # rows that one line of elementwise work spans
+        line, spread, ones = (n // k, k * HIDDEN), np.tile(factors, k), np.ones(n, np.float32)
+        e = vectors.take(x.ravel(), axis=0).reshape(2 * SIDE, *line)  # places x windows x hidden
+        h = e[0] * spread[0]
+        for p in range(1, 2 * SIDE):
+            h += e[p] * spread[p]
+        h += np.tile(bias, k)
+        h = np.tanh(h, out=h).reshape(n, HIDDEN)
+        inner = np.ones((n, HIDDEN + 1), np.float32)
+        inner[:, :-1] = h
+        beyond, weight, leaf_ones, out_t = _may_pass(out, leaf), often / often.sum(), np.ones(LEAF, np.float32), out[:-1].T
+        back, g_out[:], g_leaf[:] = np.empty((n, HIDDEN), np.float32), 0, 0
+        for some in _together(branches, 512):
+            i, j = some[0][1], some[-1][2]
+            both = self.logits[:, : (j - i) * LEAF].reshape(2, j - i, LEAF)
+            top, low = both
+            np.dot(inner[i:j], out, out=top)
+            for b, a, z in some:
+                np.dot(inner[a:z], leaf[b], out=low[a - i : z - i])
+            if beyond:
+                np.minimum(both, TOP_LOGIT, out=both)
+            # probabilities less the target, weighed by how often a window occurs
+            np.exp(both, out=both)
+            for part, at in zip(both, (t[i:j] // LEAF, t[i:j] % LEAF), strict=True):
+                part *= (weight[i:j] / (part @ leaf_ones))[:, None]
+                part[np.arange(j - i), at] -= weight[i:j]
+            np.dot(top, out_t, out=back[i:j])
+            g_out += inner[i:j].T @ top
+            for b, a, z in some:
+                np.dot(inner[a:z].T, low[a - i : z - i], out=g_leaf[b])
+                back[a:z] += low[a - i : z - i] @ leaf[b, :-1].T
         back *= 1 - h * h
-        g_bias[:] = back.sum(axis=0)
-        g_factors[:] = np.einsum("wph,wh->ph", e, back)
+        g_bias[:] = ones @ back
+        back = back.reshape(line)
+        for p in range(2 * SIDE):
+            g_factors[p] = ones @ (e[p] * back).reshape(n, HIDDEN)
         # a word's vector collects from all its places
-        at = x.ravel()
+        at = x.ravel().astype(np.uint16)
         by_word = np.argsort(at, kind="stable")
         met = at[by_word]
         first = np.flatnonzero(np.concatenate(([True], met[1:] != met[:-1])))
-        push = (back[:, None, :] * factors).reshape(-1, HIDDEN).take(by_word, axis=0)
+        for p in range(2 * SIDE):
+            np.multiply(back, spread[p], out=e[p])
+        push = e.reshape(-1, HIDDEN).take(by_word, axis=0)
         rows = met[first].astype(np.int64)
-        self._move(vectors, split(self.seen)[0], rows, np.add.reduceat(push, first, axis=0))
+        # sums of pairs of numbers are sums of complex ones
+        self._move(vectors, _stored(self.seen)[0], rows, np.add.reduceat(push.view(np.complex64), first, axis=0).view(np.float32))
         rest = _SIZES[0]
         g, seen = self.g[rest:], self.seen[rest:]
         seen += g * g
@@ -489,7 +524,6 @@ def _fit(parcels: DataFrame, frequent: int, rounds: int, rate: float) -> tuple[S
 
 def _scored(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        w = shared.value.astype(np.float64)  # so that the shape of a batch does not show in the result
         w = shared.value
         for batch in batches:
             data, offsets = utf8(batch.column(3))

@@ -1,8 +1,11 @@
 """Operators of the training-data pipeline against brute force, round trips and held-out accuracy, and their edge cases."""
 
 import hashlib
+import os
 import random
 import re
+import subprocess
+import sys
 import zlib
 
 import numpy as np
@@ -484,6 +487,70 @@ def test_lm_gradient():
         assert abs((both[0] - both[1]) / 2e-2 - t.g[at]) < 1e-3 + 0.05 * abs(t.g[at])
 
 
+@pytest.mark.parametrize(("n", "scale"), [(1, 1), (301, 1), (2048, 1), (301, 40)])
+def test_lm_step_by_plain_sums(n, scale):
+    """One step of all weights, word by word in double precision; at the last scale logits pass their bound."""
+    rng = np.random.default_rng(n)
+    windows = np.column_stack((rng.integers(0, 40, (n, 4)), rng.integers(0, lmscore.EDGE, n) // rng.choice([1, 1, 90], n), rng.integers(1, 4, n)))
+    w = lmscore.new_weights()
+    lmscore.split(w)[5][:] *= scale
+    t = lmscore.Trainer(w, np.full(lmscore.N_WEIGHTS, 1e-3, np.float32), 0.1)
+    t.feed(windows)
+    t.finish()
+    vectors, factors, bias, out, out_bias, leaf, leaf_bias = (x.astype(float) for x in lmscore.split(w))
+    g = [np.zeros_like(x) for x in (vectors, factors, bias, out, out_bias, leaf, leaf_bias)]
+    for *near, target, often in windows.tolist():
+        h = np.tanh(sum(vectors[x] * f for x, f in zip(near, factors)) + bias)
+        b, at = divmod(target, lmscore.LEAF)
+        back = 0
+        for m, c, pick, gm, gc in ((out, out_bias, b, g[3], g[4]), (leaf[b], leaf_bias[b], at, g[5][b], g[6][b])):
+            p = np.exp(np.minimum(h @ m + c, lmscore.TOP_LOGIT))
+            p /= p.sum()
+            p[pick] -= 1
+            p *= often / windows[:, -1].sum()
+            gm += np.outer(h, p)
+            gc += p
+            back = back + m @ p
+        back = back * (1 - h * h)
+        g[2] += back
+        for k, x in enumerate(near):
+            g[1][k] += vectors[x] * back
+            g[0][x] += factors[k] * back
+    for now, was, slope in zip(lmscore.split(t.w), lmscore.split(w), g, strict=True):
+        assert np.allclose(now, was - 0.1 * slope / (np.sqrt(1e-3 + slope * slope) + 1e-6), atol=2e-5 * scale)
+    assert t.n == windows[:, -1].sum() and (scale == 1 or np.abs(lmscore.split(w)[5]).sum(axis=1).max() > lmscore.TOP_LOGIT)
+
+
+STEP_TIME = """
+import time
+import numpy as np
+from burstsig.llm import lmscore
+rng, n = np.random.default_rng(1), 8 * 4096
+word = (lmscore.EDGE ** rng.random(n + 4)).astype(int) - 1
+windows = np.column_stack([word[k : k + n] for k in (0, 1, 3, 4, 2)] + [np.ones(n, int)])
+t = lmscore.Trainer(lmscore.new_weights(), np.full(lmscore.N_WEIGHTS, 1e-3, np.float32), 0.3)
+h, m, x = (rng.standard_normal(s).astype(np.float32) for s in ((4096, lmscore.HIDDEN), (lmscore.HIDDEN, lmscore.LEAF), (4096, lmscore.LEAF)))
+def needed():
+    for _ in range(2 * 8):
+        np.exp(x), h @ m, h.T @ x, x @ m.T
+ratios = []
+for _ in range(9):
+    a = time.process_time()
+    needed()
+    b = time.process_time()
+    t.feed(windows)
+    ratios.append((time.process_time() - b) / (b - a))
+print(min(ratios))
+"""
+
+
+def test_lm_step_time():
+    """CPU seconds of training steps on one thread, as a multiple of those of their exponentials and products alone."""
+    env = os.environ | {"OMP_NUM_THREADS": "1"}
+    ratio = float(subprocess.run([sys.executable, "-c", STEP_TIME], env=env, capture_output=True, text=True, check=True).stdout)
+    assert ratio < 3.3
+
+
 # --- sharding -------------------------------------------------------------------------------------
 
 
